@@ -29,6 +29,18 @@ def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"), budget=512)
 
 
+def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tensormill.llm.toxicity import toxicity_scores
+
+    return toxicity_scores(spark, table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tensormill.llm.quality import quality_verdicts
+
+    return quality_verdicts(spark, table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op9_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tensormill.llm.rank_queue import encode_documents
 
@@ -39,7 +51,9 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_warc_revisits": op1_warc_revisits,
         "op4_token_counts": op4_token_counts,
+        "op5_toxicity": op5_toxicity,
         "op9_byte_bpe": op9_byte_bpe,
+        "op10_quality_rules": op10_quality_rules,
     }
 
 

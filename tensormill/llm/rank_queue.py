@@ -166,7 +166,7 @@ def encode_documents(docs: DataFrame, ranks_path: str, id_col: str = "doc_id", t
         own = encoder(ranks_path)
         sha = lambda x: hashlib.sha256(x).hexdigest()
         for batch in batches:
-            for part in slices(batch, "text", 2 << 20):
+            for part in slices(batch, 1, 2 << 20):
                 ids = own.encode_texts([t or "" for t in part.column(1).to_pylist()])
                 if digests:
                     yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(map(sha, ids), pa.string()), pa.array([sha(own.decode(x)) for x in ids], pa.string())], ["id", "n_tokens", "ids_sha256", "decoded_sha256"])

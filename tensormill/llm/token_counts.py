@@ -169,7 +169,7 @@ def token_counts(docs: DataFrame, tokenizer_path: str, budget: int, id_col: str
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokenizer = compiled(tokenizer_path)
         for batch in batches:
-            for part in slices(batch, "text", 2 << 20):
+            for part in slices(batch, 1, 2 << 20):
                 texts = [t or "" for t in part.column(1).to_pylist()]
                 n = tokenizer.counts(texts)
                 yield pa.RecordBatch.from_arrays(
