@@ -57,7 +57,7 @@ class Kept:
 
 def byte_size(df: DataFrame) -> int:
     """Catalyst's estimate of a frame's size; for a written table it comes from the files."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
 
 
 def slices(batch: pa.RecordBatch, column: int, most: int = 4 << 20) -> Iterator[pa.RecordBatch]:
