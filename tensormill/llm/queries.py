@@ -48,6 +48,19 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_verdicts(spark, table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op7_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tensormill.llm.pii import personal_data
+
+    found = personal_data(spark, table(spark, sf_dir, "documents"), ["doc_id"])
+    return found.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2("base", 256).alias("base_sha256"), "spans")
+
+
+def op8_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tensormill.llm.pages import extract_main_text
+
+    return extract_main_text(spark, table(spark, sf_dir, "pages"))
+
+
 def op9_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tensormill.llm.rank_queue import encode_documents
 
@@ -60,6 +73,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_decontamination": op2_decontamination,
         "op4_token_counts": op4_token_counts,
         "op5_toxicity": op5_toxicity,
+        "op7_personal_data": op7_personal_data,
+        "op8_main_text": op8_main_text,
         "op9_byte_bpe": op9_byte_bpe,
         "op10_quality_rules": op10_quality_rules,
     }
