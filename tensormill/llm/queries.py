@@ -30,6 +30,12 @@ def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.concat_ws(",", "items"), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
 
 
+def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tensormill.llm.forest import near_duplicates
+
+    return near_duplicates(spark, table(spark, sf_dir, "documents"))
+
+
 def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tensormill.llm.token_counts import token_counts
 
@@ -71,6 +77,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_warc_revisits": op1_warc_revisits,
         "op2_decontamination": op2_decontamination,
+        "op3_near_duplicates": op3_near_duplicates,
         "op4_token_counts": op4_token_counts,
         "op5_toxicity": op5_toxicity,
         "op7_personal_data": op7_personal_data,
