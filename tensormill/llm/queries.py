@@ -54,6 +54,12 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_verdicts(spark, table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op6_repeated_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from tensormill.llm.repeats import remove_repeats
+
+    return remove_repeats(spark, table(spark, sf_dir, "documents"))
+
+
 def op7_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tensormill.llm.pii import personal_data
 
@@ -80,6 +86,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op3_near_duplicates": op3_near_duplicates,
         "op4_token_counts": op4_token_counts,
         "op5_toxicity": op5_toxicity,
+        "op6_repeated_bytes": op6_repeated_bytes,
         "op7_personal_data": op7_personal_data,
         "op8_main_text": op8_main_text,
         "op9_byte_bpe": op9_byte_bpe,
