@@ -86,7 +86,7 @@ def covered(spans: Column) -> Column:
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", item_col: str = "item_id", window: int = WINDOW) -> DataFrame:
-    """(id, n_words, n_hit, items array<string>) of every row of ``docs``."""
+    """(id, text_key, n_words, n_hit, items array<string>) of every row of ``docs``; ``text_key`` is xxhash64 of the text."""
     kept = Kept(spark)
     # the benchmark's windows with the items that hold each, and its fingerprints
     items = benchmark.select(F.col(item_col).cast("string").alias("item"), words_of(F.col("text")).alias("words")).filter(F.size("words") > 0)
@@ -98,7 +98,7 @@ def decontaminate(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, id
     texts = docs.select(F.col(id_col).alias("id"), F.col("text"), F.xxhash64(F.col("text")).alias("text_key"))
     if not lengths:
         none = F.array().cast("array<string>")
-        return texts.select(F.col("id").alias(id_col), F.size(words_of(F.col("text"))).cast("long").alias("n_words"), F.lit(0).cast("long").alias("n_hit"), none.alias("items"))
+        return texts.select(F.col("id").alias(id_col), "text_key", F.size(words_of(F.col("text"))).cast("long").alias("n_words"), F.lit(0).cast("long").alias("n_hit"), none.alias("items"))
 
     def prints(frame: DataFrame, words: Column, carried: list[str]) -> DataFrame:
         hashes = F.transform(words, lambda x: F.xxhash64(x))
@@ -132,4 +132,4 @@ def decontaminate(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, id
     kept.drop("hits")
     sizes = docs.select(F.col(id_col).alias("id"), F.xxhash64("text").alias("text_key"), F.size(words_of(F.col("text"))).cast("long").alias("n_words"))
     out = sizes.join(per_doc, (F.col("text_key") == F.col("hit_key")) & F.col("id").eqNullSafe(F.col("hit_id")), "left")
-    return out.select(F.col("id").alias(id_col), "n_words", F.coalesce("n_hit", F.lit(0)).cast("long").alias("n_hit"), F.coalesce("items", F.array().cast("array<string>")).alias("items"))
+    return out.select(F.col("id").alias(id_col), "text_key", "n_words", F.coalesce("n_hit", F.lit(0)).cast("long").alias("n_hit"), F.coalesce("items", F.array().cast("array<string>")).alias("items"))
