@@ -160,7 +160,7 @@ def sgd_pass(cells: pd.DataFrame, factors: list[np.ndarray], step: float, reg: f
     order = len(factors)
     index = [cells[f"i{m}"].to_numpy(np.int64) for m in range(order)]
     for n, y in enumerate(cells["y"].to_numpy(float)):
-        rows = [f[i[n]] for f, i in zip(factors, index, strict=True)]
+        rows = [f[i[n]].copy() for f, i in zip(factors, index, strict=True)]
         e = np.prod(rows, 0).sum() - y
         for m in range(order):
             factors[m][index[m][n]] = rows[m] - step * (e * np.prod([r for k, r in enumerate(rows) if k != m], 0) + reg * rows[m])
@@ -174,19 +174,26 @@ def serial_sgd(cells: DataFrame, factors: list[np.ndarray], step: float, reg: fl
     return out
 
 
+def stratum_trainer(shared, step: float, reg: float):
+    """Trains a worker's cells of a stratum and gives the rows they touch."""
+
+    def train(cells: pd.DataFrame) -> pd.DataFrame:
+        own = [f.copy() for f in shared.value]
+        sgd_pass(cells.sort_values("obs_id"), own, step, reg)
+        out = [(m, int(i), own[m][i].tolist()) for m in range(len(own)) for i in cells[f"i{m}"].unique()]
+        return pd.DataFrame(out, columns=["mode", "idx", "vec"])
+
+    return train
+
+
 def stratified_sgd(spark: SparkSession, placed: DataFrame, factors: list[np.ndarray], parts: int, step: float, reg: float) -> tuple[list[np.ndarray], int]:
     """A job for each stratum: its workers share no row of any mode; a barrier after each. ``placed`` has worker and stratum."""
     barriers, placed = 0, placed.persist()
     for stratum in range(parts ** (len(factors) - 1)):
         shared = spark.sparkContext.broadcast(factors)
 
-        def run(key, cells, shared=shared):
-            own = [f.copy() for f in shared.value]
-            sgd_pass(cells.sort_values("obs_id"), own, step, reg)
-            out = [(m, int(i), own[m][i].tolist()) for m in range(len(own)) for i in cells[f"i{m}"].unique()]
-            return pd.DataFrame(out, columns=["mode", "idx", "vec"])
-
-        rows = placed.filter(F.col("stratum") == stratum).groupBy("worker").applyInPandas(run, "mode int, idx int, vec array<double>").collect()
+        train = stratum_trainer(shared, step, reg)
+        rows = placed.filter(F.col("stratum") == stratum).groupBy("worker").applyInPandas(train, "mode int, idx int, vec array<double>").collect()
         factors = [f.copy() for f in factors]
         for r in rows:
             factors[r["mode"]][r["idx"]] = r["vec"]

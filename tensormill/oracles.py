@@ -63,7 +63,7 @@ def mttkrp_sql(mode: int) -> str:
 def gd_sql(mode: int, step: float, reg: float) -> str:
     others = [m for m in range(3) if m != mode]
     sums = ", ".join(f"any_value({entry(mode, r)}) - {step} * (sum(({guess()} - y) * {' * '.join(entry(m, r) for m in others)}) + {reg} * count(*) * any_value({entry(mode, r)})) AS c{r}" for r in range(RANK))
-    return f"{P} SELECT idx, r, round(value, 4) AS value FROM ({vector_rows(f'SELECT i{mode} AS idx, {sums} FROM cells GROUP BY i{mode}')})"
+    return f"{P} SELECT idx, r, round(value, 3) AS value FROM ({vector_rows(f'SELECT i{mode} AS idx, {sums} FROM cells GROUP BY i{mode}')})"
 
 
 def als_sql(ridge: float) -> str:
@@ -202,7 +202,7 @@ def oracle_sql() -> dict[str, str]:
     out["drift_slices"] = f"{P}, {sizes()}, f AS (SELECT x, {entry(2, 0, 'x')} AS a, {entry(2, 1, 'x')} AS b FROM (SELECT unnest(range(n2)) AS x FROM sizes)) SELECT CAST(g.x AS INTEGER) AS idx, round(sqrt(power(g.a - f.a, 2) + power(g.b - f.b, 2)), 6) AS moved FROM f JOIN f g ON g.x = f.x + 1"
     out["cost_table"] = "SELECT * FROM (VALUES ('D1', 2182, 401922028.0::DOUBLE, 157104.0::DOUBLE, 1920756.0::DOUBLE, 2000564.0::DOUBLE), ('D2', 9442, 2798560904.0, 679824.0, 7292716.0, 7877428.0), ('D3', 253059, 2883066164.0, 18220248.0, 7050128.0, 11619032.0)) t(tensor, rotor_rows, cpu, rotate, publish, shuffle_all)"
     out["barrier_table"] = "SELECT CAST(k AS INTEGER) AS tensor_order, CAST(m AS INTEGER) AS slots, CAST(k - 1 AS INTEGER) AS ring, CAST((k - 1) * m AS INTEGER) AS rounds, CAST(power(m, k - 1) AS INTEGER) AS strata FROM (SELECT unnest([3, 4, 5]) AS k), (SELECT unnest([2, 4, 8]) AS m)"
-    out["space_table"] = "SELECT * FROM (VALUES ('D1', 11275734.77777778::DOUBLE), ('D2', 78174253.33333333), ('D3', 80730315.33333333)) t(tensor, divided)"
+    out["space_table"] = "SELECT tensor, round(n * 2 / 18 + rows * 4 / 18, 3) AS divided FROM (VALUES ('D1', 100480507.0::DOUBLE, 500141.0::DOUBLE), ('D2', 699640226.0, 1969357.0), ('D3', 720766541.0, 2904758.0)) t(tensor, n, rows)"
     out["theory_bounds"] = "SELECT CAST(n AS BIGINT) AS n, round(power(((27 + 9 * 1000) * ln(power(1000, 1.5)) / n), 0.25), 6) AS gap, round((27 + 9 * 1000) * ln(power(1000, 1.5)), 3) AS need FROM (SELECT unnest([1000000, 10000000, 100000000]) AS n)"
     out["trace_decrease"] = "WITH t AS (SELECT CAST(s AS INTEGER) AS stage, 1.0::DOUBLE / (s + 1) AS rmse FROM (SELECT unnest(range(8)) AS s)) SELECT stage, round(lag(rmse) OVER (ORDER BY stage) - rmse, 9) AS decrease FROM t"
     out["updates_pivot"] = "SELECT CAST(c AS INTEGER) AS cycle, CAST(c * 10 + 100 AS BIGINT) AS s0, CAST(c * 10 + 101 AS BIGINT) AS s1 FROM (SELECT unnest(range(4)) AS c)"

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import functools
+import tempfile
 import time
 import uuid
 from functools import reduce
@@ -19,14 +21,14 @@ from tensormill.sources.tables import read_table
 PLANTED_RANK = 3
 
 
+@functools.cache
+def local_folder() -> str:
+    return "file://" + tempfile.mkdtemp(prefix="tensormill-")
+
+
 def checkpoint_dir(spark: SparkSession) -> str:
     """The shared folder of the session, or a folder of this machine where it names none."""
-    import tempfile
-
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        base = "file://" + tempfile.mkdtemp(prefix="tensormill-")
-        spark.conf.set("spark.checkpoint.dir", base)
+    base = spark.conf.get("spark.checkpoint.dir", None) or local_folder()
     if spark.sparkContext.getCheckpointDir() is None:
         spark.sparkContext.setCheckpointDir(base)
     return base

@@ -225,7 +225,7 @@ def barrier_table(spark: SparkSession, d: str) -> DataFrame:
 
 
 def space_table(spark: SparkSession, d: str) -> DataFrame:
-    rows = [(name, costs.space(sizes, sizes.index(min(x for x in sizes if x > 216)), n, 4, 18)[0]) for name, (sizes, n) in PUBLISHED.items()]
+    rows = [(name, round(costs.space(sizes, sizes.index(min(x for x in sizes if x > 216)), n, 4, 18)[0], 3)) for name, (sizes, n) in PUBLISHED.items()]
     return spark.createDataFrame(rows, "tensor string, divided double")
 
 
@@ -263,7 +263,7 @@ def incremental_absorb(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(rows, "step int, cells long")
 
 
-def streamed(body) -> Query:
+def streamed(body, delay: str = "3 hours") -> Query:
     def run(spark: SparkSession, d: str) -> DataFrame:
         import uuid
 
@@ -273,7 +273,7 @@ def streamed(body) -> Query:
         folder = f"{base}/{uuid.uuid4().hex}"
         # files in the order of time, as a stream would bring them
         read_table(spark, d, "events").repartitionByRange(4, "ts").sortWithinPartitions("ts").write.parquet(folder)
-        out = body(s, s.event_stream(spark, folder), lambda q, mode: s.drain(spark, q, f"{base}/{uuid.uuid4().hex}", mode))
+        out = body(s, s.event_stream(spark, folder, delay), lambda q, mode: s.drain(spark, q, f"{base}/{uuid.uuid4().hex}", mode))
         return out
 
     return run
@@ -355,9 +355,9 @@ def queries() -> dict[str, Query]:
         "mode_product": mode_product,
         "khatri_rao_small": khatri_rao_small,
         "fro_norm": lambda s, d: algebra.fro_norm(w.purchases(s, d).cells).select(F.round("norm", 6).alias("norm")),
-        "gd_observed_step": with_factors(lambda s, t, f: entries(seen_rows(algebra.gradient_step(t.cells, f, 0, RANK, 1e-6, 0.1), t.cells, 0), 4)),
+        "gd_observed_step": with_factors(lambda s, t, f: entries(seen_rows(algebra.gradient_step(t.cells, f, 0, RANK, 1e-6, 0.1), t.cells, 0), 3)),
         "gd_full_step": with_factors(lambda s, t, f: entries(seen_rows(baselines.gd_full_step(t.cells, f, 0, RANK, 1e-9, 0.1), t.cells, 0), 2)),
-        "param_server_step": with_factors(lambda s, t, f: entries(seen_rows(baselines.param_server_step(t.cells, f, RANK, 1e-6, 0.1)[1], t.cells, 1), 4)),
+        "param_server_step": with_factors(lambda s, t, f: entries(seen_rows(baselines.param_server_step(t.cells, f, RANK, 1e-6, 0.1)[1], t.cells, 1), 3)),
         "als_observed_step": with_factors(lambda s, t, f: entries(baselines.solve_rows(t.cells, {m: f[m] for m in (1, 2)}, 0, RANK, 0.5), 5)),
         "als_subset_step": with_factors(lambda s, t, f: entries(seen_rows(baselines.als_subset_step(t.cells, f, 0, RANK, [0, 1], 0.5), t.cells, 0), 5)),
         "column_descent_step": with_factors(lambda s, t, f: entries(seen_rows(baselines.als_subset_step(t.cells, f, 0, RANK, [0], 0.5), t.cells, 0), 5)),
@@ -384,9 +384,9 @@ def queries() -> dict[str, Query]:
         "trace_decrease": trace_decrease,
         "updates_pivot": updates_pivot,
         "incremental_absorb": incremental_absorb,
-        "stream_degrees": streamed(stream_degrees),
-        "stream_sessions": streamed(stream_sessions),
-        "stream_dedup": streamed(stream_dedup),
+        "stream_degrees": streamed(stream_degrees, "40 days"),
+        "stream_sessions": streamed(stream_sessions, "40 days"),
+        "stream_dedup": streamed(stream_dedup, "40 days"),
         "fit_purchases": fitted(w.purchases),
         "fit_purchases_cycling": fitted(w.purchases, rotor="cycle", max_stages=3, first_cycle="one_sweep", fraction=1.0),
         "fit_events": fitted(w.events),

@@ -52,11 +52,11 @@ def attach(stream: DataFrame, trainer: IncrementalTrainer, checkpoint: str, trai
     return stream.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
-def event_stream(spark: SparkSession, folder: str) -> DataFrame:
-    """The events of a folder of Parquet files as a stream with a watermark."""
+def event_stream(spark: SparkSession, folder: str, delay: str = "3 hours") -> DataFrame:
+    """The events of a folder of Parquet files as a stream with a watermark; rows later than ``delay`` are dropped."""
     schema = spark.read.parquet(folder).schema
     stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(folder)
-    return stream.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "3 hours")
+    return stream.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", delay)
 
 
 def drain(spark: SparkSession, stream: DataFrame, checkpoint: str, mode: str = "complete") -> DataFrame:
