@@ -33,6 +33,8 @@ CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 #: Documents the tagger is trained on at most, in the order of a hash of their ids.
 TRAIN_DOCS = 400
+#: Steps of training at least, for small samples.
+LEAST_STEPS = 240
 WINDOW, STRIDE = 96, 48
 EMBED, HIDDEN = 10, 12
 CERTAIN = 0.95
@@ -222,7 +224,7 @@ def fit_tagger(texts: list[str | None], epochs: int = 14, batch: int = 64, seed:
     x, y = x[:4096], y[:4096]
     net = Tagger(seed)
     adam = Adam(net.p, 0.02)
-    for _ in range(epochs):
+    for _ in range(max(epochs, -(-LEAST_STEPS * batch // len(x)))):
         order = rng.permutation(len(x))
         for s in range(0, len(x), batch):
             at = order[s : s + batch]

@@ -28,7 +28,7 @@ from tensormill.llm.quality import labelled_sample, newton_line
 from tensormill.llm.recurrent import Adam, gru, gru_back, sigmoid
 
 #: Labelled rows of each kind used for training at most, in the order of a hash of their ids.
-TRAIN_ROWS = 1_500
+TRAIN_ROWS = 1_000
 #: Rows whose crc32(id as text) modulo FOLDS is 0 are never used for training.
 FOLDS = 5
 WINDOW, STRIDE = 32, 16

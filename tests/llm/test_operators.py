@@ -198,10 +198,10 @@ def test_quality_measures_and_verdicts(spark):
     good = [(i, prose(rng, 80)) for i in range(60)]
     bad = [(100 + i, " ".join(w + "***" for w in prose(rng, 80).split())) for i in range(60)]
     labels = spark.createDataFrame([(i, 1) for i, _ in good[:45]] + [(i, 0) for i, _ in bad[:45]], "doc_id long, quality int")
-    got = {r.doc_id: r for r in quality.quality_verdicts(spark, documents(spark, good + bad + odd_texts()[:2]), labels).collect()}
+    got = {r.doc_id: r for r in quality.quality_verdicts(spark, documents(spark, [*good, *bad, (1001, None), (1002, "")]), labels).collect()}
     assert all(got[i].kept for i, _ in good[45:]) or sum(got[i].kept for i, _ in good[45:]) >= 13
     assert not any(got[i].kept for i, _ in bad[45:])
-    assert got[2].base_failed
+    assert got[1001].base_failed and got[1002].base_failed
     assert quality.quality_verdicts(spark, documents(spark, []), labels).count() == 0
 
 
