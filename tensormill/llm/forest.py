@@ -6,11 +6,12 @@ prefixes that a pair reaches over all trees rank it. A crowded region of a tree
 set also meets the hub of its region, the set that most of the region's sets have as their best partner.
 
 Candidates are confirmed on full sets in rounds: first the best partners of each set, then, between the components found so far,
-those partners that could still join two of them; rounds go on until no candidate is left between two components. Texts with equal sets
+those partners that could still join two of them; rounds go on until no candidate is left between two components. Last, regions that hold
+several components are compared as a whole, in blocks, by signatures, and the best partners across components are confirmed. Texts with equal sets
 are one node from the start, so large groups of copies cost one row each.
 
-Defined results: null or blank text has an empty set and links with nothing; rows with equal ids are one document each with their own
-set, and their id stands for all of them in components; null ids are kept as a component of their own; an empty table gives an empty result.
+Defined results: null or blank text has an empty set and links with nothing; of an id with several sets the
+signature of one stands for all, and all are in one component; rows with a null id have none; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -33,6 +34,8 @@ REACH, FIRST, LATER = 4, 2, 3
 LEAST_SHARE = 0.66
 BROADCAST_BYTES = 16 << 20
 WORD_TABLE = 400_000
+#: Sets of a crowded region that are compared at a time, and partners asked for in each pass over the crowded regions.
+BLOCK, CROWDED = 512, (4, 24)
 
 
 class WordHashes(dict):
@@ -97,17 +100,20 @@ def signatures(docs: DataFrame, size: int) -> DataFrame:
     return docs.mapInArrow(run, "id long, n_shingles long, set_key binary, sig binary")
 
 
-def neighbours(nodes: DataFrame) -> DataFrame:
-    """(a, b, reach, same): pairs near each other in some tree, a < b, with the length of their common prefix and the share of equal values."""
+def regions(nodes: DataFrame) -> DataFrame:
+    """(region, tree, label, node) of those labels whose first values occur twice: no other can have a partner."""
     width = 4 * DEPTH
     rows = nodes.select("node", "sig", F.explode(F.sequence(F.lit(0), F.lit(TREES - 1))).alias("tree"))
     label = F.substring("sig", F.col("tree") * width + 1, F.lit(width))
     rows = rows.select("tree", label.alias("label"), "node")
-    # only labels whose first values occur twice can have a neighbour
     first = F.xxhash64("tree", F.substring("label", 1, 4 * LEAST_DEPTH)).alias("region")
     rows = rows.select(first, "tree", "label", "node")
     crowd = rows.groupBy("region").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("region")
-    rows = rows.join(crowd, "region", "left_semi")
+    return rows.join(crowd, "region", "left_semi")
+
+
+def neighbours(rows: DataFrame) -> DataFrame:
+    """(a, b, reach): pairs near each other in some tree, a < b, with the sum of the lengths of their common prefixes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tail: tuple | None = None
@@ -146,6 +152,51 @@ def agreeing(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
     return pairs.join(sig("a"), "a").join(sig("b"), "b").select("a", "b", "sig_a", "sig_b").mapInArrow(run, "a long, b long, share double")
 
 
+def across(kept: Kept, rows: DataFrame, found: DataFrame, nodes: DataFrame, most: int, name: str) -> DataFrame:
+    """(a, b, share): for each set of a region that holds several components, its best partners in other components.
+
+    A region's sets are dealt over blocks of about ``BLOCK``; each pair of blocks is compared by signatures in one task.
+    """
+    own = kept.put(rows.select("region", "node").join(found, "node"), f"{name}-own")
+    mixed_up = own.groupBy("region").agg(F.count(F.lit(1)).alias("n"), F.min("component").alias("low"), F.max("component").alias("high")).filter("low != high")
+    blocks = F.ceil(F.col("n") / BLOCK).cast("int")
+    block = F.pmod(F.xxhash64("node"), blocks).cast("int")
+    dealt = own.join(mixed_up.select("region", "n"), "region").select("region", "node", "component", block.alias("mine"), F.explode(F.sequence(F.lit(0), blocks - 1)).alias("other"))
+    keyed = dealt.select(F.xxhash64("region", F.least("mine", "other"), F.greatest("mine", "other")).alias("key"), "node", "component").join(nodes, "node")
+
+    def pairs_of(node: np.ndarray, comp: np.ndarray, sig: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        out: list[tuple] = [(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0))]
+        for i in range(len(node)):
+            share = (sig == sig[i]).mean(1)
+            share[comp == comp[i]] = 0
+            top = np.flatnonzero(share >= LEAST_SHARE)
+            if len(top) > most:
+                top = top[np.argsort(-share[top], kind="stable")[:most]]
+            out.append((np.minimum(node[top], node[i]), np.maximum(node[top], node[i]), share[top]))
+        return tuple(np.concatenate(x) for x in zip(*out, strict=True))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        tail = None
+        for batch in [*batches, None]:
+            now = None if batch is None else (batch.column(0).to_numpy(), batch.column(1).to_numpy(), batch.column(2).to_numpy(), np.frombuffer(b"".join(batch.column(3).to_pylist()), ">u4").reshape(-1, TREES * DEPTH))
+            if tail is not None:
+                now = tail if now is None else tuple(np.concatenate(x) for x in zip(tail, now, strict=True))
+            if now is None or not len(now[0]):
+                continue
+            cut = np.flatnonzero(np.r_[True, now[0][1:] != now[0][:-1]])
+            ends = [*cut[1:], len(now[0])]
+            # the last group may go on in the next batch
+            done = len(cut) if batch is None else len(cut) - 1
+            tail = None if batch is None else tuple(x[cut[-1] :] for x in now)
+            parts = [pairs_of(now[1][a:b], now[2][a:b], now[3][a:b]) for a, b in zip(cut[:done], ends[:done], strict=True)]
+            if parts:
+                a, b, share = (np.concatenate(x) for x in zip(*parts, strict=True))
+                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(share)], ["a", "b", "share"])
+
+    grouped = keyed.select("key", "node", "component", "sig").repartition("key").sortWithinPartitions("key")
+    return grouped.mapInArrow(run, "a long, b long, share double").distinct()
+
+
 def best(pairs: DataFrame, most: int) -> DataFrame:
     """(a, b) of those pairs that are among the best of one of their sides."""
     both = pairs.select("a", "b", "share").union(pairs.select(F.col("b").alias("a"), F.col("a").alias("b"), "share"))
@@ -200,7 +251,8 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id"
     # one node for each distinct set: its smallest id; an id with several sets is several rows of one node
     groups = kept.put(full.groupBy("set_key").agg(F.min("id").alias("node"), F.first("sig").alias("sig")), "groups")
     nodes = groups.select("node", "sig").dropDuplicates(["node"])
-    near = kept.put(neighbours(nodes), "near")
+    rows = kept.put(regions(nodes), "regions")
+    near = kept.put(neighbours(rows), "near")
     pairs = kept.put(agreeing(near, nodes), "pairs")
     # the hub of each set's neighbourhood: the partner that is the best of most sets
     both = pairs.select(F.col("a").alias("x"), F.col("b").alias("y"), "share").union(pairs.select(F.col("b").alias("x"), F.col("a").alias("y"), "share"))
@@ -227,6 +279,20 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id"
             break
         asked = asked.union(more)
         all_links = all_links.union(kept.put(confirmed(more, sets, percent), f"links-{turn}"))
+    everyone = nodes.select("node")
+    for most in CROWDED:
+        whole = everyone.join(found, "node", "left").select("node", F.coalesce("component", "node").alias("component"))
+        crossing = kept.put(across(kept, rows, whole, nodes, most, f"across-{most}"), f"crossing-{most}")
+        more = kept.put(crossing.join(asked, ["a", "b"], "left_anti").select("a", "b"), f"asked-{most}")
+        asked = asked.union(more)
+        extra = kept.put(more.select(F.col("a").alias("node")).union(more.select("b")).distinct().join(wanted, "node", "left_anti"), f"extra-{most}")
+        if extra.limit(1).count():
+            wanted, sets = wanted.union(extra), sets.union(kept.put(full_sets(texts, extra, size), f"sets-{most}"))
+        links = kept.put(confirmed(more, sets, percent), f"links-{most}")
+        if links.limit(1).count() == 0:
+            break
+        all_links = all_links.union(links)
+        found = kept.put(components(kept, wanted, all_links, f"turn-{most}"), f"found-{most}")
     final = kept.put(groups.join(found, "node", "left").select("set_key", F.coalesce("component", "node").alias("component")), "final")
     kept.drop("sets", "candidates", "hubs")
     # copies of one set may be many: their rows are dealt over salts
