@@ -286,8 +286,12 @@ def masked(text: str, spans: list[Span]) -> str:
 
 
 def train_tagger(docs: DataFrame, id_col: str = "doc_id") -> Tagger | None:
-    digits = docs.select(id_col, "text").filter(F.col("text").rlike("[0-9@]"))
-    return fit_tagger([r.text for r in digits.orderBy(F.xxhash64(id_col), id_col, "text").limit(TRAIN_DOCS).collect()])
+    """Ids are chosen first, so that no task sends texts that are not taken."""
+    digits = docs.select(F.col(id_col).alias("chosen"), "text").filter(F.col("text").rlike("[0-9@]"))
+    order = [F.xxhash64("chosen"), "chosen"]
+    ids = digits.select("chosen").distinct().orderBy(*order).limit(TRAIN_DOCS)
+    rows = digits.join(F.broadcast(ids), "chosen").groupBy("chosen").agg(F.min("text").alias("text"))
+    return fit_tagger([r.text for r in rows.orderBy(*order).collect()])
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, carried: list[str], mask: bool = False) -> DataFrame:
