@@ -30,13 +30,17 @@ from tensormill.llm.induced import capped_common_prefixes, suffix_array
 LENGTH, GRAM = 50, 20
 SPAN = LENGTH - GRAM  # strings around a place start up to so many bytes before it
 #: Bytes of text for each bucket of fingerprints.
-BUCKET_BYTES = 24 << 20
+BUCKET_BYTES = 8 << 20
 BROADCAST_BYTES = 16 << 20
+#: Bytes of text that a task works on at a time; the arrays of a step take about eighty times as much.
+SLICE_BYTES = 1 << 20
 LOW = np.uint64(0xFFFFFFFFFFFF)
 NO_ID = (1 << 63) - 1
 MULTIPLIER = 0xD6E8FEB86659FD93
 
-PRINT = np.dtype([("print", "<u8"), ("context", "<u8"), ("id", "<i8"), ("row", "<i8"), ("at", "<u4")])
+PRINT = np.dtype([("print", "<u8"), ("context", "<u8"), ("id", "<i8"), ("row", "<i8"), ("at", "<u4"), ("left", "<u4"), ("right", "<u4")])
+#: A string around a place holds the HALF bytes before its gram or those after it, or both.
+HALF = SPAN // 2
 
 
 def power(n: int) -> np.uint64:
@@ -63,14 +67,17 @@ def doubled(values: np.ndarray, width: int, pick) -> np.ndarray:
     return values
 
 
-def winnowed(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(text number, place in the text, fingerprint, context digest) of every winnowed k-gram."""
+def winnowed(texts: list[bytes]) -> tuple[np.ndarray, ...]:
+    """(text number, place in the text, fingerprint, digests of the context and of its left and right half) of every winnowed k-gram.
+
+    A half that would cross an end of the text has digest 0: no string of the text holds it.
+    """
     sizes = np.array([len(t) for t in texts])
     ends = np.cumsum(sizes)
     data = np.frombuffer(b"".join(texts), np.uint8)
     n = len(data)
     if n < LENGTH:
-        return (np.zeros(0, np.int64),) * 2 + (np.zeros(0, np.uint64),) * 2
+        return (np.zeros(0, np.int64),) * 2 + (np.zeros(0, np.uint64),) * 4
     grams = gram_hashes(data)
     least = doubled(grams, SPAN + 1, np.minimum)
     # strings that cross the end of a text do not count
@@ -85,7 +92,10 @@ def winnowed(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np
     context = mixed(((chosen - a) * 128 + (c - a)).astype(np.uint64) + np.uint64(1))
     for k in range(4):
         context = mixed(context * np.uint64(MULTIPLIER) + grams[np.minimum(a + k * GRAM, c)])
-    return text, chosen - start, grams[chosen], context
+    one = np.uint64(1)
+    left = np.where(chosen - HALF >= start, mixed(grams[np.maximum(chosen - HALF, 0)] + one) >> np.uint64(32) | one, np.uint64(0))
+    right = np.where(chosen + HALF + GRAM <= stop, mixed(grams[np.minimum(chosen + HALF, len(grams) - 1)] + one) >> np.uint64(32) | one, np.uint64(0))
+    return text, chosen - start, grams[chosen], context, left, right
 
 
 def packed(rows: np.ndarray, bucket: np.ndarray) -> pa.RecordBatch:
@@ -135,8 +145,19 @@ def shared_prints(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     runs["row"], runs["start"], runs["stop"] = rows["row"][gone], np.maximum(at - SPAN, 0), at + LENGTH
     variants = np.bincount(group[new_context])
     lowest, highest = np.minimum.reduceat(i, np.flatnonzero(new_print)), np.maximum.reduceat(i, np.flatnonzero(new_print))
-    need = ~gone & ((variants > 1) & (lowest < highest))[group]
-    asks = np.empty(int(need.sum()), ASK)
+    need = np.flatnonzero(~gone & ((variants > 1) & (lowest < highest))[group])
+    # two contexts have a string in common only if they have a half in common
+    alike = np.zeros(len(need), bool)
+    for half in ("left", "right"):
+        value, owner, of = rows[half][need], group[need], i[need]
+        order = np.lexsort((of, value, owner))
+        value, owner, of = value[order], owner[order], of[order]
+        cut = np.flatnonzero(np.r_[True, (value[1:] != value[:-1]) | (owner[1:] != owner[:-1])]) if len(need) else np.zeros(0, np.int64)
+        if len(cut):
+            several = (np.minimum.reduceat(of, cut) < np.maximum.reduceat(of, cut)) & (value[cut] > 0)
+            alike[order] |= np.repeat(several, np.diff(np.r_[cut, len(need)]))
+    need = need[alike]
+    asks = np.empty(len(need), ASK)
     for f in ASK.names:
         asks[f] = rows[f][need]
     return runs, asks
@@ -195,15 +216,16 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
     # a row is known by a hash of its id and text: rows equal in both are alike
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).withColumn("row", F.xxhash64("id", "text"))
     total = texts.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    n_buckets = max(48, total // BUCKET_BYTES)
+    n_buckets = max(96, total // BUCKET_BYTES)
 
     def occurrences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in slices(batch, 2, 6 << 20):
-                text, at, prints, context = winnowed([t.encode() for t in part.column(2).to_pylist()])
+            for part in slices(batch, 2, SLICE_BYTES):
+                text, at, prints, context, left, right = winnowed([t.encode() for t in part.column(2).to_pylist()])
                 rows = np.empty(len(text), PRINT)
                 ids = part.column(0).fill_null(NO_ID).to_numpy()
                 rows["print"], rows["context"], rows["id"], rows["row"], rows["at"] = prints, context, ids[text], part.column(1).to_numpy()[text], at
+                rows["left"], rows["right"] = left, right
                 yield packed(rows, (prints % np.uint64(n_buckets)).astype(np.int64))
 
     def decided(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -245,7 +267,7 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
 
     def contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in slices(batch, 2, 6 << 20):
+            for part in slices(batch, 2, SLICE_BYTES):
                 out: dict[int, tuple[list, list, list, list]] = {}
                 for i, row, text, at, prints in zip(*(part.column(j).to_pylist() for j in range(5)), strict=True):
                     data, i = text.encode(), NO_ID if i is None else i
@@ -277,7 +299,7 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
 
     def removed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in slices(batch, 1, 8 << 20):
+            for part in slices(batch, 1, 2 * SLICE_BYTES):
                 columns: list[list] = [[], [], [], [], []]
                 for text, start, stop in zip(*(part.column(j).to_pylist() for j in (1, 2, 3)), strict=True):
                     data = text.encode()
