@@ -133,6 +133,12 @@ def merged_runs(start: np.ndarray, stop: np.ndarray) -> tuple[np.ndarray, np.nda
 
 def shared_prints(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Runs that whole contexts decide, and the occurrences whose bytes are needed."""
+    # most fingerprints occur once
+    order = np.argsort(rows["print"])
+    twice = rows["print"][order[1:]] == rows["print"][order[:-1]]
+    rows = rows[order[np.r_[False, twice] | np.r_[twice, False]]] if len(rows) > 1 else rows[:0]
+    if not len(rows):
+        return np.empty(0, RUN), np.empty(0, ASK)
     rows = rows[np.lexsort((rows["id"], rows["context"], rows["print"]))]
     p, c, i = rows["print"], rows["context"], rows["id"]
     new_print = np.r_[True, p[1:] != p[:-1]]
