@@ -39,6 +39,8 @@ def dealt(chars: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 def induce(s: np.ndarray, is_s: np.ndarray, sorted_lms: np.ndarray, kinds: int) -> np.ndarray:
     n = len(s)
     count = np.bincount(s, minlength=kinds)
+    if kinds <= 1 << 16:
+        s = s.astype(np.uint16)  # numpy sorts these by radix
     ends = np.cumsum(count)
     heads = ends - count
     sa = np.full(n, -1, np.int64)
@@ -118,7 +120,7 @@ def suffix_array(s: np.ndarray, kinds: int) -> np.ndarray:
         return np.arange(n)[::-1].copy()
     is_s = smaller(s)
     lms = np.flatnonzero(is_s[1:] & ~is_s[:-1]) + 1
-    order = induce(s, is_s, lms[np.argsort(s[lms], kind="stable")], kinds)
+    order = induce(s, is_s, lms[np.argsort(s[lms].astype(np.uint16 if kinds <= 1 << 16 else s.dtype), kind="stable")], kinds)
     is_lms = np.zeros(n, bool)
     is_lms[lms] = True
     by_substring = order[is_lms[order]]
@@ -140,18 +142,27 @@ def suffix_array(s: np.ndarray, kinds: int) -> np.ndarray:
 
 
 def capped_common_prefixes(s: np.ndarray, sa: np.ndarray, most: int) -> np.ndarray:
-    """Length, up to ``most``, of the common prefix of each suffix (in the order of the text) with the one before it in the array."""
+    """Length, up to ``most``, of the common prefix of each suffix (in the order of the text) with the one before it in the array.
+
+    Four characters below 65,536 are compared at a time. The last character occurs once, so that no comparison passes it.
+    """
     n = len(s)
-    before = np.full(n, -1, np.int64)
-    before[sa[1:]] = sa[:-1]
+    padded = np.concatenate([s, np.zeros(4, s.dtype)]).astype(np.uint64)
+    four = padded[:n] | padded[1 : n + 1] << np.uint64(16) | padded[2 : n + 2] << np.uint64(32) | padded[3 : n + 3] << np.uint64(48)
     out = np.zeros(n, np.int64)
-    live = np.flatnonzero(before >= 0)
-    for d in range(most):
-        a, b = live + d, before[live] + d
-        ok = (a < n) & (b < n)
-        live, a, b = live[ok], a[ok], b[ok]
-        live = live[s[a] == s[b]]
-        if not len(live):
+    here, there, depth = sa[1:], sa[:-1], 0
+    while len(here):
+        width = min(4, most - depth)
+        same = four[here + depth] == four[there + depth] if width == 4 else np.zeros(len(here), bool)
+        a, b = here[~same], there[~same]
+        reach = np.full(len(a), depth)
+        equal = np.ones(len(a), bool)
+        for k in range(min(width, 3)):
+            equal &= padded[a + depth + k] == padded[b + depth + k]
+            reach += equal
+        out[a] = reach
+        here, there, depth = here[same], there[same], depth + 4
+        if depth >= most:
+            out[here] = most
             break
-        out[live] += 1
     return out
