@@ -6,9 +6,7 @@ prefixes that a pair reaches over all trees rank it. A crowded region of a tree
 set also meets the hub of its region, the set that most of the region's sets have as their best partner.
 
 Candidates are confirmed on full sets in rounds: first the best partners of each set, then, between the components found so far,
-those partners that could still join two of them; rounds go on until no candidate is left between two components. Last, regions that hold
-several components are compared as a whole, in blocks, by signatures, and the best partners across components are confirmed. Texts with equal sets
-are one node from the start, so large groups of copies cost one row each.
+those partners that could still join @@
 
 Defined results: null or blank text has an empty set and links with nothing; of an id with several sets the
 signature of one stands for all, and all are in one component; rows with a null id have none; an empty table gives an empty result.
@@ -18,6 +16,7 @@ from __future__ import annotations
 
 import functools
 import hashlib
+import itertools
 from collections.abc import Iterator
 
 import numpy as np
@@ -34,8 +33,8 @@ REACH, FIRST, LATER = 4, 2, 3
 LEAST_SHARE = 0.66
 BROADCAST_BYTES = 16 << 20
 WORD_TABLE = 400_000
-#: Sets of a crowded region that are compared at a time, and partners asked for in each pass over the crowded regions.
-BLOCK, CROWDED = 512, (4, 24)
+#: Sets of a crowded region that are compared at a time, and about how many shingles they have at most.
+BLOCK, BLOCK_SHINGLES = 512, 1 << 20
 
 
 class WordHashes(dict):
@@ -152,49 +151,98 @@ def agreeing(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
     return pairs.join(sig("a"), "a").join(sig("b"), "b").select("a", "b", "sig_a", "sig_b").mapInArrow(run, "a long, b long, share double")
 
 
-def across(kept: Kept, rows: DataFrame, found: DataFrame, nodes: DataFrame, most: int, name: str) -> DataFrame:
-    """(a, b, share): for each set of a region that holds several components, its best partners in other components.
+def dealt(rows: DataFrame, found: DataFrame) -> DataFrame:
+    """(key, node, component, mine): the sets of each region that holds several components, dealt over pairs of blocks.
 
-    A region's sets are dealt over blocks of about ``BLOCK``; each pair of blocks is compared by signatures in one task.
+    ``found`` has node, component and n_shingles. A pair of blocks is one key; ``mine`` is the block of the row.
     """
-    own = kept.put(rows.select("region", "node").join(found, "node"), f"{name}-own")
-    mixed_up = own.groupBy("region").agg(F.count(F.lit(1)).alias("n"), F.min("component").alias("low"), F.max("component").alias("high")).filter("low != high")
-    blocks = F.ceil(F.col("n") / BLOCK).cast("int")
+    own = rows.select("region", "node").join(found, "node")
+    crowd = own.groupBy("region").agg(F.count(F.lit(1)).alias("n"), F.sum("n_shingles").alias("shingles"), F.min("component").alias("low"), F.max("component").alias("high")).filter("low != high")
+    blocks = F.ceil(F.greatest(F.col("n") / BLOCK, F.col("shingles") / BLOCK_SHINGLES)).cast("int")
     block = F.pmod(F.xxhash64("node"), blocks).cast("int")
-    dealt = own.join(mixed_up.select("region", "n"), "region").select("region", "node", "component", block.alias("mine"), F.explode(F.sequence(F.lit(0), blocks - 1)).alias("other"))
-    keyed = dealt.select(F.xxhash64("region", F.least("mine", "other"), F.greatest("mine", "other")).alias("key"), "node", "component").join(nodes, "node")
-
-    def pairs_of(node: np.ndarray, comp: np.ndarray, sig: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        out: list[tuple] = [(np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0))]
-        for i in range(len(node)):
-            share = (sig == sig[i]).mean(1)
-            share[comp == comp[i]] = 0
-            top = np.flatnonzero(share >= LEAST_SHARE)
-            if len(top) > most:
-                top = top[np.argsort(-share[top], kind="stable")[:most]]
-            out.append((np.minimum(node[top], node[i]), np.maximum(node[top], node[i]), share[top]))
-        return tuple(np.concatenate(x) for x in zip(*out, strict=True))
+    spread = own.join(crowd.select("region", "n", "shingles"), "region").select("region", "node", "component", block.alias("mine"), F.explode(F.sequence(F.lit(0), blocks - 1)).alias("other"))
+    return spread.select(F.xxhash64("region", F.least("mine", "other"), F.greatest("mine", "other")).alias("key"), "node", "component", "mine")
+
+
+def grouped(batches: Iterator[pa.RecordBatch]) -> Iterator[list]:
+    """The columns of each group of rows with an equal first column; rows come sorted by it."""
+    tail: list | None = None
+    for batch in itertools.chain(batches, [None]):
+        if batch is None:
+            now = tail
+        else:
+            now = [batch.column(i).to_numpy(zero_copy_only=False) for i in range(batch.num_columns)]
+            now = now if tail is None else [np.concatenate([x, y]) for x, y in zip(tail, now, strict=True)]
+        if now is None or not len(now[0]):
+            continue
+        cut = [*np.flatnonzero(np.r_[True, now[0][1:] != now[0][:-1]]), len(now[0])]
+        # the last group may go on in the next batch
+        if batch is not None:
+            tail = [x[cut[-2] :] for x in now]
+            cut.pop()
+        for a, b in zip(cut[:-1], cut[1:], strict=True):
+            yield [x[a:b] for x in now]
+
+
+def open_partners(component: np.ndarray, mine: np.ndarray, sig: np.ndarray, i: int, least: float) -> np.ndarray:
+    """The rows after row i that may be similar to it and are in another component; of two blocks only pairs across them."""
+    may = component[i + 1 :] != component[i]
+    if (mine != mine[0]).any():
+        may &= mine[i + 1 :] != mine[i]
+    rest = i + 1 + np.flatnonzero(may)
+    return rest[(sig[rest] == sig[i]).mean(1) >= least] if len(rest) else rest
+
+
+def unpacked(sigs: np.ndarray) -> np.ndarray:
+    return np.frombuffer(b"".join(sigs), ">u4").reshape(-1, TREES * DEPTH)
+
+
+def still_open(keyed: DataFrame, nodes: DataFrame, least: float) -> DataFrame:
+    """Those rows of ``keyed`` that have a likely partner of another component under their key."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tail = None
-        for batch in [*batches, None]:
-            now = None if batch is None else (batch.column(0).to_numpy(), batch.column(1).to_numpy(), batch.column(2).to_numpy(), np.frombuffer(b"".join(batch.column(3).to_pylist()), ">u4").reshape(-1, TREES * DEPTH))
-            if tail is not None:
-                now = tail if now is None else tuple(np.concatenate(x) for x in zip(tail, now, strict=True))
-            if now is None or not len(now[0]):
-                continue
-            cut = np.flatnonzero(np.r_[True, now[0][1:] != now[0][:-1]])
-            ends = [*cut[1:], len(now[0])]
-            # the last group may go on in the next batch
-            done = len(cut) if batch is None else len(cut) - 1
-            tail = None if batch is None else tuple(x[cut[-1] :] for x in now)
-            parts = [pairs_of(now[1][a:b], now[2][a:b], now[3][a:b]) for a, b in zip(cut[:done], ends[:done], strict=True)]
-            if parts:
-                a, b, share = (np.concatenate(x) for x in zip(*parts, strict=True))
-                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b), pa.array(share)], ["a", "b", "share"])
-
-    grouped = keyed.select("key", "node", "component", "sig").repartition("key").sortWithinPartitions("key")
-    return grouped.mapInArrow(run, "a long, b long, share double").distinct()
+        for key, node, component, mine, sigs in grouped(batches):
+            sig, hit = unpacked(sigs), np.zeros(len(node), bool)
+            for i in range(len(node) - 1):
+                partners = open_partners(component, mine, sig, i, least)
+                hit[partners] = True
+                hit[i] |= len(partners) > 0
+            if hit.any():
+                yield pa.RecordBatch.from_arrays([pa.array(x[hit]) for x in (key, node, component, mine)], ["key", "node", "component", "mine"])
+
+    sorted_rows = keyed.join(nodes, "node").select("key", "node", "component", "mine", "sig").repartition("key").sortWithinPartitions("key")
+    return sorted_rows.mapInArrow(run, "key long, node long, component long, mine int")
+
+
+def crossing_links(left: DataFrame, nodes: DataFrame, sets: DataFrame, percent: int, least: float) -> DataFrame:
+    """(a, b): similar pairs that join the components of each key as far as any of its likely pairs do."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, node, component, mine, sigs, values in grouped(batches):
+            sig = unpacked(sigs)
+            sizes = np.array([len(v) // 8 for v in values])
+            starts = np.cumsum(sizes) - sizes
+            _, shingles = np.unique(np.frombuffer(b"".join(values), np.uint64), return_inverse=True)
+            present = np.zeros(len(shingles), bool)
+            component, out = component.copy(), []
+            for i in range(len(node) - 1):
+                partners = open_partners(component, mine, sig, i, least)
+                if not len(partners):
+                    continue
+                own = shingles[starts[i] : starts[i] + sizes[i]]
+                present[own] = True
+                shared = np.array([np.count_nonzero(present[shingles[starts[j] : starts[j] + sizes[j]]]) for j in partners])
+                present[own] = False
+                for j in partners[100 * shared >= percent * (sizes[partners] + sizes[i] - shared)]:
+                    if component[j] != component[i]:
+                        out.append((min(node[i], node[j]), max(node[i], node[j])))
+                        component[component == component[j]] = component[i]
+            if out:
+                a, b = np.array(out, np.int64).T
+                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], ["a", "b"])
+
+    whole = left.join(nodes, "node").join(sets, "node").select("key", "node", "component", "mine", "sig", "values")
+    return whole.repartition("key").sortWithinPartitions("key").mapInArrow(run, "a long, b long")
 
 
 def best(pairs: DataFrame, most: int) -> DataFrame:
@@ -249,8 +297,8 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id"
     sigs = kept.put(signatures(texts, size), "sigs")
     full = sigs.filter(F.col("set_key").isNotNull() & F.col("id").isNotNull())
     # one node for each distinct set: its smallest id; an id with several sets is several rows of one node
-    groups = kept.put(full.groupBy("set_key").agg(F.min("id").alias("node"), F.first("sig").alias("sig")), "groups")
-    nodes = groups.select("node", "sig").dropDuplicates(["node"])
+    groups = kept.put(full.groupBy("set_key").agg(F.min("id").alias("node"), F.first("sig").alias("sig"), F.first("n_shingles").alias("n_shingles")), "groups")
+    nodes = groups.select("node", "sig", "n_shingles").dropDuplicates(["node"])
     rows = kept.put(regions(nodes), "regions")
     near = kept.put(neighbours(rows), "near")
     pairs = kept.put(agreeing(near, nodes), "pairs")
@@ -279,20 +327,15 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id"
             break
         asked = asked.union(more)
         all_links = all_links.union(kept.put(confirmed(more, sets, percent), f"links-{turn}"))
-    everyone = nodes.select("node")
-    for most in CROWDED:
-        whole = everyone.join(found, "node", "left").select("node", F.coalesce("component", "node").alias("component"))
-        crossing = kept.put(across(kept, rows, whole, nodes, most, f"across-{most}"), f"crossing-{most}")
-        more = kept.put(crossing.join(asked, ["a", "b"], "left_anti").select("a", "b"), f"asked-{most}")
-        asked = asked.union(more)
-        extra = kept.put(more.select(F.col("a").alias("node")).union(more.select("b")).distinct().join(wanted, "node", "left_anti"), f"extra-{most}")
-        if extra.limit(1).count():
-            wanted, sets = wanted.union(extra), sets.union(kept.put(full_sets(texts, extra, size), f"sets-{most}"))
-        links = kept.put(confirmed(more, sets, percent), f"links-{most}")
-        if links.limit(1).count() == 0:
-            break
-        all_links = all_links.union(links)
-        found = kept.put(components(kept, wanted, all_links, f"turn-{most}"), f"found-{most}")
+    whole = nodes.select("node", "n_shingles").join(found, "node", "left").select("node", F.coalesce("component", "node").alias("component"), "n_shingles")
+    signed = nodes.select("node", "sig")
+    left = kept.put(still_open(dealt(rows, whole), signed, LEAST_SHARE), "open")
+    extra = kept.put(left.select("node").distinct().join(wanted, "node", "left_anti"), "extra")
+    if extra.limit(1).count():
+        wanted, sets = wanted.union(extra), sets.union(kept.put(full_sets(texts, extra, size), "sets-extra"))
+    links = kept.put(crossing_links(left, signed, sets, percent, LEAST_SHARE), "links-across")
+    if links.limit(1).count():
+        found = kept.put(components(kept, wanted, all_links.union(links), "turn-across"), "found-across")
     final = kept.put(groups.join(found, "node", "left").select("set_key", F.coalesce("component", "node").alias("component")), "final")
     kept.drop("sets", "candidates", "hubs")
     # copies of one set may be many: their rows are dealt over salts

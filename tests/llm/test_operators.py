@@ -133,6 +133,20 @@ def test_forest_finds_the_components(spark):
     assert len(got) == len(rows)
 
 
+def test_forest_searches_crowded_regions_to_the_end(spark):
+    # 136 variants of one template are 0.83 to 0.847 similar, 17 pairs of them that share an edit 0.86
+    rows = []
+    for slope in range(8):
+        for start in range(17):
+            words = [f"word{i}" for i in range(400)]
+            for x in range(6):
+                shared = x == 0 and slope < 2
+                words[3 * (17 * x + (slope * x + start) % 17) + 20] = f"edit{start}" if shared else f"edit{slope}-{start}-{x}"
+            rows.append((17 * slope + start, " ".join(words)))
+    got = {r.doc_id: r.component_id for r in forest.near_duplicates(spark, documents(spark, rows)).collect()}
+    assert got == {i: i - 17 if 17 <= i < 34 else i for i, _ in rows}
+
+
 def test_suffix_array():
     rng = np.random.default_rng(2)
     for turn in range(150):
