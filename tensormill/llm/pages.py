@@ -3,9 +3,10 @@
 Tokens of a page are its containers (by path of tags and labels) and its blocks of text. Over the pages of a host, tokens with the
 same occurrence vector form an equivalence class; the vector is summed up as an exclusive or over pages of a hash of page and count,
 so that the pages of a host never meet in one task. Classes that occur on enough of a host's pages are its template: containers
-that always stand there nest into its frame, text that always stands there is boilerplate. What lies between is the slots; the
-slot of the article (or else the template container with most text of its own) is the main text, without what is
-menu, notice, advert, form or comment by tag, role or label.
+that always stand there nest into its frame, text that always stands in the same container is boilerplate. What lies between is the
+slots. From the root of the frame the way goes down into the container that occurs once a page and holds more than half of the text that
+varies; it ends at the slot of the main text. An article or main element on that way is preferred. Boilerplate of the slot goes, and so does what is
+menu, notice, advert, form or comment by tag, role or label; a page without the slot has its article or main elements.
 
 Defined results: null, empty or contentless html has an empty text; a host with few pages has no template, then tags and labels alone
 decide; pages without url share one host; page ids need not be unique; an empty table gives an empty result.
@@ -18,6 +19,7 @@ import html as entities
 import re
 from collections import Counter
 from collections.abc import Iterator
+from typing import NamedTuple
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -44,10 +46,19 @@ def longer(path: str, label: str) -> str:
     return out if len(out) < 160 else hashlib.blake2b(out.encode(), digest_size=12).hexdigest()
 
 
-def blocks(html: str) -> tuple[list[tuple[str, bool, bool, str]], Counter]:
-    """((path, inside an article or main, left out, text) of each block in page order; how often each container path occurs)."""
-    out: list[tuple[str, bool, bool, str]] = []
+class Block(NamedTuple):
+    path: str
+    main: bool  # inside an article or main
+    left: bool  # left out by tag, role or label
+    text: str
+    above: tuple[str, ...]  # the paths of its containers, outermost first
+
+
+def blocks(html: str) -> tuple[list[Block], Counter, dict[str, tuple[str, bool]]]:
+    """(blocks in page order; how often each container path occurs; its parent and whether it lies in an article or main)."""
+    out: list[Block] = []
     seen: Counter = Counter()
+    frame: dict[str, tuple[str, bool]] = {}
     stack: list[tuple[str, str, bool, bool]] = [("", "", False, False)]
     words: list[str] = []
 
@@ -57,7 +68,7 @@ def blocks(html: str) -> tuple[list[tuple[str, bool, bool, str]], Counter]:
             words.clear()
             if text:
                 _, path, main, left = stack[-1]
-                out.append((path, main, left, text))
+                out.append(Block(path, main, left, text, tuple(x[1] for x in stack)))
 
     at = 0
     while at < len(html):
@@ -96,65 +107,95 @@ def blocks(html: str) -> tuple[list[tuple[str, bool, bool, str]], Counter]:
             left = left and not any(s[0] in ("head", "nav", "header") for s in stack)  # those were not closed
         where = longer(path, label)
         seen[where] += 1
+        frame[where] = path, inside
         if m[3].rstrip().endswith("/"):
             continue
         stack.append((name, where, inside, left or own))
     flush()
-    return out, seen
+    return out, seen, frame
 
 
-def text_token(text: str) -> str:
-    return "=" + hashlib.blake2b(text.encode(), digest_size=12).hexdigest()
+def text_token(block: Block) -> str:
+    return "=" + hashlib.blake2b(f"{block.path}\n{block.text}".encode(), digest_size=12).hexdigest()
 
 
-def page_tokens(html: str) -> dict[str, tuple[int, int]]:
-    """token -> (occurrences, characters of own text not left out)."""
-    found, seen = blocks(html)
+def page_tokens(html: str) -> list[tuple[str, str, bool, int, int]]:
+    """(token, container around it, in an article or main, occurrences, characters within it that are not left out) of a page."""
+    found, seen, frame = blocks(html)
     size: Counter = Counter()
     texts: Counter = Counter()
-    for path, main, left, text in found:
-        if not left:
-            size[path] += len(text)
-            if not main:
-                texts[text_token(text)] += 1
-    return {**{p: (n, size[p]) for p, n in seen.items()}, **{t: (n, 0) for t, n in texts.items()}, "": (1, 0)}
+    where: dict[str, Block] = {}
+    for block in found:
+        if not block.left:
+            size.update(dict.fromkeys(block.above, len(block.text)))
+            token = text_token(block)
+            texts[token] += 1
+            where[token] = block
+    containers = [(path, *frame[path], n, size[path]) for path, n in seen.items()]
+    return [("", None, False, 1, size[""]), *containers, *((t, where[t].path, where[t].main, n, n * len(where[t].text)) for t, n in texts.items())]
+
+
+def choose_slot(containers: list[dict], texts: list[dict]) -> str | None:
+    """The container of a host's frame that holds the text that varies; ``containers`` and ``texts`` are the tokens of its template."""
+    known = {c["token"]: c for c in containers}
+    varying = {path: c["size"] for path, c in known.items()}
+    for t in texts:
+        path = t["parent"]
+        while path in known:
+            varying[path] -= t["size"]
+            path = known[path]["parent"]
+    inner: dict[str, list[str]] = {}
+    for path, c in known.items():
+        # what occurs several times on a page is a list, not a slot, if it is no article
+        if c["parent"] is not None and (c["n"] == c["pages"] or c["main"]):
+            inner.setdefault(c["parent"], []).append(path)
+    way = [""]
+    while inner.get(way[-1]):
+        widest = max(inner[way[-1]], key=lambda path: (varying[path], known[path]["main"], path))
+        if 2 * varying[widest] <= varying[way[-1]]:
+            break
+        way.append(widest)
+    # all of the outermost article or main on the way
+    return next((path for path in way if known.get(path, {}).get("main")), way[-1] or None)
 
 
 def main_text(html: str, slot: str | None, boilerplate: frozenset) -> str:
-    found, _ = blocks(html)
-    kept = [b for b in found if not b[2]]
-    inside = [b for b in kept if b[1]]
-    if not inside:
-        inside = [b for b in kept if slot and (b[0] == slot or b[0].startswith(slot + "/"))] or kept
-        inside = [b for b in inside if text_token(b[3]) not in boilerplate]
-    return " ".join(b[3] for b in inside)
+    kept = [b for b in blocks(html)[0] if not b.left]
+    inside = slot and [b for b in kept if slot in b.above] or [b for b in kept if b.main] or kept
+    return " ".join(b.text for b in inside if text_token(b) not in boilerplate)
 
 
 def host_templates(kept: Kept, pages: DataFrame) -> DataFrame:
     """(host, slot, boilerplate) of each host whose pages have a template; ``pages`` has page, host and html."""
+    types = {"page": pa.int64(), "host": pa.string(), "token": pa.string(), "parent": pa.string(), "main": pa.bool_(), "n": pa.int64(), "size": pa.int64()}
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, 2, 2 << 20):
-                rows = [(page, host, token, n, size) for page, host, html in zip(*(c.to_pylist() for c in part.columns), strict=True) for token, (n, size) in page_tokens(html or "").items()]
-                columns = list(zip(*rows, strict=True)) or [()] * 5
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.string(), pa.string(), pa.int64(), pa.int64()), strict=True)], ["page", "host", "token", "n", "size"])
+                rows = [(page, host, *token) for page, host, html in zip(*(c.to_pylist() for c in part.columns), strict=True) for token in page_tokens(html or "")]
+                columns = list(zip(*rows, strict=True)) or [()] * len(types)
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types.values(), strict=True)], list(types))
 
-    tokens = pages.select("page", "host", "html").mapInArrow(run, "page long, host string, token string, n long, size long")
+    tokens = pages.select("page", "host", "html").mapInArrow(run, "page long, host string, token string, parent string, main boolean, n long, size long")
     # the vector of a token: which pages have it, and how often
-    vectors = tokens.groupBy("host", "token").agg(F.bit_xor(F.xxhash64("page", "n")).alias("vector"), F.count(F.lit(1)).alias("pages"), F.sum("size").alias("size"))
+    vectors = tokens.groupBy("host", "token").agg(F.bit_xor(F.xxhash64("page", "n")).alias("vector"), F.count(F.lit(1)).alias("pages"), F.sum("n").alias("n"), F.sum("size").alias("size"), F.first("parent").alias("parent"), F.first("main").alias("main"))
     vectors = kept.put(vectors.filter(F.col("pages") >= LEAST_PAGES), "vectors")
     total = vectors.filter("token = ''").select("host", F.col("pages").alias("all_pages"))
-    # equivalence classes with the frame of their containers and their texts
-    classes = (
-        vectors.filter("token != ''").groupBy("host", "vector").agg(
-            F.first("pages").alias("pages"),
-            F.max(F.when(~F.col("token").startswith("="), F.struct("size", "token"))).alias("largest"),
-            F.collect_set(F.when(F.col("token").startswith("="), F.col("token"))).alias("texts"),
-        )
-    )
+    # equivalence classes of containers and texts; all tokens of a class are on the same pages
+    token = F.struct("token", "parent", "main", "n", "pages", "size")
+    classes = vectors.groupBy("host", "vector").agg(F.first("pages").alias("pages"), F.collect_list(token).alias("tokens"))
     valid = classes.join(total, "host").filter(F.col("pages") >= SHARE * F.col("all_pages"))
-    return kept.put(valid.groupBy("host").agg(F.max("largest")["token"].alias("slot"), F.flatten(F.collect_list("texts")).alias("boilerplate")), "templates")
+
+    def frames(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            slots, texts = [], []
+            for found in batch.column(1).to_pylist():
+                texts.append([t for t in found if t["token"].startswith("=")])
+                slots.append(choose_slot([t for t in found if not t["token"].startswith("=")], texts[-1]))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(slots, pa.string()), pa.array([[t["token"] for t in x] for x in texts], pa.list_(pa.string()))], ["host", "slot", "boilerplate"])
+
+    hosts = valid.groupBy("host").agg(F.flatten(F.collect_list("tokens")).alias("tokens"))
+    return kept.put(hosts.mapInArrow(frames, "host string, slot string, boilerplate array<string>"), "templates")
 
 
 def extract_main_text(spark: SparkSession, pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:

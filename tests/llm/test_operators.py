@@ -243,3 +243,15 @@ def test_main_text(spark):
     assert got[2] == got[3] == ""
     assert got[12] == "Body 2 of the page, long enough"
     assert got[20] == "loose <text"
+
+
+def test_main_text_leaves_out_what_a_template_repeats_in_the_article(spark):
+    page = "<body><article><div class=by>Written for our readers</div><h1>Title {i}</h1><p>Body {i} of the page</p><p>Read on every week, order now</p></article></body>"
+    # the article element holds a teaser, the text stands beside it
+    beside = "<body><article><p>Our best offers</p></article><div id=story><h1>Title {i}</h1><p>Body {i} of the page, long enough</p></div></body>"
+    rows = [*((i, f"http://h/{i}", page.format(i=i)) for i in range(5)), *((10 + i, f"http://g/{i}", beside.format(i=i)) for i in range(5)), (20, "http://f/", page.format(i=20))]
+    frame = spark.createDataFrame(rows, "page_id long, url string, html string")
+    got = {r.page_id: r.text for r in pages.extract_main_text(spark, frame).collect()}
+    assert got[3] == "Title 3 Body 3 of the page"
+    assert got[13] == "Title 3 Body 3 of the page, long enough"
+    assert got[20] == "Written for our readers Title 20 Body 20 of the page Read on every week, order now"
