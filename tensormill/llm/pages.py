@@ -119,20 +119,33 @@ def text_token(block: Block) -> str:
     return "=" + hashlib.blake2b(f"{block.path}\n{block.text}".encode(), digest_size=12).hexdigest()
 
 
-def page_tokens(html: str) -> list[tuple[str, str, bool, int, int]]:
-    """(token, container around it, in an article or main, occurrences, characters within it that are not left out) of a page."""
+def content_key(texts: list[str]) -> int:
+    return int.from_bytes(hashlib.blake2b("\n".join(texts).encode(), digest_size=8).digest(), signed=True)
+
+
+def page_tokens(html: str) -> list[tuple[int, str, str | None, bool, int, int]]:
+    """(key of the content, token, container around it, in an article or main, occurrences, characters within it that are not left out).
+
+    Copies and mirrors of a page have the same key. Texts of an article or main have the key of what is in there, so that they are the same
+    on pages that differ around it. The tokens "" and "=" stand for the two contents; a page without text has no token.
+    """
     found, seen, frame = blocks(html)
+    kept = [b for b in found if not b.left]
+    if not kept:
+        return []
+    inside = [b.text for b in kept if b.main]
+    key, inner_key = content_key([b.text for b in kept]), content_key(inside)
     size: Counter = Counter()
     texts: Counter = Counter()
     where: dict[str, Block] = {}
-    for block in found:
-        if not block.left:
-            size.update(dict.fromkeys(block.above, len(block.text)))
-            token = text_token(block)
-            texts[token] += 1
-            where[token] = block
-    containers = [(path, *frame[path], n, size[path]) for path, n in seen.items()]
-    return [("", None, False, 1, size[""]), *containers, *((t, where[t].path, where[t].main, n, n * len(where[t].text)) for t, n in texts.items())]
+    for block in kept:
+        size.update(dict.fromkeys(block.above, len(block.text)))
+        token = text_token(block)
+        texts[token] += 1
+        where[token] = block
+    out = [(key, "", None, False, 1, size[""]), *((key, path, *frame[path], n, size[path]) for path, n in seen.items())]
+    out += [(inner_key if b.main else key, t, b.path, b.main, texts[t], texts[t] * len(b.text)) for t, b in where.items()]
+    return [*out, (inner_key, "=", None, True, 1, 0)] if inside else out
 
 
 def choose_slot(containers: list[dict], texts: list[dict]) -> str | None:
@@ -162,29 +175,36 @@ def choose_slot(containers: list[dict], texts: list[dict]) -> str | None:
 def main_text(html: str, slot: str | None, boilerplate: frozenset) -> str:
     kept = [b for b in blocks(html)[0] if not b.left]
     inside = slot and [b for b in kept if slot in b.above] or [b for b in kept if b.main] or kept
-    return " ".join(b.text for b in inside if text_token(b) not in boilerplate)
+    # a page that is nothing but repeated text is itself what the host repeats
+    return " ".join(b.text for b in [b for b in inside if text_token(b) not in boilerplate] or inside)
 
 
 def host_templates(kept: Kept, pages: DataFrame) -> DataFrame:
-    """(host, slot, boilerplate) of each host whose pages have a template; ``pages`` has page, host and html."""
-    types = {"page": pa.int64(), "host": pa.string(), "token": pa.string(), "parent": pa.string(), "main": pa.bool_(), "n": pa.int64(), "size": pa.int64()}
+    """(host, slot, boilerplate) of each host whose pages have a template; ``pages`` has host and html.
+
+    Pages of a host with the same main content are one page, so what they share is no template.
+    """
+    types = {"host": pa.string(), "page": pa.int64(), "token": pa.string(), "parent": pa.string(), "main": pa.bool_(), "n": pa.int64(), "size": pa.int64()}
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in slices(batch, 2, 2 << 20):
-                rows = [(page, host, *token) for page, host, html in zip(*(c.to_pylist() for c in part.columns), strict=True) for token in page_tokens(html or "")]
+            for part in slices(batch, 1, 2 << 20):
+                rows = [(host, *token) for host, html in zip(*(c.to_pylist() for c in part.columns), strict=True) for token in page_tokens(html or "")]
                 columns = list(zip(*rows, strict=True)) or [()] * len(types)
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types.values(), strict=True)], list(types))
 
-    tokens = pages.select("page", "host", "html").mapInArrow(run, "page long, host string, token string, parent string, main boolean, n long, size long")
+    tokens = pages.select("host", "html").mapInArrow(run, "host string, page long, token string, parent string, main boolean, n long, size long")
+    once = tokens.groupBy("host", "token", "page").agg(F.max(F.struct("n", "size", "parent", "main")).alias("t")).select("host", "token", "page", "t.*")
     # the vector of a token: which pages have it, and how often
-    vectors = tokens.groupBy("host", "token").agg(F.bit_xor(F.xxhash64("page", "n")).alias("vector"), F.count(F.lit(1)).alias("pages"), F.sum("n").alias("n"), F.sum("size").alias("size"), F.first("parent").alias("parent"), F.first("main").alias("main"))
+    vectors = once.groupBy("host", "token").agg(F.bit_xor(F.xxhash64("page", "n")).alias("vector"), F.count(F.lit(1)).alias("pages"), F.sum("n").alias("n"), F.sum("size").alias("size"), F.first("parent").alias("parent"), F.first("main").alias("main"))
     vectors = kept.put(vectors.filter(F.col("pages") >= LEAST_PAGES), "vectors")
-    total = vectors.filter("token = ''").select("host", F.col("pages").alias("all_pages"))
+    inner = F.col("main") & F.col("token").startswith("=")
+    vectors = vectors.withColumn("inner", inner)
+    total = vectors.filter("token in ('', '=')").select("host", "inner", F.col("pages").alias("all_pages"))
     # equivalence classes of containers and texts; all tokens of a class are on the same pages
     token = F.struct("token", "parent", "main", "n", "pages", "size")
-    classes = vectors.groupBy("host", "vector").agg(F.first("pages").alias("pages"), F.collect_list(token).alias("tokens"))
-    valid = classes.join(total, "host").filter(F.col("pages") >= SHARE * F.col("all_pages"))
+    classes = vectors.filter("token != '='").groupBy("host", "inner", "vector").agg(F.first("pages").alias("pages"), F.collect_list(token).alias("tokens"))
+    valid = classes.join(total, ["host", "inner"]).filter(F.col("pages") >= SHARE * F.col("all_pages"))
 
     def frames(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -203,7 +223,7 @@ def extract_main_text(spark: SparkSession, pages: DataFrame, id_col: str = "page
     kept = Kept(spark)
     host = F.coalesce(F.lower(F.regexp_extract(F.col(url_col), r"^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1)), F.lit(""))
     known = pages.select(F.col(id_col).alias("id"), F.col(url_col).alias("url"), host.alias("host"), F.col(html_col).alias("html"))
-    templates = host_templates(kept, known.select(F.xxhash64("id", "url", "html").alias("page"), "host", "html"))
+    templates = host_templates(kept, known.select("host", "html"))
     small = F.broadcast(templates) if byte_size(templates) <= BROADCAST_BYTES else templates
     joined = known.join(small, "host", "left").select("id", "url", "slot", "boilerplate", "html")
 

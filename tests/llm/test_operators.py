@@ -255,3 +255,18 @@ def test_main_text_leaves_out_what_a_template_repeats_in_the_article(spark):
     assert got[3] == "Title 3 Body 3 of the page"
     assert got[13] == "Title 3 Body 3 of the page, long enough"
     assert got[20] == "Written for our readers Title 20 Body 20 of the page Read on every week, order now"
+
+
+def test_main_text_of_copied_pages(spark):
+    page = "<body><div id=top>Site {i}</div><div id=text><p>Body {i} of the page</p><p>More of {i}</p></div></body>"
+    rows = [*((i, f"http://h/{i}", page.format(i=max(i, 2))) for i in range(4)), *((10 + i, f"http://g/{i}", page.format(i=i // 9)) for i in range(10))]
+    rows += [(30 + i, f"http://f/{i}", page.format(i=min(i, 4)).replace("top>Site", "top>Same <p>Site")) for i in range(10)]
+    article = "<body><div>Seen {i} times</div><article><p>Body {j} of the page</p></article></body>"
+    rows += [(50 + i, f"http://e/{i}", article.format(i=i, j=max(i, 6))) for i in range(10)]
+    frame = spark.createDataFrame(rows, "page_id long, url string, html string")
+    got = {r.page_id: r.text for r in pages.extract_main_text(spark, frame).collect()}
+    assert got[50] == "Body 6 of the page"
+    assert got[0] == got[2] == "Site 2 Body 2 of the page More of 2"
+    assert got[10] == "Site 0 Body 0 of the page More of 0"
+    assert got[31] == "Body 1 of the page More of 1"
+    assert got[39] == "Body 4 of the page More of 4"
