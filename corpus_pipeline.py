@@ -26,8 +26,11 @@ def good_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest id stays; rows that are equal in id and text are one document."""
-    verdicts = near_duplicates(spark, docs)
+    """The document with the smallest id stays; rows that are equal in id and text are one document.
+
+    Near-duplicates share 80 % of their five-word shingles; three words and 85 % are of the query of that operator alone.
+    """
+    verdicts = near_duplicates(spark, docs, size=5, percent=80)
     keep = verdicts.filter("kept").select(F.col("doc_id").alias("kept_id")).distinct()
     rows = docs.select(COLUMNS).join(keep, F.col("doc_id").eqNullSafe(F.col("kept_id")), "left_semi")
     return rows.dropDuplicates(["doc_id", "text"])

@@ -1,7 +1,7 @@
 """Near-duplicates by an LSH forest over MinHash signatures (operator 3).
 
 Every distinct shingle set gets a signature of ``TREES`` labels with ``DEPTH`` MinHash values each. In each tree the labels are range
-partitioned and sorted; neighbours whose labels agree in ``LEAST_DEPTH`` values at least are candidates, and the longest common
+partitioned and sorted; neighbours whose labels agree in ``least_depth`` values at least are candidates, and the longest common
 prefixes that a pair reaches over all trees rank it. A crowded region of a tree so works at a greater depth than a sparse one. Each
 set also meets the hub of its region, the set that most of the region's sets have as their best partner.
 
@@ -26,17 +26,30 @@ from pyspark.sql import functions as F
 
 from tensormill.llm.common import Kept, byte_size, components, slices
 
-TREES, DEPTH, LEAST_DEPTH = 12, 6, 3
+TREES, DEPTH = 12, 6
 #: Neighbours looked at to one side in each tree, best partners confirmed per set in the first and in a later round.
 REACH, FIRST, LATER = 4, 2, 3
-#: A pair whose signatures agree in less than this share of values is no candidate (4.5 standard deviations below 0.85).
-LEAST_SHARE = 0.66
+#: A pair whose signatures agree in a share of values so many standard deviations below the threshold is no candidate.
+DEVIATIONS = 4.5
+#: A pair at the threshold has no common prefix of the least depth in any tree with this probability at most.
+MISSED = 2e-5
 BROADCAST_BYTES = 16 << 20
 WORD_TABLE = 400_000
 #: Sets of a crowded region that are compared at a time, and about how many shingles they have at most.
 BLOCK, BLOCK_SHINGLES = 512, 1 << 20
 
 
+def least_depth(percent: int) -> int:
+    """How many values two labels must share to be near each other (3 for 85 %, 2 for 80 %)."""
+    return max([d for d in range(1, DEPTH + 1) if (1 - (percent / 100) ** d) ** TREES <= MISSED], default=1)
+
+
+def least_share(percent: int) -> float:
+    """The share of equal signature values that a candidate has at least (0.66 for 85 %, 0.59 for 80 %)."""
+    p = percent / 100
+    return p - DEVIATIONS * (p * (1 - p) / (TREES * DEPTH)) ** 0.5
+
+
 class WordHashes(dict):
     def __missing__(self, word: bytes) -> int:
         import xxhash
@@ -99,19 +112,19 @@ def signatures(docs: DataFrame, size: int) -> DataFrame:
     return docs.mapInArrow(run, "id long, n_shingles long, set_key binary, sig binary")
 
 
-def regions(nodes: DataFrame) -> DataFrame:
+def regions(nodes: DataFrame, depth: int) -> DataFrame:
     """(region, tree, label, node) of those labels whose first values occur twice: no other can have a partner."""
     width = 4 * DEPTH
     rows = nodes.select("node", "sig", F.explode(F.sequence(F.lit(0), F.lit(TREES - 1))).alias("tree"))
     label = F.substring("sig", F.col("tree") * width + 1, F.lit(width))
     rows = rows.select("tree", label.alias("label"), "node")
-    first = F.xxhash64("tree", F.substring("label", 1, 4 * LEAST_DEPTH)).alias("region")
+    first = F.xxhash64("tree", F.substring("label", 1, 4 * depth)).alias("region")
     rows = rows.select(first, "tree", "label", "node")
     crowd = rows.groupBy("region").agg(F.count(F.lit(1)).alias("n")).filter("n > 1").select("region")
     return rows.join(crowd, "region", "left_semi")
 
 
-def neighbours(rows: DataFrame) -> DataFrame:
+def neighbours(rows: DataFrame, depth: int) -> DataFrame:
     """(a, b, reach): pairs near each other in some tree, a < b, with the sum of the lengths of their common prefixes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -127,7 +140,7 @@ def neighbours(rows: DataFrame) -> DataFrame:
             for step in range(1, REACH + 1):
                 same = (label[:-step] == label[step:]) if len(node) > step else np.zeros((0, DEPTH), bool)
                 deep = np.cumprod(same, 1).sum(1)
-                hit = (deep >= LEAST_DEPTH) & (tree[:-step] == tree[step:]) if len(deep) else np.zeros(0, bool)
+                hit = (deep >= depth) & (tree[:-step] == tree[step:]) if len(deep) else np.zeros(0, bool)
                 hit &= np.arange(len(hit)) + step >= fresh  # not those of the batch before
                 out.append((node[:-step][hit], node[step:][hit], deep[hit]))
             a, b, deep = (np.concatenate(x) for x in zip(*out, strict=True))
@@ -138,7 +151,7 @@ def neighbours(rows: DataFrame) -> DataFrame:
     return ordered.mapInArrow(run, "a long, b long, reach long").groupBy("a", "b").agg(F.sum("reach").alias("reach"))
 
 
-def agreeing(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
+def agreeing(pairs: DataFrame, nodes: DataFrame, least: float) -> DataFrame:
     """Adds the share of equal signature values and leaves out pairs that cannot be similar."""
     sig = lambda side: nodes.select(F.col("node").alias(side), F.col("sig").alias(f"sig_{side}"))
 
@@ -146,7 +159,7 @@ def agreeing(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
         for batch in batches:
             x, y = (np.frombuffer(b"".join(batch.column(i).to_pylist()), ">u4").reshape(-1, TREES * DEPTH) for i in (2, 3))
             share = (x == y).mean(1)
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(share)], ["a", "b", "share"]).filter(pa.array(share >= LEAST_SHARE))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(share)], ["a", "b", "share"]).filter(pa.array(share >= least))
 
     return pairs.join(sig("a"), "a").join(sig("b"), "b").select("a", "b", "sig_a", "sig_b").mapInArrow(run, "a long, b long, share double")
 
@@ -292,16 +305,16 @@ def full_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 3, percent: int = 85) -> DataFrame:
     """(id, n_shingles, component_id, kept) of every row."""
-    kept = Kept(spark)
+    kept, depth, least = Kept(spark), least_depth(percent), least_share(percent)
     texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
     sigs = kept.put(signatures(texts, size), "sigs")
     full = sigs.filter(F.col("set_key").isNotNull() & F.col("id").isNotNull())
     # one node for each distinct set: its smallest id; an id with several sets is several rows of one node
     groups = kept.put(full.groupBy("set_key").agg(F.min("id").alias("node"), F.first("sig").alias("sig"), F.first("n_shingles").alias("n_shingles")), "groups")
     nodes = groups.select("node", "sig", "n_shingles").dropDuplicates(["node"])
-    rows = kept.put(regions(nodes), "regions")
-    near = kept.put(neighbours(rows), "near")
-    pairs = kept.put(agreeing(near, nodes), "pairs")
+    rows = kept.put(regions(nodes, depth), "regions")
+    near = kept.put(neighbours(rows, depth), "near")
+    pairs = kept.put(agreeing(near, nodes, least), "pairs")
     # the hub of each set's neighbourhood: the partner that is the best of most sets
     both = pairs.select(F.col("a").alias("x"), F.col("b").alias("y"), "share").union(pairs.select(F.col("b").alias("x"), F.col("a").alias("y"), "share"))
     favourite = both.groupBy("x").agg(F.max(F.struct("share", F.negative("y").alias("y")))["y"].alias("minus")).select("x", F.negative("minus").alias("y"))
@@ -309,7 +322,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id"
     famous = both.join(fame, "y").groupBy("x").agg(F.max(F.struct("fame", "y"))["y"].alias("hub"))
     # a hub's own hub: two steps up reach the centre of a crowded region
     up = famous.select(F.col("x").alias("hub"), F.col("hub").alias("top"))
-    hubs = kept.put(agreeing(famous.join(up, "hub").select(F.least("x", "top").alias("a"), F.greatest("x", "top").alias("b")).filter("a < b").distinct(), nodes), "hubs")
+    hubs = kept.put(agreeing(famous.join(up, "hub").select(F.least("x", "top").alias("a"), F.greatest("x", "top").alias("b")).filter("a < b").distinct(), nodes, least), "hubs")
     pairs = kept.put(pairs.union(hubs).groupBy("a", "b").agg(F.max("share").alias("share")), "candidates")
     kept.drop("near", "pairs", "fame")
     wanted = kept.put(pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct(), "wanted")
@@ -329,11 +342,11 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id"
         all_links = all_links.union(kept.put(confirmed(more, sets, percent), f"links-{turn}"))
     whole = nodes.select("node", "n_shingles").join(found, "node", "left").select("node", F.coalesce("component", "node").alias("component"), "n_shingles")
     signed = nodes.select("node", "sig")
-    left = kept.put(still_open(dealt(rows, whole), signed, LEAST_SHARE), "open")
+    left = kept.put(still_open(dealt(rows, whole), signed, least), "open")
     extra = kept.put(left.select("node").distinct().join(wanted, "node", "left_anti"), "extra")
     if extra.limit(1).count():
         wanted, sets = wanted.union(extra), sets.union(kept.put(full_sets(texts, extra, size), "sets-extra"))
-    links = kept.put(crossing_links(left, signed, sets, percent, LEAST_SHARE), "links-across")
+    links = kept.put(crossing_links(left, signed, sets, percent, least), "links-across")
     if links.limit(1).count():
         found = kept.put(components(kept, wanted, all_links.union(links), "turn-across"), "found-across")
     final = kept.put(groups.join(found, "node", "left").select("set_key", F.coalesce("component", "node").alias("component")), "final")

@@ -147,6 +147,19 @@ def test_forest_searches_crowded_regions_to_the_end(spark):
     assert got == {i: i - 17 if 17 <= i < 34 else i for i, _ in rows}
 
 
+def test_pipeline_links_a_copy_with_one_replaced_block(spark):
+    import corpus_pipeline
+
+    rng = random.Random(9)
+    base = [f"{rng.choice('abcdef')}{rng.randrange(10**9)}" for _ in range(1000)]
+    # 0.816 of the five-word shingles, 0.820 of the three-word ones
+    copy = [*base[:300], *(f"new{i}" for i in range(97)), *base[397:]]
+    rows = [(1, " ".join(base)), (2, " ".join(copy)), (3, " ".join(base[::-1])), (4, None)]
+    frame = spark.createDataFrame([(i, t, "en", "web", len(t or "")) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    assert sorted(r.doc_id for r in corpus_pipeline.one_of_each_group(spark, frame, "").collect()) == [1, 3, 4]
+    assert (forest.least_depth(85), forest.least_depth(80)) == (3, 2)
+
+
 def test_suffix_array():
     rng = np.random.default_rng(2)
     for turn in range(150):
