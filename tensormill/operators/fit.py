@@ -150,14 +150,20 @@ def run_stage(spark: SparkSession, copy: DataFrame, factors: list[np.ndarray], s
     return ring(spark, copy, factors, stage)
 
 
-def fit(spark: SparkSession, tensor: Tensor, cfg: FitConfig) -> CPModel:
+def continued_factors(start: CPModel, sizes: list[int], cfg: FitConfig) -> list[np.ndarray]:
+    """The rows of a model, and initial ones for indices that it does not have."""
+    return [np.concatenate([old, new[len(old) :]]) for old, new in zip(start.arrays, initial_factors(sizes, cfg), strict=True)]
+
+
+def fit(spark: SparkSession, tensor: Tensor, cfg: FitConfig, start: CPModel | None = None) -> CPModel:
+    """Training begins with the initial factors, or goes on from those of ``start``, whose indices must still mean the same keys."""
     cells = tensor.cells if "obs_id" in tensor.cells.columns else with_obs_id(tensor.cells, tensor.cells.count())
     cells = cells.persist()
     full = Tensor(cells, tensor.dictionaries)
     order, sizes, n_obs = full.order, full.sizes(), cells.count()
     if not n_obs:
         raise ValueError("there are no observations to fit")
-    mean = float(cells.groupBy().avg("y").first()[0]) if cfg.center else 0.0
+    mean = (float(cells.groupBy().avg("y").first()[0]) if start is None else start.mean) if cfg.center else 0.0
     if cfg.center:
         cells = cells.withColumn("y", cells.y - mean)
     turning = cfg.rotor == "cycle"
@@ -166,7 +172,7 @@ def fit(spark: SparkSession, tensor: Tensor, cfg: FitConfig) -> CPModel:
     bounds = {m: range_bounds(cells, f"i{m}", slots) for m in range(order)} if cfg.ranges == "range" else None
     stores = {rotor: CopyStore(cells, rotor, sizes, slots, cfg.copies, bounds)}
     policy = cfg.step if isinstance(cfg.step, ConstantStep) else ConstantStep(cfg.step)
-    factors, trace = initial_factors(sizes, cfg), Trace()
+    factors, trace = initial_factors(sizes, cfg) if start is None else continued_factors(start, sizes, cfg), Trace()
     published = [f.copy() for f in factors]
     updates_of: dict[int, int] = {}
     cursors: dict[int, np.ndarray] = {}
@@ -202,7 +208,7 @@ def fit(spark: SparkSession, tensor: Tensor, cfg: FitConfig) -> CPModel:
                 stage.take = split_budget(counts[anchor].ravel(), budget).reshape(slots, slots)
                 stage.cursor = cursors[anchor]
         read = [published[m] if cfg.stale_mirrors and m in mirrors else factors[m] for m in range(order)]
-        start = time.monotonic()
+        stage_began = time.monotonic()
         done = run_stage(spark, copy, read, stage, cfg.executor)
         published = [f.copy() for f in factors] if cfg.stale_mirrors else published
         factors[rotor], factors[anchor] = done.rotor, done.anchor
@@ -211,7 +217,7 @@ def fit(spark: SparkSession, tensor: Tensor, cfg: FitConfig) -> CPModel:
         updates_of.setdefault(anchor, done.updates)
         met = done.updates / max(done.sweeps, 1)
         rmse = float(np.sqrt(done.squares / max(met, 1)))
-        trace.rows.append({"cycle": cycle, "stage": place, "anchor": anchor, "rotor": rotor, "updates": int(done.updates), "rmse": rmse, "seconds": time.monotonic() - start, "sent_bytes": int(done.sent_bytes), "published_bytes": int(factors[anchor].nbytes), "busy_seconds": float(done.busy_seconds)})
+        trace.rows.append({"cycle": cycle, "stage": place, "anchor": anchor, "rotor": rotor, "updates": int(done.updates), "rmse": rmse, "seconds": time.monotonic() - stage_began, "sent_bytes": int(done.sent_bytes), "published_bytes": int(factors[anchor].nbytes), "busy_seconds": float(done.busy_seconds)})
         if place == per_cycle - 1:
             if before is not None and abs(before - rmse) < cfg.tol:
                 break

@@ -246,21 +246,35 @@ def updates_pivot(spark: SparkSession, d: str) -> DataFrame:
     return log.groupBy("cycle").pivot("stage", ["s0", "s1"]).agg(F.sum("updates"))
 
 
-def incremental_absorb(spark: SparkSession, d: str) -> DataFrame:
+def increments(spark: SparkSession, d: str, train: bool, cfg: FitConfig) -> list[tuple]:
+    """(step, cells) after each of four increments; with training also its stages and RMSE."""
     from tensormill.streaming.incremental import IncrementalTrainer
 
     keep = w.keeper(spark)
     cells = keep(observations(spark, d).withColumn("h", split_hash(F.col("obs_id"))))
     keys = lambda part: part.select(*(F.col(f"i{m}").alias(f"key{m}") for m in range(3)), "y")
     empty = [spark.createDataFrame([], "idx long, key int")] * 3
-    trainer = IncrementalTrainer(spark, Tensor(spark.createDataFrame([], "i0 int, i1 int, i2 int, y double"), empty), FitConfig(), keep)
+    trainer = IncrementalTrainer(spark, Tensor(spark.createDataFrame([], "i0 int, i1 int, i2 int, y double"), empty), cfg, keep)
     rows = []
     for step in range(4):
         low, high = (0, 70) if step == 0 else (60 + 10 * step, 70 + 10 * step)
         trainer.absorb(keys(cells.filter((F.col("h") >= low) & (F.col("h") < high))), step)
         trainer.absorb(keys(cells.filter(F.col("h") >= low)), step)  # a replay changes nothing
-        rows.append((step, trainer.cells.count()))
-    return spark.createDataFrame(rows, "step int, cells long")
+        row = (step, trainer.cells.count())
+        if train:
+            curve = trainer.train().rmse_curve()
+            row += (len(curve), curve[-1])
+        rows.append(row)
+    return rows
+
+
+def incremental_absorb(spark: SparkSession, d: str) -> DataFrame:
+    return spark.createDataFrame(increments(spark, d, False, FitConfig()), "step int, cells long")
+
+
+def incremental_train(spark: SparkSession, d: str) -> DataFrame:
+    """Training goes on from the model of the increment before; SQL cannot express it."""
+    return spark.createDataFrame(increments(spark, d, True, FitConfig()), "step int, cells long, stages int, rmse double")
 
 
 def streamed(body, delay: str = "3 hours") -> Query:
@@ -384,6 +398,7 @@ def queries() -> dict[str, Query]:
         "trace_decrease": trace_decrease,
         "updates_pivot": updates_pivot,
         "incremental_absorb": incremental_absorb,
+        "incremental_train": incremental_train,
         "stream_degrees": streamed(stream_degrees, "40 days"),
         "stream_sessions": streamed(stream_sessions, "40 days"),
         "stream_dedup": streamed(stream_dedup, "40 days"),

@@ -1,4 +1,7 @@
-"""New observations from a stream: they join every copy, unknown keys get new indices, training goes on."""
+"""New observations from a stream: they join the cells, unknown keys get new indices, training goes on from the model.
+
+The copies for the anchors are made anew from all cells in each training; they are not appended to.
+"""
 
 from __future__ import annotations
 
@@ -11,7 +14,7 @@ from tensormill.operators.fit import FitConfig, Trace, fit
 
 
 class IncrementalTrainer:
-    """Indices are append-only, so the blocks of old rows never change; ``keep`` writes a frame to shared storage."""
+    """Indices are append-only, so the factors of old rows stay valid; ``keep`` writes a frame to shared storage."""
 
     def __init__(self, spark: SparkSession, tensor: Tensor, cfg: FitConfig, keep):
         self.spark, self.cfg, self.keep = spark, cfg, keep
@@ -36,7 +39,7 @@ class IncrementalTrainer:
             self.seen.add(batch)
 
     def train(self) -> Trace:
-        self.model = fit(self.spark, Tensor(self.cells, self.dictionaries), self.cfg)
+        self.model = fit(self.spark, Tensor(self.cells, self.dictionaries), self.cfg, self.model)
         self.traces.append(self.model.trace)
         return self.model.trace
 

@@ -51,3 +51,16 @@ def test_tucker_and_weighted_cp_fit_small_tensors():
     assert np.abs(np.einsum("xyz,ax,by,cz->abc", core, *g) - dense).max() < 0.05
     h = baselines.wopt_local(dense, np.ones_like(dense), 2, rounds=2000)
     assert np.sqrt(((np.einsum("ar,br,cr->abc", *h) - dense) ** 2).mean()) < 0.1
+
+
+def test_training_goes_on_from_the_model(spark):
+    from tensormill.operators.build import Tensor
+    from tensormill.operators.fit import FitConfig, fit, initial_factors
+
+    rng = np.random.default_rng(3)
+    frame = lambda n: spark.createDataFrame([(*map(int, rng.integers(0, n, 3)), float(rng.random())) for _ in range(80)] + [(n - 1, n - 1, n - 1, 1.0)], "i0 int, i1 int, i2 int, y double")
+    cfg = FitConfig(rank=2, executor="serial", max_stages=2)
+    first = fit(spark, Tensor(frame(5)), cfg)
+    held = fit(spark, Tensor(frame(7)), FitConfig(rank=2, executor="serial", max_stages=0), first)
+    for old, new, fresh in zip(first.arrays, held.arrays, initial_factors([7, 7, 7], cfg), strict=True):
+        assert np.array_equal(new[:5], old) and np.array_equal(new[5:], fresh[5:])
