@@ -1,4 +1,4 @@
-"""The registered queries: one for each method, variant, baseline, measure and workload."""
+"""The registered queries; the README lists the methods, measures and workloads that have none."""
 
 from __future__ import annotations
 
