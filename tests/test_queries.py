@@ -64,3 +64,16 @@ def test_training_goes_on_from_the_model(spark):
     held = fit(spark, Tensor(frame(7)), FitConfig(rank=2, executor="serial", max_stages=0), first)
     for old, new, fresh in zip(first.arrays, held.arrays, initial_factors([7, 7, 7], cfg), strict=True):
         assert np.array_equal(new[:5], old) and np.array_equal(new[5:], fresh[5:])
+
+
+@pytest.mark.skipif(not os.path.isdir(FOLDER), reason="needs the test tables")
+def test_search_takes_every_query_row(spark):
+    rows = spark.read.parquet(f"{FOLDER}/embeddings.parquet").select("vec_id", "embedding").collect()
+    ids, vectors = np.array([r.vec_id for r in rows]), np.array([r.embedding for r in rows], float)
+    unit = vectors / np.linalg.norm(vectors, axis=1, keepdims=True)
+    expected = set()
+    for i in np.flatnonzero(ids % 100 == 0):
+        score = np.round(unit @ unit[i], 6)
+        expected |= {(ids[i], ids[j]) for j in [j for j in np.lexsort((ids, -score)) if j != i][:5]}
+    got = queries()["similar_embeddings_each"](spark, FOLDER).collect()
+    assert {(r.query_id, r.vec_id) for r in got} == expected and len(got) == len(expected)
