@@ -7,6 +7,8 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from tensormill.sources.shared import checkpoint_dir
+
 #: Keys up to which a dictionary is numbered by one window; above, by ranges and offsets.
 WINDOW_KEYS = 1_000_000
 COLLAPSE = {"mean": F.avg, "sum": F.sum, "max": F.max, "min": F.min}
@@ -42,6 +44,7 @@ def dense_index(keys: DataFrame, columns: list[str], name: str, known_size: int
     small = known_size is not None and known_size <= WINDOW_KEYS
     if small:
         return keys.withColumn(name, (F.row_number().over(Window.orderBy(*columns)) - 1).cast("long"))
+    checkpoint_dir(keys.sparkSession)
     ranged = keys.repartitionByRange(*columns).sortWithinPartitions(*columns)
     marked = ranged.withColumn("__id", F.monotonically_increasing_id()).checkpoint()
     counts = marked.groupBy(F.shiftright("__id", 33).alias("__part")).agg(F.count(F.lit(1)).alias("n"))
@@ -51,6 +54,22 @@ def dense_index(keys: DataFrame, columns: list[str], name: str, known_size: int
     return joined.withColumn(name, F.col("__offset") + F.col("__id").bitwiseAND((1 << 33) - 1)).drop("__id", "__part", "__offset")
 
 
+def running_sum(rows: DataFrame, columns: list[str], value: str, name: str) -> tuple[DataFrame, int]:
+    """The running sum of a column in the order of ``columns``, and its total.
+
+    Rows are range partitioned and sorted, a pass sums up the partitions, windows run inside each; the offsets are a row for each partition.
+    """
+    checkpoint_dir(rows.sparkSession)
+    ranged = rows.repartitionByRange(*columns).sortWithinPartitions(*columns).withColumn("__part", F.spark_partition_id()).checkpoint()
+    sums = ranged.groupBy("__part").agg(F.sum(value).alias("__sum"))
+    before = Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)  # a row for each partition
+    offsets = sums.select("__part", "__sum", F.coalesce(F.sum("__sum").over(before), F.lit(0)).alias("__offset"))
+    inside = F.sum(value).over(Window.partitionBy("__part").orderBy(*columns).rowsBetween(Window.unboundedPreceding, Window.currentRow))
+    joined = ranged.withColumn("__inside", inside).join(F.broadcast(offsets.drop("__sum")), "__part")
+    total = sums.agg(F.sum("__sum")).first()[0] or 0
+    return joined.withColumn(name, F.col("__inside") + F.col("__offset")).drop("__part", "__inside", "__offset"), total
+
+
 def distinct_keys(table: DataFrame, modes: dict[str, Column]) -> dict[str, int]:
     """Approximate sizes of the modes in one pass; they only choose the way of numbering."""
     row = table.agg(*(F.approx_count_distinct(c).alias(m) for m, c in modes.items())).first()

@@ -2,19 +2,21 @@
 
 from __future__ import annotations
 
+import threading
 import time
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pandas as pd
 from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from tensormill.operators.build import Tensor, choose_rotor, from_table, profile, with_obs_id
 from tensormill.operators.kernel import Constraint
-from tensormill.operators.layout import copy_for, range_bounds, split_budget
+from tensormill.operators.layout import copy_for, range_bounds, split_budget, trainers, with_waves
 from tensormill.operators.model import CPModel
-from tensormill.operators.rotate import BROADCAST_BYTES, Outcome, Stage, average, ring, rounds, serial
+from tensormill.operators.rotate import Outcome, Stage, average, ring, rounds, serial
 
 
 @dataclass
@@ -35,6 +37,8 @@ class InverseTimeStep(ConstantStep):
 
 @dataclass
 class BoldDriverStep(ConstantStep):
+    """Grows after a stage that lowered the error; a stage that raised it is undone and the step shrinks."""
+
     up: float = 1.05
     down: float = 0.5
 
@@ -50,14 +54,20 @@ class FitConfig:
     rank: int = 4
     step: float | ConstantStep = 0.03
     reg: float = 0.001
+    l1: float = 0.0
+    #: A row's penalty counts at each of its observations, or once in all ("per_row").
+    scope: str = "per_observation"
     seed: int = 0
-    slots: int = 4
+    #: Slots, or "cores": one and a half for each core of the cluster.
+    slots: int | str = 4
     max_stages: int = 10
     tol: float = 1e-4
     #: Later cycles stop a stage after this share of the first cycle's updates; None: each runs until it converges.
     fraction: float | None = 0.2
     first_cycle: str = "converge"
     max_sweeps: int = 5
+    #: What the share is of: the "updates" of the first cycle's stage, or its "seconds".
+    budget: str = "updates"
     #: seconds after which no further stage begins
     seconds: float | None = None
     rotor: int | str | None = None
@@ -104,26 +114,53 @@ class Trace:
 
 
 class CopyStore:
-    """The copies of the observations, one for each anchor: all in memory, only the present one (and the next, warmed), or on disk."""
+    """The copies of the observations, one for each anchor: all in memory, on disk, or only those in use.
+
+    In the mode "prefetch" the next copy is loaded by a thread while a stage runs, and the copy of the stage goes when it ends:
+    two copies at most are held, whatever the order.
+    """
 
     LEVELS = {"all_memory": StorageLevel.MEMORY_AND_DISK, "prefetch": StorageLevel.MEMORY_AND_DISK, "disk": StorageLevel.DISK_ONLY}
 
-    def __init__(self, cells: DataFrame, rotor: int, sizes: list[int], slots: int, mode: str, bounds: dict[int, list[int]] | None = None):
-        self.mode, self.make, self.held = mode, lambda a: copy_for(cells, a, rotor, sizes, slots, (bounds or {}).get(a)), {}
+    def __init__(self, cells: DataFrame, rotor: int, sizes: list[int], slots: int, mode: str, bounds: dict[int, list[int]] | None = None, tasks: int | None = None):
+        self.mode, self.held = mode, {}
+        self.make = lambda a: with_waves(copy_for(cells, a, rotor, sizes, slots, (bounds or {}).get(a), tasks), a, rotor)
+        self.loading: threading.Thread | None = None
 
-    def get(self, anchor: int, following: int) -> DataFrame:
-        if self.mode == "prefetch":
-            for a in [a for a in self.held if a not in (anchor, following)]:
-                self.held.pop(a).unpersist()
+    def get(self, anchor: int) -> DataFrame:
+        self.wait()
         if anchor not in self.held:
             self.held[anchor] = self.make(anchor).persist(self.LEVELS[self.mode])
         return self.held[anchor]
 
+    def warm(self, following: int) -> None:
+        """Begins to load the next stage's copy."""
+        if self.mode == "prefetch" and following not in self.held:
+            copy = self.held[following] = self.make(following).persist(self.LEVELS[self.mode])
+            self.loading = threading.Thread(target=copy.count, daemon=True)
+            self.loading.start()
+
+    def wait(self) -> None:
+        if self.loading is not None:
+            self.loading.join()
+            self.loading = None
+
+    def release(self, anchor: int, following: int) -> None:
+        self.wait()
+        if self.mode == "prefetch" and anchor != following and anchor in self.held:
+            self.held.pop(anchor).unpersist(blocking=True)
+
     def close(self) -> None:
+        self.wait()
         for copy in self.held.values():
             copy.unpersist()
 
 
+def stored_bytes(spark: SparkSession) -> int:
+    """Bytes that cached frames take in memory and on disk, on all executors."""
+    return sum(int(x.memSize()) + int(x.diskSize()) for x in spark.sparkContext._jsc.sc().getRDDStorageInfo())
+
+
 def initial_factors(sizes: list[int], cfg: FitConfig) -> list[np.ndarray]:
     """The same integer hash as ``algebra.init_factor``."""
     out = []
@@ -143,11 +180,28 @@ def pick_rotor(tensor: Tensor, cfg: FitConfig) -> int:
 def run_stage(spark: SparkSession, copy: DataFrame, factors: list[np.ndarray], stage: Stage, executor: str) -> Outcome:
     if executor == "serial":
         return serial(copy.toPandas(), factors, stage)
-    if executor == "average":
-        return average(spark, copy, factors, stage)
-    if sum(f.nbytes for f in factors) > BROADCAST_BYTES:
-        raise ValueError("the factors exceed the bound of a broadcast: use fit_rounds")
-    return ring(spark, copy, factors, stage)
+    return (average if executor == "average" else ring)(spark, copy, factors, stage)
+
+
+def run_budget(spark: SparkSession, copy: DataFrame, factors: list[np.ndarray], stage: Stage, executor: str, budget: int, counts: np.ndarray, cursor: np.ndarray) -> Outcome:
+    """Exactly ``budget`` updates: whole sweeps, then a part of one that goes on where the last such part ended (``cursor`` moves)."""
+    whole, rest = divmod(budget, int(counts.sum()))
+    done = None
+    if whole:
+        stage.sweeps, stage.tol = whole, None
+        done = run_stage(spark, copy, factors, stage, executor)
+        factors = list(factors)
+        factors[stage.rotor], factors[stage.anchor] = done.rotor, done.anchor
+    if rest:
+        take = split_budget(counts.ravel(), rest).reshape(counts.shape)
+        part = run_stage(spark, copy, factors, replace(stage, sweeps=1, tol=None, take=take, cursor=cursor.copy()), executor)
+        cursor += take
+        cursor %= np.maximum(counts, 1)
+        if done is None:
+            return part
+        # the error is that of the last whole sweep
+        done = replace(part, updates=done.updates + part.updates, squares=done.squares, met=done.met, sent_bytes=done.sent_bytes + part.sent_bytes, sweeps=done.sweeps, busy_seconds=done.busy_seconds + part.busy_seconds)
+    return done
 
 
 def continued_factors(start: CPModel, sizes: list[int], cfg: FitConfig) -> list[np.ndarray]:
@@ -155,8 +209,22 @@ def continued_factors(start: CPModel, sizes: list[int], cfg: FitConfig) -> list[
     return [np.concatenate([old, new[len(old) :]]) for old, new in zip(start.arrays, initial_factors(sizes, cfg), strict=True)]
 
 
-def fit(spark: SparkSession, tensor: Tensor, cfg: FitConfig, start: CPModel | None = None) -> CPModel:
-    """Training begins with the initial factors, or goes on from those of ``start``, whose indices must still mean the same keys."""
+def row_shares(cells: DataFrame, sizes: list[int]) -> list[np.ndarray]:
+    """For each mode, one over the number of cells of each row: arrays as long as the factors."""
+    out = []
+    for m, size in enumerate(sizes):
+        counted = cells.groupBy(F.col(f"i{m}").alias("idx")).agg(F.count(F.lit(1)).alias("n")).toPandas()
+        share = np.ones(size)
+        share[counted["idx"]] = 1.0 / counted["n"]
+        out.append(share)
+    return out
+
+
+def fit(spark: SparkSession, tensor: Tensor, cfg: FitConfig, start: CPModel | None = None, observe=None) -> CPModel:
+    """Training begins with the initial factors, or goes on from those of ``start``, whose indices must still mean the same keys.
+
+    ``observe``, if given, is called after each stage with the trace's last row and may add to it.
+    """
     cells = tensor.cells if "obs_id" in tensor.cells.columns else with_obs_id(tensor.cells, tensor.cells.count())
     cells = cells.persist()
     full = Tensor(cells, tensor.dictionaries)
@@ -168,56 +236,66 @@ def fit(spark: SparkSession, tensor: Tensor, cfg: FitConfig, start: CPModel | No
         cells = cells.withColumn("y", cells.y - mean)
     turning = cfg.rotor == "cycle"
     rotor = 0 if turning else pick_rotor(full, cfg)
-    slots = max(1, min(cfg.slots, *sizes))
+    cores = spark.sparkContext.defaultParallelism
+    slots = max(1, min(trainers(cores) if cfg.slots == "cores" else cfg.slots, *sizes))
     bounds = {m: range_bounds(cells, f"i{m}", slots) for m in range(order)} if cfg.ranges == "range" else None
-    stores = {rotor: CopyStore(cells, rotor, sizes, slots, cfg.copies, bounds)}
+    stores: dict[int, CopyStore] = {}
     policy = cfg.step if isinstance(cfg.step, ConstantStep) else ConstantStep(cfg.step)
     factors, trace = initial_factors(sizes, cfg) if start is None else continued_factors(start, sizes, cfg), Trace()
     published = [f.copy() for f in factors]
-    updates_of: dict[int, int] = {}
-    cursors: dict[int, np.ndarray] = {}
-    counts: dict[int, np.ndarray] = {}
+    shares = row_shares(cells, sizes) if cfg.scope == "per_row" else None
+    # what a stage keeps between cycles belongs to its pair of roles
+    first: dict[tuple[int, int], tuple[int, float]] = {}
+    counts: dict[tuple[int, int], np.ndarray] = {}
+    cursors: dict[tuple[int, int], np.ndarray] = {}
     began = time.monotonic()
-    per_cycle = order - 1 if order > 1 else 1
+    per_cycle = order if turning else max(order - 1, 1)
     before = None
     for t in range(cfg.max_stages):
         if cfg.seconds is not None and time.monotonic() - began > cfg.seconds:
             break
         cycle, place = divmod(t, per_cycle)
         if turning:
-            rotor = t % order
-            stores.setdefault(rotor, CopyStore(cells, rotor, sizes, slots, cfg.copies, bounds))
+            rotor = place
+        if rotor not in stores:
+            stores[rotor] = CopyStore(cells, rotor, sizes, slots, cfg.copies, bounds, cores)
         others = [m for m in range(order) if m != rotor]
-        anchor, following = others[place % len(others)], others[(place + 1) % len(others)]
+        # with a turning rotor every mode is the anchor once a cycle too
+        at = others.index((rotor + 1) % order) if turning else place
+        anchor, following = others[at], others[(at + 1) % len(others)]
         mirrors = [m for m in others if m != anchor]
-        copy = stores[rotor].get(anchor, following)
-        stage = Stage(rotor, anchor, mirrors, sizes, slots, cfg.rank, policy.at(t, trace.rmse_curve()), cfg.reg, cfg.constraint)
+        copy, roles = stores[rotor].get(anchor), (rotor, anchor)
+        if not turning:
+            stores[rotor].warm(following)
+        stage = Stage(rotor, anchor, mirrors, sizes, slots, cfg.rank, policy.at(t, trace.rmse_curve()), cfg.reg, cfg.constraint, l1=cfg.l1, shares=shares)
+        read = [published[m] if cfg.stale_mirrors and m in mirrors else factors[m] for m in range(order)]
+        stage_began = time.monotonic()
         if cycle == 0 or cfg.fraction is None:
             if cfg.first_cycle == "converge" or cfg.fraction is None and cycle:
                 stage.sweeps, stage.tol = cfg.max_sweeps, cfg.tol
+            done = run_stage(spark, copy, read, stage, cfg.executor)
+        elif cfg.budget == "seconds":
+            stage.sweeps, stage.seconds = cfg.max_sweeps, cfg.fraction * first[roles][1]
+            done = run_stage(spark, copy, read, stage, cfg.executor)
         else:
-            budget = max(1, int(cfg.fraction * updates_of[anchor]))
-            if budget >= n_obs:
-                stage.sweeps = max(1, round(budget / n_obs))
-            else:
-                if anchor not in counts:
-                    counts[anchor] = np.zeros((slots, slots), np.int64)
-                    for r in copy.groupBy("slot", "rotor_block").count().collect():  # slots squared rows
-                        counts[anchor][r.slot, r.rotor_block] = r["count"]
-                    cursors[anchor] = np.zeros((slots, slots), np.int64)
-                stage.take = split_budget(counts[anchor].ravel(), budget).reshape(slots, slots)
-                stage.cursor = cursors[anchor]
-        read = [published[m] if cfg.stale_mirrors and m in mirrors else factors[m] for m in range(order)]
-        stage_began = time.monotonic()
-        done = run_stage(spark, copy, read, stage, cfg.executor)
+            if roles not in counts:
+                counts[roles], cursors[roles] = (np.zeros((slots, slots), np.int64) for _ in range(2))
+                for r in copy.groupBy("slot", "rotor_block").count().collect():  # slots squared rows
+                    counts[roles][r.slot, r.rotor_block] = r["count"]
+            done = run_budget(spark, copy, read, stage, cfg.executor, max(1, int(cfg.fraction * first[roles][0])), counts[roles], cursors[roles])
+        seconds = time.monotonic() - stage_began
         published = [f.copy() for f in factors] if cfg.stale_mirrors else published
-        factors[rotor], factors[anchor] = done.rotor, done.anchor
-        if stage.take is not None:
-            cursors[anchor] = (cursors[anchor] + stage.take) % np.maximum(counts[anchor], 1)
-        updates_of.setdefault(anchor, done.updates)
-        met = done.updates / max(done.sweeps, 1)
-        rmse = float(np.sqrt(done.squares / max(met, 1)))
-        trace.rows.append({"cycle": cycle, "stage": place, "anchor": anchor, "rotor": rotor, "updates": int(done.updates), "rmse": rmse, "seconds": time.monotonic() - stage_began, "sent_bytes": int(done.sent_bytes), "published_bytes": int(factors[anchor].nbytes), "busy_seconds": float(done.busy_seconds)})
+        squares, met = (done.all_squares, done.updates) if stage.seconds is not None else (done.squares, done.met)
+        rmse = float(np.sqrt(squares / max(met, 1)))
+        worse = isinstance(policy, BoldDriverStep) and bool(trace.rows) and rmse > trace.rows[-1]["rmse"]
+        if not worse:
+            factors[rotor], factors[anchor] = done.rotor, done.anchor
+        first.setdefault(roles, (done.updates, seconds))
+        trace.rows.append({"cycle": cycle, "stage": place, "anchor": anchor, "rotor": rotor, "updates": int(done.updates), "rmse": rmse, "seconds": seconds, "sent_bytes": int(done.sent_bytes), "published_bytes": int(factors[anchor].nbytes), "busy_seconds": float(done.busy_seconds), "slots": slots})
+        if observe is not None:
+            observe(trace.rows[-1])
+        if not turning:
+            stores[rotor].release(anchor, following)
         if place == per_cycle - 1:
             if before is not None and abs(before - rmse) < cfg.tol:
                 break
@@ -235,7 +313,7 @@ def fit_rounds(spark: SparkSession, tensor: Tensor, factors: list[DataFrame], cf
     order = len(sizes)
     rotor = pick_rotor(Tensor(cells), cfg)
     others = [m for m in range(order) if m != rotor]
-    copies = {a: keep(copy_for(cells, a, rotor, sizes, cfg.slots)) for a in others}
+    copies = {a: keep(with_waves(copy_for(cells, a, rotor, sizes, cfg.slots), a, rotor)) for a in others}
     trace = Trace()
     step = cfg.step if isinstance(cfg.step, float) else cfg.step.step
     for t in range(cfg.max_stages):
@@ -249,8 +327,6 @@ def fit_rounds(spark: SparkSession, tensor: Tensor, factors: list[DataFrame], cf
 
 def train(spark: SparkSession, table: DataFrame, columns: list, measure=None, **settings) -> CPModel:
     """From columns of a table to a model."""
-    from pyspark.sql import functions as F
-
     modes = [F.col(c) if isinstance(c, str) else c for c in columns]
     value = F.col(measure) if isinstance(measure, str) else measure
     return fit(spark, from_table(table, modes, value), FitConfig(**settings))

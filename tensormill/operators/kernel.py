@@ -6,28 +6,42 @@ from __future__ import annotations
 import numpy as np
 
 
-def step_pair(u: np.ndarray, v: np.ndarray, z: np.ndarray, y: np.ndarray, step: float, reg: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """New rotor rows, new anchor rows and the residuals before; all from the old values. Components are summed from the left."""
+def step_pair(u: np.ndarray, v: np.ndarray, z: np.ndarray, y: np.ndarray, step: float, reg: float | np.ndarray, reg_v: float | np.ndarray | None = None, l1: float = 0.0) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """New rotor rows, new anchor rows and the residuals before; all from the old values. Components are summed from the left.
+
+    ``reg`` and ``reg_v`` weigh the squared norms of rotor and anchor rows (one number, or one for each row), ``l1`` absolute values.
+    """
     guess = np.zeros(len(y))
     for r in range(u.shape[1]):
         guess += u[:, r] * v[:, r] * z[:, r]
     e = (guess - y)[:, None]
-    return u - step * (e * (v * z) + reg * u), v - step * (e * (u * z) + reg * v), e[:, 0]
+    du, dv = e * (v * z) + reg * u, e * (u * z) + (reg if reg_v is None else reg_v) * v
+    if l1:
+        du, dv = du + l1 * np.sign(u), dv + l1 * np.sign(v)
+    return u - step * du, v - step * dv, e[:, 0]
+
+
+class WaveNumbers:
+    """Numbers the observations of a block in one pass: each goes into the wave after the last one of its rotor row and of its anchor row.
+
+    The waves are kept between calls, so that a block may come in parts.
+    """
+
+    def __init__(self):
+        self.free_rotor: dict[int, int] = {}
+        self.free_anchor: dict[int, int] = {}
+
+    def __call__(self, rotor: np.ndarray, anchor: np.ndarray) -> np.ndarray:
+        free_r, free_a, out = self.free_rotor, self.free_anchor, []
+        for i, j in zip(rotor.tolist(), anchor.tolist(), strict=True):
+            w = max(free_r.get(i, 0), free_a.get(j, 0))
+            out.append(w)
+            free_r[i] = free_a[j] = w + 1
+        return np.array(out, np.int32)
 
 
 def wave_numbers(rotor: np.ndarray, anchor: np.ndarray) -> np.ndarray:
-    """Greedy waves: each takes, in order, the first remaining observation of every rotor and anchor row."""
-    out = np.empty(len(rotor), np.int32)
-    left, wave = np.arange(len(rotor)), 0
-    while len(left):
-        first_r = np.zeros(len(left), bool)
-        first_r[np.unique(rotor[left], return_index=True)[1]] = True
-        first_a = np.zeros(len(left), bool)
-        first_a[np.unique(anchor[left], return_index=True)[1]] = True
-        now = first_r & first_a
-        out[left[now]] = wave
-        left, wave = left[~now], wave + 1
-    return out
+    return WaveNumbers()(rotor, anchor)
 
 
 class Constraint:
@@ -49,9 +63,10 @@ def non_negative() -> Constraint:
     return Constraint(low=0.0)
 
 
-def sweep_block(rotor: np.ndarray, anchor: np.ndarray, mirrors: list[np.ndarray], block: dict[str, np.ndarray], step: float, reg: float, constraint: Constraint | None, cursor: int = 0, take: int | None = None) -> tuple[int, float]:
+def sweep_block(rotor: np.ndarray, anchor: np.ndarray, mirrors: list[np.ndarray], block: dict[str, np.ndarray], step: float, reg: float, constraint: Constraint | None, cursor: int = 0, take: int | None = None, l1: float = 0.0, shares: tuple[np.ndarray, np.ndarray] | None = None) -> tuple[int, float]:
     """Updates rows in place over a block's observations in wave order, from ``cursor`` on and around, ``take`` at most.
 
+    ``shares`` holds, for each rotor and anchor row, the part of the penalty that falls on one observation (None: all of it).
     Returns the number of updates and the sum of squared residuals met.
     """
     n = len(block["y"])
@@ -69,7 +84,8 @@ def sweep_block(rotor: np.ndarray, anchor: np.ndarray, mirrors: list[np.ndarray]
         for m, rows in zip(block["mirrors"], mirrors, strict=True):
             z = z * rows[m[s]]
         i, j = block["rotor"][s], block["anchor"][s]
-        u, v, e = step_pair(rotor[i], anchor[j], z, block["y"][s], step, reg)
+        reg_u, reg_v = (reg, reg) if shares is None else (reg * shares[0][i][:, None], reg * shares[1][j][:, None])
+        u, v, e = step_pair(rotor[i], anchor[j], z, block["y"][s], step, reg_u, reg_v, l1)
         if constraint is not None:
             u, v = constraint.project(u), constraint.project(v)
         rotor[i], anchor[j] = u, v

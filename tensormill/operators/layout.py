@@ -2,10 +2,16 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
-from pyspark.sql import Column, DataFrame, Window
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from tensormill.operators.build import running_sum
+from tensormill.operators.kernel import WaveNumbers
+
 
 def role_schedule(order: int, rotor: int, stages: int) -> list[tuple[int, int, list[int]]]:
     """(anchor, next anchor, mirrors) of each stage: the anchor goes around the modes other than the rotor."""
@@ -41,20 +47,58 @@ def range_block(idx: Column, bounds: list[int]) -> Column:
 def exact_ranges(cells: DataFrame, mode: str, blocks: int) -> DataFrame:
     """(idx, n, block): the running count of cells decides, row by row of the mode."""
     each = cells.groupBy(F.col(mode).alias("idx")).agg(F.count(F.lit(1)).alias("n"))
-    running = F.sum("n").over(Window.orderBy("idx").rowsBetween(Window.unboundedPreceding, Window.currentRow))
-    total = F.sum("n").over(Window.partitionBy())
-    return each.withColumn("block", F.least(F.floor((running - 1) * blocks / total), F.lit(blocks - 1)).cast("int"))
+    running, total = running_sum(each, ["idx"], "n", "running")
+    return running.withColumn("block", F.least(F.floor((F.col("running") - 1) * blocks / F.lit(float(total))), F.lit(blocks - 1)).cast("int")).drop("running")
+
+
+def greedy_bounds(loads: list[int], blocks: int) -> list[int]:
+    """Upper bounds (exclusive) of ranges: a range closes once it holds an even share of what is left. ``loads`` is one number a row."""
+    bounds, left, held = [], sum(loads), 0
+    for row, n in enumerate(loads):
+        held += n
+        if len(bounds) < blocks - 1 and held * (blocks - len(bounds)) >= left:
+            bounds.append(row + 1)
+            left, held = left - held, 0
+    return bounds
+
+
+def trainers(cores: int, share: float = 1.5) -> int:
+    """Slots for so many cores: more trainers than cores, so that one works while another waits for its block."""
+    return max(1, round(cores * share))
 
 
 def block_loads(cells: DataFrame, block: Column) -> DataFrame:
     return cells.groupBy(block.alias("block")).agg(F.count(F.lit(1)).alias("cells"))
 
 
-def copy_for(cells: DataFrame, anchor: int, rotor: int, sizes: list[int], slots: int, bounds: list[int] | None = None) -> DataFrame:
-    """The observations with the slot of their anchor row and the block of their rotor row, partitioned by slot."""
+def copy_for(cells: DataFrame, anchor: int, rotor: int, sizes: list[int], slots: int, bounds: list[int] | None = None, tasks: int | None = None) -> DataFrame:
+    """The observations with the slot of their anchor row and the block of their rotor row, partitioned by slot.
+
+    ``tasks``: partitions if there are fewer of them than slots.
+    """
     slot = range_block(F.col(f"i{anchor}"), bounds) if bounds is not None else even_block(F.col(f"i{anchor}"), sizes[anchor], slots)
     placed = cells.withColumn("slot", slot).withColumn("rotor_block", even_block(F.col(f"i{rotor}"), sizes[rotor], slots))
-    return placed.repartition(slots, "slot").sortWithinPartitions("slot", "rotor_block", "obs_id")
+    return placed.repartition(min(slots, tasks or slots), "slot").sortWithinPartitions("slot", "rotor_block", "obs_id")
+
+
+def with_waves(copy: DataFrame, anchor: int, rotor: int) -> DataFrame:
+    """Adds the wave of each observation in its block, once for a copy; its partitions are sorted by slot, block and number."""
+    names = [*copy.columns, "wave"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        present, number = None, WaveNumbers()
+        for batch in batches:
+            place = np.stack([batch.column(c).to_numpy() for c in ("slot", "rotor_block")])
+            i, j = (batch.column(f"i{m}").to_numpy() for m in (rotor, anchor))
+            cut = [*np.flatnonzero(np.r_[True, (place[:, 1:] != place[:, :-1]).any(0)]).tolist(), batch.num_rows] if batch.num_rows else [0]
+            waves = [np.zeros(0, np.int32)]
+            for a, b in zip(cut[:-1], cut[1:], strict=True):
+                if (key := tuple(place[:, a])) != present:
+                    present, number = key, WaveNumbers()
+                waves.append(number(i[a:b], j[a:b]))
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(np.concatenate(waves))], names)
+
+    return copy.mapInArrow(run, ", ".join([*(f"{f.name} {f.dataType.simpleString()}" for f in copy.schema), "wave int"]))
 
 
 def strata(cells: DataFrame, sizes: list[int], parts: int) -> DataFrame:

@@ -29,7 +29,7 @@ from pyspark import BarrierTaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tensormill.operators.kernel import Constraint, sweep_block, wave_numbers
+from tensormill.operators.kernel import Constraint, sweep_block
 
 BROADCAST_BYTES = 256 << 20
 
@@ -52,6 +52,11 @@ class Stage:
     #: Updates for each (slot, rotor block) instead of whole sweeps, and where they begin.
     take: np.ndarray | None = None
     cursor: np.ndarray | None = None
+    #: Seconds after which visits make no further updates; blocks still go round.
+    seconds: float | None = None
+    l1: float = 0.0
+    #: For each mode, the part of a row's penalty that falls on one of its observations (None: all of it).
+    shares: list[np.ndarray] | None = None
 
 
 @dataclass
@@ -63,6 +68,10 @@ class Outcome:
     sent_bytes: int = 0
     sweeps: int = 1
     busy_seconds: float = 0.0
+    #: observations of the last sweep, whose squared residuals are ``squares``
+    met: int = 0
+    #: squared residuals of all updates
+    all_squares: float = 0.0
 
 
 def block_range(size: int, slots: int, block: int) -> tuple[int, int]:
@@ -71,43 +80,47 @@ def block_range(size: int, slots: int, block: int) -> tuple[int, int]:
 
 
 def blocks_of(frame: pd.DataFrame, stage: Stage) -> dict[int, dict]:
-    """A slot's cells by rotor block, in the order of waves."""
+    """A slot's cells by rotor block, in the order of their waves."""
     out = {}
     for b, part in frame.groupby("rotor_block", sort=True):
-        part = part.sort_values("obs_id", kind="stable")
-        rotor, anchor = part[f"i{stage.rotor}"].to_numpy(np.int64), part[f"i{stage.anchor}"].to_numpy(np.int64)
-        waves = wave_numbers(rotor, anchor)
-        order = np.argsort(waves, kind="stable")
-        edges = np.cumsum(np.bincount(waves))
-        out[int(b)] = {"rotor": rotor[order], "anchor": anchor[order], "mirrors": [part[f"i{m}"].to_numpy(np.int64)[order] for m in stage.mirrors], "y": part["y"].to_numpy(float)[order], "edges": edges}
+        waves = part["wave"].to_numpy()
+        order = np.lexsort((part["obs_id"].to_numpy(), waves))
+        column = lambda c, kind: part[c].to_numpy(kind)[order]  # noqa: E731, B023
+        out[int(b)] = {"rotor": column(f"i{stage.rotor}", np.int64), "anchor": column(f"i{stage.anchor}", np.int64), "mirrors": [column(f"i{m}", np.int64) for m in stage.mirrors], "y": column("y", float), "edges": np.cumsum(np.bincount(waves))}
     return out
 
 
-def visit(blocks: dict[int, dict], block: int, slot: int, rotor: np.ndarray, anchor: np.ndarray, mirrors: list[np.ndarray], stage: Stage) -> tuple[int, float]:
-    if block not in blocks:
+def visit(blocks: dict[int, dict], block: int, slot: int, rotor: np.ndarray, anchor: np.ndarray, mirrors: list[np.ndarray], stage: Stage, began: float = 0.0) -> tuple[int, float]:
+    if block not in blocks or stage.seconds is not None and time.monotonic() - began > stage.seconds:
         return 0, 0.0
     take = None if stage.take is None else int(stage.take[slot, block])
     cursor = 0 if stage.cursor is None else int(stage.cursor[slot, block])
-    return sweep_block(rotor, anchor, mirrors, blocks[block], stage.step, stage.reg, stage.constraint, cursor, take)
+    shares = None if stage.shares is None else (stage.shares[stage.rotor], stage.shares[stage.anchor])
+    return sweep_block(rotor, anchor, mirrors, blocks[block], stage.step, stage.reg, stage.constraint, cursor, take, stage.l1, shares)
 
 
 def serial(cells: pd.DataFrame, factors: list[np.ndarray], stage: Stage) -> Outcome:
     rotor, anchor = factors[stage.rotor].copy(), factors[stage.anchor].copy()
     mirrors = [factors[m] for m in stage.mirrors]
     slots = {int(s): blocks_of(part, stage) for s, part in cells.groupby("slot")}
-    updates, before, sweeps = 0, None, 0
+    updates, before, sweeps, all_squares, began = 0, None, 0, 0.0, time.monotonic()
     for _ in range(stage.sweeps):
         squares = n = 0
         for turn in range(stage.slots):
             for slot in range(stage.slots):
-                k, e = visit(slots.get(slot, {}), (slot + turn) % stage.slots, slot, rotor, anchor, mirrors, stage)
+                k, e = visit(slots.get(slot, {}), (slot + turn) % stage.slots, slot, rotor, anchor, mirrors, stage, began)
                 n, squares = n + k, squares + e
-        updates, sweeps = updates + n, sweeps + 1
+        updates, sweeps, all_squares = updates + n, sweeps + 1, all_squares + squares
         now = np.sqrt(squares / max(n, 1))
         if stage.tol is not None and before is not None and before - now < stage.tol:
             break
         before = now
-    return Outcome(updates, squares, rotor, anchor, sweeps=sweeps)
+    return Outcome(updates, squares, rotor, anchor, sweeps=sweeps, met=n, all_squares=all_squares)
+
+
+def checked(factors: list[np.ndarray]) -> None:
+    if sum(f.nbytes for f in factors) > BROADCAST_BYTES:
+        raise ValueError("the factors exceed the bound of a broadcast: use fit_rounds")
 
 
 def collected(rows: list) -> dict:
@@ -134,7 +147,8 @@ def receive(link: socket.socket, size: int) -> bytes:
 
 
 def ring(spark: SparkSession, copy: DataFrame, factors: list[np.ndarray], stage: Stage, timeout: float = 600.0) -> Outcome:
-    """All slots at once; needs as many task slots. A lost task restarts the whole stage from the published factors."""
+    """All slots at once; needs a task slot for each partition of the copy. A lost task restarts the whole stage from the published factors."""
+    checked(factors)
     shared = spark.sparkContext.broadcast(factors)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -202,7 +216,7 @@ def ring(spark: SparkSession, copy: DataFrame, factors: list[np.ndarray], stage:
             sent += len(data)
 
         full = np.zeros_like(factors_here[stage.rotor])
-        before, sweeps, squares = None, 0, 0.0
+        before, sweeps, squares, n, own_squares, started = None, 0, 0.0, 0, 0.0, time.monotonic()
         for sweep in range(stage.sweeps):
             sums = {s: (0, 0.0) for s in held}
             for turn in range(slots):
@@ -218,9 +232,9 @@ def ring(spark: SparkSession, copy: DataFrame, factors: list[np.ndarray], stage:
                     low, high = block_range(stage.sizes[stage.rotor], slots, block)
                     full[low:high] = rotors[slot]
                     began = time.monotonic()
-                    k, e = visit(blocks[slot], block, slot, full, anchor, mirrors, stage)
+                    k, e = visit(blocks[slot], block, slot, full, anchor, mirrors, stage, started)
                     busy += time.monotonic() - began
-                    updates += k
+                    updates, own_squares = updates + k, own_squares + e
                     carried = (0, 0.0) if turn == 0 else carried
                     sums[slot] = (carried[0] + k, carried[1] + e)
                     last = turn == slots - 1 and sweep == stage.sweeps - 1
@@ -249,7 +263,7 @@ def ring(spark: SparkSession, copy: DataFrame, factors: list[np.ndarray], stage:
         for slot in held:
             yield reply("rotor", (slot + slots - 1) % slots, rotors[slot])
             yield reply("anchor", slot, slot_rows(anchor, stage, slot, frame))
-        yield reply("trace", me, (updates, squares, sent, sweeps, busy))
+        yield reply("trace", me, (updates, squares, sent, sweeps, busy, n, own_squares))
 
     rows = copy.mapInArrow(run, OUT, barrier=True).collect()  # rows of two factors: checked by the caller
     return assembled(rows, factors, stage)
@@ -264,15 +278,16 @@ def slot_rows(anchor: np.ndarray, stage: Stage, slot: int, frame: pd.DataFrame)
 def assembled(rows: list, factors: list[np.ndarray], stage: Stage) -> Outcome:
     found = collected(rows)
     rotor, anchor = factors[stage.rotor].copy(), factors[stage.anchor].copy()
-    updates, squares, sent, sweeps, busy = 0, 0.0, 0, 1, 0.0
+    updates, squares, sent, sweeps, busy, met, total = 0, 0.0, 0, 1, 0.0, 0, 0.0
     for (kind, block), value in found.items():
         if kind == "rotor":
             rotor[slice(*block_range(stage.sizes[stage.rotor], stage.slots, block))] = value
         elif kind == "anchor":
             anchor[value[0]] = value[1]
         else:
-            updates, squares, sent, sweeps, busy = updates + value[0], value[1], sent + value[2], value[3], busy + value[4]
-    return Outcome(updates, squares, rotor, anchor, sent, sweeps, busy)
+            updates, squares, sent, sweeps, busy, met = updates + value[0], value[1], sent + value[2], value[3], busy + value[4], value[5]
+            total += value[6]
+    return Outcome(updates, squares, rotor, anchor, sent, sweeps, busy, met, total)
 
 
 def rounds(spark: SparkSession, copy: DataFrame, factors: list[DataFrame], stage: Stage, keep) -> tuple[list[DataFrame], int, float, int]:
@@ -294,27 +309,35 @@ def rounds(spark: SparkSession, copy: DataFrame, factors: list[DataFrame], stage
     updates, squares, shipped = 0, 0.0, 0
     schema = "mode int, idx int, vec array<double>, updates long, squares double"
 
-    def train(key, cells: pd.DataFrame, rows: pd.DataFrame) -> pd.DataFrame:
-        slot = int(key[0])
-        dense, numbers = {}, {}
-        for m, part in rows.groupby("mode"):
-            numbers[m] = dict(zip(part["idx"], range(len(part)), strict=True))
-            dense[m] = np.array(part["vec"].tolist(), float).reshape(len(part), rank)
+    kinds = pa.schema([("mode", pa.int32()), ("idx", pa.int32()), ("vec", pa.list_(pa.float64())), ("updates", pa.int64()), ("squares", pa.float64())])
+
+    def train(key, cells: pa.Table, rows: pa.Table) -> pa.Table:
+        slot = key[0].as_py()
+        mode, idx = rows.column("mode").to_numpy(), rows.column("idx").to_numpy()
+        vec = rows.column("vec").combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(-1, rank)
+        numbers, dense = {}, {}
+        for m in np.unique(mode).tolist():
+            here = np.flatnonzero(mode == m)
+            here = here[np.argsort(idx[here])]
+            numbers[m], dense[m] = idx[here], vec[here].copy()
         n, e = 0, 0.0
-        if len(cells):
-            cells = cells.copy()
+        if cells.num_rows:
+            frame = cells.to_pandas()
             for m in (stage.rotor, stage.anchor, *stage.mirrors):
-                cells[f"i{m}"] = cells[f"i{m}"].map(numbers[m])
-            own = blocks_of(cells, stage)
+                frame[f"i{m}"] = np.searchsorted(numbers[m], frame[f"i{m}"].to_numpy())
+            own = blocks_of(frame, stage)
             for b in own:
                 k, s = visit(own, b, slot, dense[stage.rotor], dense[stage.anchor], [dense[m] for m in stage.mirrors], stage)
                 n, e = n + k, e + s
-        out = []
-        for m in (stage.rotor, stage.anchor):
-            if m in dense:
-                out += [(m, i, dense[m][j].tolist(), 0, 0.0) for i, j in numbers[m].items()]
-        out.append((-1, slot, [], n, e))
-        return pd.DataFrame(out, columns=["mode", "idx", "vec", "updates", "squares"])
+        out = [m for m in (stage.rotor, stage.anchor) if m in dense]
+        sizes = [len(numbers[m]) for m in out]
+        total = sum(sizes)
+        values = np.concatenate([dense[m].ravel() for m in out]) if out else np.zeros(0)
+        offsets = np.r_[np.arange(total + 1) * rank, total * rank]
+        return pa.Table.from_arrays(
+            [pa.array(np.r_[np.repeat(out, sizes), -1].astype(np.int32)), pa.array(np.concatenate([*(numbers[m] for m in out), [slot]]).astype(np.int32)), pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(values)), pa.array(np.r_[np.zeros(total, np.int64), n]), pa.array(np.r_[np.zeros(total), e])],
+            schema=kinds,
+        )
 
     for turn in range(slots):
         visiting = F.pmod(block(stage.sizes[stage.rotor]) - turn, F.lit(slots)).cast("int")
@@ -323,7 +346,7 @@ def rounds(spark: SparkSession, copy: DataFrame, factors: list[DataFrame], stage
         rows = rotor_rows.unionByName(anchor_rows)
         rows = rows.unionByName(needed) if needed is not None else rows
         cells = copy.filter(F.col("rotor_block") == F.pmod(F.col("slot") + turn, F.lit(slots)))
-        done = keep(cells.groupBy("slot").cogroup(rows.groupBy("slot")).applyInPandas(train, schema))
+        done = keep(cells.groupBy("slot").cogroup(rows.groupBy("slot")).applyInArrow(train, schema))
         counted = done.filter("mode = -1").agg(F.sum("updates"), F.sum("squares")).first()
         updates, squares, shipped = updates + (counted[0] or 0), squares + (counted[1] or 0.0), shipped + 1
         rotor = done.filter(F.col("mode") == stage.rotor).select("idx", "vec")
@@ -336,6 +359,7 @@ def rounds(spark: SparkSession, copy: DataFrame, factors: list[DataFrame], stage
 
 
 def average(spark: SparkSession, copy: DataFrame, factors: list[np.ndarray], stage: Stage) -> Outcome:
+    checked(factors)
     shared = spark.sparkContext.broadcast(factors)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -361,4 +385,4 @@ def average(spark: SparkSession, copy: DataFrame, factors: list[np.ndarray], sta
         weight, total, updates, squares = weight + w, total + rows, updates + n, squares + e
         anchor[idx] = own
     rotor[weight > 0] = total[weight > 0] / weight[weight > 0, None]
-    return Outcome(updates, squares, rotor, anchor)
+    return Outcome(updates, squares, rotor, anchor, met=updates, all_squares=squares)

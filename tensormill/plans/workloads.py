@@ -2,10 +2,7 @@
 
 from __future__ import annotations
 
-import functools
-import tempfile
 import time
-import uuid
 from functools import reduce
 
 import pandas as pd
@@ -16,36 +13,12 @@ from tensormill.operators import baselines
 from tensormill.operators.algebra import init_factor, rmse
 from tensormill.operators.build import Tensor, bucket_time, from_table, with_obs_id, words
 from tensormill.operators.fit import CopyStore, FitConfig, fit
+from tensormill.sources.shared import checkpoint_dir, keeper  # noqa: F401  (used through this module)
 from tensormill.sources.tables import read_table
 
 PLANTED_RANK = 3
 
 
-@functools.cache
-def local_folder() -> str:
-    return "file://" + tempfile.mkdtemp(prefix="tensormill-")
-
-
-def checkpoint_dir(spark: SparkSession) -> str:
-    """The shared folder of the session, or a folder of this machine where it names none."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or local_folder()
-    if spark.sparkContext.getCheckpointDir() is None:
-        spark.sparkContext.setCheckpointDir(base)
-    return base
-
-
-def keeper(spark: SparkSession):
-    """Writes a frame to shared storage and reads it back: the lineage ends, a lost executor costs nothing."""
-    base = checkpoint_dir(spark)
-
-    def keep(frame: DataFrame) -> DataFrame:
-        path = f"{base.rstrip('/')}/{uuid.uuid4().hex}"
-        frame.write.parquet(path)
-        return spark.read.schema(frame.schema).parquet(path)
-
-    return keep
-
-
 def sales(spark: SparkSession, d: str) -> DataFrame:
     return read_table(spark, d, "orders").join(read_table(spark, d, "lineitem"), F.col("o_orderkey") == F.col("l_orderkey"))
 

@@ -78,7 +78,7 @@ def test_executors_agree_and_learn(spark):
 
 def test_rounds_equal_the_serial_order(spark):
     from tensormill.operators.algebra import init_factor
-    from tensormill.plans.workloads import keeper
+    from tensormill.sources.shared import keeper
 
     tensor, frame = planted(spark)
     cells = Tensor(tensor.cells.drop("obs_id"))
