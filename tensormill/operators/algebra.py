@@ -41,15 +41,37 @@ def predicted(cells: DataFrame, factors: dict[int, DataFrame]) -> DataFrame:
     return joined.withColumn("y_hat", cp_value(*(F.col(f"v{m}") for m in factors))).drop(*(f"v{m}" for m in factors))
 
 
+def uniform_factor(spark: SparkSession, size: int, rank: int, mode: int, low: float = 0.0, high: float = 1.0, seed: int = 0) -> DataFrame:
+    return init_factor(spark, size, rank, mode, low, high - low, seed, 1_000_003)
+
+
+def normal_factor(spark: SparkSession, size: int, rank: int, mode: int, scale: float = 1.0, seed: int = 0, modulus: int = 1_000_003) -> DataFrame:
+    """Normal entries from two hashed uniform ones each."""
+    share = lambda r, s: (hashed_entry(F.col("id"), F.lit(r), mode, modulus, s) + F.lit(0.5)) / F.lit(float(modulus))
+    entry = lambda r: F.lit(scale) * F.sqrt(F.lit(-2.0) * F.log(share(r, seed))) * F.cos(F.lit(2 * np.pi) * share(r, seed + 1))
+    return spark.range(size).select(F.col("id").cast("int").alias("idx"), F.array(*(entry(r) for r in range(rank))).alias("vec"))
+
+
+def column_number(mode: int, sizes: list[int]) -> Column:
+    """The column of an unfolding, as long where 64 bits suffice, else as decimal(38)."""
+    others = [m for m in range(len(sizes)) if m != mode]
+    product = int(np.prod([sizes[m] for m in others], dtype=object))
+    if product >= 10**38:
+        raise ValueError("column numbers exceed 38 digits")
+    kind = "long" if product < 1 << 63 else "decimal(38,0)"
+    stride, col = 1, F.lit(0).cast(kind)
+    for m in others:
+        # a product of two decimals would lose digits beyond 38: both factors are kept as narrow as they are
+        scale = F.lit(stride).cast("long") if kind == "long" else F.lit(str(stride)).cast(f"decimal({len(str(stride))},0)")
+        index = F.col(f"i{m}").cast("long" if kind == "long" else f"decimal({len(str(max(sizes[m] - 1, 1)))},0)")
+        col = (col + index * scale).cast(kind)
+        stride *= sizes[m]
+    return col
+
+
 def unfold(cells: DataFrame, mode: int, sizes: list[int]) -> DataFrame:
     """(row, col, y): the column number runs through the other modes, the first of them fastest."""
-    stride, col = 1, F.lit(0).cast("long")
-    for m, size in enumerate(sizes):
-        if m != mode:
-            col = col + F.col(f"i{m}").cast("long") * stride
-            stride *= size
-    if stride >= 1 << 63:
-        raise ValueError("column numbers exceed 64 bits")
+    col = column_number(mode, sizes)
     return cells.select(F.col(f"i{mode}").alias("row"), col.alias("col"), "y")
 
 
@@ -119,6 +141,111 @@ def khatri_rao(a: DataFrame, b: DataFrame) -> DataFrame:
     return a.select(F.col("idx").alias("i"), F.col("vec").alias("u")).crossJoin(F.broadcast(b.select(F.col("idx").alias("j"), F.col("vec").alias("v")))).select("i", "j", hadamard(F.col("u"), F.col("v")).alias("vec"))
 
 
+def outer_product(vectors: list[DataFrame]) -> DataFrame:
+    """(i0, i1, ..., y) of vectors given as (idx, value): a rank-one tensor, all of it; for small ones."""
+    out = None
+    for m, v in enumerate(vectors):
+        side = v.select(F.col("idx").alias(f"i{m}"), F.col("value").alias(f"x{m}"))
+        out = side if out is None else out.crossJoin(F.broadcast(side))
+    return out.select(*(f"i{m}" for m in range(len(vectors))), reduce(lambda a, b: a * b, (F.col(f"x{m}") for m in range(len(vectors)))).alias("y"))
+
+
+def kronecker(a: DataFrame, b: DataFrame, rows_b: int, cols_b: int) -> DataFrame:
+    """(row, col, value) of the Kronecker product of two matrices given like that; the second one is broadcast, it is a small one."""
+    joined = a.select(F.col("row").alias("ra"), F.col("col").alias("ca"), F.col("value").alias("va")).crossJoin(F.broadcast(b))
+    return joined.select((F.col("ra") * rows_b + F.col("row")).alias("row"), (F.col("ca") * cols_b + F.col("col")).alias("col"), (F.col("va") * F.col("value")).alias("value"))
+
+
+def pseudo_inverse(gram_rows: DataFrame, rank: int) -> DataFrame:
+    """(r, s, value): the pseudo-inverse of a rank by rank matrix, taken on the driver."""
+    inverse = np.linalg.pinv(as_matrix(gram_rows, rank))
+    return gram_rows.sparkSession.createDataFrame([(r, s, float(inverse[r, s])) for r in range(rank) for s in range(rank)], "r int, s int, value double")
+
+
+def tucker_value(core: np.ndarray, vectors: list[Column]) -> Column:
+    """The value of a cell of core times factors, from its rows; the core is small and becomes literals."""
+    terms = []
+    for at in np.ndindex(core.shape):
+        if core[at]:
+            terms.append(reduce(lambda a, b: a * b, (F.get(v, F.lit(int(k))) for v, k in zip(vectors, at, strict=True)), F.lit(float(core[at]))))
+    return reduce(lambda a, b: a + b, terms, F.lit(0.0))
+
+
+def tucker_predicted(cells: DataFrame, core: np.ndarray, factors: dict[int, DataFrame]) -> DataFrame:
+    joined = with_rows(cells, factors)
+    return joined.withColumn("y_hat", tucker_value(core, [F.col(f"v{m}") for m in factors])).drop(*(f"v{m}" for m in factors))
+
+
+def subproblem(cells: DataFrame, factors: dict[int, DataFrame], rotor: int, anchor: int) -> DataFrame:
+    """(row, col, weight, y): with its mirrors fixed a stage is a matrix factorisation whose cells have a weight for each component."""
+    mirrors = {m: f for m, f in factors.items() if m not in (rotor, anchor)}
+    joined = with_rows(cells, mirrors)
+    return joined.select(F.col(f"i{rotor}").alias("row"), F.col(f"i{anchor}").alias("col"), hadamard(*(F.col(f"v{m}") for m in mirrors)).alias("weight"), "y")
+
+
+def unfolding_sketch(cells: DataFrame, mode: int, sizes: list[int], width: int, seed: int = 0) -> np.ndarray:
+    """An unfolding times a matrix of hashed signs, (size of the mode, width): one pass, partial sums before the shuffle."""
+    col = column_number(mode, sizes)
+    sign = lambda k: F.when(F.pmod(F.xxhash64(col, F.lit(seed * 1000 + k)), F.lit(2)) == 0, F.col("y")).otherwise(-F.col("y"))
+    sums = cells.groupBy(F.col(f"i{mode}").alias("idx")).agg(*(F.sum(sign(k)).alias(f"s{k}") for k in range(width))).toPandas()
+    out = np.zeros((sizes[mode], width))
+    out[sums["idx"]] = sums[[f"s{k}" for k in range(width)]].to_numpy()
+    return out
+
+
+def project(cells: DataFrame, bases: dict[int, np.ndarray]) -> np.ndarray:
+    """The tensor times the transposes of the bases, one mode after the other, each sum a shuffle on what is left; a small dense core."""
+    spark, order, now = cells.sparkSession, len(bases), cells
+    for m in sorted(bases, key=lambda m: -len(bases[m])):  # the longest mode goes first
+        rows = [(int(k), int(i), float(x)) for (i, k), x in np.ndenumerate(bases[m])]
+        matrix = spark.createDataFrame(rows, "row int, col int, value double")
+        now = mode_product(now.select(*(f"i{k}" for k in range(order)), "y"), m, matrix)
+    core = np.zeros([bases[m].shape[1] for m in range(order)])
+    for r in now.collect():  # as many rows as the core has entries
+        core[tuple(r[f"i{m}"] for m in range(order))] = r.y
+    return core
+
+
+def hosvd(cells: DataFrame, sizes: list[int], ranks: list[int], extra: int = 8, turns: int = 1) -> tuple[np.ndarray, list[np.ndarray]]:
+    """Orthonormal factors and the core: the leading left vectors of each unfolding, found from random sketches of it.
+
+    ``turns`` passes multiply by the unfolding and its transpose. Bases are as long as the modes and live on the driver, checked against the
+    bound of a broadcast; unfoldings never leave the cells.
+    """
+    spark, bases = cells.sparkSession, {}
+    for m, size in enumerate(sizes):
+        width = min(size, ranks[m] + extra)
+        if 8 * size * width > BROADCAST_BYTES:
+            raise ValueError("a basis exceeds the bound of a broadcast")
+        basis = np.linalg.qr(unfolding_sketch(cells, m, sizes, width, m))[0]
+        for _ in range(turns + 1):
+            frame = spark.createDataFrame([(i, [float(x) for x in row]) for i, row in enumerate(basis)], "i int, q array<double>")
+            keyed = cells.join(F.broadcast(frame), F.col(f"i{m}") == F.col("i")).withColumn("col", column_number(m, sizes))
+            across = keyed.groupBy("col").agg(component_sums(scaled(F.col("q"), F.col("y")), width).alias("p"))
+            back = cells.withColumn("col", column_number(m, sizes)).join(across, "col").groupBy(F.col(f"i{m}").alias("idx")).agg(component_sums(scaled(F.col("p"), F.col("y")), width).alias("z")).toPandas()
+            full = np.zeros((size, width))
+            full[back["idx"]] = np.array(back["z"].tolist())
+            u, _, _ = np.linalg.svd(full, full_matrices=False)
+            basis = u
+        bases[m] = basis[:, : ranks[m]]
+    return project(cells, bases), [bases[m] for m in range(len(sizes))]
+
+
+def spectral_norm(cells: DataFrame, mode: int, sizes: list[int], turns: int = 12) -> float:
+    """The largest singular value of an unfolding by power iteration; a vector as long as the mode is on the driver."""
+    spark, x = cells.sparkSession, np.ones(sizes[mode]) / np.sqrt(sizes[mode])
+    numbered, value = cells.select(F.col(f"i{mode}").alias("idx"), column_number(mode, sizes).alias("col"), "y"), 0.0
+    for _ in range(turns):
+        frame = spark.createDataFrame([(i, float(v)) for i, v in enumerate(x)], "idx int, x double")
+        across = numbered.join(F.broadcast(frame), "idx").groupBy("col").agg(F.sum(F.col("y") * F.col("x")).alias("p"))
+        back = numbered.join(across, "col").groupBy("idx").agg(F.sum(F.col("y") * F.col("p")).alias("z")).toPandas()
+        new = np.zeros(sizes[mode])
+        new[back["idx"]] = back["z"]
+        size = float(np.linalg.norm(new))
+        value, x = np.sqrt(size), new / max(size, 1e-300)
+    return float(value)
+
+
 def fro_norm(cells: DataFrame) -> DataFrame:
     return cells.agg(F.sqrt(F.sum(F.col("y") * F.col("y"))).alias("norm"))
 
@@ -140,10 +267,10 @@ def objective(cells: DataFrame, factors: dict[int, DataFrame], reg: float, half:
     return joined.agg((F.lit(0.5 if half else 1.0) * F.sum(error * error)).alias("loss"), (F.lit(reg) * F.sum(penalty)).alias("penalty"))
 
 
-def all_cell_loss(cells: DataFrame, factors: dict[int, DataFrame], rank: int) -> DataFrame:
-    """Squared difference to the tensor whose missing cells are 0, over all cells, by the Gram identity."""
+def all_cell_loss(cells: DataFrame, factors: dict[int, DataFrame], rank: int, sizes: list[int]) -> DataFrame:
+    """(squares, loss): the squared difference to the tensor whose missing cells are 0 over all cells, by the Gram identity, and its root mean."""
     observed = predicted(cells, factors).agg(F.sum(F.col("y") * F.col("y")).alias("xx"), F.sum(F.col("y") * F.col("y_hat")).alias("xf"))
-    return observed.crossJoin(F.broadcast(squared_norm(list(factors.values()), rank))).select((F.col("xx") - 2 * F.col("xf") + F.col("value")).alias("loss"))
+    return observed.crossJoin(F.broadcast(squared_norm(list(factors.values()), rank))).select((F.col("xx") - 2 * F.col("xf") + F.col("value")).alias("squares")).withColumn("loss", F.sqrt(F.col("squares") / float(np.prod(sizes, dtype=float))))
 
 
 def model_distance(a: list[DataFrame], b: list[DataFrame], rank_a: int, rank_b: int) -> float:
@@ -160,6 +287,11 @@ def model_distance(a: list[DataFrame], b: list[DataFrame], rank_a: int, rank_b:
     return inner(a, a, rank_a, rank_a) - 2 * inner(a, b, rank_a, rank_b) + inner(b, b, rank_b, rank_b)
 
 
+def true_rmse(a: list[DataFrame], b: list[DataFrame], rank_a: int, rank_b: int, sizes: list[int]) -> float:
+    """Root mean square difference of a fitted and a true CP tensor over all cells."""
+    return float(np.sqrt(max(model_distance(a, b, rank_a, rank_b), 0.0) / np.prod(sizes, dtype=float)))
+
+
 def gradient_step(cells: DataFrame, factors: dict[int, DataFrame], mode: int, rank: int, step: float, reg: float) -> DataFrame:
     """One batch step of a mode on the observed cells; the penalty counts once for each observation."""
     joined = with_rows(cells, factors)

@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tensormill.functions.vec import component_sums, cp_value, hadamard, scaled
+from tensormill.operators.rotate import checked
 from tensormill.operators.algebra import as_matrix, gram, gram_product, moved, mttkrp, spmv_mttkrp, with_rows
 
 Factors = dict[int, DataFrame]
@@ -103,17 +104,21 @@ def column_descent(cells: DataFrame, factors: Factors, rank: int, ridge: float,
     return factors
 
 
+def times_inverse(product: DataFrame, factors: Factors, mode: int, rank: int) -> DataFrame:
+    """A sparse product (idx, vec) times the pseudo-inverse of the other modes' Grams; rows without cells are 0."""
+    inverse = np.linalg.pinv(as_matrix(gram_product([f for k, f in factors.items() if k != mode], rank), rank))
+    rows = [F.array(*(F.lit(float(x)) for x in inverse[:, r])) for r in range(rank)]
+    new = product.select("idx", F.array(*(cp_value(F.col("vec"), c) for c in rows)).alias("vec"))
+    zero = F.array(*([F.lit(0.0)] * rank))
+    return factors[mode].select("idx").join(new, "idx", "left").select("idx", F.coalesce("vec", zero).alias("vec"))
+
+
 def als_full(cells: DataFrame, factors: Factors, rank: int, rounds: int, keep, spmv: bool = False) -> Factors:
     """All cells, missing ones as 0: the sparse product times the pseudo-inverse of a rank by rank matrix."""
     product = spmv_mttkrp if spmv else mttkrp
     for _ in range(rounds):
         for m in sorted(factors):
-            inverse = np.linalg.pinv(as_matrix(gram_product([f for k, f in factors.items() if k != m], rank), rank))
-            rows = [F.array(*(F.lit(float(x)) for x in inverse[:, r])) for r in range(rank)]
-            new = product(cells, factors, m, rank).select("idx", F.array(*(cp_value(F.col("vec"), c) for c in rows)).alias("vec"))
-            zero = F.array(*([F.lit(0.0)] * rank))
-            filled = factors[m].select("idx").join(new, "idx", "left").select("idx", F.coalesce("vec", zero).alias("vec"))
-            factors = {**factors, m: keep(filled)}
+            factors = {**factors, m: keep(times_inverse(product(cells, factors, m, rank), factors, m, rank))}
     return factors
 
 
@@ -188,6 +193,7 @@ def stratum_trainer(shared, step: float, reg: float):
 
 def stratified_sgd(spark: SparkSession, placed: DataFrame, factors: list[np.ndarray], parts: int, step: float, reg: float) -> tuple[list[np.ndarray], int]:
     """A job for each stratum: its workers share no row of any mode; a barrier after each. ``placed`` has worker and stratum."""
+    checked(factors)
     barriers, placed = 0, placed.persist()
     for stratum in range(parts ** (len(factors) - 1)):
         shared = spark.sparkContext.broadcast(factors)

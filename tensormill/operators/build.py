@@ -130,13 +130,13 @@ def words(table: DataFrame, keys: list[str], text: str, stop_share: float | None
 
 
 def profile(tensor: Tensor) -> DataFrame:
-    """(mode, size, cells, largest, mean) in one pass over the cells by grouping sets, then one over the keys."""
+    """(mode, size, cells, largest, mean, p99, skew) in one pass over the cells by grouping sets, then one over the keys."""
     modes = tensor.modes
     each = tensor.cells.groupingSets([[F.col(m)] for m in modes], *modes).agg(F.count(F.lit(1)).alias("n"), F.grouping_id().alias("g"))
     # in a grouping id the bit of a kept column is 0
     which = F.coalesce(*(F.when(F.col("g") == (1 << len(modes)) - 1 - (1 << (len(modes) - 1 - k)), F.lit(k)) for k in range(len(modes))))
     return each.select(which.alias("mode"), "n").groupBy("mode").agg(
-        F.count(F.lit(1)).alias("size"), F.sum("n").alias("cells"), F.max("n").alias("largest"), (F.sum("n") / F.count(F.lit(1))).alias("mean"))
+        F.count(F.lit(1)).alias("size"), F.sum("n").alias("cells"), F.max("n").alias("largest"), (F.sum("n") / F.count(F.lit(1))).alias("mean"), F.percentile_approx("n", 0.99, 10_000).alias("p99"), (F.max("n") * F.count(F.lit(1)) / F.sum("n")).alias("skew"))
 
 
 def choose_rotor(profiled: DataFrame, cores: int) -> DataFrame:

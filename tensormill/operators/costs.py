@@ -62,3 +62,14 @@ def unfolding_need(n1: float, n2: float, rank: int, beta: float = 2.01) -> float
 
 def storage_ratio(sizes: list[int], rank: int) -> float:
     return rank * sum(sizes) / math.prod(sizes)
+
+
+def perturbation_gap(norms: list[float], moves: list[float]) -> float:
+    """Bound of the distance of two CP tensors whose factors have at most these norms and differ by at most these norms.
+
+    The difference telescopes: in its k-th term factor k is replaced by its move, those before are the old ones, those after the new ones.
+    """
+    total = 0.0
+    for k, move in enumerate(moves):
+        total += move * math.prod(norms[:k]) * math.prod(n + d for n, d in zip(norms[k + 1 :], moves[k + 1 :], strict=True))
+    return total

@@ -16,6 +16,16 @@ def tensor_sql(source: str, keys: list[str], measure: str | None) -> str:
 
 RATING = "CAST(ceil(l_quantity / 10) AS DOUBLE)"
 WORDS = r"regexp_extract_all(lower(text), '\p{L}+')"
+STAGE_KEYS = ["l_linenumber", "o_orderpriority", "date_trunc('year', o_orderdate)", "l_returnflag"]
+
+
+def without_stop_words(texts: str, keys: str) -> str:
+    """(keys, word) without words that more than half of the texts hold."""
+    each = f"(SELECT {keys}, unnest({WORDS}) AS word FROM {texts})"
+    stop = f"SELECT word FROM (SELECT DISTINCT {keys}, word FROM {each}) GROUP BY word HAVING count(*) > 0.5 * (SELECT count(*) FROM {texts})"
+    return f"(SELECT * FROM {each} WHERE word NOT IN ({stop}))"
+
+
 TENSORS = {
     "purchases": tensor_sql(SALES, ["o_custkey", "l_partkey", "date_trunc('month', o_orderdate)"], RATING),
     "purchases_day": tensor_sql(SALES, ["o_custkey", "l_partkey", "date_trunc('day', o_orderdate)"], RATING),
@@ -24,9 +34,12 @@ TENSORS = {
     "order5": tensor_sql(SALES, ["o_custkey", "l_partkey", "l_suppkey", "date_trunc('month', l_shipdate)", "o_orderpriority"], RATING),
     "events": tensor_sql("events", ["user_id", "event_type", "date_trunc('hour', ts)"], "value"),
     "trade": tensor_sql(f"{SALES} JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey", ["c_nationkey", "s_nationkey", "date_trunc('month', o_orderdate)"], None),
-    "social": tensor_sql(f"(SELECT a.u, b.u AS v, a.mon FROM (SELECT DISTINCT o_custkey AS u, l_partkey AS p, date_trunc('month', o_orderdate) AS mon FROM {SALES}) a JOIN (SELECT DISTINCT o_custkey AS u, l_partkey AS p, date_trunc('month', o_orderdate) AS mon FROM {SALES}) b ON a.p = b.p AND a.mon = b.mon AND a.u < b.u)", ["u", "v", "mon"], None),
-    "doc_words": tensor_sql(f"(SELECT source, doc_id, unnest({WORDS}) AS word FROM documents WHERE doc_id IN (SELECT doc_id FROM labels))", ["source", "doc_id", "word"], None),
-    "conv_words": tensor_sql(f"(SELECT conv_id, role, unnest({WORDS}) AS word FROM conversations)", ["conv_id", "role", "word"], None),
+    "places": tensor_sql(f"{SALES} JOIN customer ON o_custkey = c_custkey", ["o_custkey", "l_partkey", "c_nationkey", "date_trunc('month', o_orderdate)"], RATING),
+    "social": tensor_sql(f"(SELECT * FROM (SELECT lag(v) OVER (PARTITION BY p, mon ORDER BY v) AS u, v, mon FROM (SELECT DISTINCT o_custkey AS v, l_partkey AS p, date_trunc('month', o_orderdate) AS mon FROM {SALES})) WHERE u IS NOT NULL)", ["u", "v", "mon"], None),
+    "doc_words": tensor_sql(without_stop_words("(SELECT source, doc_id, stars, text FROM documents JOIN (SELECT doc_id, 1 + 4 * avg(quality) AS stars FROM labels GROUP BY doc_id) USING (doc_id))", "source, doc_id, stars"), ["source", "doc_id", "word"], "stars"),
+    "conv_words": tensor_sql(without_stop_words("conversations", "conv_id, role"), ["conv_id", "role", "word"], None),
+    "stage": tensor_sql(SALES, STAGE_KEYS[:3], "l_quantity / 10"),
+    "stage4": tensor_sql(SALES, STAGE_KEYS, "l_quantity / 10"),
 }
 P = "WITH " + TENSORS["purchases"]
 OBS = "obs AS (SELECT row_number() OVER (ORDER BY i0, i1, i2, y) - 1 AS obs_id, * FROM cells)"
@@ -86,51 +99,47 @@ def gd_full_sql(step: float, reg: float) -> str:
     return f"{P}, {sizes()} SELECT idx, r, round(value, 2) AS value FROM ({vector_rows(f'SELECT idx, {cols} FROM (SELECT i0 AS idx, {sums} FROM cells GROUP BY i0)')})"
 
 
-MICRO = """micro AS (
-  SELECT row_number() OVER () AS n, * FROM (
-    SELECT l_partkey % 8 AS i, l_suppkey % 6 AS j, l_linenumber % 5 AS k, ceil(l_quantity / 10) AS y
-    FROM lineitem ORDER BY l_orderkey, l_linenumber, l_partkey, l_suppkey, l_quantity LIMIT 200)
-)"""
+def steps_sql(order: int, stages: list[tuple[int, int, int]]) -> str:
+    """CTE steps: the observations in the order of a fit with two slots; ``stages`` has rotor, anchor and sweeps of each."""
+    half = lambda of: "CASE " + " ".join(f"WHEN {of} = {m} THEN floor(i{m} * 2 / n{m}::DOUBLE)" for m in range(order)) + " END"
+    rows = ", ".join(f"({t}, {r}, {a}, {k})" for t, (r, a, n) in enumerate(stages) for k in range(n))
+    return f"steps AS (SELECT row_number() OVER (ORDER BY t, sweep, (block - slot + 2) % 2, slot, obs_id) AS n, * FROM (SELECT *, CAST({half('a')} AS INTEGER) AS slot, CAST({half('r')} AS INTEGER) AS block FROM obs, sizes, (VALUES {rows}) st(t, r, a, sweep)))"
+
+
+def numbered_cells(order: int) -> str:
+    cols = ", ".join(f"i{m}" for m in range(order))
+    return f"obs AS (SELECT row_number() OVER (ORDER BY {cols}, y) - 1 AS obs_id, * FROM cells), sizes AS (SELECT {', '.join(f'max(i{m}) + 1 AS n{m}' for m in range(order))} FROM cells)"
 
 
-def micro_stage_sql(low: float | None = None, step: float = 0.01, reg: float = 0.1) -> str:
-    """Two-mode steps one after the other: a recursion that holds both factors as lists."""
+def training_sql(order: int, steps: str, trained: str, step: float = 0.01, reg: float = 0.1, low: float | None = None, l1: float = 0.0) -> str:
+    """The factors after steps one after the other: a recursion that holds them as lists. ``trained`` tells by {m} whether mode m moves."""
     cut = (lambda x: f"greatest({x}, {low}::DOUBLE)") if low is not None else (lambda x: x)
-    start = lambda n, s: f"list_transform(range({2 * n}), lambda x: 0.5 + (x * 7919 + {s}) % 101 / 101.0::DOUBLE)"
-    z = lambda r: f"(0.5 + ((m.k * 2 + {r}) * 7919 + 43) % 101 / 101.0::DOUBLE)"
-    u, v = (lambda r: f"f.u[m.i * 2 + {r + 1}]"), (lambda r: f"f.v[m.j * 2 + {r + 1}]")
-    e = "(" + " + ".join(f"{u(r)} * {v(r)} * {z(r)}" for r in (0, 1)) + " - m.y)"
-    new_u = [cut(f"{u(r)} - {step} * ({e} * ({v(r)} * {z(r)}) + {reg} * {u(r)})") for r in (0, 1)]
-    new_v = [cut(f"{v(r)} - {step} * ({e} * ({u(r)} * {z(r)}) + {reg} * {v(r)})") for r in (0, 1)]
-    put = lambda a, at, new: f"list_transform({a}, lambda x, p: CASE WHEN p = {at} * 2 + 1 THEN {new[0]} WHEN p = {at} * 2 + 2 THEN {new[1]} ELSE x END)"
-    return f"""WITH RECURSIVE {MICRO}, fit AS (
-  SELECT 0::BIGINT AS n, {start(8, 13)} AS u, {start(6, 29)} AS v
-  UNION ALL
-  SELECT m.n, {put('f.u', 'm.i', new_u)}, {put('f.v', 'm.j', new_v)} FROM fit f JOIN micro m ON m.n = f.n + 1
-), last AS (SELECT * FROM fit ORDER BY n DESC LIMIT 1)
-SELECT 'rotor' AS role, CAST(place AS INTEGER) AS place, round(u[place + 1], 6) AS value FROM last, (SELECT unnest(range(16)) AS place)
-UNION ALL SELECT 'anchor', CAST(place AS INTEGER), round(v[place + 1], 6) FROM last, (SELECT unnest(range(12)) AS place)"""
-
-
-def micro_serial_sql(step: float = 0.01, reg: float = 0.1) -> str:
-    """The same observations with steps of all three modes."""
-    start = lambda n, s: f"list_transform(range({2 * n}), lambda x: 0.5 + (x * 7919 + {s}) % 101 / 101.0::DOUBLE)"
-    cell = {"u": "m.i", "v": "m.j", "w": "m.k"}
-    at = lambda a, r: f"f.{a}[{cell[a]} * 2 + {r + 1}]"
-    e = "(" + " + ".join(" * ".join(at(a, r) for a in "uvw") for r in (0, 1)) + " - m.y)"
-
-    def put(a: str) -> str:
-        b, c = (x for x in "uvw" if x != a)
-        new = [f"{at(a, r)} - {step} * ({e} * ({at(b, r)} * {at(c, r)}) + {reg} * {at(a, r)})" for r in (0, 1)]
-        return f"list_transform(f.{a}, lambda x, p: CASE WHEN p = {cell[a]} * 2 + 1 THEN {new[0]} WHEN p = {cell[a]} * 2 + 2 THEN {new[1]} ELSE x END)"
-
-    return f"""WITH RECURSIVE {MICRO}, fit AS (
-  SELECT 0::BIGINT AS n, {start(8, 13)} AS u, {start(6, 29)} AS v, {start(5, 43)} AS w
-  UNION ALL SELECT m.n, {put('u')}, {put('v')}, {put('w')} FROM fit f JOIN micro m ON m.n = f.n + 1
-), last AS (SELECT * FROM fit ORDER BY n DESC LIMIT 1)
-SELECT 0 AS mode, CAST(place AS INTEGER) AS place, round(u[place + 1], 6) AS value FROM last, (SELECT unnest(range(16)) AS place)
-UNION ALL SELECT 1, CAST(place AS INTEGER), round(v[place + 1], 6) FROM last, (SELECT unnest(range(12)) AS place)
-UNION ALL SELECT 2, CAST(place AS INTEGER), round(w[place + 1], 6) FROM last, (SELECT unnest(range(10)) AS place)"""
+    start = lambda m: f"list_transform(range(2 * n{m}), lambda x: 0.5 + ((x // 2) * 7919 + (x % 2) * 104729 + {m * 1299709}) % 1009 / 1009.0::DOUBLE)"
+    at = lambda m, r: f"f.f{m}[s.i{m} * 2 + {r + 1}]"
+    e = "(" + " + ".join(" * ".join(at(m, r) for m in range(order)) for r in (0, 1)) + " - s.y)"
+
+    def put(m: int) -> str:
+        others = lambda r: " * ".join(at(k, r) for k in range(order) if k != m)
+        sign = lambda r: f" + {l1} * sign({at(m, r)})" if l1 else ""
+        new = [cut(f"{at(m, r)} - {step} * ({e} * ({others(r)}) + {reg} * {at(m, r)}{sign(r)})") for r in (0, 1)]
+        moved = f"list_transform(f.f{m}, lambda x, p: CASE WHEN p = s.i{m} * 2 + 1 THEN {new[0]} WHEN p = s.i{m} * 2 + 2 THEN {new[1]} ELSE x END)"
+        return f"CASE WHEN {trained.format(m=m)} THEN {moved} ELSE f.f{m} END"
+
+    out = " UNION ALL ".join(f"SELECT {m} AS mode, CAST(place AS INTEGER) AS place, round(f{m}[place + 1], 6) AS value FROM last, (SELECT unnest(range(2 * n{m})) AS place FROM sizes)" for m in range(order))
+    tensor = TENSORS["stage" if order == 3 else "stage4"]
+    return f"""WITH RECURSIVE {tensor}, {numbered_cells(order)}, {steps}, fit AS (
+  SELECT 0::BIGINT AS n, {', '.join(f'{start(m)} AS f{m}' for m in range(order))} FROM sizes
+  UNION ALL SELECT s.n, {', '.join(put(m) for m in range(order))} FROM fit f JOIN steps s ON s.n = f.n + 1
+), last AS (SELECT * FROM fit ORDER BY n DESC LIMIT 1) {out}"""
+
+
+def stages_sql(order: int, stages: list[tuple[int, int, int]], **settings) -> str:
+    return training_sql(order, steps_sql(order, stages), "s.r = {m} OR s.a = {m}", **settings)
+
+
+def strata_steps() -> str:
+    half = lambda m: f"CAST(floor(i{m} * 2 / n{m}::DOUBLE) AS INTEGER)"
+    return f"steps AS (SELECT row_number() OVER (ORDER BY ((b1 - b0 + 2) % 2) * 2 + (b2 - b0 + 2) % 2, b0, obs_id) AS n, * FROM (SELECT *, {', '.join(f'{half(m)} AS b{m}' for m in range(3))} FROM obs, sizes))"
 
 
 def even(mode: int, parts: int = 4) -> str:
@@ -144,10 +153,12 @@ def vec_sql(alias: str) -> str:
 def oracle_sql() -> dict[str, str]:
     out = {}
     for name, ctes in TENSORS.items():
+        if name.startswith("stage"):
+            continue
         order = ctes.count(" OVER (ORDER BY k")
         out[f"tensor_{name}"] = f"WITH {ctes} SELECT {', '.join(f'i{m}' for m in range(order))}, round(y, 6) AS y FROM cells"
     out["dictionary_modes"] = f"{P} SELECT 0 AS mode, dense_rank() OVER (ORDER BY k0) - 1 AS idx, CAST(k0 AS VARCHAR) AS key FROM (SELECT DISTINCT k0 FROM raw) UNION ALL SELECT 1, dense_rank() OVER (ORDER BY k1) - 1, CAST(k1 AS VARCHAR) FROM (SELECT DISTINCT k1 FROM raw) UNION ALL SELECT 2, dense_rank() OVER (ORDER BY k2) - 1, strftime(k2, '%Y-%m-%d') FROM (SELECT DISTINCT k2 FROM raw)"
-    profile = " UNION ALL ".join(f"SELECT {m} AS mode, count(*) AS size, CAST(sum(n) AS BIGINT) AS cells, max(n) AS largest, round(sum(n) / count(*), 6) AS mean FROM (SELECT count(*) AS n FROM cells GROUP BY i{m})" for m in range(3))
+    profile = " UNION ALL ".join(f"SELECT {m} AS mode, count(*) AS size, CAST(sum(n) AS BIGINT) AS cells, max(n) AS largest, round(sum(n) / count(*), 6) AS mean, round(max(n) * count(*) / sum(n), 6) AS skew FROM (SELECT count(*) AS n FROM cells GROUP BY i{m})" for m in range(3))
     out["mode_profile"] = f"{P} {profile}"
     out["choose_rotor"] = f"{P}, prof AS ({profile}), fits AS (SELECT * FROM prof WHERE size > 16 ORDER BY size, mode LIMIT 1) SELECT mode, size FROM fits"
     out["role_schedule"] = "SELECT stage, CASE WHEN stage % 2 = 0 THEN 0 ELSE 1 END AS anchor, CASE WHEN stage % 2 = 0 THEN 1 ELSE 0 END AS mirror FROM (SELECT CAST(unnest(range(6)) AS INTEGER) AS stage)"
@@ -164,7 +175,7 @@ def oracle_sql() -> dict[str, str]:
     out["rmse_train"] = f"{P} SELECT round(sqrt(avg(power({guess()} - y, 2))), 6) AS rmse, count(*) AS cells FROM cells"
     out["empirical_loss"] = f"{P} SELECT round(sqrt(avg(power({guess()} - y, 2))), 6) AS loss FROM cells"
     dense = " + ".join(" * ".join(gram_sum(m, r, s) for m in range(3)) for r in range(RANK) for s in range(RANK))
-    out["actual_loss"] = f"{P}, {sizes()} SELECT round((SELECT sum(y * y) - 2 * sum(y * {guess()}) FROM cells) + {dense}, 0) AS loss"
+    out["actual_loss"] = f"{P}, {sizes()} SELECT round(squares, 0) AS squares, round(sqrt(squares / (n0::DOUBLE * n1 * n2)), 6) AS loss FROM (SELECT (SELECT sum(y * y) - 2 * sum(y * {guess()}) FROM cells) + {dense} AS squares), sizes"
     grams = lambda body: " UNION ALL ".join(f"SELECT {r} AS r, {s} AS s, CAST({body(r, s)} AS DOUBLE) AS value" for r in range(RANK) for s in range(RANK))
     out["gram"] = f"{P}, {sizes()} {grams(lambda r, s: gram_sum(0, r, s))}"
     out["gram_product"] = f"{P}, {sizes()} {grams(lambda r, s: ' * '.join(gram_sum(m, r, s) for m in range(3)))}"
@@ -182,9 +193,55 @@ def oracle_sql() -> dict[str, str]:
     out["als_observed_step"] = als_sql(0.5)
     out["als_subset_step"] = als_sql(0.5)
     out["column_descent_step"] = column_sql(0.5)
-    out["two_mode_stage_small"] = micro_stage_sql()
-    out["nonneg_stage_small"] = micro_stage_sql(low=0.6)
-    out["serial_sgd_small"] = micro_serial_sql()
+    fixed = lambda n, sweeps=(1,), others=(1, 2): [(0, others[t % len(others)], sweeps[min(t, len(sweeps) - 1)]) for t in range(n)]
+    out["two_mode_stage_small"] = stages_sql(3, fixed(1))
+    out["rotation_fit_small"] = stages_sql(3, fixed(4))
+    out["rotation_budget_small"] = stages_sql(3, fixed(4, (2, 2, 1, 1)))
+    out["rotation_cycling_small"] = stages_sql(3, [(t % 3, (t + 1) % 3, 1) for t in range(3)])
+    out["order4_stage_small"] = stages_sql(4, fixed(3, others=(1, 2, 3)))
+    out["nonneg_stage_small"] = stages_sql(3, fixed(2), low=0.6)
+    out["lasso_stage_small"] = stages_sql(3, fixed(2), l1=0.05)
+    out["serial_sgd_small"] = training_sql(3, "steps AS (SELECT obs_id + 1 AS n, * FROM obs)", "true")
+    out["stratified_sgd_small"] = training_sql(3, strata_steps(), "true")
+    shares = "SELECT slot, rotor_block, cells, cells * (sum(cells) OVER () // 5) / sum(cells) OVER ()::DOUBLE AS exact, sum(cells) OVER () // 5 AS budget FROM loads"
+    out["budget_split"] = f"{P}, {sizes()}, loads AS (SELECT {even(0)} AS slot, {even(2)} AS rotor_block, count(*) AS cells FROM cells, sizes GROUP BY 1, 2), shares AS ({shares}) SELECT slot, rotor_block, cells, CAST(floor(exact) + CASE WHEN row_number() OVER (ORDER BY floor(exact) - exact, slot, rotor_block) <= budget - sum(floor(exact)) OVER () THEN 1 ELSE 0 END AS BIGINT) AS updates FROM shares"
+    out["subproblem_view"] = f"{P} SELECT i2 AS row, i0 AS col, {entry(1, 0)} AS w0, {entry(1, 1)} AS w1, round(y, 6) AS y FROM cells"
+    core = {(0, 0, 0): 1, (0, 1, 0): 2, (0, 1, 1): 1, (1, 0, 1): 3, (1, 1, 0): 1, (1, 1, 1): 2}
+    out["tucker_predict"] = f"{P} SELECT i0, i1, i2, CAST({' + '.join(f'{v} * {entry(0, a)} * {entry(1, b)} * {entry(2, c)}' for (a, b, c), v in core.items())} AS DOUBLE) AS y_hat FROM cells"
+    spans = lambda *sizes_: ", ".join(f"(SELECT CAST(unnest(range({n})) AS INTEGER) AS {name})" for name, n in sizes_)
+    out["outer_small"] = f"SELECT i0, i1, i2, {entry(0, 0)} * {entry(1, 0)} * {entry(2, 0)} AS y FROM {spans(('i0', 4), ('i1', 3), ('i2', 5))}"
+    one = lambda m, row, col: f"(1 + ({row}::BIGINT * 7919 + {col} * 104729 + {m * 1299709}) % 7)::DOUBLE"
+    out["kronecker_small"] = f"SELECT CAST(a * 3 + b AS INTEGER) AS row, CAST(c * 2 + d AS INTEGER) AS col, {one(0, 'a', 'c')} * {one(1, 'b', 'd')} AS value FROM {spans(('a', 4), ('c', 2), ('b', 3), ('d', 2))}"
+    out["pinv_small"] = f"{P}, {sizes()}, g AS (SELECT {gram_sum(0, 0, 0)} AS p, {gram_sum(0, 0, 1)} AS q, {gram_sum(0, 1, 1)} AS s) " + " UNION ALL ".join(f"SELECT {r} AS r, {c} AS s, round({x} / (p * s - q * q), 9) AS value FROM g" for r, c, x in ((0, 0, "s"), (0, 1, "-q"), (1, 0, "-q"), (1, 1, "p")))
+    share = lambda seed: f"((x * 7919 + r * 104729 + {1299709 + seed * 15485863}) % 1000003 + 0.5::DOUBLE) / 1000003"
+    grid = "(SELECT unnest(range(n1)) AS x FROM sizes), (SELECT CAST(unnest(range(2)) AS INTEGER) AS r)"
+    out["init_normal"] = f"{P}, {sizes()} SELECT CAST(x AS INTEGER) AS idx, r, round(sqrt(-2 * ln({share(0)})) * cos(2 * pi() * ({share(1)})), 6) AS value FROM {grid}"
+    out["init_uniform"] = f"{P}, {sizes()} SELECT CAST(x AS INTEGER) AS idx, r, round(-1 + 2 * ((x * 7919 + r * 104729 + 1299709) % 1000003) / 1000003::DOUBLE, 6) AS value FROM {grid}"
+    out["rescale_events"] = f"WITH {TENSORS['events']} SELECT i0, i1, i2, round((y - min(y) OVER ()) / (max(y) OVER () - min(y) OVER ()) * 4 + 1, 6) AS y FROM cells"
+    out["support_purchases"] = f"{P}, c AS (SELECT * FROM cells WHERE i0 IN (SELECT i0 FROM cells GROUP BY i0 HAVING count(*) >= 12)) SELECT i0, i1, i2, round(y, 6) AS y FROM c WHERE i1 IN (SELECT i1 FROM c GROUP BY i1 HAVING count(*) >= 8)"
+    out["sample_uniform"] = f"{P}, {OBS} SELECT obs_id, i0, i1, i2 FROM obs ORDER BY (obs_id * 48271 + 11) % 2147483647, obs_id LIMIT 1000"
+    hashed = ", ".join(f"CAST(((id * {7919 + 2 * k} + {k * 104729}) % 1000003) % {n} AS INTEGER) AS i{k}" for k, n in enumerate((40, 30, 20, 10)))
+    out["synthetic_uniform"] = f"SELECT i0, i1, i2, i3, avg(y) AS y FROM (SELECT {hashed}, 1.0::DOUBLE + id % 5 AS y FROM (SELECT unnest(range((SELECT count(*) FROM orders))) AS id)) GROUP BY ALL"
+    other = lambda m, r: f"(1 + 7.0::DOUBLE * ((x * 7919 + {r * 104729 + m * 1299709 + 15485863}) % 7) / 7.0::DOUBLE)"
+    inner = lambda u, v: " + ".join(" * ".join(f"(SELECT sum({u(m, r)} * {v(m, c)}) FROM (SELECT unnest(range(n{m})) AS x FROM sizes))" for m in range(3)) for r in range(RANK) for c in range(RANK))
+    own = lambda m, r: entry(m, r, "x")
+    out["true_rmse"] = f"{P}, {sizes()} SELECT round(sqrt((({inner(own, own)}) - 2 * ({inner(own, other)}) + ({inner(other, other)})) / (n0::DOUBLE * n1 * n2)), 6) AS rmse FROM sizes"
+    out["errors_rollup"] = f"{P}, {OBS}, e AS (SELECT i2, CAST(floor(i0 / 1000) AS INTEGER) AS part, {guess()} - y AS e FROM obs WHERE (obs_id * 7919 + 13) % 100 >= 90) SELECT i2, part, count(*) AS cells, round(avg(abs(e)), 6) AS mae, round(sqrt(avg(e * e)), 6) AS rmse FROM e GROUP BY ROLLUP (i2, part)"
+    liked = lambda r: f"({entry(0, r, 'c')} * {entry(2, r, '(c % 7)')} * {entry(1, r, 'x')})"
+    ideal = "list_sum(list_transform(range(1, least(wanted, 500) + 1), lambda p: 1 / log2(p + 1)))"
+    out["ranking_measures"] = f"""{P}, {OBS}, {sizes()}, q AS (SELECT DISTINCT i0 AS c FROM cells WHERE i0 % 100 = 0),
+ranked AS (SELECT c AS pattern, x AS idx, row_number() OVER (PARTITION BY c ORDER BY {' + '.join(liked(r) for r in range(RANK))} DESC, x) AS rank FROM q, (SELECT unnest(range(n1)) AS x FROM sizes)),
+rel AS (SELECT DISTINCT i0 AS pattern, i1 AS idx FROM obs WHERE (obs_id * 7919 + 13) % 100 >= 90 AND i0 % 100 = 0),
+joined AS (SELECT pattern, count(*) AS wanted, count(rank) AS hits, coalesce(sum(1 / log2(rank + 1)), 0) AS gain FROM rel LEFT JOIN (SELECT * FROM ranked WHERE rank <= 500) USING (pattern, idx) GROUP BY pattern)
+SELECT pattern, hits, round(hits / 500, 6) AS precision, round(hits / wanted, 6) AS recall, round(gain / {ideal}, 6) AS ndcg FROM joined"""
+    out["anomaly_window"] = f"WITH {TENSORS['events']}, h AS (SELECT i1, i2, avg({guess()} - y) AS e FROM cells GROUP BY i1, i2), m AS (SELECT i1, i2, round(e - avg(e) OVER (PARTITION BY i1 ORDER BY i2 ROWS BETWEEN 24 PRECEDING AND 1 PRECEDING), 6) AS moved FROM h) SELECT i1, i2, moved, place FROM (SELECT *, CAST(row_number() OVER (PARTITION BY i1 ORDER BY abs(moved) DESC, i2) AS INTEGER) AS place FROM m WHERE moved IS NOT NULL) WHERE place <= 3"
+    out["early_stop_updates"] = f"WITH {TENSORS['trade']}, n AS (SELECT count(*) AS n FROM cells) SELECT CAST(k AS INTEGER) AS tenths, CAST(2 * n + 2 * greatest(1, floor(k / 10.0::DOUBLE * n)) AS BIGINT) AS updates FROM n, (SELECT unnest(range(1, 11)) AS k)"
+    mean = lambda f: f"list_sum(list_transform(range(1, 65), lambda j: {f}))"
+    out["confusion_clusters"] = f"""WITH e AS (SELECT row_number() OVER () AS id, label, CAST(embedding AS DOUBLE[]) AS v FROM embeddings),
+m AS (SELECT label AS predicted, list(a ORDER BY j) AS w FROM (SELECT label, j, avg(v[j]) AS a FROM e, (SELECT unnest(range(1, 65)) AS j) GROUP BY label, j) GROUP BY label),
+s AS (SELECT id, label, predicted, round({mean('v[j] * w[j]')} / (sqrt({mean('v[j] * v[j]')}) * sqrt({mean('w[j] * w[j]')})), 9) AS score FROM e, m),
+b AS (SELECT label, predicted, row_number() OVER (PARTITION BY id ORDER BY score DESC, predicted) AS place FROM s)
+SELECT label, predicted, count(*) AS n FROM b WHERE place = 1 GROUP BY label, predicted"""
     out["baseline_constant"] = f"{P} SELECT round(sqrt(avg(power(y - 3, 2))), 6) AS rmse FROM cells"
     out["baseline_mean"] = f"{P} SELECT round(stddev_pop(y), 6) AS rmse FROM cells"
     out["baseline_bias"] = f"{P}, m AS (SELECT avg(y) AS mu FROM cells), g AS (SELECT y, mu + avg(y - mu) OVER (PARTITION BY i0) + avg(y - mu) OVER (PARTITION BY i1) + avg(y - mu) OVER (PARTITION BY i2) AS guess FROM cells, m) SELECT round(sqrt(avg(power(y - guess, 2))), 6) AS rmse FROM g"
@@ -202,10 +259,11 @@ def oracle_sql() -> dict[str, str]:
     out["drift_slices"] = f"{P}, {sizes()}, f AS (SELECT x, {entry(2, 0, 'x')} AS a, {entry(2, 1, 'x')} AS b FROM (SELECT unnest(range(n2)) AS x FROM sizes)) SELECT CAST(g.x AS INTEGER) AS idx, round(sqrt(power(g.a - f.a, 2) + power(g.b - f.b, 2)), 6) AS moved FROM f JOIN f g ON g.x = f.x + 1"
     out["cost_table"] = "SELECT * FROM (VALUES ('D1', 2182, 401922028.0::DOUBLE, 157104.0::DOUBLE, 1920756.0::DOUBLE, 2000564.0::DOUBLE), ('D2', 9442, 2798560904.0, 679824.0, 7292716.0, 7877428.0), ('D3', 253059, 2883066164.0, 18220248.0, 7050128.0, 11619032.0)) t(tensor, rotor_rows, cpu, rotate, publish, shuffle_all)"
     out["barrier_table"] = "SELECT CAST(k AS INTEGER) AS tensor_order, CAST(m AS INTEGER) AS slots, CAST(k - 1 AS INTEGER) AS ring, CAST((k - 1) * m AS INTEGER) AS rounds, CAST(power(m, k - 1) AS INTEGER) AS strata FROM (SELECT unnest([3, 4, 5]) AS k), (SELECT unnest([2, 4, 8]) AS m)"
-    out["space_table"] = "SELECT tensor, round(n * 2 / 18 + rows * 4 / 18, 3) AS divided FROM (VALUES ('D1', 100480507.0::DOUBLE, 500141.0::DOUBLE), ('D2', 699640226.0, 1969357.0), ('D3', 720766541.0, 2904758.0)) t(tensor, n, rows)"
-    out["theory_bounds"] = "SELECT CAST(n AS BIGINT) AS n, round(power(((27 + 9 * 1000) * ln(power(1000, 1.5)) / n), 0.25), 6) AS gap, round((27 + 9 * 1000) * ln(power(1000, 1.5)), 3) AS need FROM (SELECT unnest([1000000, 10000000, 100000000]) AS n)"
-    out["trace_decrease"] = "WITH t AS (SELECT CAST(s AS INTEGER) AS stage, 1.0::DOUBLE / (s + 1) AS rmse FROM (SELECT unnest(range(8)) AS s)) SELECT stage, round(lag(rmse) OVER (ORDER BY stage) - rmse, 9) AS decrease FROM t"
-    out["updates_pivot"] = "SELECT CAST(c AS INTEGER) AS cycle, CAST(c * 10 + 100 AS BIGINT) AS s0, CAST(c * 10 + 101 AS BIGINT) AS s1 FROM (SELECT unnest(range(4)) AS c)"
+    out["space_table"] = "SELECT tensor, round(n * 2 / 18 + (rotor + anchor + mirror) * 4 / 18, 3) AS divided, round(n * 2 / 18 + (rotor + anchor) * 4 / 18 + mirror * 4, 3) AS replicated FROM (VALUES ('D1', 100480507.0::DOUBLE, 2182.0::DOUBLE, 480189.0::DOUBLE, 17770.0::DOUBLE), ('D2', 699640226.0, 9442.0, 1823179.0, 136736.0), ('D3', 720766541.0, 253059.0, 1762532.0, 889167.0)) t(tensor, n, rotor, anchor, mirror)"
+    gap = "power((27 + 9 * 1000) * ln(power(1000, 1.5)) / n, 0.25)"
+    out["theory_bounds"] = f"SELECT CAST(n AS BIGINT) AS n, round({gap}, 6) AS gap, round({gap} + 2 / sqrt(n) + 5 / sqrt(power(1000, 3)), 6) AS rmse, round((27 + 9 * 1000) * ln(power(1000, 1.5)), 6) AS need, round((27 + 9 * 1000) * ln(12 * 2 / 0.1::DOUBLE), 6) AS covering, round(power(1000000, 1.2) * 3 * 2.01 * ln(1000000), 6) AS unfolding, round(0.1 * 20.2 * 30.3 + 10 * 0.2 * 30.3 + 10 * 20 * 0.3::DOUBLE, 6) AS perturbation FROM (SELECT unnest([1000000, 10000000, 100000000]) AS n)"
+    out["updates_pivot"] = f"WITH {TENSORS['trade']}, n AS (SELECT count(*) AS n FROM cells) SELECT CAST(c AS INTEGER) AS cycle, CAST(CASE WHEN c = 0 THEN n ELSE floor(0.4::DOUBLE * n) END AS BIGINT) AS s0, CAST(CASE WHEN c = 0 THEN n ELSE floor(0.4::DOUBLE * n) END AS BIGINT) AS s1 FROM n, (SELECT unnest(range(4)) AS c)"
+    out["storage_table"] = "SELECT tensor, CAST(printf('%.6e', 10.0 * (a + b + c) / (a * b * c)) AS DOUBLE) AS ratio FROM (VALUES ('D1', 480189.0::DOUBLE, 17770.0::DOUBLE, 2182.0::DOUBLE), ('D2', 1823179.0, 136736.0, 9442.0), ('D3', 889167.0, 253059.0, 1762532.0)) t(tensor, a, b, c)"
     out["incremental_absorb"] = f"{P}, {OBS}, h AS (SELECT (obs_id * 7919 + 13) % 100 AS h FROM obs) SELECT CAST(step AS INTEGER) AS step, count(*) AS cells FROM h, (SELECT unnest([0, 1, 2, 3]) AS step) WHERE h < 70 + 10 * step GROUP BY step"
     out["stream_degrees"] = "SELECT user_id, strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, count(*) AS events, round(sum(value), 4) AS total FROM events GROUP BY 1, 2"
     out["stream_sessions"] = "WITH o AS (SELECT user_id, ts, CASE WHEN lag(ts) OVER w IS NULL OR ts >= lag(ts) OVER w + INTERVAL 6 HOUR THEN 1 ELSE 0 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS n FROM o) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS began, count(*) AS events FROM s GROUP BY user_id, n"

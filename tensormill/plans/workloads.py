@@ -5,16 +5,19 @@ from __future__ import annotations
 import time
 from functools import reduce
 
+import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tensormill.operators import baselines
-from tensormill.operators.algebra import init_factor, rmse
+from tensormill.operators import baselines, layout
+from tensormill.operators.algebra import BROADCAST_BYTES, as_matrix, gram_product, init_factor, rmse
 from tensormill.operators.build import Tensor, bucket_time, from_table, with_obs_id, words
-from tensormill.operators.fit import CopyStore, FitConfig, fit
+from tensormill.operators.fit import CopyStore, FitConfig, fit, stored_bytes
+from tensormill.operators.kernel import non_negative
+from tensormill.operators.model import CPModel, top_components
 from tensormill.sources.shared import checkpoint_dir, keeper  # noqa: F401  (used through this module)
-from tensormill.sources.tables import read_table
+from tensormill.sources.tables import hashed_coordinates, read_table
 
 PLANTED_RANK = 3
 
@@ -54,20 +57,36 @@ def trade(spark: SparkSession, d: str) -> Tensor:
     return from_table(both, [F.col("c_nationkey"), F.col("s_nationkey"), bucket_time(F.col("o_orderdate"))])
 
 
+def stage_cells(spark: SparkSession, d: str, order: int = 3) -> Tensor:
+    """All line items on small modes: line number, priority, year of order, and for order 4 the return flag."""
+    modes = [F.col("l_linenumber"), F.col("o_orderpriority"), bucket_time(F.col("o_orderdate"), "year"), F.col("l_returnflag")]
+    return from_table(sales(spark, d), modes[:order], F.col("l_quantity") / 10)
+
+
+def places(spark: SparkSession, d: str) -> Tensor:
+    """Customer, part, the customer's nation and month: purchases with the place."""
+    both = sales(spark, d).join(read_table(spark, d, "customer"), F.col("o_custkey") == F.col("c_custkey"))
+    return from_table(both, [F.col("o_custkey"), F.col("l_partkey"), F.col("c_nationkey"), bucket_time(F.col("o_orderdate"))], rating())
+
+
 def social(spark: SparkSession, d: str) -> Tensor:
-    """Customers who bought a common part in a month; pairs arise from a part's buyers of one month, which are few."""
-    each = sales(spark, d).select(F.col("o_custkey").alias("u"), "l_partkey", bucket_time(F.col("o_orderdate")).alias("month")).distinct()
-    pairs = each.join(each.withColumnRenamed("u", "v"), ["l_partkey", "month"]).filter("u < v")
+    """Customers who bought a part one after the other in a month: each buyer meets the one before, so pairs are no more than buyers."""
+    each = sales(spark, d).select(F.col("o_custkey").alias("v"), "l_partkey", bucket_time(F.col("o_orderdate")).alias("month")).distinct()
+    before = F.lag("v").over(Window.partitionBy("l_partkey", "month").orderBy("v"))
+    pairs = each.withColumn("u", before).filter("u is not null")
     return from_table(pairs, [F.col("u"), F.col("v"), F.col("month")])
 
 
 def doc_words(spark: SparkSession, d: str) -> Tensor:
-    labelled = read_table(spark, d, "documents").join(read_table(spark, d, "labels").select("doc_id"), "doc_id", "left_semi")
-    return from_table(words(labelled, ["source", "doc_id"], "text", None), [F.col("source"), F.col("doc_id"), F.col("word")])
+    """Source, document, word; the measure is the quality label as a rating of 1 or 5, stop words are left out."""
+    stars = read_table(spark, d, "labels").groupBy("doc_id").agg((1 + 4 * F.avg("quality")).alias("stars"))
+    labelled = read_table(spark, d, "documents").join(stars, "doc_id")
+    return from_table(words(labelled, ["source", "doc_id", "stars"], "text"), [F.col("source"), F.col("doc_id"), F.col("word")], F.col("stars"))
 
 
 def conv_words(spark: SparkSession, d: str) -> Tensor:
-    return from_table(words(read_table(spark, d, "conversations"), ["conv_id", "role"], "text", None), [F.col("conv_id"), F.col("role"), F.col("word")])
+    """Conversation, role, word; the measure counts the word, stop words are left out."""
+    return from_table(words(read_table(spark, d, "conversations"), ["conv_id", "role"], "text"), [F.col("conv_id"), F.col("role"), F.col("word")])
 
 
 def planted_value(order: int, rank: int = PLANTED_RANK) -> Column:
@@ -81,63 +100,183 @@ def planted(tensor: Tensor, rank: int = PLANTED_RANK, sigma: float = 0.0, seed:
     return Tensor(tensor.cells.select(*tensor.modes, value.alias("y")), tensor.dictionaries)
 
 
-def scaled_cells(spark: SparkSession, shape: list[int], rows: int, factor: int = 1) -> Tensor:
-    """Rows and mode sizes times a factor; coordinates by a hash."""
-    coords = [F.pmod(F.xxhash64("id", F.lit(m)), F.lit(n * factor)).cast("int").alias(f"i{m}") for m, n in enumerate(shape)]
-    cells = spark.range(rows * factor).select(*coords).distinct()
-    return planted(Tensor(cells.withColumn("y", F.lit(0.0))))
+def scaled_cells(spark: SparkSession, shape: list[int], rows: int, factor: int = 1, rank: int = PLANTED_RANK) -> Tensor:
+    """Rows and mode sizes times a factor, a planted measure; cells by an integer hash."""
+    return planted(Tensor(hashed_coordinates(spark, [n * factor for n in shape], rows * factor)), rank)
 
 
 def zipf_parts(tensor: Tensor, mode: int = 1, power: float = 3.0) -> Tensor:
-    """Resamples a mode so that low indices are frequent."""
+    """Resamples a mode by an integer hash of the cell, so that low indices are frequent."""
     size = tensor.sizes()[mode]
-    share = F.pmod(F.xxhash64(*tensor.modes), F.lit(10_000)) / 10_000.0
+    number = reduce(lambda a, b: a * 31 + b, (F.col(m).cast("long") for m in tensor.modes))
+    share = F.pmod(number * 7919 + 13, F.lit(10_007)) / 10_007.0
     return Tensor(tensor.cells.withColumn(f"i{mode}", F.floor(F.pow(share, power) * size).cast("int")), tensor.dictionaries)
 
 
-def compare_methods(spark: SparkSession, tensor: Tensor, rank: int = 2, stages: int = 4, slots: int = 2) -> DataFrame:
-    """(method, seconds, rmse, jobs_barriers) of the rotation fit and of its rivals, each for a few iterations on the same cells."""
+def rivals(spark: SparkSession, cells: DataFrame, sizes: list[int], rank: int, keep, step: float, reg: float, ridge: float) -> dict:
+    """name -> (a round of the method from factors to factors, barriers of a round)."""
+    order = len(sizes)
+    placed = keep(layout.strata(cells, sizes, 2))
+
+    def strata(factors: dict) -> dict:
+        arrays = [as_array(factors[m], sizes[m], rank) for m in range(order)]
+        found, _ = baselines.stratified_sgd(spark, placed, arrays, 2, step, reg)
+        return {m: CPModel(spark, found, []).factor(m) for m in range(order)}
+
+    def gradient(factors: dict) -> dict:
+        for m in range(order):
+            factors = {**factors, m: keep(baselines.gd_full_step(cells, factors, m, rank, 0.2 / max(1.0, gram_trace(factors, m, rank)), reg))}
+        return factors
+
+    def server(factors: dict) -> dict:
+        """Each batch of a round is a commit; the next one sees it."""
+        for part in range(2):
+            batch = cells.filter(F.pmod(F.col("obs_id"), F.lit(2)) == part)
+            factors = {m: keep(f) for m, f in baselines.param_server_step(batch, factors, rank, step / 20, reg).items()}
+        return factors
+
+    def mapreduce(factors: dict) -> dict:
+        for m in range(order):
+            product, _ = baselines.als_mapreduce(cells, factors, m, rank, keep)
+            factors = {**factors, m: keep(baselines.times_inverse(product, factors, m, rank))}
+        return factors
+
+    def subsets(factors: dict) -> dict:
+        for columns in ([c for c in range(rank) if c % 2 == 0], [c for c in range(rank) if c % 2]):
+            for m in range(order):
+                factors = {**factors, m: keep(baselines.als_subset_step(cells, factors, m, rank, columns, ridge))}
+        return factors
+
+    return {
+        "als_mapreduce": (mapreduce, order * rank * order),
+        "column_descent": (lambda f: baselines.column_descent(cells, f, rank, ridge, 1, keep), order * rank),
+        "als_subset": (subsets, 2 * order),
+        "als_observed": (lambda f: baselines.als_observed(cells, f, rank, ridge, 1, keep), order),
+        "als_full_spmv": (lambda f: baselines.als_full(cells, f, rank, 1, keep, spmv=True), order),
+        "gd_full": (gradient, order),
+        "strata": (strata, 2 ** (order - 1)),
+        "param_server": (server, 2),
+    }
+
+
+def gram_trace(factors: dict, mode: int, rank: int) -> float:
+    return float(np.trace(as_matrix(gram_product([f for k, f in factors.items() if k != mode], rank), rank)))
+
+
+def as_array(factor: DataFrame, size: int, rank: int) -> np.ndarray:
+    """A factor on the driver, for methods that hold it there; checked against the bound of a broadcast."""
+    if 8 * size * rank > BROADCAST_BYTES:
+        raise ValueError("the factor exceeds the bound of a broadcast")
+    rows = factor.toPandas()
+    out = np.zeros((size, rank))
+    out[rows["idx"]] = np.array(rows["vec"].tolist())
+    return out
+
+
+def compare_methods(spark: SparkSession, tensor: Tensor, rank: int = 2, rounds: int = 30, tol: float = 1e-4, slots: int = 2, seconds: float = 20.0, names: list[str] | None = None) -> DataFrame:
+    """(method, turn, seconds, rmse, barriers, converged): the error over time of the rotation fit and of all rivals on the same cells.
+
+    Each runs until its error falls by less than ``tol``, but for ``rounds`` rounds and ``seconds`` seconds at most; ``converged`` tells.
+    """
     keep = keeper(spark)
     cells = keep(with_obs_id(tensor.cells, tensor.cells.count()))
     own = Tensor(cells, tensor.dictionaries)
     sizes = own.sizes()
     start = {m: keep(init_factor(spark, n, rank, m)) for m, n in enumerate(sizes)}
     rows = []
-
-    def timed(name: str, run, barriers: int) -> None:
+    cfg = FitConfig(rank=rank, slots=slots, max_stages=rounds * (len(sizes) - 1), tol=tol, first_cycle="one_sweep", fraction=1.0, seconds=seconds)
+    if names is None or "rotation" in names:
+        trace = fit(spark, own, cfg).trace.rows
+        ends = np.cumsum([r["seconds"] for r in trace])
+        per = len(sizes) - 1
+        done = len(trace) >= 2 * per and abs(trace[-1]["rmse"] - trace[-1 - per]["rmse"]) < tol
+        rows += [("rotation", t, float(e), r["rmse"], t + 1, done and t == len(trace) - 1) for t, (r, e) in enumerate(zip(trace, ends, strict=True))]
+    for name, (turn, barriers) in rivals(spark, cells, sizes, rank, keep, 0.03, 0.001, 0.01).items():
+        if names is not None and name not in names:
+            continue
+        factors, spent, before, t = start, 0.0, None, 0
+        while t < rounds and spent < seconds:
+            began = time.monotonic()
+            factors = turn(factors)
+            spent += time.monotonic() - began
+            now = rmse(cells, factors).first().rmse
+            done = before is not None and abs(before - now) < tol
+            rows.append((name, t, spent, float(now), (t + 1) * barriers, done))
+            before, t = now, t + 1
+            if done:
+                break
+    for name, frame in (("constant", baselines.constant_rmse(cells, 3.0)), ("mean", baselines.mean_rmse(cells)), ("bias", baselines.bias_rmse(cells, own.modes))):
         began = time.monotonic()
-        value = run()
-        rows.append((name, time.monotonic() - began, float(value), barriers))
-
-    score = lambda f: rmse(cells, f).first().rmse
-    timed("rotation", lambda: fit(spark, own, FitConfig(rank=rank, slots=slots, max_stages=stages, first_cycle="one_sweep", fraction=1.0)).trace.rows[-1]["rmse"], stages)
-    timed("als_observed", lambda: score(baselines.als_observed(cells, start, rank, 0.01, 1, keep)), len(sizes))
-    timed("column_descent", lambda: score(baselines.column_descent(cells, start, rank, 0.01, 1, keep)), len(sizes) * rank)
-    timed("als_full_direct", lambda: score(baselines.als_full(cells, start, rank, 2, keep)), 2 * len(sizes))
-    timed("als_full_spmv", lambda: score(baselines.als_full(cells, start, rank, 2, keep, spmv=True)), 2 * len(sizes))
-    timed("constant", lambda: baselines.constant_rmse(cells, 3.0).first().rmse, 1)
-    timed("mean", lambda: baselines.mean_rmse(cells).first().rmse, 1)
-    return spark.createDataFrame(pd.DataFrame(rows, columns=["method", "seconds", "rmse", "barriers"]))
+        value = frame.first().rmse
+        rows.append((name, 0, time.monotonic() - began, float(value), 1, True))
+    return spark.createDataFrame(pd.DataFrame(rows, columns=["method", "turn", "seconds", "rmse", "barriers", "converged"]))
 
 
-def early_stop_sweep(spark: SparkSession, tensor: Tensor, shares: list[float], rank: int = 3, stages: int = 6, slots: int = 2) -> DataFrame:
+def early_stop_sweep(spark: SparkSession, tensor: Tensor, shares: list[float], rank: int = 3, stages: int = 6, slots: int = 2, budget: str = "updates") -> DataFrame:
+    """(fraction, seconds, updates, rmse, speedup): total time at fraction 1 over total time at each fraction."""
     rows = []
     for c in shares:
-        model = fit(spark, tensor, FitConfig(rank=rank, slots=slots, max_stages=stages, fraction=c, max_sweeps=3))
-        rows.append((c, sum(r["seconds"] for r in model.trace.rows), sum(r["updates"] for r in model.trace.rows), model.trace.rows[-1]["rmse"]))
-    return spark.createDataFrame(pd.DataFrame(rows, columns=["fraction", "seconds", "updates", "rmse"]))
+        trace = fit(spark, tensor, FitConfig(rank=rank, slots=slots, max_stages=stages, fraction=c, first_cycle="one_sweep", budget=budget, max_sweeps=3)).trace.rows
+        rows.append((c, sum(r["seconds"] for r in trace), sum(r["updates"] for r in trace), trace[-1]["rmse"]))
+    whole = max(rows)[1]
+    return spark.createDataFrame(pd.DataFrame([(*r, whole / r[1]) for r in rows], columns=["fraction", "seconds", "updates", "rmse", "speedup"]))
 
 
 def memory_by_order(spark: SparkSession, tensors: dict[int, Tensor], slots: int = 2) -> DataFrame:
-    """(tensor_order, mode, resident): copies in memory after all anchors were used once."""
+    """(tensor_order, mode, copies, bytes, seconds): the most that copies take during a fit, all in memory or loaded ahead."""
     rows = []
     for k, tensor in tensors.items():
-        cells = with_obs_id(tensor.cells, 1)
+        cells = with_obs_id(tensor.cells, tensor.cells.count())
         sizes = tensor.sizes()
         for mode in ("all_memory", "prefetch"):
-            store = CopyStore(cells, 0, sizes, slots, mode)
-            for t in range(1, k):
-                store.get(t, t % (k - 1) + 1).count()
-            rows.append((k, mode, len(store.held)))
+            store, began, copies, most = CopyStore(cells, 0, sizes, slots, mode), time.monotonic(), 0, 0
+            before = stored_bytes(spark)
+            for t in range(2 * (k - 1)):
+                anchor, following = t % (k - 1) + 1, (t + 1) % (k - 1) + 1
+                store.get(anchor).count()
+                store.warm(following)
+                store.wait()
+                copies, most = max(copies, len(store.held)), max(most, stored_bytes(spark) - before)
+                store.release(anchor, following)
             store.close()
-    return spark.createDataFrame(rows, "tensor_order int, mode string, resident int")
+            rows.append((k, mode, copies, most, time.monotonic() - began))
+    return spark.createDataFrame(rows, "tensor_order int, mode string, copies int, bytes long, seconds double")
+
+
+def data_scaling(spark: SparkSession, steps: list[int], shape: list[int], rows: int, stages: int = 2, slots: int = 4) -> DataFrame:
+    """(step, cells, updates, seconds, seconds_per_million): modes and observations grow together."""
+    out = []
+    for i in steps:
+        trace = fit(spark, scaled_cells(spark, shape, rows, i), FitConfig(rank=4, slots=slots, max_stages=stages, first_cycle="one_sweep")).trace.rows
+        updates, busy = sum(r["updates"] for r in trace), sum(r["seconds"] for r in trace)
+        out.append((i, trace[0]["updates"], updates, busy, 1e6 * busy / updates))
+    return spark.createDataFrame(out, "step int, cells long, updates long, seconds double, seconds_per_million double")
+
+
+def slot_scaling(spark: SparkSession, tensor: Tensor, slots: list[int], stages: int = 2) -> DataFrame:
+    """(slots, updates, busy_seconds, longest_seconds, rmse): the same cells on more and more slots; ``longest_seconds`` is the updates' time per slot."""
+    out = []
+    for n in slots:
+        trace = fit(spark, tensor, FitConfig(rank=4, slots=n, max_stages=stages, first_cycle="one_sweep")).trace.rows
+        busy = sum(r["busy_seconds"] for r in trace)
+        out.append((n, sum(r["updates"] for r in trace), busy, busy / n, trace[-1]["rmse"]))
+    return spark.createDataFrame(out, "slots int, updates long, busy_seconds double, longest_seconds double, rmse double")
+
+
+def order_scaling(spark: SparkSession, orders: list[int], rows: int, size: int = 100, stages: int = 6) -> DataFrame:
+    """(tensor_order, stage, rmse) with the published step and penalty: equal modes, a fixed number of observations."""
+    out = []
+    for k in orders:
+        model = fit(spark, scaled_cells(spark, [size] * k, rows, 1, 2), FitConfig(rank=2, slots=2, max_stages=stages, step=0.0002, reg=0.8, first_cycle="one_sweep", fraction=1.0))
+        out += [(k, t, r["rmse"]) for t, r in enumerate(model.trace.rows)]
+    return spark.createDataFrame(out, "tensor_order int, stage int, rmse double")
+
+
+def topics(spark: SparkSession, tensor: Tensor, rank: int = 3, words_each: int = 5) -> DataFrame:
+    """(topic, word, weight): the heaviest words of each component of a factorisation without negative entries."""
+    model = fit(spark, tensor, FitConfig(rank=rank, slots=2, max_stages=4, first_cycle="one_sweep", fraction=1.0, constraint=non_negative(), step=0.02))
+    out = None
+    for r in range(rank):
+        top = top_components(model.factor(2), r, words_each).join(tensor.dictionaries[2], "idx").select(F.lit(r).alias("topic"), F.col("key").alias("word"), "weight")
+        out = top if out is None else out.union(top)
+    return out

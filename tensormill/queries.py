@@ -1,4 +1,4 @@
-"""The registered queries; the README lists the methods, measures and workloads that have none."""
+"""The registered queries. Where a query trains, its rows come from the trace or the factors of that training."""
 
 from __future__ import annotations
 
@@ -9,10 +9,10 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tensormill.operators import algebra, baselines, costs, layout, model
-from tensormill.operators.build import Tensor, choose_rotor, profile, split_hash, with_obs_id
-from tensormill.operators.fit import FitConfig, fit, fit_rounds
-from tensormill.operators.kernel import Constraint, non_negative, step_pair
+from tensormill.operators import algebra, baselines, costs, layout, metrics, model
+from tensormill.operators.build import Tensor, choose_rotor, minimum_support, profile, rescale, split_hash, with_obs_id
+from tensormill.operators.fit import FitConfig, fit, fit_rounds, initial_factors
+from tensormill.operators.kernel import Constraint, non_negative
 from tensormill.plans import workloads as w
 from tensormill.sources.tables import read_table
 
@@ -64,7 +64,7 @@ def dictionary_modes(spark: SparkSession, d: str) -> DataFrame:
 
 
 def mode_profile(spark: SparkSession, d: str) -> DataFrame:
-    return profile(w.purchases(spark, d)).withColumn("mean", F.round("mean", 6))
+    return profile(w.purchases(spark, d)).select("mode", "size", "cells", "largest", F.round("mean", 6).alias("mean"), F.round("skew", 6).alias("skew"))
 
 
 def role_schedule(spark: SparkSession, d: str) -> DataFrame:
@@ -153,32 +153,192 @@ def als_mapreduce_step(spark: SparkSession, t: Tensor, f: dict) -> DataFrame:
     return entries(baselines.als_mapreduce(t.cells, f, 0, RANK, w.keeper(spark))[0], 3)
 
 
-def micro(spark: SparkSession, d: str) -> pd.DataFrame:
-    """The first 200 line items on small modes: a fixture of fixed size."""
-    rows = read_table(spark, d, "lineitem").orderBy("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity").limit(200)
-    return rows.select((F.col("l_partkey") % 8).alias("i0"), (F.col("l_suppkey") % 6).alias("i1"), (F.col("l_linenumber") % 5).alias("i2"), F.ceil(F.col("l_quantity") / 10).cast("double").alias("y")).toPandas()
+def factor_entries(spark: SparkSession, arrays: list[np.ndarray]) -> DataFrame:
+    """(mode, place, value) of small factors, row after row."""
+    return spark.createDataFrame([(m, p, round(float(x), 6)) for m, f in enumerate(arrays) for p, x in enumerate(f.ravel())], "mode int, place int, value double")
 
 
-def micro_factors() -> list[np.ndarray]:
-    return [0.5 + ((np.arange(2 * n) * 7919 + s) % 101).reshape(n, 2) / 101.0 for n, s in ((8, 13), (6, 29), (5, 43))]
+def trained(order: int = 3, **settings) -> Query:
+    """The factors after a few stages on all line items by line number, priority, year (and return flag)."""
 
-
-def micro_stage(constraint=None):
     def run(spark: SparkSession, d: str) -> DataFrame:
-        cells, (u, v, z) = micro(spark, d), micro_factors()
-        for i, j, k, y in cells.itertuples(index=False):
-            a, b, _ = step_pair(u[[i]], v[[j]], z[[k]], np.array([y]), 0.01, 0.1)
-            u[i], v[j] = (a[0], b[0]) if constraint is None else (constraint.project(a)[0], constraint.project(b)[0])
-        rows = [("rotor", p, round(float(x), 6)) for p, x in enumerate(u.ravel())] + [("anchor", p, round(float(x), 6)) for p, x in enumerate(v.ravel())]
-        return spark.createDataFrame(rows, "role string, place int, value double")
+        cfg = FitConfig(**{"rank": RANK, "slots": 2, "rotor": 0, "step": 0.01, "reg": 0.1, "first_cycle": "one_sweep", "fraction": 1.0, "tol": -1e9, **settings})
+        return factor_entries(spark, fit(spark, w.stage_cells(spark, d, order), cfg).arrays)
 
     return run
 
 
 def serial_sgd_small(spark: SparkSession, d: str) -> DataFrame:
-    factors = micro_factors()
-    baselines.sgd_pass(micro(spark, d), factors, 0.01, 0.1)
-    return spark.createDataFrame([(m, p, round(float(x), 6)) for m, f in enumerate(factors) for p, x in enumerate(f.ravel())], "mode int, place int, value double")
+    t = w.stage_cells(spark, d)
+    cells = with_obs_id(t.cells, t.cells.count())
+    return factor_entries(spark, baselines.serial_sgd(cells, initial_factors(t.sizes(), FitConfig(rank=RANK)), 0.01, 0.1))
+
+
+def stratified_small(spark: SparkSession, d: str) -> DataFrame:
+    t = w.stage_cells(spark, d)
+    sizes = t.sizes()
+    placed = layout.strata(with_obs_id(t.cells, t.cells.count()), sizes, 2)
+    return factor_entries(spark, baselines.stratified_sgd(spark, placed, initial_factors(sizes, FitConfig(rank=RANK)), 2, 0.01, 0.1)[0])
+
+
+def budget_split(spark: SparkSession, d: str) -> DataFrame:
+    """Updates of each block of a copy for a budget of a fifth of the observations."""
+    t = w.purchases(spark, d)
+    n = t.sizes()
+    loads = t.cells.groupBy(layout.even_block(F.col("i0"), n[0], 4).alias("slot"), layout.even_block(F.col("i2"), n[2], 4).alias("rotor_block")).agg(F.count(F.lit(1)).alias("cells"))
+    rows = sorted((r.slot, r.rotor_block, r.cells) for r in loads.collect())  # slots squared rows
+    counts = np.array([r[2] for r in rows])
+    take = layout.split_budget(counts, int(counts.sum()) // 5)
+    return spark.createDataFrame([(a, b, c, int(k)) for (a, b, c), k in zip(rows, take, strict=True)], "slot int, rotor_block int, cells long, updates long")
+
+
+def subproblem_view(spark: SparkSession, t: Tensor, f: dict) -> DataFrame:
+    view = algebra.subproblem(t.cells, f, 2, 0)
+    return view.select("row", "col", F.get("weight", F.lit(0)).alias("w0"), F.get("weight", F.lit(1)).alias("w1"), F.round("y", 6).alias("y"))
+
+
+#: A core of two entries a mode.
+CORE = np.array([[[1.0, 0.0], [2.0, 1.0]], [[0.0, 3.0], [1.0, 2.0]]])
+
+
+def tucker_predict(spark: SparkSession, t: Tensor, f: dict) -> DataFrame:
+    return algebra.tucker_predicted(t.cells, CORE, f).select("i0", "i1", "i2", "y_hat")
+
+
+def outer_small(spark: SparkSession, d: str) -> DataFrame:
+    vectors = [algebra.integer_factor(spark, n, RANK, m).select("idx", F.get("vec", F.lit(0)).alias("value")) for m, n in enumerate((4, 3, 5))]
+    return algebra.outer_product(vectors)
+
+
+def kronecker_small(spark: SparkSession, d: str) -> DataFrame:
+    matrix = lambda n, m: algebra.integer_factor(spark, n, RANK, m).select(F.col("idx").alias("row"), F.posexplode("vec").alias("col", "value"))
+    return algebra.kronecker(matrix(4, 0), matrix(3, 1), 3, RANK)
+
+
+def pinv_small(spark: SparkSession, t: Tensor, f: dict) -> DataFrame:
+    return algebra.pseudo_inverse(algebra.gram(f[0], RANK), RANK).withColumn("value", F.round("value", 9))
+
+
+def hosvd_trade(spark: SparkSession, d: str) -> DataFrame:
+    """(mode, size, rank, kept): by mode, and for all modes the share of the squared norm that the core keeps."""
+    t = w.trade(spark, d)
+    sizes, ranks = t.sizes(), [3, 3, 3]
+    core, _ = algebra.hosvd(t.cells, sizes, ranks)
+    whole = algebra.fro_norm(t.cells).first().norm ** 2
+    return spark.createDataFrame([(m, n, r, float((core**2).sum() / whole)) for m, (n, r) in enumerate(zip(sizes, ranks, strict=True))], "mode int, size int, rank int, kept double")
+
+
+def spectral_norms(spark: SparkSession, d: str) -> DataFrame:
+    t = w.trade(spark, d)
+    return spark.createDataFrame([(m, round(algebra.spectral_norm(t.cells, m, t.sizes()), 4)) for m in range(3)], "mode int, norm double")
+
+
+def storage_table(spark: SparkSession, d: str) -> DataFrame:
+    rows = [(name, float(f"{costs.storage_ratio(sizes, 10):.6e}")) for name, (sizes, _) in PUBLISHED.items()]
+    return spark.createDataFrame(rows, "tensor string, ratio double")
+
+
+def rescale_events(spark: SparkSession, d: str) -> DataFrame:
+    t = w.events(spark, d)
+    ends = t.cells.agg(F.min("y").alias("low"), F.max("y").alias("high")).first()
+    return t.cells.select(*t.modes, F.round(rescale(F.col("y"), ends.low, ends.high), 6).alias("y"))
+
+
+def support_purchases(spark: SparkSession, d: str) -> DataFrame:
+    """Cells whose customer has 12 cells or more and, of these, whose part has 8 or more."""
+    t = w.purchases(spark, d)
+    return minimum_support(minimum_support(t.cells, "i0", 12), "i1", 8).select(*t.modes, F.round("y", 6).alias("y"))
+
+
+def true_rmse(spark: SparkSession, t: Tensor, f: dict) -> DataFrame:
+    """Distance of two planted models over all cells."""
+    sizes = t.sizes()
+    other = [algebra.init_factor(spark, n, RANK, m, 1.0, 7.0, 1, 7) for m, n in enumerate(sizes)]
+    value = algebra.true_rmse([f[m] for m in range(3)], other, RANK, RANK, sizes)
+    return spark.createDataFrame([(round(value, 6),)], "rmse double")
+
+
+def errors_rollup(spark: SparkSession, t: Tensor, f: dict) -> DataFrame:
+    """MAE and RMSE of the held-out cells, for each month, each block of ten customers in it, and in all."""
+    held = with_obs_id(t.cells, t.cells.count()).filter(split_hash(F.col("obs_id")) >= 90)
+    found = metrics.errors_by(algebra.residuals(held, f), [F.col("i2"), F.floor(F.col("i0") / 1000).cast("int").alias("part")])
+    return found.select("i2", "part", "cells", F.round("mae", 6).alias("mae"), F.round("rmse", 6).alias("rmse"))
+
+
+def ranking_measures(spark: SparkSession, t: Tensor, f: dict) -> DataFrame:
+    """Precision, recall and nDCG at 500 of the lists of every hundredth customer against that customer's held-out parts."""
+    held = with_obs_id(t.cells, t.cells.count()).filter(split_hash(F.col("obs_id")) >= 90)
+    patterns = t.cells.select("i0").distinct().filter("i0 % 100 = 0").select(F.col("i0").alias("pattern"), "i0", (F.col("i0") % 7).alias("i2"))
+    found = model.recommend_all(patterns, f, 1, 500)
+    relevant = held.filter("i0 % 100 = 0").select(F.col("i0").alias("pattern"), F.col("i1").alias("idx")).distinct()
+    measures = metrics.ranking(found, relevant, 500)
+    return measures.select("pattern", "hits", *(F.round(c, 6).alias(c) for c in ("precision", "recall", "ndcg")))
+
+
+def matrix_without_context(spark: SparkSession, d: str) -> DataFrame:
+    """(view, order, rmse): a factorisation that ignores the month, fitted on customer and part, beside that of all three modes."""
+    t = w.planted(w.purchases(spark, d))
+    pairs = Tensor(t.cells.groupBy("i0", "i1").agg(F.avg("y").alias("y")))
+    rows = []
+    for name, x, rotor in (("matrix", pairs, 1), ("tensor", t, 1)):
+        cfg = FitConfig(rank=3, slots=2, rotor=rotor, max_stages=2 * (x.order - 1), first_cycle="one_sweep", fraction=1.0, step=0.05)
+        rows.append((name, x.order, float(fit(spark, x, cfg).trace.rows[-1]["rmse"])))
+    return spark.createDataFrame(rows, "view string, tensor_order int, rmse double")
+
+
+def recommend_places(spark: SparkSession, d: str) -> DataFrame:
+    t = w.places(spark, d)
+    return model.recommend_rows(integer_factors(spark, t), {0: 3, 2: 5, 3: 7}, 1, 10, t.cells)
+
+
+def confusion_clusters(spark: SparkSession, d: str) -> DataFrame:
+    rows = read_table(spark, d, "embeddings").select("label", F.col("embedding").cast("array<double>").alias("vec"))
+    return metrics.confusion(metrics.by_centroid(rows, 64))
+
+
+def cluster_parts(spark: SparkSession, d: str) -> DataFrame:
+    """Sizes of the groups of parts by k-means on the rows of a fitted factor."""
+    t = w.planted(w.purchases(spark, d))
+    found = fit(spark, t, FitConfig(rank=3, slots=2, max_stages=2, first_cycle="one_sweep"))
+    return metrics.clusters(spark, found.factor(1), 4).groupBy("cluster").agg(F.count(F.lit(1)).alias("parts"))
+
+
+def anomaly_fitted(spark: SparkSession, d: str) -> DataFrame:
+    """The twenty cells that a fitted model explains worst, in standard deviations of the residuals of their event type."""
+    t = w.events(spark, d)
+    found = fit(spark, t, FitConfig(rank=2, slots=2, max_stages=4, first_cycle="one_sweep", fraction=1.0, center=True, step=0.002, init_low=-0.5))
+    residual = found.predict(t.cells).withColumn("e", F.col("y") - F.col("y_hat"))
+    return model.anomalies(residual.select(*t.modes, "e"), ["i1"], 20).select(*t.modes, "z")
+
+
+def anomaly_window(spark: SparkSession, d: str) -> DataFrame:
+    """For each event type the hours whose mean residual is farthest from that of the 24 hours before."""
+    t = w.events(spark, d)
+    hourly = algebra.residuals(t.cells, integer_factors(spark, t)).groupBy("i1", "i2").agg(F.avg("e").alias("e"))
+    past = Window.partitionBy("i1").orderBy("i2").rowsBetween(-24, -1)
+    moved = hourly.withColumn("moved", F.round(F.col("e") - F.avg("e").over(past), 6)).filter("moved is not null")
+    place = F.row_number().over(Window.partitionBy("i1").orderBy(F.desc(F.abs("moved")), "i2"))
+    return moved.withColumn("place", place).filter("place <= 3").select("i1", "i2", "moved", "place")
+
+
+def drift_fitted(spark: SparkSession, d: str) -> DataFrame:
+    """How far the months of the social tensor moved in a fitted model."""
+    t = w.social(spark, d)
+    found = fit(spark, t, FitConfig(rank=2, slots=2, max_stages=4, first_cycle="one_sweep", fraction=1.0, rotor=0))
+    return model.drift(found.factor(2))
+
+
+def sample_uniform(spark: SparkSession, d: str) -> DataFrame:
+    """A thousand cells without replacement: the first in the order of a hash of their numbers."""
+    cells = observations(spark, d).withColumn("h", F.pmod(F.col("obs_id") * 48271 + 11, F.lit(2147483647)))
+    return cells.orderBy("h", "obs_id").limit(1000).select("obs_id", "i0", "i1", "i2")
+
+
+def synthetic_uniform(spark: SparkSession, d: str) -> DataFrame:
+    from tensormill.sources.tables import hashed_coordinates
+
+    rows = read_table(spark, d, "orders").count()
+    return hashed_coordinates(spark, [40, 30, 20, 10], rows)
 
 
 def item_knn(spark: SparkSession, d: str) -> DataFrame:
@@ -262,36 +422,62 @@ def barrier_table(spark: SparkSession, d: str) -> DataFrame:
 
 
 def space_table(spark: SparkSession, d: str) -> DataFrame:
-    rows = [(name, round(costs.space(sizes, sizes.index(min(x for x in sizes if x > 216)), n, 4, 18)[0], 3)) for name, (sizes, n) in PUBLISHED.items()]
-    return spark.createDataFrame(rows, "tensor string, divided double")
+    """Numbers a machine: with all factors divided, and with mirrors on every machine."""
+    rows = []
+    for name, (sizes, n) in PUBLISHED.items():
+        divided, replicated = costs.space(sizes, sizes.index(min(x for x in sizes if x > 216)), n, 4, 18)
+        rows.append((name, round(divided, 3), round(replicated, 3)))
+    return spark.createDataFrame(rows, "tensor string, divided double, replicated double")
 
 
 def theory_bounds(spark: SparkSession, d: str) -> DataFrame:
-    rows = [(n, round(costs.gap_bound(3, 1000, n), 6), round(costs.sample_need(3, 1000), 3)) for n in (10**6, 10**7, 10**8)]
-    return spark.createDataFrame(rows, "n long, gap double, need double")
+    rows = [
+        (n, *(round(x, 6) for x in (costs.gap_bound(3, 1000, n), costs.rmse_bound(3, 1000, n, 2.0, 5.0), costs.sample_need(3, 1000), costs.covering_log(3, 1000, 2.0, 0.1), costs.unfolding_need(1000, 10**6, 3), costs.perturbation_gap([10.0, 20.0, 30.0], [0.1, 0.2, 0.3]))))
+        for n in (10**6, 10**7, 10**8)
+    ]
+    return spark.createDataFrame(rows, "n long, gap double, rmse double, need double, covering double, unfolding double, perturbation double")
 
 
-def trace_decrease(spark: SparkSession, d: str) -> DataFrame:
-    from pyspark.sql import Window
+def trade_trace(spark: SparkSession, d: str, **settings):
+    cfg = FitConfig(**{"rank": 3, "slots": 2, "rotor": 2, "max_stages": 8, "first_cycle": "one_sweep", "fraction": 0.4, "tol": -1e9, **settings})
+    return fit(spark, w.planted(w.trade(spark, d)), cfg).trace
 
-    t = spark.range(8).select(F.col("id").cast("int").alias("stage"), (1.0 / (F.col("id") + 1)).alias("rmse"))
-    return t.select("stage", F.round(F.lag("rmse").over(Window.orderBy("stage")) - F.col("rmse"), 9).alias("decrease"))
+
+def trace_decrease(spark: SparkSession, d: str) -> DataFrame:
+    """How the error falls from stage to stage of a fit."""
+    rows = trade_trace(spark, d, fraction=1.0).rows
+    return metrics.decrease(spark.createDataFrame([(t, r["rmse"]) for t, r in enumerate(rows)], "at int, rmse double"))
 
 
 def updates_pivot(spark: SparkSession, d: str) -> DataFrame:
-    log = spark.range(8).select(F.floor(F.col("id") / 2).cast("int").alias("cycle"), F.concat(F.lit("s"), (F.col("id") % 2).cast("string")).alias("stage"), (100 + F.floor(F.col("id") / 2) * 10 + F.col("id") % 2).alias("updates"))
-    return log.groupBy("cycle").pivot("stage", ["s0", "s1"]).agg(F.sum("updates"))
+    """Updates by cycle and stage of a fit whose later stages stop at two fifths of the first cycle's updates."""
+    return metrics.updates_matrix(trade_trace(spark, d).frame(spark), 2)
+
+
+def run_measures(spark: SparkSession, d: str) -> DataFrame:
+    """(stage, in_stage, at_switch, in_stage_per_second, busy, counted, expected): bytes and busy time of each stage beside what the cost formulas expect."""
+    t = w.planted(w.purchases(spark, d))
+    sizes, n = t.sizes(), t.cells.count()
+    trace = pd.DataFrame(fit(spark, t, FitConfig(rank=4, slots=4, max_stages=4, first_cycle="one_sweep", fraction=1.0, tol=-1e9)).trace.rows)
+    rotor = int(trace["rotor"][0])
+    out = metrics.network_trace(trace).merge(metrics.busy_share(trace))
+    out["counted"], out["expected"] = trace["updates"], int(costs.cpu(n, 1))
+    out["sent_at_most"] = int(8 * costs.rotate(sizes[rotor], 4, 4))
+    out["published_expected"] = [int(8 * costs.publish(sizes[a], 4)) for a in trace["anchor"]]
+    return spark.createDataFrame(out)
 
 
 def increments(spark: SparkSession, d: str, train: bool, cfg: FitConfig) -> list[tuple]:
     """(step, cells) after each of four increments; with training also its stages and RMSE."""
+    import uuid
+
     from tensormill.streaming.incremental import IncrementalTrainer
 
     keep = w.keeper(spark)
-    cells = keep(observations(spark, d).withColumn("h", split_hash(F.col("obs_id"))))
-    keys = lambda part: part.select(*(F.col(f"i{m}").alias(f"key{m}") for m in range(3)), "y")
-    empty = [spark.createDataFrame([], "idx long, key int")] * 3
-    trainer = IncrementalTrainer(spark, Tensor(spark.createDataFrame([], "i0 int, i1 int, i2 int, y double"), empty), cfg, keep)
+    cells = keep(Tensor(observations(spark, d)).cells.withColumn("h", split_hash(F.col("obs_id"))))
+    value = w.planted_value(3) if train else F.col("y")
+    keys = lambda part: part.withColumn("y", value).select(*(F.col(f"i{m}").alias(f"key{m}") for m in range(3)), "y")
+    trainer = IncrementalTrainer(spark, ["int"] * 3, cfg, f"{w.checkpoint_dir(spark).rstrip('/')}/{uuid.uuid4().hex}")
     rows = []
     for step in range(4):
         low, high = (0, 70) if step == 0 else (60 + 10 * step, 70 + 10 * step)
@@ -309,9 +495,16 @@ def incremental_absorb(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(increments(spark, d, False, FitConfig()), "step int, cells long")
 
 
-def incremental_train(spark: SparkSession, d: str) -> DataFrame:
-    """Training goes on from the model of the increment before; SQL cannot express it."""
-    return spark.createDataFrame(increments(spark, d, True, FitConfig()), "step int, cells long, stages int, rmse double")
+def incremental_curve(spark: SparkSession, d: str) -> DataFrame:
+    """The error after 70, 80, 90 and all of the cells; training goes on from the model of the increment before."""
+    cfg = FitConfig(rank=3, slots=2, max_stages=4, first_cycle="one_sweep", fraction=1.0, step=0.05, tol=-1e9)
+    return spark.createDataFrame(increments(spark, d, True, cfg), "step int, cells long, stages int, rmse double")
+
+
+def early_stop_updates(spark: SparkSession, d: str) -> DataFrame:
+    """Updates of ten fits whose later stages stop at a tenth, two tenths, ... of the first cycle's."""
+    found = w.early_stop_sweep(spark, w.planted(w.trade(spark, d)), [k / 10 for k in range(1, 11)], stages=4)
+    return found.select(F.round(10 * F.col("fraction")).cast("int").alias("tenths"), "updates")
 
 
 def streamed(body, delay: str = "3 hours") -> Query:
@@ -361,22 +554,12 @@ def fit_rounds_small(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(pd.DataFrame(trace.rows)).select("cycle", "stage", "anchor", "updates", "rmse")
 
 
-def stratified_small(spark: SparkSession, d: str) -> DataFrame:
-    t = w.planted(w.trade(spark, d))
-    cells = with_obs_id(t.cells, 1)
-    sizes = t.sizes()
-    start = [0.5 + np.add.outer(np.arange(n) * 7919, np.arange(RANK) * 104729) % 1009 / 1009.0 for n in sizes]
-    found, barriers = baselines.stratified_sgd(spark, layout.strata(cells, sizes, 2), start, 2, 0.01, 0.001)
-    frames = {m: spark.createDataFrame(pd.DataFrame({"idx": np.arange(len(f), dtype=np.int32), "vec": f.tolist()}), "idx int, vec array<double>") for m, f in enumerate(found)}
-    return algebra.rmse(t.cells, frames).withColumn("barriers", F.lit(barriers))
-
-
 def memory_orders(spark: SparkSession, d: str) -> DataFrame:
-    return w.memory_by_order(spark, {3: w.trade(spark, d), 4: w.order4(spark, d)})
+    return w.memory_by_order(spark, {3: w.purchases(spark, d), 4: w.order4(spark, d), 5: w.order5(spark, d)})
 
 
 def queries() -> dict[str, Query]:
-    tensors = {f"tensor_{n}": tensor_query(getattr(w, n)) for n in ("purchases", "brand", "order4", "order5", "events", "trade", "social", "doc_words", "conv_words")}
+    tensors = {f"tensor_{n}": tensor_query(getattr(w, n)) for n in ("purchases", "brand", "order4", "order5", "events", "trade", "places", "social", "doc_words", "conv_words")}
     tensors["tensor_purchases_day"] = tensor_query(lambda s, d: w.purchases(s, d, "day"))
     keys3 = ["i0", "i1", "i2"]
     return tensors | {
@@ -397,7 +580,7 @@ def queries() -> dict[str, Query]:
         "objective": with_factors(objective),
         "rmse_train": with_factors(rmse_train),
         "empirical_loss": with_factors(lambda s, t, f: algebra.rmse(t.cells, f).select(F.round("rmse", 6).alias("loss"))),
-        "actual_loss": with_factors(lambda s, t, f: algebra.all_cell_loss(t.cells, f, RANK).select(F.round("loss", 0).alias("loss"))),
+        "actual_loss": with_factors(lambda s, t, f: algebra.all_cell_loss(t.cells, f, RANK, t.sizes()).select(F.round("squares", 0).alias("squares"), F.round("loss", 6).alias("loss"))),
         "gram": with_factors(lambda s, t, f: algebra.gram(f[0], RANK)),
         "gram_product": with_factors(lambda s, t, f: algebra.gram_product(list(f.values()), RANK)),
         **{f"mttkrp_mode{m}": with_factors(lambda s, t, f, m=m: entries(algebra.mttkrp(t.cells, f, m, RANK), 3)) for m in range(3)},
@@ -413,8 +596,40 @@ def queries() -> dict[str, Query]:
         "als_subset_step": with_factors(lambda s, t, f: entries(seen_rows(baselines.als_subset_step(t.cells, f, 0, RANK, [0, 1], 0.5), t.cells, 0), 5)),
         "column_descent_step": with_factors(lambda s, t, f: entries(seen_rows(baselines.als_subset_step(t.cells, f, 0, RANK, [0], 0.5), t.cells, 0), 5)),
         "als_mapreduce_step": with_factors(als_mapreduce_step),
-        "two_mode_stage_small": micro_stage(),
-        "nonneg_stage_small": micro_stage(Constraint(low=0.6)),
+        "two_mode_stage_small": trained(max_stages=1),
+        "rotation_fit_small": trained(max_stages=4),
+        "rotation_budget_small": trained(max_stages=4, first_cycle="converge", max_sweeps=2, fraction=0.5),
+        "rotation_cycling_small": trained(max_stages=3, rotor="cycle"),
+        "order4_stage_small": trained(4, max_stages=3),
+        "nonneg_stage_small": trained(max_stages=2, constraint=Constraint(low=0.6)),
+        "lasso_stage_small": trained(max_stages=2, l1=0.05),
+        "budget_split": budget_split,
+        "subproblem_view": with_factors(subproblem_view),
+        "tucker_predict": with_factors(tucker_predict),
+        "outer_small": outer_small,
+        "kronecker_small": kronecker_small,
+        "pinv_small": with_factors(pinv_small),
+        "hosvd_trade": hosvd_trade,
+        "spectral_norms": spectral_norms,
+        "init_normal": lambda s, d: entries(algebra.normal_factor(s, w.purchases(s, d).sizes()[1], 2, 1), 6),
+        "init_uniform": lambda s, d: entries(algebra.uniform_factor(s, w.purchases(s, d).sizes()[1], 2, 1, -1.0, 1.0), 6),
+        "storage_table": storage_table,
+        "rescale_events": rescale_events,
+        "support_purchases": support_purchases,
+        "sample_uniform": sample_uniform,
+        "synthetic_uniform": synthetic_uniform,
+        "true_rmse": with_factors(true_rmse),
+        "errors_rollup": with_factors(errors_rollup),
+        "ranking_measures": with_factors(ranking_measures),
+        "matrix_without_context": matrix_without_context,
+        "recommend_places": recommend_places,
+        "confusion_clusters": confusion_clusters,
+        "cluster_parts": cluster_parts,
+        "anomaly_fitted": anomaly_fitted,
+        "anomaly_window": anomaly_window,
+        "drift_fitted": drift_fitted,
+        "run_measures": run_measures,
+        "early_stop_updates": early_stop_updates,
         "serial_sgd_small": serial_sgd_small,
         "stratified_sgd_small": stratified_small,
         "baseline_constant": lambda s, d: baselines.constant_rmse(w.purchases(s, d).cells, 3.0).select(F.round("rmse", 6).alias("rmse")),
@@ -436,7 +651,7 @@ def queries() -> dict[str, Query]:
         "trace_decrease": trace_decrease,
         "updates_pivot": updates_pivot,
         "incremental_absorb": incremental_absorb,
-        "incremental_train": incremental_train,
+        "incremental_curve": incremental_curve,
         "stream_degrees": streamed(stream_degrees, "40 days"),
         "stream_sessions": streamed(stream_sessions, "40 days"),
         "stream_dedup": streamed(stream_dedup, "40 days"),
@@ -448,6 +663,13 @@ def queries() -> dict[str, Query]:
         "fit_nonnegative": fitted(w.trade, constraint=non_negative()),
         "fit_rounds_small": fit_rounds_small,
         "compare_methods": lambda s, d: w.compare_methods(s, w.planted(w.trade(s, d))),
-        "early_stop_sweep": lambda s, d: w.early_stop_sweep(s, w.planted(w.trade(s, d)), [0.2, 1.0]),
+        "compare_purchases": lambda s, d: w.compare_methods(s, w.planted(w.purchases(s, d)), seconds=8.0),
+        "compare_brand": lambda s, d: w.compare_methods(s, w.planted(w.brand(s, d)), seconds=8.0),
+        "compare_words": lambda s, d: w.compare_methods(s, w.planted(w.conv_words(s, d)), seconds=8.0),
+        "early_stop_curve": lambda s, d: w.early_stop_sweep(s, w.planted(w.purchases(s, d)), [k / 10 for k in range(1, 11)]),
+        "data_scaling": lambda s, d: w.data_scaling(s, [2, 4, 6, 8, 10], [300, 200, 80], 6000),
+        "slot_scaling": lambda s, d: w.slot_scaling(s, w.planted(w.purchases(s, d)), [1, 2, 4]),
+        "order_scaling": lambda s, d: w.order_scaling(s, [3, 4, 5], 20_000),
+        "topic_words": lambda s, d: w.topics(s, w.conv_words(s, d)),
         "memory_orders": memory_orders,
     }

@@ -2,11 +2,8 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 FORMATS = ("parquet", "orc", "csv", "json", "text")
 
@@ -33,29 +30,7 @@ def write_coordinates(tensor: DataFrame, path: str, order: int) -> None:
     tensor.select(F.concat_ws(" ", *((F.col(f"i{k}") + 1).cast("string") for k in range(order)), F.col("y").cast("string")).alias("value")).write.text(path)
 
 
-class SyntheticCoordinates(DataSource):
-    """``spark.read.format("hashed_coords")``: cells of a tensor of given shape by an integer hash, in as many parts as asked for."""
-
-    @classmethod
-    def name(cls) -> str:
-        return "hashed_coords"
-
-    def schema(self) -> str:
-        order = len(self.options["shape"].split(","))
-        return ", ".join([*(f"i{k} int" for k in range(order)), "y double"])
-
-    def reader(self, schema) -> DataSourceReader:
-        return SyntheticReader(self.options)
-
-
-class SyntheticReader(DataSourceReader):
-    def __init__(self, options):
-        self.shape = [int(x) for x in options["shape"].split(",")]
-        self.rows, self.parts = int(options.get("rows", 1000)), int(options.get("parts", 2))
-
-    def partitions(self) -> list[InputPartition]:
-        return [InputPartition(p) for p in range(self.parts)]
-
-    def read(self, partition: InputPartition) -> Iterator[tuple]:
-        for n in range(partition.value, self.rows, self.parts):
-            yield (*((n * (7919 + 2 * k) + k * 104729) % 1000003 % size for k, size in enumerate(self.shape)), 1.0 + n % 5)
+def hashed_coordinates(spark: SparkSession, shape: list[int], rows: int) -> DataFrame:
+    """(i0, ..., y): cells of a tensor of given shape by an integer hash that any engine can compute; repeated cells are collapsed."""
+    coords = [F.pmod(F.pmod(F.col("id") * (7919 + 2 * k) + k * 104729, F.lit(1000003)), F.lit(n)).cast("int").alias(f"i{k}") for k, n in enumerate(shape)]
+    return spark.range(rows).select(*coords, (1.0 + F.pmod(F.col("id"), F.lit(5))).alias("y")).groupBy(*(f"i{k}" for k in range(len(shape)))).agg(F.avg("y").alias("y"))

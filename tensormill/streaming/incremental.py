@@ -1,6 +1,7 @@
-"""New observations from a stream: they join the cells, unknown keys get new indices, training goes on from the model.
+"""New observations from a stream: they are appended to the cells, unknown keys get new indices, training goes on from the model.
 
-The copies for the anchors are made anew from all cells in each training; they are not appended to.
+Cells and dictionaries lie in a folder of shared storage, a directory for each batch. A batch writes its own directories and the cells last,
+so that a replay, also after a restart, finds them and changes nothing. The copies for the anchors are placed anew from all cells in each training.
 """
 
 from __future__ import annotations
@@ -14,32 +15,49 @@ from tensormill.operators.fit import FitConfig, Trace, fit
 
 
 class IncrementalTrainer:
-    """Indices are append-only, so the factors of old rows stay valid; ``keep`` writes a frame to shared storage."""
-
-    def __init__(self, spark: SparkSession, tensor: Tensor, cfg: FitConfig, keep):
-        self.spark, self.cfg, self.keep = spark, cfg, keep
-        self.cells, self.dictionaries = keep(tensor.cells), [keep(d) for d in tensor.dictionaries]
-        self.model, self.traces, self.seen = None, [], set()
-
-    def absorb(self, rows: DataFrame, batch: int | None = None) -> None:
-        """``rows`` has key0.. and y. A batch that was absorbed before is left out, so a replayed stream changes nothing."""
-        if batch is not None and batch in self.seen:
-            return
-        rows = self.keep(rows)
+    """Indices are append-only, so the factors of old rows stay valid. ``key_types`` are the types of the modes' keys."""
+
+    def __init__(self, spark: SparkSession, key_types: list[str], cfg: FitConfig, store: str):
+        self.spark, self.cfg, self.store, self.key_types = spark, cfg, store.rstrip("/"), key_types
+        self.model, self.traces = None, []
+
+    def stored(self, name: str, schema: str) -> DataFrame:
+        """Rows of all batches, none if there are none yet."""
+        path = f"{self.store}/{name}"
+        if not self.exists(path):
+            return self.spark.createDataFrame([], f"{schema}, batch long")
+        return self.spark.read.schema(f"{schema}, batch long").parquet(path)
+
+    def exists(self, path: str) -> bool:
+        place = self.spark._jvm.org.apache.hadoop.fs.Path(path)
+        return place.getFileSystem(self.spark._jsc.hadoopConfiguration()).exists(place)
+
+    @property
+    def cells(self) -> DataFrame:
+        return self.stored("cells", ", ".join([*(f"i{m} int" for m in range(len(self.key_types))), "y double"]))
+
+    def dictionary(self, mode: int) -> DataFrame:
+        return self.stored(f"dictionary{mode}", f"idx long, key {self.key_types[mode]}")
+
+    def absorb(self, rows: DataFrame, batch: int) -> bool:
+        """``rows`` has key0.. and y. A batch that was absorbed before is left out; tells whether it was absorbed now."""
+        if self.exists(f"{self.store}/cells/batch={batch}/_SUCCESS"):
+            return False
         cells = rows
-        for m, old in enumerate(self.dictionaries):
+        for m in range(len(self.key_types)):
+            # what an interrupted attempt at this batch wrote does not count
+            old = self.dictionary(m).filter(F.col("batch") != batch)
             known = old.agg(F.max("idx")).first()[0]
             new = rows.select(F.col(f"key{m}").alias("key")).distinct().join(old, "key", "left_anti")
             numbered = dense_index(new, ["key"], "idx", new.count()).select((F.col("idx") + (-1 if known is None else known) + 1).alias("idx"), "key")
-            self.dictionaries[m] = self.keep(old.unionByName(numbered))
-            cells = cells.join(self.dictionaries[m].select(F.col("idx").cast("int").alias(f"i{m}"), F.col("key").alias(f"key{m}")), f"key{m}")
-        order = len(self.dictionaries)
-        self.cells = self.keep(self.cells.select(*(f"i{m}" for m in range(order)), "y").union(cells.select(*(f"i{m}" for m in range(order)), "y")))
-        if batch is not None:
-            self.seen.add(batch)
+            numbered.write.mode("overwrite").parquet(f"{self.store}/dictionary{m}/batch={batch}")
+            cells = cells.join(self.dictionary(m).select(F.col("idx").cast("int").alias(f"i{m}"), F.col("key").alias(f"key{m}")), f"key{m}")
+        cells.select(*(f"i{m}" for m in range(len(self.key_types))), "y").write.mode("overwrite").parquet(f"{self.store}/cells/batch={batch}")
+        return True
 
     def train(self) -> Trace:
-        self.model = fit(self.spark, Tensor(self.cells, self.dictionaries), self.cfg, self.model)
+        tensor = Tensor(self.cells.drop("batch"), [self.dictionary(m).drop("batch") for m in range(len(self.key_types))])
+        self.model = fit(self.spark, tensor, self.cfg, self.model)
         self.traces.append(self.model.trace)
         return self.model.trace
 
@@ -48,8 +66,7 @@ def attach(stream: DataFrame, trainer: IncrementalTrainer, checkpoint: str, trai
     """Starts a query that absorbs each micro-batch; returns it."""
 
     def step(rows: DataFrame, batch: int) -> None:
-        trainer.absorb(rows, batch)
-        if train_each:
+        if trainer.absorb(rows, batch) and train_each:
             trainer.train()
 
     return stream.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
