@@ -7,9 +7,9 @@ from pyspark.sql import functions as F
 
 from tensormill.operators import costs
 from tensormill.operators.build import Tensor
-from tensormill.operators.fit import FitConfig, fit, fit_rounds
+from tensormill.operators.fit import BoldDriverStep, CopyStore, FitConfig, InverseTimeStep, fit, fit_rounds
 from tensormill.operators.kernel import Constraint, non_negative, step_pair, wave_numbers
-from tensormill.operators.layout import role_schedule, split_budget
+from tensormill.operators.layout import copy_for, greedy_bounds, role_schedule, split_budget, trainers, with_waves
 from tensormill.operators.rotate import block_range
 
 
@@ -122,3 +122,104 @@ def test_costs():
     assert costs.gap_bound(3, 100, 1e6) > costs.gap_bound(3, 100, 1e7)
     assert costs.regime(100480507, 2182, 10, 18) == "cpu"
     assert costs.rotate(2182, 10, 18) == 10 * 18 * 2182
+
+
+def test_waves_are_those_of_taking_the_first_of_every_row():
+    rng = np.random.default_rng(6)
+    rotor, anchor = rng.integers(0, 5, 120), rng.integers(0, 8, 120)
+    waves, left, turn = wave_numbers(rotor, anchor), list(range(120)), 0
+    while left:
+        now = [x for k, x in enumerate(left) if all(rotor[y] != rotor[x] and anchor[y] != anchor[x] for y in left[:k])]
+        assert (waves[now] == turn).all()
+        left, turn = [x for x in left if x not in now], turn + 1
+
+
+def test_a_copy_holds_the_waves_of_each_block(spark):
+    tensor, _ = planted(spark)
+    sizes = tensor.sizes()
+    frame = with_waves(copy_for(tensor.cells, 1, 0, sizes, 3), 1, 0).toPandas()
+    for _, part in frame.groupby(["slot", "rotor_block"]):
+        part = part.sort_values("obs_id")
+        assert (part["wave"].to_numpy() == wave_numbers(part["i0"].to_numpy(), part["i1"].to_numpy())).all()
+
+
+def test_budgets_are_exact_and_go_on_where_they_ended(spark):
+    tensor, frame = planted(spark)
+    n = len(frame)
+    for share in (0.3, 1.0, 2.5):
+        cfg = {"rank": 2, "slots": 2, "max_stages": 6, "rotor": 0, "first_cycle": "one_sweep", "fraction": share, "tol": -1e9}
+        ring, serial = (fit(spark, tensor, FitConfig(executor=x, **cfg)) for x in ("ring", "serial"))
+        assert [r["updates"] for r in ring.trace.rows] == [n, n, *[int(share * n)] * 4]
+        assert all(np.array_equal(a, b) for a, b in zip(ring.arrays, serial.arrays, strict=True))
+
+
+def test_time_budget_ends_stages_sooner(spark):
+    tensor, frame = planted(spark)
+    cfg = FitConfig(rank=2, slots=2, max_stages=4, rotor=0, executor="serial", first_cycle="one_sweep", budget="seconds", fraction=1e-9, max_sweeps=3)
+    assert [r["updates"] for r in fit(spark, tensor, cfg).trace.rows][2:] == [0, 0]
+
+
+def test_a_turning_rotor_has_as_many_stages_a_cycle_as_modes(spark):
+    tensor, frame = planted(spark)
+    cfg = {"rank": 2, "slots": 2, "max_stages": 7, "rotor": "cycle", "first_cycle": "one_sweep", "fraction": 0.5, "tol": -1e9}
+    trace = fit(spark, tensor, FitConfig(**cfg)).trace.rows
+    assert [(r["cycle"], r["rotor"], r["anchor"]) for r in trace] == [(t // 3, t % 3, (t + 1) % 3) for t in range(7)]
+    assert [r["updates"] for r in trace] == [len(frame)] * 3 + [len(frame) // 2] * 4
+
+
+def test_penalties_by_row_and_of_absolute_values(spark):
+    tensor, frame = planted(spark)
+    base = {"rank": 2, "slots": 2, "max_stages": 2, "rotor": 0, "executor": "serial", "first_cycle": "one_sweep", "reg": 2.0, "step": 0.02}
+    size = lambda **more: sum(np.abs(a).sum() for a in fit(spark, tensor, FitConfig(**base, **more)).arrays)
+    assert size() < size(scope="per_row")
+    assert size(l1=1.0) < size()
+    u, v, _ = step_pair(np.array([[1.0]]), np.array([[2.0]]), np.array([[1.0]]), np.array([2.0]), 0.1, 0.5, 0.25, 0.3)
+    assert np.allclose(u, 1 - 0.1 * (0.5 + 0.3)) and np.allclose(v, 2 - 0.1 * (0.5 + 0.3))
+
+
+def test_bold_driver_takes_back_a_stage_that_raised_the_error(spark):
+    tensor, _ = planted(spark)
+    cfg = {"rank": 2, "slots": 2, "rotor": 0, "executor": "serial", "first_cycle": "one_sweep", "fraction": 1.0, "tol": -1e9}
+    with np.errstate(all="ignore"):
+        trace = fit(spark, tensor, FitConfig(step=BoldDriverStep(0.1), max_stages=12, **cfg)).trace
+    best = min(trace.rmse_curve())
+    assert trace.rmse_curve()[-1] <= trace.rmse_curve()[0] and np.isfinite(best)
+    slower = fit(spark, tensor, FitConfig(step=InverseTimeStep(0.05, 1.0), max_stages=4, **cfg)).trace.rmse_curve()
+    assert slower[-1] < slower[0]
+
+
+def test_copies_are_loaded_ahead_and_released(spark):
+    tensor, _ = planted(spark, (10, 9, 8, 7), 600)
+    held = {}
+    for mode in ("all_memory", "prefetch", "disk"):
+        store, most = CopyStore(tensor.cells, 0, [10, 9, 8, 7], 2, mode), 0
+        for t in range(6):
+            store.get(t % 3 + 1).count()
+            store.warm((t + 1) % 3 + 1)
+            store.wait()
+            most = max(most, len(store.held))
+            store.release(t % 3 + 1, (t + 1) % 3 + 1)
+        held[mode] = most
+        store.close()
+    assert held == {"all_memory": 3, "prefetch": 2, "disk": 3}
+    same = [fit(spark, tensor, FitConfig(rank=2, slots=2, rotor=0, max_stages=4, first_cycle="one_sweep", copies=m)).arrays for m in ("all_memory", "prefetch")]
+    assert all(np.array_equal(a, b) for a, b in zip(*same, strict=True))
+
+
+def test_more_slots_than_tasks(spark):
+    assert trainers(8) == 12
+    tensor, _ = planted(spark)
+    cfg = {"rank": 2, "rotor": 0, "max_stages": 2, "first_cycle": "one_sweep"}
+    many, serial = fit(spark, tensor, FitConfig(slots=6, **cfg)), fit(spark, tensor, FitConfig(slots=6, executor="serial", **cfg))
+    assert all(np.array_equal(a, b) for a, b in zip(many.arrays, serial.arrays, strict=True))
+
+
+def test_greedy_bounds():
+    assert greedy_bounds([5, 1, 1, 1, 1, 1], 2) == [1]
+    assert greedy_bounds([1] * 8, 4) == [2, 4, 6]
+
+
+def test_averaging_lowers_the_error(spark):
+    tensor, _ = planted(spark)
+    curve = fit(spark, tensor, FitConfig(rank=2, slots=2, rotor=0, max_stages=4, executor="average", first_cycle="one_sweep", fraction=None, step=0.05)).trace.rmse_curve()
+    assert curve[-1] < curve[0]

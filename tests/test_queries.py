@@ -12,7 +12,7 @@ from tensormill.oracles import oracle_sql
 from tensormill.queries import queries
 
 FOLDER = "/root/testdata/sf0.001"
-SOME = ["tensor_trade", "tensor_conv_words", "mode_profile", "block_range_exact", "actual_loss", "gram_product", "spmv_mttkrp", "gd_full_step", "als_observed_step", "two_mode_stage_small", "serial_sgd_small", "recommend_unseen", "similar_topk", "anomaly_events", "space_table", "stream_dedup"]
+SOME = ["rotation_fit_small", "rotation_budget_small", "rotation_cycling_small", "order4_stage_small", "lasso_stage_small", "nonneg_stage_small", "stratified_sgd_small", "tucker_predict", "true_rmse", "ranking_measures", "errors_rollup", "confusion_clusters", "theory_bounds", "budget_split", "incremental_absorb", "tensor_trade", "tensor_conv_words", "mode_profile", "block_range_exact", "actual_loss", "gram_product", "spmv_mttkrp", "gd_full_step", "als_observed_step", "two_mode_stage_small", "serial_sgd_small", "recommend_unseen", "similar_topk", "anomaly_events", "space_table", "stream_dedup"]
 
 
 @pytest.mark.skipif(not os.path.isdir(FOLDER), reason="needs the test tables")
@@ -77,3 +77,66 @@ def test_search_takes_every_query_row(spark):
         expected |= {(ids[i], ids[j]) for j in [j for j in np.lexsort((ids, -score)) if j != i][:5]}
     got = queries()["similar_embeddings_each"](spark, FOLDER).collect()
     assert {(r.query_id, r.vec_id) for r in got} == expected and len(got) == len(expected)
+
+
+def test_orthonormal_factors_and_core(spark):
+    from tensormill.operators import algebra
+
+    rng = np.random.default_rng(8)
+    factors = [np.linalg.qr(rng.standard_normal((n, 2)))[0] for n in (9, 7, 6)]
+    core = rng.standard_normal((2, 2, 2))
+    dense = np.einsum("xyz,ax,by,cz->abc", core, *factors)
+    cells = spark.createDataFrame([(*map(int, at), float(y)) for at, y in np.ndenumerate(dense) for at in [at]], "i0 int, i1 int, i2 int, y double")
+    found, bases = algebra.hosvd(cells, [9, 7, 6], [2, 2, 2], extra=2)
+    assert np.allclose(np.einsum("xyz,ax,by,cz->abc", found, *bases), dense, atol=1e-6)
+    assert all(np.allclose(b.T @ b, np.eye(2), atol=1e-8) for b in bases)
+    for m in range(3):
+        flat = np.moveaxis(dense, m, 0).reshape(dense.shape[m], -1)
+        assert abs(algebra.spectral_norm(cells, m, [9, 7, 6], 40) - np.linalg.norm(flat, 2)) < 1e-4
+
+
+def test_wide_unfoldings_have_decimal_columns(spark):
+    from decimal import Decimal
+
+    from tensormill.operators import algebra
+
+    sizes = [4, 2_000_000_000, 2_000_000_000, 2_000_000_000]
+    cells = spark.createDataFrame([(1, 1_999_999_999, 1_999_999_998, 1_999_999_997, 1.0)], "i0 int, i1 int, i2 int, i3 int, y double")
+    n = 2 * 10**9
+    assert algebra.unfold(cells, 0, sizes).first().col == Decimal((n - 1) + (n - 2) * n + (n - 3) * n * n)
+
+
+def test_ranking_by_hand(spark):
+    from tensormill.operators.metrics import ranking
+
+    found = spark.createDataFrame([(1, 10, 1), (1, 11, 2), (1, 12, 3), (2, 10, 1)], "pattern int, idx int, rank int")
+    relevant = spark.createDataFrame([(1, 11), (1, 12), (1, 99), (3, 5)], "pattern int, idx int")
+    got = {r.pattern: r for r in ranking(found, relevant, 2).collect()}
+    assert (got[1].hits, got[1].precision, got[1].recall) == (1, 0.5, 1 / 3)
+    assert abs(got[1].ndcg - (1 / np.log2(3)) / (1 + 1 / np.log2(3))) < 1e-12
+    assert got[3].hits == 0 and got[3].ndcg == 0 and 2 not in got
+
+
+def test_increments_survive_a_restart(spark, tmp_path):
+    from tensormill.operators.fit import FitConfig
+    from tensormill.streaming.incremental import IncrementalTrainer
+
+    rows = lambda low, high: spark.createDataFrame([(f"u{n % 7}", n % 5, n % 3, 1.0 + n % 4) for n in range(low, high)], "key0 string, key1 int, key2 int, y double")
+    make = lambda: IncrementalTrainer(spark, ["string", "int", "int"], FitConfig(rank=2, executor="serial", max_stages=2), str(tmp_path / "store"))
+    first = make()
+    assert first.absorb(rows(0, 40), 0) and first.absorb(rows(40, 60), 1) and not first.absorb(rows(0, 99), 1)
+    again = make()  # as after the loss of the driver
+    assert not again.absorb(rows(0, 40), 0) and again.absorb(rows(60, 70), 2)
+    assert again.cells.count() == 70 and again.dictionary(0).count() == 7
+    assert len(again.train().rows) == 2
+
+
+def test_perturbation_bounds_the_distance():
+    from tensormill.operators.costs import perturbation_gap
+
+    rng = np.random.default_rng(9)
+    old = [rng.standard_normal((n, 3)) for n in (6, 5, 4)]
+    new = [f + 0.1 * rng.standard_normal(f.shape) for f in old]
+    dense = lambda f: np.einsum("ar,br,cr->abc", *f)
+    norms, moves = [np.linalg.norm(f) for f in old], [np.linalg.norm(b - a) for a, b in zip(old, new, strict=True)]
+    assert np.linalg.norm(dense(new) - dense(old)) <= perturbation_gap(norms, moves)
