@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tensormill.llm.common import shared_dir
+from tensormill.llm.common import lean, shared_dir
 
 ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"  # base32
 LINE = "\r\n"
@@ -116,6 +116,7 @@ READ_SCHEMA = "page_id long, url string, record_type string, refers_to long, pay
 def read_archives(spark: SparkSession, path: str, blocks: bool = False) -> DataFrame:
     """One row per record; ``intact`` tells whether a response's digest is that of its bytes."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import gzip
 

@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import ctypes
 import functools
+import gc
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -28,9 +30,13 @@ def local_folder() -> str:
 def shared_dir(spark: SparkSession) -> str:
     """A new path in the folder that driver and executors share (``spark.checkpoint.dir``).
 
-    A folder of this machine is used only where the session names none, as in local tests.
+    A folder of this machine is used only where the session names none and the executors run here too, as in tests.
     """
-    base = spark.conf.get("spark.checkpoint.dir", None) or local_folder()
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if base is None:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        base = local_folder()
     return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
 
 
@@ -39,6 +45,69 @@ def drop_path(spark: SparkSession, path: str) -> None:
     jvm_path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(jvm_path, True)
 
 
+@functools.cache
+def trim_heap() -> Callable[[int], int]:
+    """What gives free memory back to the system; nothing where the C library has no such call."""
+    try:
+        return ctypes.CDLL(None).malloc_trim
+    except (OSError, AttributeError):
+        return lambda _: 0
+
+
+Worker = Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]
+
+
+def lean(run: Worker) -> Worker:
+    """A worker function that gives back what it held when it ends: Spark's Python workers live on and go from task to task."""
+
+    @functools.wraps(run)
+    def out(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            del batches
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+            trim_heap()(0)
+
+    return out
+
+
+class Recent(dict):
+    """A table of what was computed lately, in two generations of at most ``most`` bytes together; ``of`` computes a missing value.
+
+    ``weight`` is about what an entry takes besides its key. What it drops is computed again when it is asked for, so results do not depend on it.
+    """
+
+    def __init__(self, of: Callable, most: int = 24 << 20, weight: int = 200):
+        super().__init__()
+        self.of, self.half, self.weight = of, most // 2, weight
+        self.older: dict = {}
+        self.held = 0
+
+    def __missing__(self, key):
+        out = self.older.get(key)
+        if out is None:
+            out = self.of(key)
+        self.put(key, out)
+        return out
+
+    def put(self, key, value) -> None:
+        self[key] = value
+        self.held += self.weight + len(key)
+
+    def turn(self) -> None:
+        """Begins a new generation when the present one is full; to be called between texts."""
+        if self.held > self.half:
+            self.older = dict(self)
+            self.clear()
+            self.held = 0
+
+    def forget(self) -> None:
+        self.clear()
+        self.older, self.held = {}, 0
+
+
 class Kept:
     """Intermediate results as Parquet in the shared folder: they survive the loss of any executor and cut the lineage."""
 
@@ -51,6 +120,9 @@ class Kept:
         self.paths[name] = path
         return self.spark.read.schema(df.schema).parquet(path)
 
+    def drop_all_but(self, *names: str) -> None:
+        self.drop(*(x for x in list(self.paths) if x not in names))
+
     def drop(self, *names: str) -> None:
         for name in names:
             drop_path(self.spark, self.paths.pop(name))

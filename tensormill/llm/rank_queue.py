@@ -22,11 +22,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tensormill.llm.common import slices
+from tensormill.llm.common import Recent, lean, slices
 from tensormill.llm.splitting import pieces
 
-#: Pre-tokens in a generation of a worker's table.
-TABLE_ENTRIES = 500_000
+#: Bytes of a worker's table of pre-tokens.
+TABLE_BYTES = 24 << 20
 BITS = 6
 
 
@@ -78,8 +78,7 @@ class QueueEncoder:
         self.ranks = {base64.b64decode(a): int(b) for a, b in pairs}
         self.tokens = {i: t for t, i in self.ranks.items()}
         self.queue = RankQueue(max(self.tokens))
-        self.known: dict[str, bytes] = {}
-        self.older: dict[str, bytes] = {}
+        self.known = Recent(lambda piece: self.encode_pieces([piece])[0], TABLE_BYTES)
 
     def encode_many(self, words: list[bytes]) -> list[list[int]]:
         """The words share one linked list, cut between them, and one queue; no merge crosses a cut."""
@@ -134,20 +133,23 @@ class QueueEncoder:
             out.append(ids)
         return out
 
+    def encode_pieces(self, texts: list[str]) -> list[bytes]:
+        return [np.array(ids, "<u4").tobytes() for ids in self.encode_many([t.encode() for t in texts])]
+
     def encode_texts(self, texts: list[str]) -> list[bytes]:
-        found = pieces(texts)
-        known, older, missing = self.known, self.older, []
+        found, known = pieces(texts), self.known
+        older = known.older
+        missing = []
         for piece in set().union(*found):
             if piece not in known:
                 if piece in older:
-                    known[piece] = older[piece]
+                    known.put(piece, older[piece])
                 else:
                     missing.append(piece)
-        for piece, ids in zip(missing, self.encode_many([p.encode() for p in missing]), strict=True):
-            known[piece] = np.array(ids, "<u4").tobytes()
+        for piece, ids in zip(missing, self.encode_pieces(missing), strict=True):
+            known.put(piece, ids)
         out = [b"".join(map(known.__getitem__, x)) for x in found]
-        if len(known) > TABLE_ENTRIES:
-            self.known, self.older = {}, known
+        known.turn()
         return out
 
     def decode(self, ids: bytes) -> bytes:
@@ -162,8 +164,10 @@ def encoder(path: str) -> QueueEncoder:
 def encode_documents(docs: DataFrame, ranks_path: str, id_col: str = "doc_id", text_col: str = "text", digests: bool = False) -> DataFrame:
     """(id, ids array<int>) of every row, or with ``digests`` (id, n_tokens, ids_sha256, decoded_sha256) after a round trip."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = encoder(ranks_path)
+        own.known.forget()
         sha = lambda x: hashlib.sha256(x).hexdigest()
         for batch in batches:
             for part in slices(batch, 1, 2 << 20):
@@ -183,6 +187,7 @@ def encode_documents(docs: DataFrame, ranks_path: str, id_col: str = "doc_id", t
 def decode_documents(encoded: DataFrame, ranks_path: str, id_col: str = "doc_id") -> DataFrame:
     """(id, data binary) from (id, ids)."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = encoder(ranks_path)
         for batch in batches:
