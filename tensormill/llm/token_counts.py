@@ -3,13 +3,18 @@
 A tokenizer file is compiled into two deterministic transducers.
 
 * The splitter of ``splitting.py`` finds pre-tokens; chunk maps are composed by a prefix scan.
-* Within a pre-token the state is the last token of the encoding of what has been read. Whether a token can
-  follow another depends on these two alone: the pair stays apart if no merge of an inner boundary comes before
-  the merges that built both. So the encoding of each prefix is that of a shorter prefix plus one token, and the
-  transition carries an emitted count of one. Every pre-token's count is kept in a bounded table of a worker.
+* The merge transducer reads a pre-token byte by byte. Whether a token can follow another depends on these two alone: the pair stays apart if no
+  merge of an inner boundary comes before the merges that built both. So the encoding of a prefix is that of a shorter prefix plus one token. A state
+  holds what later bytes can still ask for: each place from which a token may be under way, with its node in the tree of tokens, the last token of the
+  encoding up to there, and how many tokens that encoding has less than the present one. A transition emits by how much the number of tokens
+  changes with its byte. States and transitions are compiled when they are first met and kept in a bounded table.
+
+A long pre-token is cut into chunks whose maps (state before -> state after, emitted count) are composed in pairs, level after level; a map is
+known for the states that were asked for, and equal chunks, or equal compositions, are one map. Counts of pre-tokens that recur are kept in a table.
 
 Defined results: null or empty text has 0 bytes and 0 tokens. Rows that repeat are counted each by itself, in a
-table without rows the result has none, further columns of the input are ignored.
+table without rows the result has none, further columns of the input are ignored. There are no ties. A very long text or pre-token takes time in
+proportion to its length; a task holds about ten times its bytes.
 """
 
 from __future__ import annotations
@@ -22,12 +27,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tensormill.llm.common import slices
+from tensormill.llm.common import Recent, lean, slices
 from tensormill.llm.splitting import pieces
 
-#: Pre-tokens in a generation of a worker's table, and compiled transitions.
-TABLE_ENTRIES = 500_000
-TRANSITIONS = 1_000_000
+#: Bytes of a worker's table of pre-tokens; compiled states; remembered pairs of tokens.
+TABLE_BYTES, STATES, PAIRS = 24 << 20, 40_000, 200_000
+#: Bytes of a chunk of a long pre-token.
+CHUNK = 1024
+
+#: (node, last token, tokens less than at present) of each place from which a token may be under way, one after the other.
+State = tuple[int, ...]
 
 
 @functools.cache
@@ -38,11 +47,32 @@ def byte_letters() -> dict[str, int]:
     return {chr(b): b for b in plain} | {chr(256 + i): b for i, b in enumerate(rest)}
 
 
-class MergeTransducer(dict):
-    """pre-token -> number of tokens. States are last tokens; tokens are numbered in the order of their merges."""
+class ChunkMap:
+    """state -> (state after a stretch of bytes, emitted count), for those states that were asked for."""
+
+    def __init__(self, read):
+        self.read, self.known = read, {}
+
+    def __call__(self, state: State) -> tuple[State, int]:
+        out = self.known.get(state)
+        if out is None:
+            out = self.known[state] = self.read(state)
+        return out
+
+
+def composed(first: ChunkMap, second: ChunkMap) -> ChunkMap:
+    def read(state: State) -> tuple[State, int]:
+        middle, n = first(state)
+        end, more = second(middle)
+        return end, n + more
+
+    return ChunkMap(read)
+
+
+class MergeTransducer:
+    """Counts tokens of pre-tokens. Tokens are numbered in the order of their merges."""
 
     def __init__(self, path: str):
-        super().__init__()
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         self.special = [t["content"] for t in spec["added_tokens"] if t["special"]]
@@ -59,12 +89,27 @@ class MergeTransducer(dict):
                 self.halves.append((a, b))
             self.pair.setdefault((a, b), made)
         self.whole: dict[int, bool] = {}
-        #: Compiled transitions: state and token -> whether the token may follow.
+        #: token and token -> whether the second may follow the first
         self.follows: dict[int, bool] = {}
         #: Tokens that can be emitted at all.
         self.emitted = {t: i for t, i in self.number.items() if self.stands(i)}
-        self.longest = max(map(len, self.emitted))
-        self.older: dict[str, int] = {}
+        # the tree of emitted tokens: children by node and byte; the token that ends at a node; nodes that go on
+        self.child: dict[int, int] = {}
+        self.token_at: dict[int, int] = {}
+        self.inner: set[int] = set()
+        nodes = 1
+        for data, token in self.emitted.items():
+            node = 0
+            for byte in data:
+                self.inner.add(node)
+                key = node << 8 | byte
+                node = self.child.get(key, 0)
+                if not node:
+                    node = self.child[key] = nodes
+                    nodes += 1
+            self.token_at[node] = token
+        self.moves: dict[State, dict[int, tuple[State, int]]] = {}
+        self.known = Recent(lambda piece: self.run(piece.encode()), TABLE_BYTES)
 
     def apart(self, left: int, right: int) -> bool:
         """Whether the encoding of the two tokens' bytes is these two tokens."""
@@ -106,36 +151,70 @@ class MergeTransducer(dict):
         finally:
             self.pair[left, right] = token
 
+    def may_follow(self, last: int, token: int) -> bool:
+        key = last << 20 | token
+        ok = self.follows.get(key)
+        if ok is None:
+            if len(self.follows) > PAIRS:
+                self.follows.clear()
+            ok = self.follows[key] = self.apart(last, token)
+        return ok
+
+    def compiled(self, state: State, byte: int) -> tuple[State, int]:
+        """The transition of a state with a byte: the next state and the change of the number of tokens."""
+        alive, new, count = [], -1, 0
+        child, token_at, inner = self.child.get, self.token_at.get, self.inner
+        for p in range(0, len(state), 3):
+            node = child(state[p] << 8 | byte)
+            if node is None:
+                continue
+            last, less = state[p + 1], state[p + 2]
+            if new < 0 and (token := token_at(node)) is not None and (last < 0 or self.may_follow(last, token)):
+                new, count = token, 1 - less
+            if node in inner:
+                alive += (node, last, less)
+        for p in range(2, len(alive), 3):
+            alive[p] += count
+        return (*alive, 0, new, 0), count
+
+    def read(self, data: bytes, state: State) -> tuple[State, int]:
+        moves, total = self.moves, 0
+        for byte in data:
+            row = moves.get(state)
+            if row is None:
+                if len(moves) > STATES:
+                    moves.clear()
+                row = moves[state] = {}
+            step = row.get(byte)
+            if step is None:
+                step = row[byte] = self.compiled(state, byte)
+            state, total = step[0], total + step[1]
+        return state, total
+
     def run(self, data: bytes) -> int:
-        """Reads one pre-token; returns the emitted count at its end."""
-        n, get, longest, follows = len(data), self.emitted.get, self.longest, self.follows
-        if get(data) is not None:
+        """The number of tokens of one pre-token."""
+        if data in self.emitted:
             return 1
-        if len(follows) > TRANSITIONS:
-            follows.clear()
-        last, count = [0] * (n + 1), [0] * (n + 1)
-        for end in range(1, n + 1):
-            for start in range(end - longest if end > longest else 0, end):
-                token = get(data[start:end])
-                if token is None:
-                    continue
-                if start:
-                    key = last[start] << 20 | token
-                    ok = follows.get(key)
-                    if ok is None:
-                        ok = follows[key] = self.apart(last[start], token)
-                    if not ok:
-                        continue
-                last[end], count[end] = token, count[start] + 1
-                break
-        return count[n]
-
-    def __missing__(self, piece: str) -> int:
-        out = self.older.get(piece)
-        if out is None:
-            out = self.run(piece.encode())
-        self[piece] = out
-        return out
+        start = (0, -1, 0)
+        if len(data) <= CHUNK:
+            return self.read(data, start)[1]
+        leaves: dict[bytes, ChunkMap] = {}
+        level = []
+        for at in range(0, len(data), CHUNK):
+            part = data[at : at + CHUNK]
+            if part not in leaves:
+                leaves[part] = ChunkMap(functools.partial(self.read, part))
+            level.append(leaves[part])
+        while len(level) > 1:
+            pairs: dict[tuple[int, int], ChunkMap] = {}
+            higher = []
+            for a, b in zip(level[::2], level[1::2], strict=False):
+                key = (id(a), id(b))
+                if key not in pairs:
+                    pairs[key] = composed(a, b)
+                higher.append(pairs[key])
+            level = [*higher, *level[len(higher) * 2 :]]
+        return level[0](start)[1]
 
     def counts(self, texts: list[str]) -> list[int]:
         """Tokens of each text. The strings of special tokens count as one token each, as the library has it by default."""
@@ -149,25 +228,26 @@ class MergeTransducer(dict):
             extra[i] = len(cut) - 1
             parts += cut
             owner += [i] * len(cut)
-        get = self.__getitem__
+        get = self.known.__getitem__
         for i, found in zip(owner, pieces(parts), strict=True):
             extra[i] += sum(map(get, found))
-        if len(self) > TABLE_ENTRIES:
-            self.older = dict(self)
-            self.clear()
+        self.known.turn()
         return extra
 
 
 @functools.cache
-def compiled(path: str) -> MergeTransducer:
+def transducer(path: str) -> MergeTransducer:
     return MergeTransducer(path)
 
 
 def token_counts(docs: DataFrame, tokenizer_path: str, budget: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, n_bytes, n_tokens, over_limit) of every row; one pass without a shuffle. The file is installed on every executor."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tokenizer = compiled(tokenizer_path)
+        tokenizer = transducer(tokenizer_path)
+        tokenizer.known.forget()
+        tokenizer.moves.clear()
         for batch in batches:
             for part in slices(batch, 1, 2 << 20):
                 texts = [t or "" for t in part.column(1).to_pylist()]
