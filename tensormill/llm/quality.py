@@ -6,7 +6,8 @@ character trigrams, trained on a bounded sample of labelled rows and calibrated
 rest: a document stays if its calibrated probability of good quality reaches ``THRESHOLD``.
 
 Defined results: null or empty text has no words and fails; without labels of both kinds the model has no say; a null or
-repeated label row counts as it stands; an empty table gives an empty result; further columns of the input are ignored.
+repeated label row counts as it stands; an empty table gives an empty result; further columns of the input are ignored. Equal rows get equal
+results. A very long text or word counts to its end: all of a word's trigrams are hashed.
 """
 
 from __future__ import annotations
@@ -20,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tensormill.llm.common import slices
+from tensormill.llm.common import lean, slices
 
 #: Labelled rows of each kind that the model is fitted on at most, in the order of a hash of their ids.
 TRAIN_ROWS = 800
@@ -29,8 +30,8 @@ THRESHOLD = 0.3
 MIN_WORDS, REPEAT_PERCENT = 50, 50
 SYMBOLS = "#*$%&|<>"
 BLANKS = " \t\n\x0b\x0c\r"
-#: Words in a worker's table.
-TABLE_WORDS = 400_000
+#: Bytes of a worker's table of words.
+TABLE_BYTES = 24 << 20
 MIX = 0x9E3779B1
 
 
@@ -39,22 +40,24 @@ class WordTable(dict):
 
     def __init__(self, weights: np.ndarray | None):
         super().__init__()
-        self.model, self.hashes, self.scores = weights, array("I"), array("d")
+        self.model, self.hashes, self.scores, self.held = weights, array("I"), array("d"), 0
 
     def __missing__(self, word: bytes) -> int:
         out = self[word] = len(self.hashes)
+        self.held += 180 + len(word)
         self.hashes.append(zlib.crc32(word))
         self.scores.append(0.0 if self.model is None else float(self.model[word_features(word)].sum()))
         return out
 
     def fresh(self) -> None:
-        if len(self) > TABLE_WORDS:
+        if self.held > TABLE_BYTES:
             self.clear()
+            self.held = 0
             self.hashes, self.scores = array("I"), array("d")
 
 
 def word_features(word: bytes) -> list[int]:
-    crc, edged = zlib.crc32, b"<" + word[:64] + b">"
+    crc, edged = zlib.crc32, b"<" + word + b">"
     return [crc(word) % BUCKETS, *(crc(edged[i : i + 3], 7) % BUCKETS for i in range(len(edged) - 2))]
 
 
@@ -201,6 +204,7 @@ def quality_verdicts(spark: SparkSession, docs: DataFrame, labels: DataFrame, id
     out = [docs.schema[c] for c in carried]
     measured = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = shared.value
         words = WordTable(own.weights if own else None)
