@@ -8,7 +8,8 @@ A quarter of the sample is kept for calibrating the largest scores.
 
 Defined results: a text without words (null, empty, only signs) gets the score of a bag without evidence, the model's
 prior, which is below 0.5; without labels of both kinds every score is 0; rows that repeat are scored each by itself;
-further columns of the input are ignored; an empty table gives an empty result.
+further columns of the input are ignored; an empty table gives an empty result. Of equal scores of windows any stands for all. A very long text is
+scored window by window to its end; a long run of letters is read in overlapping pieces.
 """
 
 from __future__ import annotations
@@ -23,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tensormill.llm.common import slices
+from tensormill.llm.common import lean, slices
 from tensormill.llm.quality import labelled_sample, newton_line
 from tensormill.llm.recurrent import Adam, gru, gru_back, sigmoid
 
@@ -38,19 +39,28 @@ LENGTHS = (3, 5)
 #: A word has an embedding of its own if LEAST training texts hold it, and either this share of them or so many standard
 #: deviations more toxic ones than chance would give.
 LEAST, MIN_SHARE, EVIDENCE = 4, 0.01, 3.0
-TABLE_WORDS = 250_000
+#: Words in a worker's table; pieces are short, so this bounds its bytes (about 200 each).
+TABLE_WORDS = 100_000
 PRIOR = 0.01
 #: Epochs after which labels are doubted, and what embeddings lose at each step.
 DOUBT_AFTER, DECAY = 4, 0.004
 WORD = re.compile(r"[^\W_]+")
+#: A longer run of letters and digits, as in scripts without blanks, is read in pieces of so many characters that overlap by so many.
+PIECE, LAP = 24, 8
 
 
 def words_of(text: str) -> list[str]:
-    return WORD.findall(text.lower())
+    out = []
+    for word in WORD.findall(text.lower()):
+        if len(word) <= PIECE:
+            out.append(word)
+        else:
+            out += [word[i : i + PIECE] for i in range(0, len(word) - LAP, PIECE - LAP)]
+    return out
 
 
 def grams_of(word: str) -> list[int]:
-    edged = ("<" + word[:48] + ">").encode()
+    edged = ("<" + word + ">").encode()
     return [zlib.crc32(edged[i : i + n]) % GRAMS for n in LENGTHS for i in range(max(1, len(edged) - n + 1))]
 
 
@@ -295,6 +305,7 @@ def toxicity_scores(spark: SparkSession, docs: DataFrame, labels: DataFrame, id_
     net = fit_toxicity(labelled_sample(docs, labels, "toxic", TRAIN_ROWS, where=fold != 0, id_col=id_col))
     shared = spark.sparkContext.broadcast(net)
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         scorer = Scorer(shared.value)
         for batch in batches:
