@@ -9,7 +9,9 @@ varies; it ends at the slot of the main text. An article or main element on that
 menu, notice, advert, form or comment by tag, role or label; a page without the slot has its article or main elements.
 
 Defined results: null, empty or contentless html has an empty text; a host with few pages has no template, then tags and labels alone
-decide; pages without url share one host; page ids need not be unique; an empty table gives an empty result.
+decide; pages without url share one host; page ids need not be unique; an empty table gives an empty result; repeated rows get equal results and count
+once in the template; further columns of the input are ignored. Of containers with equally much text the one with the larger path is taken. A very
+long or broken page is read in time in proportion to its length: a quote without a partner is a character like others.
 """
 
 from __future__ import annotations
@@ -25,9 +27,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tensormill.llm.common import Kept, byte_size, slices
+from tensormill.llm.common import Kept, byte_size, lean, slices
 
-TAG = re.compile(r"""<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([A-Za-z][^\s/>]*)((?:[^>"']|"[^"]*"|'[^']*')*)(?:>|\Z)""", re.DOTALL)
+COMMENT = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*+(?:>|\Z)", re.DOTALL)
+NAME = re.compile(r"<(/?)([A-Za-z][^\s/>]*+)")
+ATTRIBUTES = re.compile(r"""(?:[^>"']++|"[^"]*+"|'[^']*+')*+""")
 ATTRIBUTE = re.compile(r"""(class|id|role)\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+)""", re.IGNORECASE)
 # fixed values: element names
 RAW = {"script", "style", "noscript", "template", "textarea", "title", "iframe", "xmp"}
@@ -39,6 +43,7 @@ LEFT_LABELS = {"ad", "ads", "advert", "advertisement", "adverts", "sponsor", "sp
 #: A token is of the template if it occurs on at least so many pages of its host, and on this share of them.
 LEAST_PAGES, SHARE = 3, 0.5
 BROADCAST_BYTES = 32 << 20
+SALTS = 64
 
 
 def longer(path: str, label: str) -> str:
@@ -46,20 +51,61 @@ def longer(path: str, label: str) -> str:
     return out if len(out) < 160 else hashlib.blake2b(out.encode(), digest_size=12).hexdigest()
 
 
+class Tags:
+    """The tags of a page from the left, each character looked at a bounded number of times."""
+
+    def __init__(self, html: str):
+        self.html = html
+
+    def __call__(self, at: int) -> tuple[int, int, str, bool, str] | None:
+        """(start, end, name, closing, attributes) of the next tag; comments and the like have no name."""
+        html = self.html
+        while (start := html.find("<", at)) >= 0:
+            if m := COMMENT.match(html, start):
+                return start, m.end(), "", False, ""
+            if m := NAME.match(html, start):
+                end = self.end_of(m.end())
+                return start, min(end + 1, len(html)), m[2].lower(), bool(m[1]), html[m.end() : end]
+            at = start + 1
+        return None
+
+    def end_of(self, at: int) -> int:
+        html = self.html
+        while True:
+            at = ATTRIBUTES.match(html, at).end()
+            # a quote here has no partner and is a character like others
+            if at >= len(html) or html[at] == ">":
+                return at
+            at += 1
+
+
 class Block(NamedTuple):
     path: str
     main: bool  # inside an article or main
     left: bool  # left out by tag, role or label
     text: str
-    above: tuple[str, ...]  # the paths of its containers, outermost first
+    inside: bool  # inside the slot
+
+
+class Page(NamedTuple):
+    blocks: list[Block]  # in page order
+    seen: Counter  # how often each container path occurs
+    frame: dict[str, tuple[str, bool]]  # its parent, and whether it lies in an article or main
+    size: Counter  # characters within it that are not left out
+
+
+class Open:
+    """A container that is not closed yet."""
+
+    __slots__ = ("name", "path", "main", "left", "inside", "size")
 
+    def __init__(self, name: str, path: str, main: bool, left: bool, inside: bool):
+        self.name, self.path, self.main, self.left, self.inside, self.size = name, path, main, left, inside, 0
 
-def blocks(html: str) -> tuple[list[Block], Counter, dict[str, tuple[str, bool]]]:
-    """(blocks in page order; how often each container path occurs; its parent and whether it lies in an article or main)."""
-    out: list[Block] = []
-    seen: Counter = Counter()
-    frame: dict[str, tuple[str, bool]] = {}
-    stack: list[tuple[str, str, bool, bool]] = [("", "", False, False)]
+
+def parsed(html: str, slot: str | None = None) -> Page:
+    out = Page([], Counter(), {}, Counter())
+    stack, names = [Open("", "", False, False, False)], Counter()
     words: list[str] = []
 
     def flush() -> None:
@@ -67,24 +113,35 @@ def blocks(html: str) -> tuple[list[Block], Counter, dict[str, tuple[str, bool]]
             text = " ".join("".join(words).split())
             words.clear()
             if text:
-                _, path, main, left = stack[-1]
-                out.append(Block(path, main, left, text, tuple(x[1] for x in stack)))
-
-    at = 0
+                top = stack[-1]
+                out.blocks.append(Block(top.path, top.main, top.left, text, top.inside))
+                if not top.left:
+                    top.size += len(text)
+
+    def close() -> None:
+        done = stack.pop()
+        names[done.name] -= 1
+        if done.size:
+            out.size[done.path] += done.size
+            if stack:
+                stack[-1].size += done.size
+
+    at, tags = 0, Tags(html)
     while at < len(html):
-        m = TAG.search(html, at)
-        if m is None:
+        found = tags(at)
+        if found is None:
             words.append(entities.unescape(html[at:]))
             break
-        if m.start() > at:
-            words.append(entities.unescape(html[at : m.start()]))
-        at = m.end()
-        if m[2] is None:
+        start, end, name, closing, attributes = found
+        if start > at:
+            words.append(entities.unescape(html[at:start]))
+        at = end
+        if not name:
             continue
-        name, closing = m[2].lower(), bool(m[1])
         if name in RAW and not closing:
-            end = re.compile(f"</{re.escape(name)}[^>]*>", re.IGNORECASE).search(html, at)
-            at = end.end() if end else len(html)
+            ending = re.compile(f"</{re.escape(name)}", re.IGNORECASE).search(html, at)
+            stop = html.find(">", ending.end()) if ending else -1
+            at = stop + 1 if stop >= 0 else len(html)
             continue
         if name not in BLOCKS:
             continue
@@ -92,27 +149,30 @@ def blocks(html: str) -> tuple[list[Block], Counter, dict[str, tuple[str, bool]]
         if name not in CONTAINERS:
             continue
         if closing:
-            for depth in range(len(stack) - 1, 0, -1):
-                if stack[depth][0] == name:
-                    del stack[depth:]
-                    break
+            if names[name]:
+                while stack[-1].name != name:
+                    close()
+                close()
             continue
-        given = {k.lower(): v.strip("\"'").lower() for k, v in ATTRIBUTE.findall(m[3])} if "=" in m[3] else {}
+        given = {k.lower(): v.strip("\"'").lower() for k, v in ATTRIBUTE.findall(attributes)} if "=" in attributes else {}
         label = name + "".join(f"#{x}" for x in given.get("id", "").split()) + "".join(f".{x}" for x in sorted(given.get("class", "").split()))
-        _, path, main, left = stack[-1]
+        top = stack[-1]
         marks = set(re.split(r"[\s_-]+", f"{given.get('class', '')} {given.get('id', '')}"))
-        inside = main or name in ("article", "main")
-        own = name in LEFT_OUT or given.get("role") in LEFT_ROLES or bool(marks & LEFT_LABELS) or name == "header" and not main
-        if name in ("article", "main") and not main and not marks & LEFT_LABELS:
-            left = left and not any(s[0] in ("head", "nav", "header") for s in stack)  # those were not closed
-        where = longer(path, label)
-        seen[where] += 1
-        frame[where] = path, inside
-        if m[3].rstrip().endswith("/"):
+        main, left = top.main or name in ("article", "main"), top.left
+        own = name in LEFT_OUT or given.get("role") in LEFT_ROLES or bool(marks & LEFT_LABELS) or name == "header" and not top.main
+        if name in ("article", "main") and not top.main and not marks & LEFT_LABELS:
+            left = left and not any(names[x] for x in ("head", "nav", "header"))  # those were not closed
+        where = longer(top.path, label)
+        out.seen[where] += 1
+        out.frame[where] = top.path, main
+        if attributes.rstrip().endswith("/"):
             continue
-        stack.append((name, where, inside, left or own))
+        stack.append(Open(name, where, main, left or own, top.inside or where == slot))
+        names[name] += 1
     flush()
-    return out, seen, frame
+    while stack:
+        close()
+    return out
 
 
 def text_token(block: Block) -> str:
@@ -129,21 +189,19 @@ def page_tokens(html: str) -> list[tuple[int, str, str | None, bool, int, int]]:
     Copies and mirrors of a page have the same key. Texts of an article or main have the key of what is in there, so that they are the same
     on pages that differ around it. The tokens "" and "=" stand for the two contents; a page without text has no token.
     """
-    found, seen, frame = blocks(html)
-    kept = [b for b in found if not b.left]
+    page = parsed(html)
+    kept = [b for b in page.blocks if not b.left]
     if not kept:
         return []
     inside = [b.text for b in kept if b.main]
     key, inner_key = content_key([b.text for b in kept]), content_key(inside)
-    size: Counter = Counter()
     texts: Counter = Counter()
     where: dict[str, Block] = {}
     for block in kept:
-        size.update(dict.fromkeys(block.above, len(block.text)))
         token = text_token(block)
         texts[token] += 1
         where[token] = block
-    out = [(key, "", None, False, 1, size[""]), *((key, path, *frame[path], n, size[path]) for path, n in seen.items())]
+    out = [(key, "", None, False, 1, page.size[""]), *((key, path, *page.frame[path], n, page.size[path]) for path, n in page.seen.items())]
     out += [(inner_key if b.main else key, t, b.path, b.main, texts[t], texts[t] * len(b.text)) for t, b in where.items()]
     return [*out, (inner_key, "=", None, True, 1, 0)] if inside else out
 
@@ -173,8 +231,8 @@ def choose_slot(containers: list[dict], texts: list[dict]) -> str | None:
 
 
 def main_text(html: str, slot: str | None, boilerplate: frozenset) -> str:
-    kept = [b for b in blocks(html)[0] if not b.left]
-    inside = slot and [b for b in kept if slot in b.above] or [b for b in kept if b.main] or kept
+    kept = [b for b in parsed(html, slot).blocks if not b.left]
+    inside = slot and [b for b in kept if b.inside] or [b for b in kept if b.main] or kept
     # a page that is nothing but repeated text is itself what the host repeats
     return " ".join(b.text for b in [b for b in inside if text_token(b) not in boilerplate] or inside)
 
@@ -186,6 +244,7 @@ def host_templates(kept: Kept, pages: DataFrame) -> DataFrame:
     """
     types = {"host": pa.string(), "page": pa.int64(), "token": pa.string(), "parent": pa.string(), "main": pa.bool_(), "n": pa.int64(), "size": pa.int64()}
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, 1, 2 << 20):
@@ -201,11 +260,13 @@ def host_templates(kept: Kept, pages: DataFrame) -> DataFrame:
     inner = F.col("main") & F.col("token").startswith("=")
     vectors = vectors.withColumn("inner", inner)
     total = vectors.filter("token in ('', '=')").select("host", "inner", F.col("pages").alias("all_pages"))
-    # equivalence classes of containers and texts; all tokens of a class are on the same pages
+    # equivalence classes of containers and texts; all tokens of a class are on the same pages, so it is valid or not as a whole.
+    # Tokens of valid classes are on half of a host's pages: they are no more than twice those of a mean page
     token = F.struct("token", "parent", "main", "n", "pages", "size")
-    classes = vectors.filter("token != '='").groupBy("host", "inner", "vector").agg(F.first("pages").alias("pages"), F.collect_list(token).alias("tokens"))
-    valid = classes.join(total, ["host", "inner"]).filter(F.col("pages") >= SHARE * F.col("all_pages"))
+    frequent = vectors.filter("token != '='").join(total, ["host", "inner"]).filter(F.col("pages") >= SHARE * F.col("all_pages"))
+    valid = frequent.groupBy("host", "inner", "vector").agg(F.collect_list(token).alias("tokens"))
 
+    @lean
     def frames(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             slots, texts = [], []
@@ -224,15 +285,34 @@ def extract_main_text(spark: SparkSession, pages: DataFrame, id_col: str = "page
     host = F.coalesce(F.lower(F.regexp_extract(F.col(url_col), r"^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1)), F.lit(""))
     known = pages.select(F.col(id_col).alias("id"), F.col(url_col).alias("url"), host.alias("host"), F.col(html_col).alias("html"))
     templates = host_templates(kept, known.select("host", "html"))
-    small = F.broadcast(templates) if byte_size(templates) <= BROADCAST_BYTES else templates
-    joined = known.join(small, "host", "left").select("id", "url", "slot", "boilerplate", "html")
+    kind = pages.schema[id_col].dataType.simpleString()
+    schema = f"id {kind}, url string, text string, n_chars long"
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def extracted(part: pa.RecordBatch, templates: list[tuple[str | None, frozenset]], html: int) -> pa.RecordBatch:
+        out = [main_text(h or "", *t) for h, t in zip(part.column(html).to_pylist(), templates, strict=True)]
+        return pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(out, pa.string()), pa.array(map(len, out), pa.int64())], ["id", "url", "text", "n_chars"])
+
+    if byte_size(templates) <= BROADCAST_BYTES:
+        shared = spark.sparkContext.broadcast({r.host: (r.slot, frozenset(r.boilerplate)) for r in templates.collect()})
+
+        @lean
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            known_hosts = shared.value
+            for batch in batches:
+                for part in slices(batch, 3, 2 << 20):
+                    yield extracted(part, [known_hosts.get(h, (None, frozenset())) for h in part.column(2).to_pylist()], 3)
+
+        return known.select("id", "url", "host", "html").mapInArrow(run, schema).withColumnRenamed("id", id_col)
+
+    # a host may hold a large part of all pages: its rows are dealt over salts
+    salt = F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt")
+    salted = known.withColumn("salt", F.pmod(F.xxhash64("id", "html"), F.lit(SALTS)).cast("int"))
+    joined = salted.join(templates.select("host", "slot", "boilerplate", salt), ["host", "salt"], "left").select("id", "url", "slot", "boilerplate", "html")
+
+    @lean
+    def joined_run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, 4, 2 << 20):
-                slots, texts, html = (part.column(i).to_pylist() for i in (2, 3, 4))
-                out = [main_text(h or "", s, frozenset(t or ())) for s, t, h in zip(slots, texts, html, strict=True)]
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(out, pa.string()), pa.array(map(len, out), pa.int64())], ["id", "url", "text", "n_chars"])
+                yield extracted(part, [(s, frozenset(t or ())) for s, t in zip(part.column(2).to_pylist(), part.column(3).to_pylist(), strict=True)], 4)
 
-    kind = pages.schema[id_col].dataType.simpleString()
-    return joined.mapInArrow(run, f"id {kind}, url string, text string, n_chars long").withColumnRenamed("id", id_col)
+    return joined.mapInArrow(joined_run, schema).withColumnRenamed("id", id_col)
