@@ -1,15 +1,18 @@
 """Near-duplicates by an LSH forest over MinHash signatures (operator 3).
 
 Every distinct shingle set gets a signature of ``TREES`` labels with ``DEPTH`` MinHash values each. In each tree the labels are range
-partitioned and sorted; neighbours whose labels agree in ``least_depth`` values at least are candidates, and the longest common
-prefixes that a pair reaches over all trees rank it. A crowded region of a tree so works at a greater depth than a sparse one. Each
-set also meets the hub of its region, the set that most of the region's sets have as their best partner.
-
-Candidates are confirmed on full sets in rounds: first the best partners of each set, then, between the components found so far,
-those partners that could still join @@
-
-Defined results: null or blank text has an empty set and links with nothing; of an id with several sets the
-signature of one stands for all, and all are in one component; rows with a null id have none; an empty table gives an empty result.
+partitioned and sorted; neighbours whose labels have a common prefix of ``least_depth`` values or more are candidates. The depth adapts to the
+region: where more than ``CROWD`` sets follow with a prefix, only the next set is looked at with it, and others only with a longer one. Of a set's
+candidates those with the longest common prefixes over all trees are confirmed on full sets, in rounds that ask only between components.
+
+What neighbours of a crowded region have not joined is searched to its end: in each region (a prefix of the least depth in a tree) that still holds
+several components, the largest of them is dealt in blocks, each of which meets all sets of the others, and these meet each other in blocks. Pairs
+whose signatures agree in the least share are confirmed on full sets within their block, but for those that links found there join already. So
+the work on n near copies grows with n; it grows with the square only of the sets of a region that stay in components of their own.
+
+Defined results: null or blank text has an empty set and links with nothing; rows with a null id have no component and are kept; of an id with
+several texts each row has the component of its own text; equal rows get equal results; an empty table gives an empty result; further columns of
+the input are ignored. Ties between candidates are broken by number and decide only what is asked first. A very long text is shingled to its end.
 """
 
 from __future__ import annotations
@@ -24,17 +27,20 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tensormill.llm.common import Kept, byte_size, components, slices
+from tensormill.llm.common import Kept, byte_size, components, lean, slices
 
 TREES, DEPTH = 12, 6
-#: Neighbours looked at to one side in each tree, best partners confirmed per set in the first and in a later round.
-REACH, FIRST, LATER = 4, 2, 3
+#: Neighbours looked at to one side in each tree, but in crowded regions, which are those where so many sets share a prefix; candidates of a set.
+REACH, CROWD, CANDIDATES = 4, 8, 4
+#: Best partners confirmed per set in the first and in a later round.
+FIRST, LATER = 2, 4
 #: A pair whose signatures agree in a share of values so many standard deviations below the threshold is no candidate.
 DEVIATIONS = 4.5
 #: A pair at the threshold has no common prefix of the least depth in any tree with this probability at most.
 MISSED = 2e-5
 BROADCAST_BYTES = 16 << 20
-WORD_TABLE = 400_000
+#: Words in a task's table.
+WORD_TABLE = 100_000
 #: Sets of a crowded region that are compared at a time, and about how many shingles they have at most.
 BLOCK, BLOCK_SHINGLES = 512, 1 << 20
 
@@ -96,8 +102,9 @@ def signature(values: np.ndarray) -> np.ndarray:
 
 
 def signatures(docs: DataFrame, size: int) -> DataFrame:
-    """(id, n_shingles, set_key, sig) of every row."""
+    """(id, n_shingles, set_key, sig, text_key) of every row; ``docs`` has id, text and text_key."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
         for batch in batches:
@@ -105,11 +112,11 @@ def signatures(docs: DataFrame, size: int) -> DataFrame:
                 if len(hashes) > WORD_TABLE:
                     hashes.clear()
                 sets = [shingle_set(t or "", hashes, size) for t in part.column(1).to_pylist()]
-                keys = [hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets]
+                keys = [key_of(s.tobytes()) if len(s) else None for s in sets]
                 sigs = [signature(s).tobytes() if len(s) else None for s in sets]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(map(len, sets), pa.int64()), pa.array(keys, pa.binary()), pa.array(sigs, pa.binary())], ["id", "n_shingles", "set_key", "sig"])
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(map(len, sets), pa.int64()), pa.array(keys, pa.binary()), pa.array(sigs, pa.binary()), part.column(2)], ["id", "n_shingles", "set_key", "sig", "text_key"])
 
-    return docs.mapInArrow(run, "id long, n_shingles long, set_key binary, sig binary")
+    return docs.select("id", "text", "text_key").mapInArrow(run, "id long, n_shingles long, set_key binary, sig binary, text_key long")
 
 
 def regions(nodes: DataFrame, depth: int) -> DataFrame:
@@ -127,34 +134,43 @@ def regions(nodes: DataFrame, depth: int) -> DataFrame:
 def neighbours(rows: DataFrame, depth: int) -> DataFrame:
     """(a, b, reach): pairs near each other in some tree, a < b, with the sum of the lengths of their common prefixes."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tail: tuple | None = None
-        for batch in batches:
-            tree = batch.column(0).to_numpy()
-            label = np.frombuffer(b"".join(batch.column(1).to_pylist()), ">u4").reshape(-1, DEPTH)
-            node = batch.column(2).to_numpy()
-            if tail is not None:
-                tree, label, node = (np.concatenate([x, y]) for x, y in zip(tail, (tree, label, node), strict=True))
+        tail: tuple = (np.zeros(0, np.int64), np.zeros((0, DEPTH), ">u4"), np.zeros(0, np.int64))
+        for batch in itertools.chain(batches, [None]):
+            if batch is None:  # what follows the end shares nothing
+                new = (np.full(CROWD, -1), np.zeros((CROWD, DEPTH), ">u4"), np.zeros(CROWD, np.int64))
+            else:
+                new = (batch.column(0).to_numpy(), np.frombuffer(b"".join(batch.column(1).to_pylist()), ">u4").reshape(-1, DEPTH), batch.column(2).to_numpy())
+            tree, label, node = (np.concatenate([x, y]) for x, y in zip(tail, new, strict=True))
+            n = max(len(node) - CROWD, 0)
+
+            def prefix(step: int, tree=tree, label=label, n=n) -> np.ndarray:
+                """Common prefixes of the first n rows with those so many rows on."""
+                other = slice(step, step + n)
+                return np.cumprod(label[:n] == label[other], 1).sum(1) * (tree[:n] == tree[other])
+
+            crowded = prefix(CROWD)
             out = []
-            fresh = len(node) - batch.num_rows
             for step in range(1, REACH + 1):
-                same = (label[:-step] == label[step:]) if len(node) > step else np.zeros((0, DEPTH), bool)
-                deep = np.cumprod(same, 1).sum(1)
-                hit = (deep >= depth) & (tree[:-step] == tree[step:]) if len(deep) else np.zeros(0, bool)
-                hit &= np.arange(len(hit)) + step >= fresh  # not those of the batch before
-                out.append((node[:-step][hit], node[step:][hit], deep[hit]))
+                deep = prefix(step)
+                hit = (deep >= depth) & ((step == 1) | (deep > crowded))
+                out.append((node[:n][hit], node[step : step + n][hit], deep[hit]))
             a, b, deep = (np.concatenate(x) for x in zip(*out, strict=True))
             yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b)), pa.array(deep.astype(np.int64))], ["a", "b", "reach"])
-            tail = tree[-REACH:], label[-REACH:], node[-REACH:]
+            tail = tree[n:], label[n:], node[n:]
 
     ordered = rows.select("tree", "label", "node").repartitionByRange("tree", "label", "node").sortWithinPartitions("tree", "label", "node")
-    return ordered.mapInArrow(run, "a long, b long, reach long").groupBy("a", "b").agg(F.sum("reach").alias("reach"))
+    near = ordered.mapInArrow(run, "a long, b long, reach long").groupBy("a", "b").agg(F.sum("reach").alias("reach"))
+    # the rest is left to the search of the regions
+    return best(near.withColumnRenamed("reach", "share"), CANDIDATES)
 
 
 def agreeing(pairs: DataFrame, nodes: DataFrame, least: float) -> DataFrame:
     """Adds the share of equal signature values and leaves out pairs that cannot be similar."""
     sig = lambda side: nodes.select(F.col("node").alias(side), F.col("sig").alias(f"sig_{side}"))
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             x, y = (np.frombuffer(b"".join(batch.column(i).to_pylist()), ">u4").reshape(-1, TREES * DEPTH) for i in (2, 3))
@@ -167,13 +183,19 @@ def agreeing(pairs: DataFrame, nodes: DataFrame, least: float) -> DataFrame:
 def dealt(rows: DataFrame, found: DataFrame) -> DataFrame:
     """(key, node, component, mine): the sets of each region that holds several components, dealt over pairs of blocks.
 
-    ``found`` has node, component and n_shingles. A pair of blocks is one key; ``mine`` is the block of the row.
+    ``found`` has node, component and n_shingles. Blocks of the region's largest component meet all blocks of the others, and these each other.
+    A pair of blocks is one key; ``mine`` is the block of the row.
     """
     own = rows.select("region", "node").join(found, "node")
-    crowd = own.groupBy("region").agg(F.count(F.lit(1)).alias("n"), F.sum("n_shingles").alias("shingles"), F.min("component").alias("low"), F.max("component").alias("high")).filter("low != high")
-    blocks = F.ceil(F.greatest(F.col("n") / BLOCK, F.col("shingles") / BLOCK_SHINGLES)).cast("int")
-    block = F.pmod(F.xxhash64("node"), blocks).cast("int")
-    spread = own.join(crowd.select("region", "n", "shingles"), "region").select("region", "node", "component", block.alias("mine"), F.explode(F.sequence(F.lit(0), blocks - 1)).alias("other"))
+    sizes = own.groupBy("region", "component").agg(F.count(F.lit(1)).alias("n"), F.sum("n_shingles").alias("shingles"))
+    crowd = sizes.groupBy("region").agg(F.count(F.lit(1)).alias("parts"), F.sum("n").alias("n"), F.sum("shingles").alias("shingles"), F.max(F.struct("n", "shingles", "component")).alias("top")).filter("parts > 1")
+    blocks = lambda n, shingles: F.ceil(F.greatest(n / BLOCK, shingles / BLOCK_SHINGLES)).cast("int")
+    crowd = crowd.select("region", F.col("top.component").alias("top"), blocks(F.col("top.n"), F.col("top.shingles")).alias("large"), blocks(F.col("n") - F.col("top.n"), F.col("shingles") - F.col("top.shingles")).alias("small"))
+    spread = own.join(crowd, "region").withColumn("main", F.col("component") == F.col("top"))
+    block = F.when(F.col("main"), -1 - F.pmod(F.xxhash64("node"), F.col("large"))).otherwise(F.pmod(F.xxhash64("node"), F.col("small"))).cast("int")
+    # blocks of the main component have negative numbers and meet only the others
+    others = F.when(F.col("main"), F.sequence(F.lit(0), F.col("small") - 1)).otherwise(F.sequence(-F.col("large"), F.col("small") - 1))
+    spread = spread.select("region", "node", "component", block.alias("mine"), F.explode(others).alias("other"))
     return spread.select(F.xxhash64("region", F.least("mine", "other"), F.greatest("mine", "other")).alias("key"), "node", "component", "mine")
 
 
@@ -213,6 +235,7 @@ def unpacked(sigs: np.ndarray) -> np.ndarray:
 def still_open(keyed: DataFrame, nodes: DataFrame, least: float) -> DataFrame:
     """Those rows of ``keyed`` that have a likely partner of another component under their key."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for key, node, component, mine, sigs in grouped(batches):
             sig, hit = unpacked(sigs), np.zeros(len(node), bool)
@@ -230,6 +253,7 @@ def still_open(keyed: DataFrame, nodes: DataFrame, least: float) -> DataFrame:
 def crossing_links(left: DataFrame, nodes: DataFrame, sets: DataFrame, percent: int, least: float) -> DataFrame:
     """(a, b): similar pairs that join the components of each key as far as any of its likely pairs do."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for _, node, component, mine, sigs, values in grouped(batches):
             sig = unpacked(sigs)
@@ -270,6 +294,7 @@ def confirmed(edges: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Those edges whose sets are similar enough."""
     side = lambda s: sets.select(F.col("node").alias(s), F.col("values").alias(f"values_{s}"))
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, 2, 8 << 20):
@@ -287,51 +312,57 @@ def confirmed(edges: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 
 def full_sets(docs: DataFrame, wanted: DataFrame, size: int) -> DataFrame:
-    """(node, values) of the wanted nodes; nodes are ids of documents."""
+    """(node, values) of the wanted nodes (node, id, set_key)."""
     small = F.broadcast(wanted) if byte_size(wanted) <= BROADCAST_BYTES else wanted
-    chosen = docs.join(small, docs.id == small.node, "left_semi")
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = WordHashes()
         for batch in batches:
-            for part in slices(batch, 1):
+            for part in slices(batch, 2):
                 if len(hashes) > WORD_TABLE:
                     hashes.clear()
-                sets = [shingle_set(t or "", hashes, size).tobytes() for t in part.column(1).to_pylist()]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sets, pa.binary())], ["node", "values"])
+                sets = [shingle_set(t or "", hashes, size).tobytes() for t in part.column(2).to_pylist()]
+                # an id may have several texts
+                same = [key_of(s) == k for s, k in zip(sets, part.column(1).to_pylist(), strict=True)]
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sets, pa.binary())], ["node", "values"]).filter(pa.array(same, pa.bool_()))
+
+    return docs.join(small, "id").select("node", "set_key", "text").mapInArrow(run, "node long, values binary").dropDuplicates(["node"])
+
+
+def key_of(values: bytes) -> bytes:
+    return hashlib.blake2b(values, digest_size=16).digest()
+
 
-    return chosen.select("id", "text").mapInArrow(run, "node long, values binary").dropDuplicates(["node"])
+def numbered(kept: Kept, groups: DataFrame) -> DataFrame:
+    """Adds the node of each distinct set: its smallest id, or, for all but one of the sets with that id, a number below zero."""
+    twins = kept.put(groups.groupBy("id").agg(F.count(F.lit(1)).alias("n"), F.min("set_key").alias("first_key")).filter("n > 1").select("id", "first_key"), "twins")
+    few = F.broadcast(twins) if byte_size(twins) <= BROADCAST_BYTES else twins
+    other = F.col("first_key").isNotNull() & (F.col("first_key") != F.col("set_key"))
+    number = F.when(other, -1 - F.shiftrightunsigned(F.xxhash64("set_key"), 1)).otherwise(F.col("id"))
+    return groups.join(few, "id", "left").withColumn("node", number).drop("first_key")
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", size: int = 3, percent: int = 85) -> DataFrame:
-    """(id, n_shingles, component_id, kept) of every row."""
+    """(id, n_shingles, component_id, kept, text_key) of every row; ``text_key`` is xxhash64 of the text."""
     kept, depth, least = Kept(spark), least_depth(percent), least_share(percent)
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"))
+    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("text"), F.xxhash64(text_col).alias("text_key"))
     sigs = kept.put(signatures(texts, size), "sigs")
     full = sigs.filter(F.col("set_key").isNotNull() & F.col("id").isNotNull())
-    # one node for each distinct set: its smallest id; an id with several sets is several rows of one node
-    groups = kept.put(full.groupBy("set_key").agg(F.min("id").alias("node"), F.first("sig").alias("sig"), F.first("n_shingles").alias("n_shingles")), "groups")
-    nodes = groups.select("node", "sig", "n_shingles").dropDuplicates(["node"])
+    # one node for each distinct set
+    each = kept.put(full.groupBy("set_key").agg(F.min("id").alias("id"), F.first("sig").alias("sig"), F.first("n_shingles").alias("n_shingles")), "each")
+    groups = kept.put(numbered(kept, each), "groups")
+    nodes = groups.select("node", "sig", "n_shingles")
     rows = kept.put(regions(nodes, depth), "regions")
-    near = kept.put(neighbours(rows, depth), "near")
-    pairs = kept.put(agreeing(near, nodes, least), "pairs")
-    # the hub of each set's neighbourhood: the partner that is the best of most sets
-    both = pairs.select(F.col("a").alias("x"), F.col("b").alias("y"), "share").union(pairs.select(F.col("b").alias("x"), F.col("a").alias("y"), "share"))
-    favourite = both.groupBy("x").agg(F.max(F.struct("share", F.negative("y").alias("y")))["y"].alias("minus")).select("x", F.negative("minus").alias("y"))
-    fame = kept.put(favourite.groupBy("y").agg(F.count(F.lit(1)).alias("fame")), "fame")
-    famous = both.join(fame, "y").groupBy("x").agg(F.max(F.struct("fame", "y"))["y"].alias("hub"))
-    # a hub's own hub: two steps up reach the centre of a crowded region
-    up = famous.select(F.col("x").alias("hub"), F.col("hub").alias("top"))
-    hubs = kept.put(agreeing(famous.join(up, "hub").select(F.least("x", "top").alias("a"), F.greatest("x", "top").alias("b")).filter("a < b").distinct(), nodes, least), "hubs")
-    pairs = kept.put(pairs.union(hubs).groupBy("a", "b").agg(F.max("share").alias("share")), "candidates")
-    kept.drop("near", "pairs", "fame")
-    wanted = kept.put(pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct(), "wanted")
+    pairs = kept.put(agreeing(neighbours(rows, depth), nodes, least), "pairs")
+    keys = groups.select("node", "id", "set_key")
+    met = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
+    wanted = kept.put(keys.join(met, "node", "left_semi"), "wanted")
     sets = kept.put(full_sets(texts, wanted, size), "sets")
-    asked = kept.put(best(pairs, FIRST).union(hubs.select("a", "b")).distinct(), "asked-0")
-    links = kept.put(confirmed(asked, sets, percent), "links-0")
-    all_links, turn = links, 0
+    asked = kept.put(best(pairs, FIRST), "asked-0")
+    all_links, turn = kept.put(confirmed(asked, sets, percent), "links-0"), 0
     while True:
-        found = kept.put(components(kept, wanted, all_links, f"turn-{turn}"), f"found-{turn}")
+        found = kept.put(components(kept, wanted.select("node"), all_links, f"turn-{turn}"), f"found-{turn}")
         comp = lambda s, f=found: f.select(F.col("node").alias(s), F.col("component").alias(f"component_{s}"))
         open_pairs = pairs.join(asked, ["a", "b"], "left_anti").join(comp("a"), "a").join(comp("b"), "b").filter("component_a != component_b").select("a", "b", "share")
         more = kept.put(best(open_pairs, LATER << (2 * turn)), f"asked-{turn + 1}")
@@ -343,19 +374,21 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id"
     whole = nodes.select("node", "n_shingles").join(found, "node", "left").select("node", F.coalesce("component", "node").alias("component"), "n_shingles")
     signed = nodes.select("node", "sig")
     left = kept.put(still_open(dealt(rows, whole), signed, least), "open")
-    extra = kept.put(left.select("node").distinct().join(wanted, "node", "left_anti"), "extra")
+    extra = kept.put(keys.join(left.select("node").distinct(), "node", "left_semi").join(wanted, "node", "left_anti"), "extra")
     if extra.limit(1).count():
         wanted, sets = wanted.union(extra), sets.union(kept.put(full_sets(texts, extra, size), "sets-extra"))
     links = kept.put(crossing_links(left, signed, sets, percent, least), "links-across")
     if links.limit(1).count():
-        found = kept.put(components(kept, wanted, all_links.union(links), "turn-across"), "found-across")
-    final = kept.put(groups.join(found, "node", "left").select("set_key", F.coalesce("component", "node").alias("component")), "final")
-    kept.drop("sets", "candidates", "hubs")
+        found = kept.put(components(kept, wanted.select("node"), all_links.union(links), "turn-across"), "found-across")
+    of_sets = groups.select("set_key", "id", "node").join(found, "node", "left").select("set_key", "id", F.coalesce("component", "node").alias("part"))
+    least_id = of_sets.groupBy("part").agg(F.min("id").alias("component"))
+    final = kept.put(of_sets.join(least_id, "part").select("set_key", "component"), "final")
+    kept.drop_all_but("sigs", "final")
     # copies of one set may be many: their rows are dealt over salts
     salts = 64
-    salted = sigs.select("id", "n_shingles", "set_key", F.pmod(F.xxhash64("id"), F.lit(salts)).cast("int").alias("salt"))
+    salted = sigs.select("id", "n_shingles", "set_key", "text_key", F.pmod(F.xxhash64("id"), F.lit(salts)).cast("int").alias("salt"))
     present = salted.filter("set_key is not null").groupBy("set_key", "salt").agg(F.count(F.lit(1)).alias("n"))
     answers = present.join(final, "set_key").select("set_key", "salt", "component")
     out = salted.join(answers, ["set_key", "salt"], "left")
     component: Column = F.when(F.col("id").isNotNull(), F.coalesce("component", "id"))
-    return out.select(F.col("id").alias(id_col), "n_shingles", component.alias("component_id"), F.col("id").eqNullSafe(component).alias("kept"))
+    return out.select(F.col("id").alias(id_col), "n_shingles", component.alias("component_id"), F.col("id").eqNullSafe(component).alias("kept"), "text_key")

@@ -33,7 +33,7 @@ def op2_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op3_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     from tensormill.llm.forest import near_duplicates
 
-    return near_duplicates(spark, table(spark, sf_dir, "documents"))
+    return near_duplicates(spark, table(spark, sf_dir, "documents")).drop("text_key")
 
 
 def op4_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
