@@ -2,6 +2,11 @@
 
 Bad documents go, one document of each near-duplicate group stays, documents with benchmark passages go, personal data is masked, and what
 is left is encoded. Each stage is written as Parquet and read again.
+
+Defined results: a null, empty or short text is rejected by the first stage; of rows equal in id and text one stays, rows that share an id but not
+the text are documents of their own; a row with a null id is no near-duplicate of others; columns other than those of documents are left out; an
+empty table gives an empty result; without labels of both kinds the first stage decides by its counts alone; without benchmark items nothing is
+contaminated. Very long texts pass all stages whole.
 """
 
 from __future__ import annotations
@@ -31,12 +36,13 @@ def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
     Near-duplicates share 80 % of their five-word shingles; three words and 85 % are of the query of that operator alone.
     """
     verdicts = near_duplicates(spark, docs, size=5, percent=80)
-    keep = verdicts.filter("kept").select(F.col("doc_id").alias("kept_id")).distinct()
-    rows = docs.select(COLUMNS).join(keep, F.col("doc_id").eqNullSafe(F.col("kept_id")), "left_semi")
-    return rows.dropDuplicates(["doc_id", "text"])
+    keep = verdicts.filter("kept").select(F.col("doc_id").alias("kept_id"), F.col("text_key").alias("kept_key")).distinct()
+    match = (F.xxhash64("text") == F.col("kept_key")) & F.col("doc_id").eqNullSafe(F.col("kept_id"))
+    return docs.select(COLUMNS).join(keep, match, "left_semi").dropDuplicates(["doc_id", "text"])
 
 
 def clean_of_benchmarks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """A document with a passage of an item goes."""
     found = decontaminate(spark, docs, table(spark, sf_dir, "benchmark"))
     bad = found.filter("n_hit > 0").select(F.col("doc_id").alias("bad_id"), F.col("text_key").alias("bad_key"))
     match = (F.xxhash64("text") == F.col("bad_key")) & F.col("doc_id").eqNullSafe(F.col("bad_id"))
