@@ -6,7 +6,8 @@ executor below gives the result of one serial order: (sweep, round, slot, wave,
 * ``serial``: one task replays that order; the reference for tests.
 * ``rounds``: one job a round; a slot's cells meet the rows they need by a cogroup. Any task may be lost and run again.
 * ``ring``: one gang-scheduled job a stage; each task sends its rotor block to the next over a socket and starts on what it
-  receives, without a barrier between rounds.
+  receives, without a barrier between rounds. Spark's barrier, which a task leaves only at whole seconds, makes the tasks known to each other once;
+  errors are summed up over the sockets.
 * ``average``: every slot trains all rotor rows on its own cells; rows are averaged by counts at the end. Not serialisable, an ablation.
 
 In ``ring`` and ``average`` the rows travel as broadcast arrays, checked against ``BROADCAST_BYTES``; beyond that a stage takes ``rounds``.
@@ -174,7 +175,7 @@ def ring(spark: SparkSession, copy: DataFrame, factors: list[np.ndarray], stage:
         mirrors = [factors_here[m] for m in stage.mirrors]
         blocks = {s: blocks_of(frame[frame["slot"] == s], stage) if len(frame) else {} for s in held}
         rotors = {s: factors_here[stage.rotor][slice(*block_range(stage.sizes[stage.rotor], slots, s))].copy() for s in held}
-        inbox: dict[tuple[int, int], tuple] = {}
+        inbox: dict[tuple, object] = {}
         ready = threading.Condition()
 
         def serve() -> None:
@@ -189,9 +190,9 @@ def ring(spark: SparkSession, copy: DataFrame, factors: list[np.ndarray], stage:
             try:
                 while True:
                     size = struct.unpack("!q", receive(link, 8))[0]
-                    slot, turn, *rest = pickle.loads(receive(link, size))
+                    key, value = pickle.loads(receive(link, size))
                     with ready:
-                        inbox[slot, turn] = tuple(rest)
+                        inbox[key] = value
                         ready.notify_all()
             except (ConnectionError, OSError):
                 return
@@ -202,19 +203,33 @@ def ring(spark: SparkSession, copy: DataFrame, factors: list[np.ndarray], stage:
         busy = 0.0
         squares_of_sweep = 0.0
 
-        def send(slot: int, turn: int, *rest) -> None:
+        def send(peer: int, key: tuple, value: object) -> None:
             nonlocal sent
-            peer = home[slot]
             if peer == me:
                 with ready:
-                    inbox[slot, turn] = rest
+                    inbox[key] = value
                 return
             if peer not in links:
                 links[peer] = socket.create_connection(peers[peer][:2], timeout)
-            data = pickle.dumps((slot, turn, *rest))
+            data = pickle.dumps((key, value))
             links[peer].sendall(struct.pack("!q", len(data)) + data)
             sent += len(data)
 
+        def take(key: tuple) -> object:
+            with ready:
+                if not ready.wait_for(lambda: key in inbox, timeout):
+                    raise TimeoutError("a neighbour in the ring sent nothing")
+                return inbox.pop(key)
+
+        def every_sum(sweep: int, own: list) -> list:
+            """The sums of all tasks, in their order; the first task gathers and sends them. All tasks have ended the sweep when it returns."""
+            send(0, ("sums", sweep, me), own)
+            if me == 0:
+                parts = [take(("sums", sweep, p)) for p in range(len(peers))]
+                for p in range(len(peers)):
+                    send(p, ("all", sweep), parts)
+            return [x for part in take(("all", sweep)) for x in part]
+
         full = np.zeros_like(factors_here[stage.rotor])
         before, sweeps, squares, n, own_squares, started = None, 0, 0.0, 0, 0.0, time.monotonic()
         for sweep in range(stage.sweeps):
@@ -223,10 +238,7 @@ def ring(spark: SparkSession, copy: DataFrame, factors: list[np.ndarray], stage:
                 for slot in held:
                     block = (slot + turn) % slots
                     if turn or sweep:
-                        with ready:
-                            if not ready.wait_for(lambda k=(slot, sweep * slots + turn): k in inbox, timeout):
-                                raise TimeoutError("no block came")
-                            rotors[slot], carried = inbox.pop((slot, sweep * slots + turn))
+                        rotors[slot], carried = take((slot, sweep * slots + turn))
                     else:
                         carried = (0, 0.0)
                     low, high = block_range(stage.sizes[stage.rotor], slots, block)
@@ -239,14 +251,13 @@ def ring(spark: SparkSession, copy: DataFrame, factors: list[np.ndarray], stage:
                     sums[slot] = (carried[0] + k, carried[1] + e)
                     last = turn == slots - 1 and sweep == stage.sweeps - 1
                     if not last and not (turn == slots - 1 and stage.tol is not None):
-                        send((slot - 1) % slots, sweep * slots + turn + 1, full[low:high].copy(), sums[slot])
+                        send(home[(slot - 1) % slots], ((slot - 1) % slots, sweep * slots + turn + 1), (full[low:high].copy(), sums[slot]))
                     else:
                         rotors[slot] = full[low:high].copy()
             sweeps += 1
             if stage.tol is not None or sweep == stage.sweeps - 1:
                 # counts and squares went around with the blocks; one exchange a sweep decides for all
-                parts = [pickle.loads(x.encode("latin-1")) for x in context.allGather(pickle.dumps([sums[s] for s in held], 0).decode("latin-1"))]
-                every = [x for p in parts for x in p]
+                every = every_sum(sweep, [sums[s] for s in held])
                 squares_of_sweep, n = sum(x[1] for x in every), sum(x[0] for x in every)
                 now = np.sqrt(squares_of_sweep / max(n, 1))
                 stop = stage.tol is not None and before is not None and before - now < stage.tol
@@ -255,8 +266,8 @@ def ring(spark: SparkSession, copy: DataFrame, factors: list[np.ndarray], stage:
                     squares = squares_of_sweep
                     break
                 for slot in held:
-                    send((slot - 1) % slots, (sweep + 1) * slots, rotors[slot], (0, 0.0))
-        context.barrier()  # nobody closes while a neighbour still reads
+                    send(home[(slot - 1) % slots], ((slot - 1) % slots, (sweep + 1) * slots), (rotors[slot], (0, 0.0)))
+        # the last sums have come, so nobody waits for anything any more
         for link in links.values():
             link.close()
         server.close()

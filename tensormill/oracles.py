@@ -264,6 +264,14 @@ SELECT label, predicted, count(*) AS n FROM b WHERE place = 1 GROUP BY label, pr
     out["theory_bounds"] = f"SELECT CAST(n AS BIGINT) AS n, round({gap}, 6) AS gap, round({gap} + 2 / sqrt(n) + 5 / sqrt(power(1000, 3)), 6) AS rmse, round((27 + 9 * 1000) * ln(power(1000, 1.5)), 6) AS need, round((27 + 9 * 1000) * ln(12 * 2 / 0.1::DOUBLE), 6) AS covering, round(power(1000000, 1.2) * 3 * 2.01 * ln(1000000), 6) AS unfolding, round(0.1 * 20.2 * 30.3 + 10 * 0.2 * 30.3 + 10 * 20 * 0.3::DOUBLE, 6) AS perturbation FROM (SELECT unnest([1000000, 10000000, 100000000]) AS n)"
     out["updates_pivot"] = f"WITH {TENSORS['trade']}, n AS (SELECT count(*) AS n FROM cells) SELECT CAST(c AS INTEGER) AS cycle, CAST(CASE WHEN c = 0 THEN n ELSE floor(0.4::DOUBLE * n) END AS BIGINT) AS s0, CAST(CASE WHEN c = 0 THEN n ELSE floor(0.4::DOUBLE * n) END AS BIGINT) AS s1 FROM n, (SELECT unnest(range(4)) AS c)"
     out["storage_table"] = "SELECT tensor, CAST(printf('%.6e', 10.0 * (a + b + c) / (a * b * c)) AS DOUBLE) AS ratio FROM (VALUES ('D1', 480189.0::DOUBLE, 17770.0::DOUBLE, 2182.0::DOUBLE), ('D2', 1823179.0, 136736.0, 9442.0), ('D3', 889167.0, 253059.0, 1762532.0)) t(tensor, a, b, c)"
+    out["stream_moments"] = "SELECT user_id, count(value) AS n, round(avg(value), 6) AS mean, round(var_pop(value), 4) AS variance FROM events WHERE value IS NOT NULL GROUP BY user_id"
+    out["last_event"] = "SELECT p.event_id, round(v.value, 6) AS value FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN (SELECT user_id, ts, max(value) AS value FROM events WHERE event_type = 'view' GROUP BY user_id, ts) v ON p.user_id = v.user_id AND p.ts >= v.ts"
+    out["events_after"] = "WITH e AS (SELECT user_id, event_type, epoch(date_trunc('second', ts)) AS at FROM events) SELECT e.event_type, count(*) AS pairs FROM e JOIN e s ON e.user_id = s.user_id AND s.event_type = 'signup' AND e.at >= s.at AND e.at < s.at + 21600 GROUP BY e.event_type"
+    out["cp_score_arrow"] = out["cp_predict"]
+    out["cell_parts"] = f"{P} SELECT i2, component, CAST(sum(part) AS DOUBLE) AS part FROM (" + " UNION ALL ".join(f"SELECT i2, {r} AS component, {' * '.join(entry(m, r) for m in range(3))} AS part FROM cells" for r in range(RANK)) + ") GROUP BY i2, component"
+    out["heavy_rows"] = f"{P} SELECT i2 AS idx, count(*) AS n FROM cells GROUP BY i2 HAVING count(*) >= 0.0125 * (SELECT count(*) FROM cells)"
+    core = [(f"SELECT * FROM c{k} WHERE i0 IN (SELECT i0 FROM c{k} GROUP BY i0 HAVING count(*) >= 18)", f"SELECT * FROM d{k} WHERE i1 IN (SELECT i1 FROM d{k} GROUP BY i1 HAVING count(*) >= 26)") for k in range(12)]
+    out["support_core"] = f"{P}, c0 AS (SELECT * FROM cells), " + ", ".join(f"d{k} AS MATERIALIZED ({a}), c{k + 1} AS MATERIALIZED ({b})" for k, (a, b) in enumerate(core)) + " SELECT i0, i1, i2, round(y, 6) AS y FROM c12"
     out["incremental_absorb"] = f"{P}, {OBS}, h AS (SELECT (obs_id * 7919 + 13) % 100 AS h FROM obs) SELECT CAST(step AS INTEGER) AS step, count(*) AS cells FROM h, (SELECT unnest([0, 1, 2, 3]) AS step) WHERE h < 70 + 10 * step GROUP BY step"
     out["stream_degrees"] = "SELECT user_id, strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, count(*) AS events, round(sum(value), 4) AS total FROM events GROUP BY 1, 2"
     out["stream_sessions"] = "WITH o AS (SELECT user_id, ts, CASE WHEN lag(ts) OVER w IS NULL OR ts >= lag(ts) OVER w + INTERVAL 6 HOUR THEN 1 ELSE 0 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), s AS (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS n FROM o) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS began, count(*) AS events FROM s GROUP BY user_id, n"

@@ -558,6 +558,68 @@ def memory_orders(spark: SparkSession, d: str) -> DataFrame:
     return w.memory_by_order(spark, {3: w.purchases(spark, d), 4: w.order4(spark, d), 5: w.order5(spark, d)})
 
 
+def stream_moments(s, stream, drain) -> DataFrame:
+    found = drain(s.moments(stream), "update")
+    last = found.groupBy("user_id").agg(F.max(F.struct("n", "mean", "squares")).alias("m"))
+    return last.select("user_id", "m.n", F.round("m.mean", 6).alias("mean"), F.round(F.col("m.squares") / F.col("m.n"), 4).alias("variance"))
+
+
+def last_event(spark: SparkSession, d: str) -> DataFrame:
+    """For each purchase the value of its user's last view at or before it."""
+    from tensormill.operators.joins import as_of_join
+
+    events = read_table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    views = events.filter("event_type = 'view'").select("user_id", "ts", "value")
+    return as_of_join(events.filter("event_type = 'purchase'").select("user_id", "ts", "event_id"), views, "user_id", "ts", "value", "day").select("event_id", F.round("value", 6).alias("value"))
+
+
+def events_after(spark: SparkSession, d: str) -> DataFrame:
+    """Events of each type within six hours from a signup of the same user."""
+    from tensormill.operators.joins import range_join
+
+    hours = 6 * 3600
+    events = read_table(spark, d, "events").select("user_id", "event_type", F.unix_timestamp(F.col("ts").cast("timestamp")).alias("at"))
+    ranges = events.filter("event_type = 'signup'").select("user_id", F.col("at").alias("low"), (F.col("at") + hours).alias("high"))
+    return range_join(events, ranges, "at", "low", "high", hours, ["user_id"]).groupBy("event_type").agg(F.count(F.lit(1)).alias("pairs"))
+
+
+def support_core(spark: SparkSession, d: str) -> DataFrame:
+    """Cells of the purchases whose customers and parts keep enough cells, asked until nothing goes."""
+    from tensormill.operators.joins import supported
+
+    t = w.purchases(spark, d)
+    return supported(t.cells, {"i0": 18, "i1": 26}, w.keeper(spark)).select(*t.modes, F.round("y", 6).alias("y"))
+
+
+def cp_score_arrow(spark: SparkSession, t: Tensor, f: dict) -> DataFrame:
+    from tensormill.functions.tables import cp_score
+
+    joined = algebra.with_rows(t.cells, f)
+    return joined.select("i0", "i1", "i2", cp_score()("v0", "v1", "v2").alias("y_hat"))
+
+
+def cell_parts(spark: SparkSession, t: Tensor, f: dict) -> DataFrame:
+    """The parts of the values of each month's cells by component, through the table function in SQL."""
+    from tensormill.functions.tables import register
+
+    register(spark)
+    joined = algebra.with_rows(t.cells, f)
+    return spark.sql("SELECT i2, component, sum(part) AS part FROM {cells} c, LATERAL cell_parts(c.v0, c.v1, c.v2) GROUP BY i2, component", cells=joined)
+
+
+def mode_sketches(spark: SparkSession, d: str) -> DataFrame:
+    from tensormill.functions.tables import mode_sketches as sketches
+
+    t = w.purchases(spark, d)
+    return sketches(t.cells, t.modes)
+
+
+def heavy_rows(spark: SparkSession, d: str) -> DataFrame:
+    from tensormill.functions.tables import heavy_rows as heavy
+
+    return heavy(w.purchases(spark, d).cells, "i2", 0.0125)
+
+
 def queries() -> dict[str, Query]:
     tensors = {f"tensor_{n}": tensor_query(getattr(w, n)) for n in ("purchases", "brand", "order4", "order5", "events", "trade", "places", "social", "doc_words", "conv_words")}
     tensors["tensor_purchases_day"] = tensor_query(lambda s, d: w.purchases(s, d, "day"))
@@ -655,6 +717,14 @@ def queries() -> dict[str, Query]:
         "stream_degrees": streamed(stream_degrees, "40 days"),
         "stream_sessions": streamed(stream_sessions, "40 days"),
         "stream_dedup": streamed(stream_dedup, "40 days"),
+        "stream_moments": streamed(stream_moments, "40 days"),
+        "last_event": last_event,
+        "events_after": events_after,
+        "support_core": support_core,
+        "cp_score_arrow": with_factors(cp_score_arrow),
+        "cell_parts": with_factors(cell_parts),
+        "mode_sketches": mode_sketches,
+        "heavy_rows": heavy_rows,
         "fit_purchases": fitted(w.purchases),
         "fit_purchases_cycling": fitted(w.purchases, rotor="cycle", max_stages=3, first_cycle="one_sweep", fraction=1.0),
         "fit_events": fitted(w.events),

@@ -110,3 +110,43 @@ def running_moments(old: tuple[int, float, float], values: np.ndarray) -> tuple[
         mean += d / n
         squares += d * (x - mean)
     return n, mean, squares
+
+
+def moments(stream: DataFrame, key: str = "user_id", value: str = "value") -> DataFrame:
+    """(key, n, mean, squares) after each micro-batch of those keys that it touched: state of three numbers a key, updated in batches."""
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
+
+    def update(keys: tuple, frames, state: GroupState):
+        old = state.get if state.exists else (0, 0.0, 0.0)
+        for frame in frames:
+            old = running_moments(tuple(old), frame[value].to_numpy(float))
+        state.update(tuple(old))
+        yield pd.DataFrame([(keys[0], *old)], columns=[key, "n", "mean", "squares"])
+
+    kind = stream.schema[key].dataType.simpleString()
+    fields = "n long, mean double, squares double"
+    return stream.select(key, value).filter(F.col(value).isNotNull()).groupBy(key).applyInPandasWithState(update, f"{key} {kind}, {fields}", fields, "update", GroupStateTimeout.NoTimeout)
+
+
+def with_late_rows(stream: DataFrame, on_time: str, late: str, checkpoint: str, delay: str = "3 hours", time: str = "ts"):
+    """Starts a query that appends rows to the folder ``on_time``, and those later than ``delay`` behind the newest time of earlier batches to ``late``.
+
+    The newest time lies beside them, a row for each batch; a batch that runs again writes the same rows to its own directories.
+    """
+
+    def step(rows: DataFrame, batch: int) -> None:
+        spark = rows.sparkSession
+        rows = rows.persist()
+        marks = spark.createDataFrame([], "top timestamp, batch long")
+        path = spark._jvm.org.apache.hadoop.fs.Path(f"{on_time}.marks")
+        if path.getFileSystem(spark._jsc.hadoopConfiguration()).exists(path):
+            marks = spark.read.schema("top timestamp, batch long").parquet(f"{on_time}.marks").filter(F.col("batch") < batch)
+        newest = marks.agg(F.max("top").alias("top"))
+        marked = rows.join(F.broadcast(newest)).withColumn("__late", F.coalesce(F.col(time) < F.col("top") - F.expr(f"interval {delay}"), F.lit(False))).drop("top")
+        for folder, is_late in ((late, True), (on_time, False)):
+            marked.filter(F.col("__late") == is_late).drop("__late").write.mode("overwrite").parquet(f"{folder}/batch={batch}")
+        rows.agg(F.max(time).cast("timestamp").alias("top")).write.mode("overwrite").parquet(f"{on_time}.marks/batch={batch}")
+        rows.unpersist()
+
+    return stream.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
