@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tensormill.functions.vec import cosine, cp_value, dot, euclidean, hadamard
-from tensormill.operators.algebra import predicted
+from tensormill.operators.algebra import BROADCAST_BYTES, predicted
 
 METRICS = {"cosine": cosine, "dot": dot, "euclidean": lambda a, b: -euclidean(a, b)}
 
@@ -26,6 +26,29 @@ def similar_rows(factor: DataFrame, idx: int, k: int, metric: str = "cosine") ->
     return top.withColumn("rank", F.row_number().over(Window.orderBy(F.desc("score"), "idx")))
 
 
+def similar_each(factor: DataFrame, asked: DataFrame, k: int, metric: str = "cosine") -> DataFrame:
+    """(query, idx, score, rank): the nearest rows of each row of ``asked`` (idx, vec), which is the stated query set.
+
+    Queries go to every task in blocks of checked size; a task keeps its best k of each query before anything is shuffled.
+    """
+    best = None
+    for block in blocks_of_queries(asked):
+        queries = block.select(F.col("idx").alias("query"), F.col("vec").alias("q"))
+        scored = factor.crossJoin(F.broadcast(queries)).filter("idx != query").select("query", "idx", F.round(METRICS[metric](F.col("vec"), F.col("q")), 9).alias("score"))
+        best = scored if best is None else best.union(scored)
+    place = F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), "idx"))
+    return best.filter(F.col("score").isNotNull()).withColumn("rank", place).filter(F.col("rank") <= k)
+
+
+def blocks_of_queries(asked: DataFrame, vec: str = "vec") -> list[DataFrame]:
+    """The queries (idx and a vector) cut by a hash into parts that are each below the bound of a broadcast."""
+    n, width = asked.agg(F.count(F.lit(1)), F.max(F.size(vec))).first()
+    parts = max(1, -(-n * (8 * (width or 0) + 64) // BROADCAST_BYTES))
+    if parts == 1:
+        return [asked]
+    return [asked.filter(F.pmod(F.xxhash64("idx"), F.lit(parts)) == p) for p in range(parts)]
+
+
 def recommend_rows(factors: dict[int, DataFrame], given: dict[int, int], wild: int, k: int, seen: DataFrame | None = None) -> DataFrame:
     """(idx, score, rank) of the best rows of the wildcard mode for given rows of all others; cells in ``seen`` are left out."""
     weights = None
@@ -44,13 +67,19 @@ def recommend_rows(factors: dict[int, DataFrame], given: dict[int, int], wild: i
 
 
 def recommend_all(patterns: DataFrame, factors: dict[int, DataFrame], wild: int, k: int) -> DataFrame:
-    """(pattern, idx, score, rank): for each row of given indices the best rows of the wildcard mode; patterns are the stated query set."""
+    """(pattern, idx, score, rank): for each row of given indices the best rows of the wildcard mode; patterns are the stated query set.
+
+    A task keeps its best k of each pattern before anything is shuffled; weights beyond the bound of a broadcast go in blocks.
+    """
     joined = patterns
     for m in factors:
         if m != wild:
             joined = joined.join(factors[m].select(F.col("idx").alias(f"i{m}"), F.col("vec").alias(f"w{m}")), f"i{m}")
     queries = joined.select("pattern", hadamard(*(F.col(f"w{m}") for m in factors if m != wild)).alias("w"))
-    scored = factors[wild].crossJoin(F.broadcast(queries)).select("pattern", "idx", dot(F.col("vec"), F.col("w")).alias("score"))
+    scored = None
+    for block in blocks_of_queries(queries.withColumnRenamed("pattern", "idx"), "w"):
+        part = factors[wild].crossJoin(F.broadcast(block.withColumnRenamed("idx", "pattern"))).select("pattern", "idx", dot(F.col("vec"), F.col("w")).alias("score"))
+        scored = part if scored is None else scored.union(part)
     ranked = scored.withColumn("rank", F.row_number().over(Window.partitionBy("pattern").orderBy(F.desc("score"), "idx")))
     return ranked.filter(F.col("rank") <= k)
 

@@ -252,9 +252,10 @@ SELECT label, predicted, count(*) AS n FROM b WHERE place = 1 GROUP BY label, pr
     out["recommend_unseen"] = f"{P}, {sizes()} SELECT idx, score, CAST(row_number() OVER (ORDER BY score DESC, idx) AS INTEGER) AS rank FROM ({scored}) WHERE idx NOT IN (SELECT i1 FROM cells WHERE i0 = 3 AND i2 = 5) ORDER BY score DESC, idx LIMIT 10"
     per = lambda r: f"({entry(0, r, 'c')} * {entry(2, r, '(c % 7)')} * {entry(1, r, 'x')})"
     out["recommend_all"] = f"{P}, {sizes()}, s AS (SELECT CAST(c AS INTEGER) AS pattern, CAST(x AS INTEGER) AS idx, CAST({' + '.join(per(r) for r in range(RANK))} AS DOUBLE) AS score FROM (SELECT unnest(range(n1)) AS x FROM sizes), (SELECT unnest(range(0, n0, 100)) AS c FROM sizes)) SELECT pattern, idx, score, rank FROM (SELECT *, CAST(row_number() OVER (PARTITION BY pattern ORDER BY score DESC, idx) AS INTEGER) AS rank FROM s) WHERE rank <= 3"
-    cosine = lambda f: f"({' + '.join(f'{entry(1, r, f)} * {entry(1, r, chr(55))}' for r in range(RANK))}) / (sqrt({' + '.join(f'power({entry(1, r, f)}, 2)' for r in range(RANK))}) * sqrt({' + '.join(f'power({entry(1, r, chr(55))}, 2)' for r in range(RANK))}))"
-    out["similar_topk"] = f"{P}, {sizes()}, s AS (SELECT CAST(x AS INTEGER) AS idx, round({cosine('x')}, 9) AS score FROM (SELECT unnest(range(n1)) AS x FROM sizes) WHERE x <> 7) SELECT idx, score, CAST(row_number() OVER (ORDER BY score DESC, idx) AS INTEGER) AS rank FROM s ORDER BY score DESC, idx LIMIT 20"
-    out["similar_embeddings"] = "WITH e AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS v FROM embeddings), q AS (SELECT v AS w FROM e WHERE vec_id = (SELECT min(vec_id) FROM e)), s AS (SELECT vec_id, round(list_sum(list_transform(range(1, 65), lambda i: v[i] * w[i])) / (sqrt(list_sum(list_transform(v, lambda x: x * x))) * sqrt(list_sum(list_transform(w, lambda x: x * x)))), 6) AS score FROM e, q WHERE vec_id <> (SELECT min(vec_id) FROM e)) SELECT vec_id, score FROM s ORDER BY score DESC, vec_id LIMIT 5"
+    dots = lambda a, b: " + ".join(f"{entry(1, r, a)} * {entry(1, r, b)}" for r in range(RANK))
+    out["similar_topk"] = f"{P}, {sizes()}, r AS (SELECT unnest(range(n1)) AS x FROM sizes), s AS (SELECT q.x AS query, r.x AS idx, round(({dots('r.x', 'q.x')}) / (sqrt({dots('r.x', 'r.x')}) * sqrt({dots('q.x', 'q.x')})), 9) AS score FROM r, r q WHERE q.x % 100 = 0 AND r.x <> q.x) SELECT CAST(query AS INTEGER) AS query, CAST(idx AS INTEGER) AS idx, score, rank FROM (SELECT *, CAST(row_number() OVER (PARTITION BY query ORDER BY score DESC, idx) AS INTEGER) AS rank FROM s) WHERE rank <= 5"
+    product = lambda a, b: f"list_sum(list_transform(range(1, 65), lambda i: {a}[i] * {b}[i]))"
+    out["similar_embeddings"] = f"WITH e AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS v FROM embeddings), q AS (SELECT vec_id AS query_id, v AS w FROM e WHERE vec_id % 100 = 0), s AS (SELECT query_id, vec_id, round({product('v', 'w')} / (sqrt({product('v', 'v')}) * sqrt({product('w', 'w')})), 9) AS score FROM e, q WHERE vec_id <> query_id) SELECT query_id, vec_id, round(score, 6) AS score, rank FROM (SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank FROM s) WHERE rank <= 5"
     out["anomaly_events"] = f"WITH {TENSORS['events']}, e AS (SELECT i0, i1, i2, y - {guess()} AS e FROM cells), g AS (SELECT i1, avg(e) AS m, stddev_pop(e) AS s FROM e GROUP BY i1) SELECT i0, i1, i2, round((e - m) / s, 6) AS z FROM e JOIN g USING (i1) ORDER BY abs((e - m) / s) DESC, i0, i1, i2 LIMIT 20"
     out["drift_slices"] = f"{P}, {sizes()}, f AS (SELECT x, {entry(2, 0, 'x')} AS a, {entry(2, 1, 'x')} AS b FROM (SELECT unnest(range(n2)) AS x FROM sizes)) SELECT CAST(g.x AS INTEGER) AS idx, round(sqrt(power(g.a - f.a, 2) + power(g.b - f.b, 2)), 6) AS moved FROM f JOIN f g ON g.x = f.x + 1"
     out["cost_table"] = "SELECT * FROM (VALUES ('D1', 2182, 401922028.0::DOUBLE, 157104.0::DOUBLE, 1920756.0::DOUBLE, 2000564.0::DOUBLE), ('D2', 9442, 2798560904.0, 679824.0, 7292716.0, 7877428.0), ('D3', 253059, 2883066164.0, 18220248.0, 7050128.0, 11619032.0)) t(tensor, rotor_rows, cpu, rotate, publish, shuffle_all)"

@@ -17,8 +17,6 @@ from tensormill.plans import workloads as w
 from tensormill.sources.tables import read_table
 
 RANK = 2
-#: Vectors asked for at a time in a search of all rows.
-QUERY_BLOCK = 1024
 #: (sizes, observations) of the three published tensors.
 PUBLISHED = {"D1": ([480189, 17770, 2182], 100480507), "D2": ([1823179, 136736, 9442], 699640226), "D3": ([889167, 253059, 1762532], 720766541)}
 
@@ -346,51 +344,15 @@ def item_knn(spark: SparkSession, d: str) -> DataFrame:
 
 
 def similar_topk(spark: SparkSession, t: Tensor, f: dict) -> DataFrame:
-    return model.similar_rows(f[1], 7, 20)
+    """The five parts most similar to each hundredth part."""
+    return model.similar_each(f[1], f[1].filter("idx % 100 = 0"), 5)
 
 
 def similar_embeddings(spark: SparkSession, d: str) -> DataFrame:
-    from tensormill.functions.vec import cosine
-
-    e = read_table(spark, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("vec"))
-    first = e.agg(F.min(F.struct("vec_id", "vec")).alias("q")).select(F.col("q.vec_id").alias("first"), F.col("q.vec").alias("q"))
-    scored = e.join(F.broadcast(first), F.col("vec_id") != F.col("first")).select("vec_id", F.round(cosine(F.col("vec"), F.col("q")), 6).alias("score"))
-    return scored.orderBy(F.desc("score"), "vec_id").limit(5)
-
-
-def similar_embeddings_each(spark: SparkSession, d: str) -> DataFrame:
-    """The five most similar rows of each row whose id is divisible by 100; queries go to every task in blocks, only block results meet."""
-    e = read_table(spark, d, "embeddings").select("vec_id", F.col("embedding").cast("array<double>").alias("vec"))
-    asked = e.filter("vec_id % 100 = 0")
-    schema = "query_id long, vec_id long, score double"
-    best: DataFrame | None = None
-    edges = [r.vec_id for r in asked.withColumn("n", F.row_number().over(Window.orderBy("vec_id"))).filter(F.col("n") % QUERY_BLOCK == 1).select("vec_id").orderBy("vec_id").collect()]
-    for low, high in zip(edges, [*edges[1:], None], strict=True):
-        block = asked.filter((F.col("vec_id") >= low) & (F.lit(True) if high is None else F.col("vec_id") < high)).toPandas()
-        ids, unit = block.vec_id.to_numpy(), unit_rows(block.vec)
-
-        def run(batches, ids=ids, unit=unit):
-            for part in batches:
-                near = np.round(unit @ unit_rows(part.vec).T, 6)
-                other = part.vec_id.to_numpy()
-                near[ids[:, None] == other[None, :]] = np.nan
-                for i, row in enumerate(near):
-                    top = np.lexsort((other, -row))[:5]  # nan comes last
-                    top = top[~np.isnan(row[top])]
-                    yield pd.DataFrame({"query_id": ids[i], "vec_id": other[top], "score": row[top]})
-
-        found = e.mapInPandas(run, schema)
-        best = found if best is None else best.union(found)
-    if best is None:
-        return spark.createDataFrame([], schema)
-    place = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
-    return best.withColumn("place", place).filter("place <= 5").select("query_id", "vec_id", "score")
-
-
-def unit_rows(vectors: pd.Series) -> np.ndarray:
-    rows = np.stack(vectors.to_list())
-    with np.errstate(invalid="ignore"):
-        return rows / np.linalg.norm(rows, axis=1, keepdims=True)
+    """The five rows most similar to each row whose id is divisible by 100."""
+    e = read_table(spark, d, "embeddings").select(F.col("vec_id").alias("idx"), F.col("embedding").cast("array<double>").alias("vec"))
+    found = model.similar_each(e, e.filter("idx % 100 = 0"), 5)
+    return found.select(F.col("query").alias("query_id"), F.col("idx").alias("vec_id"), F.round("score", 6).alias("score"), "rank")
 
 
 def recommend_all(spark: SparkSession, t: Tensor, f: dict) -> DataFrame:
@@ -700,7 +662,6 @@ def queries() -> dict[str, Query]:
         "item_knn": item_knn,
         "similar_topk": with_factors(similar_topk),
         "similar_embeddings": similar_embeddings,
-        "similar_embeddings_each": similar_embeddings_each,
         "recommend_topk": with_factors(lambda s, t, f: model.recommend_rows(f, {0: 3, 2: 5}, 1, 10)),
         "recommend_unseen": with_factors(lambda s, t, f: model.recommend_rows(f, {0: 3, 2: 5}, 1, 10, t.cells)),
         "recommend_all": with_factors(recommend_all),

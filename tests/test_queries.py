@@ -5,6 +5,7 @@ import os
 import duckdb
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from tensormill.operators import baselines
 from tensormill.operators.algebra import integer_factor
@@ -75,7 +76,7 @@ def test_search_takes_every_query_row(spark):
     for i in np.flatnonzero(ids % 100 == 0):
         score = np.round(unit @ unit[i], 6)
         expected |= {(ids[i], ids[j]) for j in [j for j in np.lexsort((ids, -score)) if j != i][:5]}
-    got = queries()["similar_embeddings_each"](spark, FOLDER).collect()
+    got = queries()["similar_embeddings"](spark, FOLDER).collect()
     assert {(r.query_id, r.vec_id) for r in got} == expected and len(got) == len(expected)
 
 
@@ -140,3 +141,50 @@ def test_perturbation_bounds_the_distance():
     dense = lambda f: np.einsum("ar,br,cr->abc", *f)
     norms, moves = [np.linalg.norm(f) for f in old], [np.linalg.norm(b - a) for a, b in zip(old, new, strict=True)]
     assert np.linalg.norm(dense(new) - dense(old)) <= perturbation_gap(norms, moves)
+
+
+def test_as_of_and_range_joins_against_loops(spark):
+    from tensormill.operators.joins import as_of_join, range_join, supported
+
+    rng = np.random.default_rng(10)
+    stamp = lambda n: f"2024-01-{1 + n // 24:02d} {n % 24:02d}:00:00"
+    facts = [(int(rng.integers(3)), int(rng.integers(600)), float(n)) for n in range(60)]
+    asks = [(int(rng.integers(4)), int(rng.integers(600)), n) for n in range(80)]
+    right = spark.createDataFrame([(k, stamp(t), v) for k, t, v in facts], "key int, ts string, value double").withColumn("ts", F.to_timestamp("ts"))
+    left = spark.createDataFrame([(k, stamp(t), n) for k, t, n in asks], "key int, ts string, n int").withColumn("ts", F.to_timestamp("ts"))
+    got = {r.n: r.value for r in as_of_join(left, right, "key", "ts", "value", "day").collect()}
+    for k, t, n in asks:
+        before = [(u, v) for key, u, v in facts if key == k and u <= t]
+        assert got[n] == (max(before)[1] if before else None)
+    points = spark.createDataFrame([(k, t, n) for k, t, n in asks], "key int, at int, n int")
+    ranges = spark.createDataFrame([(k, t, t + int(v) - 5, int(v)) for k, t, v in facts], "key int, low int, high int, id int")
+    found = {(r.n, r.id) for r in range_join(points, ranges, "at", "low", "high", 37.0, ["key"]).collect()}
+    assert found == {(n, int(v)) for k, t, n in asks for key, u, v in facts if k == key and u <= t < u + int(v) - 5}
+    cells = spark.createDataFrame([(a, b, 1.0) for a, b in ((0, 0), (0, 1), (1, 0), (1, 1), (2, 1), (2, 2))], "i0 int, i1 int, y double")
+    from tensormill.sources.shared import keeper
+
+    assert sorted((r.i0, r.i1) for r in supported(cells, {"i0": 2, "i1": 2}, keeper(spark)).collect()) == [(0, 0), (0, 1), (1, 0), (1, 1)]
+
+
+def test_late_rows_go_to_their_own_folder(spark, tmp_path):
+    import time
+
+    from tensormill.streaming.incremental import with_late_rows
+
+    folder = str(tmp_path / "in")
+    for k, hours in enumerate(([0, 1], [10, 11], [2, 12])):
+        spark.createDataFrame([(h, f"2024-01-01 {h:02d}:00:00") for h in hours], "h int, ts string").withColumn("ts", F.to_timestamp("ts")).coalesce(1).write.mode("append").parquet(folder)
+        time.sleep(1.1 * (k < 2))  # files are read in the order of their times
+    stream = spark.readStream.schema("h int, ts timestamp").option("maxFilesPerTrigger", 1).parquet(folder)
+    with_late_rows(stream, str(tmp_path / "out"), str(tmp_path / "late"), str(tmp_path / "check")).awaitTermination()
+    read = lambda name: sorted(r.h for r in spark.read.parquet(str(tmp_path / name)).collect())
+    assert read("out") == [0, 1, 10, 11, 12] and read("late") == [2]
+
+
+def test_sketches_are_close(spark):
+    from tensormill.functions.tables import mode_sketches
+
+    cells = spark.range(20_000).select((F.col("id") % 700).cast("int").alias("i0"), (F.col("id") % 13).cast("int").alias("i1"), F.col("id").cast("double").alias("y"))
+    got = mode_sketches(cells, ["i0", "i1"]).collect()
+    assert abs(got[0]["size"] - 700) < 35 and got[1]["size"] == 13
+    assert abs(got[0].median_y - 10_000) < 600
