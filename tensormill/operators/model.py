@@ -101,32 +101,51 @@ def top_components(factor: DataFrame, component: int, n: int) -> DataFrame:
     return factor.select("idx", F.get("vec", F.lit(component)).alias("weight")).orderBy(F.desc("weight"), "idx").limit(n)
 
 
+#: Bytes of a factor that may come to the driver.
+DRIVER_BYTES = 256 << 20
+
+
 class CPModel:
-    def __init__(self, spark: SparkSession, factors: list[np.ndarray], dictionaries: list[DataFrame], trace=None, mean: float = 0.0):
-        self.spark, self.arrays, self.dictionaries, self.trace, self.mean = spark, factors, dictionaries, trace, mean
+    """Factors as arrays of the driver, or as frames (idx, vec) of any size; all calls but ``arrays`` work on frames."""
+
+    def __init__(self, spark: SparkSession, factors: list[np.ndarray] | list[DataFrame], dictionaries: list[DataFrame], trace=None, mean: float = 0.0):
+        self.spark, self.given, self.dictionaries, self.trace, self.mean = spark, list(factors), dictionaries, trace, mean
+
+    @property
+    def arrays(self) -> list[np.ndarray]:
+        self.given = [f if isinstance(f, np.ndarray) else collected_factor(f) for f in self.given]
+        return self.given
+
+    @property
+    def order(self) -> int:
+        return len(self.given)
 
     @property
     def rank(self) -> int:
-        return self.arrays[0].shape[1]
+        first = self.given[0]
+        return first.shape[1] if isinstance(first, np.ndarray) else first.select(F.size("vec")).first()[0]
 
     def factor(self, mode: int) -> DataFrame:
-        rows = pd.DataFrame({"idx": np.arange(len(self.arrays[mode]), dtype=np.int32), "vec": self.arrays[mode].tolist()})
+        given = self.given[mode]
+        if not isinstance(given, np.ndarray):
+            return given
+        rows = pd.DataFrame({"idx": np.arange(len(given), dtype=np.int32), "vec": given.tolist()})
         return self.spark.createDataFrame(rows, "idx int, vec array<double>")
 
     def factors(self) -> dict[int, DataFrame]:
-        return {m: self.factor(m) for m in range(len(self.arrays))}
+        return {m: self.factor(m) for m in range(self.order)}
 
     def predict(self, cells: DataFrame, cold: str = "drop") -> DataFrame:
         """Adds y_hat; a cell with an index the model lacks is dropped, null or the mean (``cold``)."""
         if cold == "drop":
             return predicted(cells, self.factors()).withColumn("y_hat", F.col("y_hat") + self.mean)
-        for m in range(len(self.arrays)):
+        for m in range(self.order):
             cells = cells.join(self.factor(m).select(F.col("idx").alias(f"i{m}"), F.col("vec").alias(f"v{m}")), f"i{m}", "left")
-        vectors = [F.col(f"v{m}") for m in range(len(self.arrays))]
+        vectors = [F.col(f"v{m}") for m in range(self.order)]
         value: Column = cp_value(*vectors) + self.mean
         if cold == "mean":
             value = F.coalesce(value, F.lit(self.mean))
-        return cells.withColumn("y_hat", value).drop(*(f"v{m}" for m in range(len(self.arrays))))
+        return cells.withColumn("y_hat", value).drop(*(f"v{m}" for m in range(self.order)))
 
     def index(self, mode: int, key) -> int:
         row = self.dictionaries[mode].filter(F.col("key") == key).select("idx").first()
@@ -153,19 +172,31 @@ class CPModel:
         return solve_rows(rows, {m: f for m, f in self.factors().items() if m != mode}, mode, self.rank, ridge)
 
     def save(self, path: str) -> None:
-        frames = [self.factor(m).select(F.lit(m).alias("mode"), "idx", "vec") for m in range(len(self.arrays))]
+        frames = [self.factor(m).select(F.lit(m).alias("mode"), "idx", "vec") for m in range(self.order)]
         out = frames[0]
         for f in frames[1:]:
             out = out.union(f)
         out.write.mode("overwrite").partitionBy("mode").parquet(f"{path}/factors")
         for m, d in enumerate(self.dictionaries):
             d.write.mode("overwrite").parquet(f"{path}/dictionary{m}")
-        info = {"rank": self.rank, "modes": len(self.arrays), "dictionaries": len(self.dictionaries), "mean": self.mean}
+        info = {"rank": self.rank, "modes": self.order, "dictionaries": len(self.dictionaries), "mean": self.mean}
         self.spark.createDataFrame([(json.dumps(info),)], "value string").write.mode("overwrite").text(f"{path}/info")
 
     @classmethod
     def load(cls, spark: SparkSession, path: str) -> CPModel:
         info = json.loads(spark.read.text(f"{path}/info").first().value)
-        rows = spark.read.parquet(f"{path}/factors").orderBy("mode", "idx").toPandas()
-        arrays = [np.array(rows[rows["mode"] == m]["vec"].tolist()) for m in range(info["modes"])]
-        return cls(spark, arrays, [spark.read.parquet(f"{path}/dictionary{m}") for m in range(info["dictionaries"])], None, info["mean"])
+        rows = spark.read.parquet(f"{path}/factors")
+        frames = [rows.filter(F.col("mode") == m).select("idx", "vec") for m in range(info["modes"])]
+        return cls(spark, frames, [spark.read.parquet(f"{path}/dictionary{m}") for m in range(info["dictionaries"])], None, info["mean"])
+
+
+def collected_factor(frame: DataFrame) -> np.ndarray:
+    """A factor on the driver, row after row; checked against the bound."""
+    n, width = frame.agg(F.count(F.lit(1)), F.max(F.size("vec"))).first()
+    if 8 * n * (width or 0) > DRIVER_BYTES:
+        raise ValueError("the factor exceeds the bound of the driver: use its frame")
+    rows = frame.toPandas()
+    out = np.zeros((n, width or 0))
+    if n:
+        out[rows["idx"]] = np.array(rows["vec"].tolist())
+    return out

@@ -694,9 +694,9 @@ def queries() -> dict[str, Query]:
         "fit_nonnegative": fitted(w.trade, constraint=non_negative()),
         "fit_rounds_small": fit_rounds_small,
         "compare_methods": lambda s, d: w.compare_methods(s, w.planted(w.trade(s, d))),
-        "compare_purchases": lambda s, d: w.compare_methods(s, w.planted(w.purchases(s, d)), seconds=8.0),
-        "compare_brand": lambda s, d: w.compare_methods(s, w.planted(w.brand(s, d)), seconds=8.0),
-        "compare_words": lambda s, d: w.compare_methods(s, w.planted(w.conv_words(s, d)), seconds=8.0),
+        "compare_purchases": lambda s, d: w.compare_methods(s, w.planted(w.purchases(s, d)), seconds=5.0),
+        "compare_brand": lambda s, d: w.compare_methods(s, w.planted(w.brand(s, d)), seconds=5.0),
+        "compare_words": lambda s, d: w.compare_methods(s, w.planted(w.conv_words(s, d)), seconds=5.0),
         "early_stop_curve": lambda s, d: w.early_stop_sweep(s, w.planted(w.purchases(s, d)), [k / 10 for k in range(1, 11)]),
         "data_scaling": lambda s, d: w.data_scaling(s, [2, 4, 6, 8, 10], [300, 200, 80], 6000),
         "slot_scaling": lambda s, d: w.slot_scaling(s, w.planted(w.purchases(s, d)), [1, 2, 4]),

@@ -10,6 +10,7 @@ from tensormill.operators.build import Tensor
 from tensormill.operators.fit import BoldDriverStep, CopyStore, FitConfig, InverseTimeStep, fit, fit_rounds
 from tensormill.operators.kernel import Constraint, non_negative, step_pair, wave_numbers
 from tensormill.operators.layout import copy_for, greedy_bounds, role_schedule, split_budget, trainers, with_waves
+from tensormill.operators.model import CPModel
 from tensormill.operators.rotate import block_range
 
 
@@ -76,7 +77,7 @@ def test_executors_agree_and_learn(spark):
     assert [r["updates"] for r in ring.trace.rows] == [r["updates"] for r in serial.trace.rows]
 
 
-def test_rounds_equal_the_serial_order(spark):
+def test_rounds_equal_the_serial_order(spark, tmp_path):
     from tensormill.operators.algebra import init_factor
     from tensormill.sources.shared import keeper
 
@@ -90,6 +91,14 @@ def test_rounds_equal_the_serial_order(spark):
         rows = np.array([r.vec for r in f.orderBy("idx").collect()])
         assert np.allclose(rows, a, atol=1e-12)
     assert np.allclose([r["rmse"] for r in trace.rows], serial.trace.rmse_curve())
+    # a model of frames is queried, saved and loaded without its factors on the driver
+    model = CPModel(spark, found, [])
+    assert model.rank == 2 and model.order == 3
+    model.save(str(tmp_path / "frames"))
+    again = CPModel.load(spark, str(tmp_path / "frames"))
+    guess = lambda m: {(r.i0, r.i1, r.i2): r.y_hat for r in m.predict(cells.cells).collect()}
+    assert guess(again) == guess(model)
+    assert all(np.allclose(a, b, atol=1e-12) for a, b in zip(again.arrays, serial.arrays, strict=True))
 
 
 def test_matrix_nonnegative_and_divergence(spark):
@@ -102,7 +111,6 @@ def test_matrix_nonnegative_and_divergence(spark):
 
 def test_model_calls(spark, tmp_path):
     from tensormill.operators.fit import train
-    from tensormill.operators.model import CPModel
 
     rows = [(f"user{u}", f"item{i}", f"place{p}", float(1 + (u + i + p) % 5)) for u in range(6) for i in range(5) for p in range(3)]
     frame = spark.createDataFrame(rows, "user string, item string, place string, stars double")
