@@ -3,15 +3,16 @@
 Suffixes are classified as smaller (S) or larger (L) than their right neighbour. The leftmost S suffixes (LMS) are sorted by one round of
 induction, their substrings are named, and if names repeat, the string of names is sorted in turn; a second round of induction from
 the sorted LMS suffixes gives the array. A bucket is worked through in waves instead of entry by entry: all entries of a bucket that are
-known induce their left neighbours at once, in the order of a stable sort. The inner string of names has a large alphabet with few
-repetitions and is sorted by rank doubling.
+known induce their left neighbours at once, in the order of a stable sort. The string of names is sorted by recursion while its alphabet has at most
+``RECURSE`` characters; a larger alphabet has a bucket for every few entries, where waves do not pay, and is sorted by rank doubling.
 """
 
 from __future__ import annotations
 
 import numpy as np
 
-BASE = np.uint64(0x9E3779B97F4A7C15 | 1)
+#: Alphabet of names up to which they are sorted by recursion.
+RECURSE = 2048
 
 
 def smaller(s: np.ndarray) -> np.ndarray:
@@ -101,7 +102,7 @@ def rank_doubling(names: np.ndarray) -> np.ndarray:
         after = np.zeros(n, np.int64)
         after[:-width] = rank[width:] + 1
         key = rank * (n + 2) + after
-        order = np.argsort(key, kind="stable")
+        order = np.argsort(key)  # equal keys get an equal rank, whatever their order
         k = key[order]
         fresh = np.cumsum(np.r_[0, k[1:] != k[:-1]])
         rank = np.empty(n, np.int64)
@@ -125,22 +126,33 @@ def suffix_array(s: np.ndarray, kinds: int) -> np.ndarray:
     is_lms[lms] = True
     by_substring = order[is_lms[order]]
     # names: equal for equal substrings up to the next LMS character
-    place = np.searchsorted(lms, by_substring)
-    stop = np.minimum(np.r_[lms, n - 1][place + 1] + 1, n)
-    power = np.cumprod(np.r_[np.uint64(1), np.full(n, BASE)])
-    prefix = np.r_[np.uint64(0), np.cumsum((s.astype(np.uint64) + np.uint64(1)) * power[:n])]
-    digest = (prefix[stop] - prefix[by_substring]) * power[n - by_substring]
-    length = stop - by_substring
-    name = np.cumsum(np.r_[0, (digest[1:] != digest[:-1]) | (length[1:] != length[:-1])])
+    number = np.empty(n, np.int64)
+    number[lms] = np.arange(len(lms))
+    place = number[by_substring]
+    length = np.minimum(np.r_[lms, n - 1][place + 1] + 1, n) - by_substring
+    name = np.cumsum(np.r_[0, ~equal_substrings(s, by_substring, length)])
     if name[-1] == len(lms) - 1:
         sorted_lms = by_substring
     else:
         names = np.empty(len(lms), np.int64)
         names[place] = name
-        sorted_lms = lms[rank_doubling(names)]
+        found = int(name[-1]) + 1
+        sorted_lms = lms[suffix_array(names, found) if found <= RECURSE else rank_doubling(names)]
     return induce(s, is_s, sorted_lms, kinds)
 
 
+def equal_substrings(s: np.ndarray, starts: np.ndarray, length: np.ndarray) -> np.ndarray:
+    """Whether each substring equals the one before it in the list; character by character for those that are equal so far."""
+    out = length[1:] == length[:-1]
+    left, depth = np.flatnonzero(out), 0
+    while len(left):
+        same = s[starts[left + 1] + depth] == s[starts[left] + depth]
+        out[left[~same]] = False
+        depth += 1
+        left = left[same & (length[left] > depth)]
+    return out
+
+
 def capped_common_prefixes(s: np.ndarray, sa: np.ndarray, most: int) -> np.ndarray:
     """Length, up to ``most``, of the common prefix of each suffix (in the order of the text) with the one before it in the array.
 

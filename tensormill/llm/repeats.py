@@ -4,13 +4,15 @@ A string of ``LENGTH`` bytes is removed from a document if it also starts in a d
 
 1. Winnowed k-grams with k + w - 1 = LENGTH: equal strings have a common fingerprint at the same place. Occurrences go to buckets of
    fingerprints, packed as arrays, with a digest of the context that holds all strings around the place. Among occurrences with
-   equal contexts the smallest id keeps its strings and all others lose them.
+   equal contexts (equal in 128 bits of fingerprint and digest) the smallest id keeps its strings and all others lose them. A task decides that
+   among its own occurrences first and sends on only the smallest id of each context, so a passage of very many documents reaches its bucket once a task.
 2. Where a fingerprint has several contexts, the first document of each sends the bytes of its context to a shard. The shard's suffix array
    is built by induced sorting; permuted common prefixes, capped at LENGTH, join equal strings, whose smallest id keeps them.
 3. The runs to be removed are gathered per document and cut out of its bytes.
 
 Defined results: null text is empty; texts under LENGTH bytes stay; strings that repeat within a document stay; rows with equal ids do not
-remove from each other; a null id is larger than any other; an empty table gives an empty result; further columns are ignored.
+remove from each other; a null id is larger than any other; an empty table gives an empty result; further columns are ignored. A very long text is
+one row of a task, whose arrays take about eighty times its bytes.
 """
 
 from __future__ import annotations
@@ -20,10 +22,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tensormill.llm.common import Kept, byte_size, slices
+from tensormill.llm.common import Kept, byte_size, lean, slices
 from tensormill.llm.forest import mixed
 from tensormill.llm.induced import capped_common_prefixes, suffix_array
 
@@ -118,7 +121,8 @@ def unpacked(data: bytes, kind: np.dtype) -> np.ndarray:
     return out
 
 
-RUN = np.dtype([("row", "<i8"), ("start", "<u4"), ("stop", "<u4")])
+#: A row is known by its id and a hash of its text.
+RUN = np.dtype([("id", "<i8"), ("row", "<i8"), ("start", "<u4"), ("stop", "<u4")])
 ASK = np.dtype([("row", "<i8"), ("id", "<i8"), ("at", "<u4"), ("print", "<u8")])
 
 
@@ -131,6 +135,53 @@ def merged_runs(start: np.ndarray, stop: np.ndarray) -> tuple[np.ndarray, np.nda
     return start[fresh], stop[last]
 
 
+#: Contexts that a task met several times and remembers, with the smallest id of each.
+REMEMBERED = 100_000
+
+
+def own_repeats(rows: np.ndarray, known: dict[tuple[int, int], int]) -> tuple[np.ndarray, np.ndarray]:
+    """(runs of occurrences whose context a smaller id of the same task has, the other occurrences).
+
+    ``known`` has the smallest id of contexts that were repeated before; it may forget, which leaves more to the buckets.
+    """
+    gone = np.zeros(len(rows), bool)
+    # a context that is neither remembered nor here twice decides nothing
+    order = np.argsort(rows["print"])
+    p = rows["print"][order]
+    asked = np.zeros(len(rows), bool)
+    asked[1:] = p[1:] == p[:-1]
+    asked[:-1] |= asked[1:].copy()
+    if known:
+        prints = np.fromiter((k[0] for k in known), np.uint64, len(known))
+        prints.sort()
+        at = np.minimum(np.searchsorted(prints, p), len(prints) - 1)
+        asked |= prints[at] == p
+    order = order[asked]
+    if len(order):
+        p, c, i = (rows[f][order] for f in ("print", "context", "id"))
+        inner = np.lexsort((i, c, p))
+        order, p, c, i = order[inner], p[inner], c[inner], i[inner]
+        cut = np.flatnonzero(np.r_[True, (p[1:] != p[:-1]) | (c[1:] != c[:-1])])
+        sizes = np.diff(np.r_[cut, len(order)])
+        first = i[cut].copy()
+        keys = list(zip(p[cut].tolist(), c[cut].tolist(), strict=True))
+        for k, key in enumerate(keys):
+            first[k] = min(first[k], known.get(key, NO_ID))
+        if len(known) > REMEMBERED:
+            known.clear()
+        known.update((keys[k], int(first[k])) for k in np.flatnonzero(sizes > 1).tolist())
+        gone[order] = i > np.repeat(first, sizes)
+    # the others stay in the order of their texts, in which they take less room
+    return runs_of(rows[gone]), rows[~gone]
+
+
+def runs_of(rows: np.ndarray) -> np.ndarray:
+    """The runs of whole contexts."""
+    runs, at = np.empty(len(rows), RUN), rows["at"].astype(np.int64)
+    runs["id"], runs["row"], runs["start"], runs["stop"] = rows["id"], rows["row"], np.maximum(at - SPAN, 0), at + LENGTH
+    return runs
+
+
 def shared_prints(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Runs that whole contexts decide, and the occurrences whose bytes are needed."""
     # most fingerprints occur once
@@ -146,9 +197,7 @@ def shared_prints(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     group, variant = np.cumsum(new_print) - 1, np.cumsum(new_context) - 1
     first = i[np.flatnonzero(new_context)]
     gone = i > first[variant]
-    runs = np.empty(int(gone.sum()), RUN)
-    at = rows["at"][gone].astype(np.int64)
-    runs["row"], runs["start"], runs["stop"] = rows["row"][gone], np.maximum(at - SPAN, 0), at + LENGTH
+    runs = runs_of(rows[gone])
     variants = np.bincount(group[new_context])
     lowest, highest = np.minimum.reduceat(i, np.flatnonzero(new_print)), np.maximum.reduceat(i, np.flatnonzero(new_print))
     need = np.flatnonzero(~gone & ((variants > 1) & (lowest < highest))[group])
@@ -196,7 +245,7 @@ def shard_runs(rows: list[int], ids: list[int], places: list[int], contexts: lis
     gone = found[of[owner[found]] > np.repeat(first, np.diff(np.r_[cut, len(found)]))]
     runs = np.empty(len(gone), RUN)
     at = np.asarray(places, np.int64)[owner[gone]] + offset[gone]
-    runs["row"], runs["start"], runs["stop"] = np.asarray(rows, np.int64)[owner[gone]], at, at + LENGTH
+    runs["id"], runs["row"], runs["start"], runs["stop"] = of[owner[gone]], np.asarray(rows, np.int64)[owner[gone]], at, at + LENGTH
     return runs
 
 
@@ -204,79 +253,100 @@ def compact(runs: np.ndarray) -> np.ndarray:
     """Merges the runs of each row."""
     if not len(runs):
         return runs
-    wide = runs["row"].argsort(kind="stable")
-    runs = runs[wide]
-    cut = np.flatnonzero(np.r_[True, runs["row"][1:] != runs["row"][:-1]])
+    runs, cut = by_rows(runs)
     out = []
     for a, b in zip(cut, [*cut[1:], len(runs)], strict=True):
         start, stop = merged_runs(runs["start"][a:b], runs["stop"][a:b])
         part = np.empty(len(start), RUN)
-        part["row"], part["start"], part["stop"] = runs["row"][a], start, stop
+        part["id"], part["row"], part["start"], part["stop"] = runs["id"][a], runs["row"][a], start, stop
         out.append(part)
     return np.concatenate(out)
 
 
+def by_rows(records: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Records in the order of their rows, and where each row begins."""
+    records = records[np.lexsort((records["id"], records["row"]))]
+    row, i = records["row"], records["id"]
+    return records, np.flatnonzero(np.r_[True, (row[1:] != row[:-1]) | (i[1:] != i[:-1])])
+
+
 def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", with_text: bool = False) -> DataFrame:
     """(id, n_bytes, n_removed, n_spans, kept_sha256) of every row, and the remaining bytes as ``kept`` on demand."""
     kept = Kept(spark)
-    # a row is known by a hash of its id and text: rows equal in both are alike
-    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).withColumn("row", F.xxhash64("id", "text"))
+    # rows equal in id and text are alike
+    texts = docs.select(F.col(id_col).cast("long").alias("id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")).withColumns({"row": F.xxhash64("text"), "known_id": F.coalesce("id", F.lit(NO_ID))})
     total = texts.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     n_buckets = max(96, total // BUCKET_BYTES)
 
+    def kinds_of(*found: tuple[int, np.ndarray, str]) -> Iterator[pa.RecordBatch]:
+        """Records of each kind, packed by the bucket of a field."""
+        for kind, rows, field in found:
+            if len(rows):
+                out = packed(rows, (rows[field].view(np.uint64) % np.uint64(n_buckets)).astype(np.int64))
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(out.num_rows, kind, np.int32)), *out.columns], ["kind", "bucket", "data"])
+
+    @lean
     def occurrences(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known: dict[tuple[int, int], int] = {}
         for batch in batches:
             for part in slices(batch, 2, SLICE_BYTES):
                 text, at, prints, context, left, right = winnowed([t.encode() for t in part.column(2).to_pylist()])
                 rows = np.empty(len(text), PRINT)
-                ids = part.column(0).fill_null(NO_ID).to_numpy()
+                ids = part.column(0).to_numpy()
                 rows["print"], rows["context"], rows["id"], rows["row"], rows["at"] = prints, context, ids[text], part.column(1).to_numpy()[text], at
                 rows["left"], rows["right"] = left, right
-                yield packed(rows, (prints % np.uint64(n_buckets)).astype(np.int64))
+                runs, rows = own_repeats(rows, known)
+                yield from kinds_of((0, compact(runs), "row"), (2, rows, "print"))
 
+    @lean
     def decided(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[int, list[bytes]] = {}
         for batch in batches:
-            for bucket, data in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+            done = pc.not_equal(batch.column(0), 2)
+            if pc.any(done).as_py():  # runs pass through
+                yield batch.filter(done)
+            left = batch.filter(pc.equal(batch.column(0), 2))
+            for bucket, data in zip(left.column(1).to_pylist(), left.column(2), strict=True):
                 held.setdefault(bucket, []).append(data.as_py())
         for bucket in list(held):
             runs, asks = shared_prints(np.concatenate([unpacked(d, PRINT) for d in held.pop(bucket)]))
-            runs = compact(runs)
-            for kind, found in ((0, runs), (1, asks)):
-                if len(found):
-                    out = packed(found, found["row"] % n_buckets)
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(out.num_rows, kind, np.int32)), *out.columns], ["kind", "bucket", "data"])
+            yield from kinds_of((0, compact(runs), "row"), (1, asks, "row"))
 
-    parts = texts.select("id", "row", "text").mapInArrow(occurrences, "bucket long, data binary").repartition(n_buckets, "bucket")
+    parts = texts.select("known_id", "row", "text").mapInArrow(occurrences, "kind int, bucket long, data binary").repartition(n_buckets, "bucket")
     first = kept.put(parts.mapInArrow(decided, "kind int, bucket long, data binary"), "first")
 
     def by_row(kind: np.dtype, fields: list[str]):
+        @lean
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             held = [unpacked(d.as_py(), kind) for batch in batches for d in batch.column(0)]
             if not held:
                 return
             rows = np.concatenate(held)
-            rows = compact(rows) if kind is RUN else rows[rows["row"].argsort(kind="stable")]
-            cut = np.flatnonzero(np.r_[True, rows["row"][1:] != rows["row"][:-1]])
+            rows, cut = by_rows(compact(rows) if kind is RUN else rows)
             stops = [*cut[1:], len(rows)]
             for lo in range(0, len(cut), 2000):
                 pairs = list(zip(cut[lo : lo + 2000], stops[lo : lo + 2000], strict=True))
-                yield pa.RecordBatch.from_arrays([pa.array(rows["row"][cut[lo : lo + 2000]]), *(pa.array([np.ascontiguousarray(rows[f][a:b]).tobytes() for a, b in pairs], pa.binary()) for f in fields)], ["row_key", *fields])
+                at = cut[lo : lo + 2000]
+                yield pa.RecordBatch.from_arrays([pa.array(rows["id"][at]), pa.array(rows["row"][at]), *(pa.array([np.ascontiguousarray(rows[f][a:b]).tobytes() for a, b in pairs], pa.binary()) for f in fields)], ["id_key", "row_key", *fields])
 
         return run
 
+    def same(found: DataFrame):
+        return (texts.row == found.row_key) & (texts.known_id == found.id_key)
+
     def small(frame: DataFrame) -> DataFrame:
         return F.broadcast(frame) if byte_size(frame) <= BROADCAST_BYTES else frame
 
     asked = first.filter("kind = 1").select("data", "bucket").repartition(n_buckets, "bucket").select("data")
-    asks = kept.put(asked.mapInArrow(by_row(ASK, ["at", "print"]), "row_key long, at binary, print binary"), "asks")
+    asks = kept.put(asked.mapInArrow(by_row(ASK, ["at", "print"]), "id_key long, row_key long, at binary, print binary"), "asks")
 
+    @lean
     def contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, 2, SLICE_BYTES):
                 out: dict[int, tuple[list, list, list, list]] = {}
                 for i, row, text, at, prints in zip(*(part.column(j).to_pylist() for j in range(5)), strict=True):
-                    data, i = text.encode(), NO_ID if i is None else i
+                    data = text.encode()
                     for place, p in zip(np.frombuffer(at, "<u4").tolist(), np.frombuffer(prints, "<u8").tolist(), strict=True):
                         low = max(0, place - SPAN)
                         held = out.setdefault(p % n_buckets, ([], [], [], []))
@@ -285,6 +355,7 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
                 kinds = (pa.int64(), pa.int64(), pa.int64(), pa.binary())
                 yield pa.RecordBatch.from_arrays([pa.array(list(out), pa.int64()), *(pa.array([v[j] for v in out.values()], pa.list_(k)) for j, k in enumerate(kinds))], ["bucket", "rows", "ids", "places", "contexts"])
 
+    @lean
     def sharded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[int, tuple[list, list, list, list]] = {}
         for batch in batches:
@@ -294,15 +365,16 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
         for bucket in list(held):
             runs = compact(shard_runs(*held.pop(bucket)))
             if len(runs):
-                yield packed(runs, runs["row"] % n_buckets)
+                yield from kinds_of((0, runs, "row"))
 
-    known = texts.join(small(asks), texts.row == asks.row_key).select("id", "row", "text", "at", "print").dropDuplicates(["row"])
+    known = texts.join(small(asks), same(asks)).select("known_id", "row", "text", "at", "print").dropDuplicates(["row", "known_id"])
     shards = known.mapInArrow(contexts, "bucket long, rows array<long>, ids array<long>, places array<long>, contexts array<binary>").repartition(n_buckets, "bucket")
-    second = kept.put(shards.mapInArrow(sharded, "bucket long, data binary"), "second")
+    second = kept.put(shards.mapInArrow(sharded, "kind int, bucket long, data binary").select("bucket", "data"), "second")
     both = first.filter("kind = 0").select("bucket", "data").union(second).repartition(n_buckets, "bucket").select("data")
-    runs = kept.put(both.mapInArrow(by_row(RUN, ["start", "stop"]), "row_key long, start binary, stop binary"), "runs")
+    runs = kept.put(both.mapInArrow(by_row(RUN, ["start", "stop"]), "id_key long, row_key long, start binary, stop binary"), "runs")
     kept.drop("first", "asks", "second")
 
+    @lean
     def removed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, 1, 2 * SLICE_BYTES):
@@ -320,6 +392,6 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
                 used = 5 if with_text else 4
                 yield pa.RecordBatch.from_arrays([part.column(0), *(pa.array(c, k) for c, k in zip(columns[:used], kinds[:used], strict=True))], ["id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "kept"][: used + 1])
 
-    joined = texts.join(small(runs), texts.row == runs.row_key, "left").select("id", "text", "start", "stop")
+    joined = texts.join(small(runs), same(runs), "left").select("id", "text", "start", "stop")
     schema = "id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * with_text
     return joined.mapInArrow(removed, schema).withColumnRenamed("id", id_col)
