@@ -79,7 +79,7 @@ class Recent(dict):
     ``weight`` is about what an entry takes besides its key. What it drops is computed again when it is asked for, so results do not depend on it.
     """
 
-    def __init__(self, of: Callable, most: int = 24 << 20, weight: int = 200):
+    def __init__(self, of: Callable, most: int = 24 << 20, weight: int = 140):
         super().__init__()
         self.of, self.half, self.weight = of, most // 2, weight
         self.older: dict = {}
@@ -103,10 +103,6 @@ class Recent(dict):
             self.clear()
             self.held = 0
 
-    def forget(self) -> None:
-        self.clear()
-        self.older, self.held = {}, 0
-
 
 class Kept:
     """Intermediate results as Parquet in the shared folder: they survive the loss of any executor and cut the lineage."""

@@ -26,7 +26,7 @@ from tensormill.llm.common import Recent, lean, slices
 from tensormill.llm.splitting import pieces
 
 #: Bytes of a worker's table of pre-tokens.
-TABLE_BYTES = 24 << 20
+TABLE_BYTES = 56 << 20
 BITS = 6
 
 
@@ -167,7 +167,6 @@ def encode_documents(docs: DataFrame, ranks_path: str, id_col: str = "doc_id", t
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = encoder(ranks_path)
-        own.known.forget()
         sha = lambda x: hashlib.sha256(x).hexdigest()
         for batch in batches:
             for part in slices(batch, 1, 2 << 20):

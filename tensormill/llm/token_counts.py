@@ -31,7 +31,7 @@ from tensormill.llm.common import Recent, lean, slices
 from tensormill.llm.splitting import pieces
 
 #: Bytes of a worker's table of pre-tokens; compiled states; remembered pairs of tokens.
-TABLE_BYTES, STATES, PAIRS = 24 << 20, 40_000, 200_000
+TABLE_BYTES, STATES, PAIRS = 48 << 20, 40_000, 200_000
 #: Bytes of a chunk of a long pre-token.
 CHUNK = 1024
 
@@ -246,8 +246,6 @@ def token_counts(docs: DataFrame, tokenizer_path: str, budget: int, id_col: str
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tokenizer = transducer(tokenizer_path)
-        tokenizer.known.forget()
-        tokenizer.moves.clear()
         for batch in batches:
             for part in slices(batch, 1, 2 << 20):
                 texts = [t or "" for t in part.column(1).to_pylist()]
