@@ -5,11 +5,12 @@ original response and archives are written with fresh headers. A digest that hol
 salts: the aggregate knows which salts a digest has, so its answer is sent to each of these and nowhere else.
 
 Archives are written through Spark's own writers, so that any store Spark reads will do: a record is one row whose separator is
-the blank lines that end a WARC record. They are read back as binary files and framed by Content-Length; the payload digest of
-a response is computed anew from the bytes read.
+the blank lines that end a WARC record. They are read back between blank lines as a stream and framed by Content-Length, so that a task holds one
+record and a batch; the payload digest of a response is computed anew from the bytes read.
 
 Defined results: a null payload is empty; a null id has no header and reads back as null; repeated rows of the largest id are
-all responses; with only null ids in a group all its records are responses. An empty table gives archives without records.
+all responses; with only null ids in a group all its records are responses. An empty table gives archives without records. Further columns of the
+input are ignored. A very long payload is one record.
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tensormill.llm.common import lean, shared_dir
+from tensormill.llm.common import lean, shared_dir, slices
 
 ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"  # base32
 LINE = "\r\n"
@@ -98,16 +99,38 @@ def write_archives(resolved: DataFrame, path: str, captured_at: str = "2024-01-0
     )
 
 
-def frames(data: bytes) -> Iterator[tuple[dict[str, str], memoryview]]:
-    """Header and block of each record of an archive."""
-    at, view = 0, memoryview(data)
-    while at < len(data):
-        stop = data.index(b"\r\n\r\n", at)
-        lines = data[at:stop].decode().split(LINE)
-        header = {k.lower(): v for k, _, v in (x.partition(": ") for x in lines[1:])}
-        size = int(header["content-length"])
-        yield header, view[stop + 4 : stop + 4 + size]
-        at = stop + 4 + size + 4
+BLANK = b"\r\n\r\n"
+
+
+class Framer:
+    """Cuts a stream of bytes, of which it is given what lies between blank lines, into records by their lengths; holds one record at a time."""
+
+    def __init__(self):
+        self.parts: list[bytes] = []  # of the present record's block
+        self.header: dict[str, str] | None = None
+        self.left = 0  # bytes of the block that have not come yet
+
+    def __call__(self, piece: bytes) -> Iterator[tuple[dict[str, str], bytes]]:
+        """Records that are complete with this piece and the blank line after it."""
+        data = piece + BLANK
+        while data:
+            if self.header is None:
+                # blank lines between records, of which a file's last ones may be missing
+                data = data.lstrip(b"\r\n")
+                if not data:
+                    return
+                head, _, data = data.partition(BLANK)
+                lines = head.decode().split(LINE)
+                self.header = {k.lower(): v for k, _, v in (x.partition(": ") for x in lines[1:])}
+                self.left = int(self.header["content-length"])
+            took = data[: self.left]
+            self.parts.append(took)
+            self.left -= len(took)
+            data = data[len(took) :]
+            if not self.left:
+                block, self.parts = b"".join(self.parts), []
+                header, self.header = self.header, None
+                yield header, block
 
 
 READ_SCHEMA = "page_id long, url string, record_type string, refers_to long, payload_bytes long, payload_digest string, block binary, intact boolean"
@@ -116,25 +139,30 @@ READ_SCHEMA = "page_id long, url string, record_type string, refers_to long, pay
 def read_archives(spark: SparkSession, path: str, blocks: bool = False) -> DataFrame:
     """One row per record; ``intact`` tells whether a response's digest is that of its bytes."""
 
-    @lean
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import gzip
+    names = [x.split()[0] for x in READ_SCHEMA.split(", ")]
+    kinds = {"long": pa.int64(), "string": pa.string(), "binary": pa.binary(), "boolean": pa.bool_()}
+    schema = pa.schema([(x.split()[0], kinds[x.split()[1]]) for x in READ_SCHEMA.split(", ")])
 
-        names = [x.split()[0] for x in READ_SCHEMA.split(", ")]
-        kinds = {"long": pa.int64(), "string": pa.string(), "binary": pa.binary(), "boolean": pa.bool_()}
-        schema = pa.schema([(x.split()[0], kinds[x.split()[1]]) for x in READ_SCHEMA.split(", ")])
+    def row(h: dict[str, str], block: bytes) -> dict:
         own = lambda x: int(x.removeprefix("<urn:page:").removesuffix(">")) if x else None
+        revisit, said = h["warc-type"] == "revisit", h["warc-payload-digest"].removeprefix("sha1:")
+        found = said if revisit else base64.b32encode(hashlib.sha1(block).digest()).decode()
+        values = (own(h.get("warc-record-id")), h.get("warc-target-uri"), h["warc-type"], own(h.get("warc-refers-to")), int(h["x-payload-length"]) if revisit else len(block), found, block if blocks else None, found == said)
+        return dict(zip(names, values, strict=True))
+
+    @lean
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        framer = Framer()
         for batch in batches:
-            for content in batch.column(0):
-                rows: list[dict] = []
-                for h, block in frames(gzip.decompress(content.as_py())):
-                    revisit, said = h["warc-type"] == "revisit", h["warc-payload-digest"].removeprefix("sha1:")
-                    found = said if revisit else base64.b32encode(hashlib.sha1(block).digest()).decode()
-                    values = (own(h.get("warc-record-id")), h.get("warc-target-uri"), h["warc-type"], own(h.get("warc-refers-to")), int(h["x-payload-length"]) if revisit else len(block), found, bytes(block) if blocks else None, found == said)
-                    rows.append(dict(zip(names, values, strict=True)))
-                yield pa.RecordBatch.from_pylist(rows, schema=schema)
-
-    return spark.read.format("binaryFile").option("pathGlobFilter", "*.gz").load(path).select("content").mapInArrow(run, READ_SCHEMA)
+            for part in slices(batch, 0):
+                # bytes as they are: a payload need not be text
+                pieces = part.column(0).cast(pa.binary()).to_pylist()
+                rows = [row(h, block) for piece in pieces for h, block in framer(piece)]
+                if rows:
+                    yield pa.RecordBatch.from_pylist(rows, schema=schema)
+
+    # a file is compressed as a whole, so it is read by one task from its start to its end
+    return spark.read.option("lineSep", LINE * 2).option("pathGlobFilter", "*.gz").text(path).mapInArrow(run, READ_SCHEMA)
 
 
 def deduplicated_archives(spark: SparkSession, pages: DataFrame, payload: Column, id_col: str = "page_id", url_col: str = "url", least_bytes: int = 0, path: str | None = None) -> DataFrame:
