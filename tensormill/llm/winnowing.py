@@ -93,7 +93,7 @@ def decontaminate(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, id
     items = items.withColumn("n", F.size("words")).withColumn("length", F.least("n", F.lit(window)))
     starts = F.sequence(F.lit(0), F.col("n") - F.col("length"))
     spans = items.select("item", "length", F.explode(F.transform(starts, lambda s: F.array_join(F.slice("words", s + 1, F.col("length")), " "))).alias("span"))
-    known = kept.put(spans.groupBy("length", "span").agg(F.collect_set("item").alias("items")), "windows")
+    known = kept.put(spans.distinct(), "windows")  # a row for each window and item: a window of very many items is no long list
     lengths = [r.length for r in known.select("length").distinct().orderBy("length").collect()]  # at most ``window`` of them
     texts = docs.select(F.col(id_col).alias("id"), F.col("text"), F.xxhash64(F.col("text")).alias("text_key"))
     if not lengths:
@@ -121,15 +121,14 @@ def decontaminate(spark: SparkSession, docs: DataFrame, benchmark: DataFrame, id
     joined = texts.join(mine, (F.col("text_key") == F.col("hit_key")) & F.col("id").eqNullSafe(F.col("hit_id")))
     around = let(words_of(F.col("text")), lambda w: F.concat(*(windows_about(w, F.size(w), F.col("places"), x) for x in lengths)))
     asked = joined.select("id", "text_key", F.explode(around).alias("w")).select("id", "text_key", "w.*").distinct()
-    true_hits = asked.join(small(known), ["length", "span"])
-    per_doc = kept.put(
-        true_hits.groupBy("id", "text_key").agg(
-            F.sort_array(F.collect_set(F.struct("start", (F.col("start") + F.col("length")).alias("stop")))).alias("spans"),
-            F.array_sort(F.array_distinct(F.flatten(F.collect_set("items")))).alias("items"),
-        ).select(F.col("id").alias("hit_id"), F.col("text_key").alias("hit_key"), covered(F.col("spans")).alias("n_hit"), "items"),
-        "per_doc",
-    )
-    kept.drop("hits")
+    true_hits = kept.put(asked.join(small(known.select("length", "span").distinct()), ["length", "span"], "left_semi"), "true_hits")
+    stretches = true_hits.groupBy("id", "text_key").agg(F.sort_array(F.collect_set(F.struct("start", (F.col("start") + F.col("length")).alias("stop")))).alias("spans"))
+    # the items come to a text once for each of its windows
+    held = true_hits.select("id", "text_key", "length", "span").distinct().join(small(known), ["length", "span"])
+    held = held.groupBy(F.col("id").alias("held_id"), F.col("text_key").alias("held_key")).agg(F.array_sort(F.collect_set("item")).alias("items"))
+    both = stretches.join(held, (F.col("text_key") == F.col("held_key")) & F.col("id").eqNullSafe(F.col("held_id")))
+    per_doc = kept.put(both.select(F.col("id").alias("hit_id"), F.col("text_key").alias("hit_key"), covered(F.col("spans")).alias("n_hit"), "items"), "per_doc")
+    kept.drop("hits", "true_hits", "windows", "prints")
     sizes = docs.select(F.col(id_col).alias("id"), F.xxhash64("text").alias("text_key"), F.size(words_of(F.col("text"))).cast("long").alias("n_words"))
     out = sizes.join(per_doc, (F.col("text_key") == F.col("hit_key")) & F.col("id").eqNullSafe(F.col("hit_id")), "left")
     return out.select(F.col("id").alias(id_col), "text_key", "n_words", F.coalesce("n_hit", F.lit(0)).cast("long").alias("n_hit"), F.coalesce("items", F.array().cast("array<string>")).alias("items"))
