@@ -28,6 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tensormill.llm.common import lean, slices
+from tensormill.llm.quality import TRAIN_CHARS
 from tensormill.llm.recurrent import Adam, lstm, lstm_back
 
 KINDS = ("email", "ip", "card", "phone")
@@ -479,7 +480,7 @@ def masked(text: str, spans: list[Span]) -> str:
 
 def train_tagger(docs: DataFrame, id_col: str = "doc_id") -> Tagger | None:
     """Ids are chosen first, so that no task sends texts that are not taken."""
-    digits = docs.select(F.col(id_col).alias("chosen"), "text").filter(F.col("text").rlike("[0-9@]"))
+    digits = docs.select(F.col(id_col).alias("chosen"), "text").filter((F.length("text") <= TRAIN_CHARS) & F.col("text").rlike("[0-9@]"))
     order = [F.xxhash64("chosen"), "chosen"]
     ids = digits.select("chosen").distinct().orderBy(*order).limit(TRAIN_DOCS)
     rows = digits.join(F.broadcast(ids), "chosen").groupBy("chosen").agg(F.min("text").alias("text"))

@@ -25,13 +25,15 @@ from tensormill.llm.common import lean, slices
 
 #: Labelled rows of each kind that the model is fitted on at most, in the order of a hash of their ids.
 TRAIN_ROWS = 800
+#: Longer texts are not used for fitting, here and in the other classifiers: what comes to the driver is bounded in bytes too.
+TRAIN_CHARS = 50_000
 BUCKETS = 1 << 16
 THRESHOLD = 0.3
 MIN_WORDS, REPEAT_PERCENT = 50, 50
 SYMBOLS = "#*$%&|<>"
 BLANKS = " \t\n\x0b\x0c\r"
 #: Bytes of a worker's table of words.
-TABLE_BYTES = 24 << 20
+TABLE_BYTES = 48 << 20
 MIX = 0x9E3779B1
 
 
@@ -181,14 +183,14 @@ def fit_quality(rows: list[tuple[str | None, int]], turns: int = 60, rate: float
 
 
 def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, most: int, where: Column | None = None, id_col: str = "doc_id") -> list[tuple[str | None, int]]:
-    """(text, label) of at most ``most`` labelled rows of each kind, in the order of a hash of their ids."""
+    """(text, label) of at most ``most`` labelled rows of each kind, in the order of a hash of their ids; texts beyond ``TRAIN_CHARS`` are left out."""
     chosen = None
     for kind in (0, 1):
         part = labels.filter(F.col(label) == kind)
         part = (part.filter(where) if where is not None else part).select(id_col, F.col(label).alias("label")).orderBy(F.xxhash64(id_col), id_col).limit(most)
         chosen = part if chosen is None else chosen.union(part)
     # 2 * most rows at most: a proven bound
-    joined = docs.select(id_col, "text").join(F.broadcast(chosen), id_col)
+    joined = docs.select(id_col, "text").filter(F.length("text") <= TRAIN_CHARS).join(F.broadcast(chosen), id_col)
     best = joined.groupBy(id_col, "label").agg(F.min("text").alias("text"))
     return [(r.text, r.label) for r in best.orderBy(F.xxhash64(id_col), id_col, "label").collect()]
 
