@@ -51,6 +51,17 @@ def exact_ranges(cells: DataFrame, mode: str, blocks: int) -> DataFrame:
     return running.withColumn("block", F.least(F.floor((F.col("running") - 1) * blocks / F.lit(float(total))), F.lit(blocks - 1)).cast("int")).drop("running")
 
 
+def exact_bounds(cells: DataFrame, mode: str, blocks: int) -> list[int]:
+    """Upper bounds (exclusive) of the exact ranges; a row for each block comes to the driver."""
+    tops = exact_ranges(cells, mode, blocks).groupBy("block").agg(F.max("idx").alias("top")).collect()
+    top = {r.block: r.top + 1 for r in tops}
+    bounds, last = [], 0
+    for b in range(blocks - 1):
+        last = top.get(b, last)
+        bounds.append(last)
+    return bounds
+
+
 def greedy_bounds(loads: list[int], blocks: int) -> list[int]:
     """Upper bounds (exclusive) of ranges: a range closes once it holds an even share of what is left. ``loads`` is one number a row."""
     bounds, left, held = [], sum(loads), 0

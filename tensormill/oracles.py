@@ -169,6 +169,9 @@ def oracle_sql() -> dict[str, str]:
     out["block_loads"] = f"{P}, {sizes()} SELECT {even(0)} AS slot, {even(2)} AS rotor_block, count(*) AS cells FROM cells, sizes GROUP BY 1, 2"
     out["copies_sizes"] = f"{P} SELECT anchor, (SELECT count(*) FROM cells) AS cells FROM (SELECT CAST(unnest([0, 1]) AS INTEGER) AS anchor)"
     out["strata_ids"] = f"{P}, {sizes()} SELECT b0 AS worker, CAST(((b1 - b0 + 4) % 4) * 4 + (b2 - b0 + 4) % 4 AS INTEGER) AS stratum, count(*) AS cells FROM (SELECT {even(0)} AS b0, {even(1)} AS b1, {even(2)} AS b2 FROM cells, sizes) GROUP BY 1, 2"
+    zipf = f"{P}, {sizes()}, z AS (SELECT CAST(floor(pow((((i0::BIGINT * 31 + i1) * 31 + i2) * 7919 + 13) % 10007 / 10007.0::DOUBLE, 3) * n1) AS INTEGER) AS i1 FROM cells, sizes), top AS (SELECT max(i1) + 1 AS n FROM z)"
+    run = "SELECT n, CAST(least(floor((run - 1) * 4 / total), 3) AS INTEGER) AS block FROM (SELECT n, CAST(sum(n) OVER (ORDER BY idx) AS DOUBLE) AS run, CAST(sum(n) OVER () AS DOUBLE) AS total FROM (SELECT i1 AS idx, count(*) AS n FROM z GROUP BY i1))"
+    out["skew_loads"] = f"{zipf} SELECT CAST(floor(i1::BIGINT * 4 / n::DOUBLE) AS INTEGER) AS block, count(*) AS cells, 'even' AS strategy FROM z, top GROUP BY 1 UNION ALL SELECT block, CAST(sum(n) AS BIGINT), 'range' FROM ({run}) GROUP BY block"
     out["init_factors"] = f"{P}, {sizes()} SELECT CAST(x AS INTEGER) AS idx, r, round(0.5 + ((x * 7919 + r * 104729 + 1299709) % 1009) / 1009.0::DOUBLE, 9) AS value FROM (SELECT unnest(range(n1)) AS x FROM sizes), (SELECT CAST(unnest(range(3)) AS INTEGER) AS r)"
     out["cp_predict"] = f"{P} SELECT i0, i1, i2, {guess()} AS y_hat FROM cells"
     out["objective"] = f"{P} SELECT round(0.5 * sum(power({guess()} - y, 2)), 1) AS loss, round(0.1 * sum({' + '.join(f'power({entry(m, r)}, 2)' for m in range(3) for r in range(RANK))}), 1) AS penalty FROM cells"

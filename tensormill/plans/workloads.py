@@ -173,7 +173,7 @@ def as_array(factor: DataFrame, size: int, rank: int) -> np.ndarray:
     return out
 
 
-def compare_methods(spark: SparkSession, tensor: Tensor, rank: int = 2, rounds: int = 30, tol: float = 1e-4, slots: int = 2, seconds: float = 12.0, names: list[str] | None = None) -> DataFrame:
+def compare_methods(spark: SparkSession, tensor: Tensor, rank: int = 3, rounds: int = 30, tol: float = 1e-4, slots: int = 2, seconds: float = 12.0, names: list[str] | None = None) -> DataFrame:
     """(method, turn, seconds, rmse, barriers, converged): the error over time of the rotation fit and of all rivals on the same cells.
 
     Each runs until its error falls by less than ``tol``, but for ``rounds`` rounds and ``seconds`` seconds at most; ``converged`` tells.

@@ -116,14 +116,20 @@ def strata_ids(spark: SparkSession, d: str) -> DataFrame:
 
 
 def skew_loads(spark: SparkSession, d: str) -> DataFrame:
-    """Loads of even blocks and of sampled ranges on a skewed mode."""
+    """Loads of even blocks and of ranges by load on a skewed mode."""
     t = w.zipf_parts(w.purchases(spark, d))
     size = t.sizes()[1]
-    bounds = layout.range_bounds(t.cells, "i1", 4)
+    bounds = layout.exact_bounds(t.cells, "i1", 4)
     even = layout.block_loads(t.cells, layout.even_block(F.col("i1"), size, 4)).withColumn("strategy", F.lit("even"))
     return even.union(layout.block_loads(t.cells, layout.range_block(F.col("i1"), bounds)).withColumn("strategy", F.lit("range")))
 
 
+def sampled_loads(spark: SparkSession, d: str) -> DataFrame:
+    """Loads of ranges whose bounds come from a tenth of the cells, on the same skewed mode."""
+    t = w.zipf_parts(w.purchases(spark, d))
+    return layout.block_loads(t.cells, layout.range_block(F.col("i1"), layout.range_bounds(t.cells, "i1", 4, 0.1)))
+
+
 def init_factors(spark: SparkSession, d: str) -> DataFrame:
     return entries(algebra.init_factor(spark, w.purchases(spark, d).sizes()[1], 3, 1), 9)
 
@@ -599,6 +605,7 @@ def queries() -> dict[str, Query]:
         "copies_sizes": copies_sizes,
         "strata_ids": strata_ids,
         "skew_loads": skew_loads,
+        "sampled_loads": sampled_loads,
         "init_factors": init_factors,
         "cp_predict": with_factors(lambda s, t, f: algebra.predicted(t.cells, f).select(*keys3, "y_hat")),
         "objective": with_factors(objective),
