@@ -148,18 +148,30 @@ def als_mapreduce(cells: DataFrame, factors: Factors, mode: int, rank: int, keep
     return columns.select("idx", F.array(*(f"c{r}" for r in range(rank))).alias("vec")), jobs
 
 
-def param_server_step(batch: DataFrame, factors: Factors, rank: int, step: float, reg: float) -> Factors:
-    """Workers fetch the rows of a batch, compute gradients of all modes from them and commit the sums."""
+def param_server_step(batch: DataFrame, factors: Factors, rank: int, step: float, reg: float, held: Factors | None = None) -> Factors:
+    """Workers fetch the rows of a batch, compute gradients of all modes from them and commit the sums to the rows that the server has by then (``held``)."""
     joined = with_rows(batch, factors)
     error = cp_value(*(F.col(f"v{m}") for m in factors)) - F.col("y")
     out = {}
     for m in factors:
         others = hadamard(*(F.col(f"v{k}") for k in factors if k != m))
         moves = joined.select(F.col(f"i{m}").alias("idx"), scaled(others, error).alias("g")).groupBy("idx").agg(component_sums(F.col("g"), rank).alias("g"), F.count(F.lit(1)).alias("n"))
-        out[m] = moved(factors[m], moves, F.col("n"), step, reg)
+        out[m] = moved((held or factors)[m], moves, F.col("n"), step, reg)
     return out
 
 
+def param_server_round(cells: DataFrame, factors: Factors, rank: int, step: float, reg: float, batches: int, delay: int, keep) -> tuple[Factors, int]:
+    """A pass in batches of cells (with obs_id). Each batch reads the rows as they were ``delay`` commits ago; returns the rows and how many were sent."""
+    states, sent = [factors], 0
+    for part in range(batches):
+        batch = cells.filter(F.pmod(F.col("obs_id"), F.lit(batches)) == part)
+        read = states[max(0, len(states) - 1 - delay)]
+        states.append({m: keep(f) for m, f in param_server_step(batch, read, rank, step, reg, states[-1]).items()})
+        states = states[-1 - max(delay, 1) :]
+        sent += 2 * sum(batch.agg(*(F.countDistinct(f"i{m}") for m in factors)).first())  # fetched and committed
+    return states[-1], sent
+
+
 def sgd_pass(cells: pd.DataFrame, factors: list[np.ndarray], step: float, reg: float) -> None:
     """Steps of all modes, an observation after the other, in place; columns i0.. and y."""
     order = len(factors)

@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from tensormill.operators.build import Tensor, choose_rotor, from_table, profile, with_obs_id
 from tensormill.operators.kernel import Constraint
-from tensormill.operators.layout import copy_for, range_bounds, split_budget, trainers, with_waves
+from tensormill.operators.layout import copy_for, greedy_bounds, range_bounds, split_budget, trainers, with_waves
 from tensormill.operators.model import CPModel
 from tensormill.operators.rotate import Outcome, Stage, average, ring, rounds, serial
 
@@ -72,7 +72,9 @@ class FitConfig:
     seconds: float | None = None
     rotor: int | str | None = None
     executor: str = "ring"
+    #: Slots of the anchor: "even" numbers of rows, or ranges with about equally many cells, from a sample ("range") or all rows ("greedy").
     ranges: str = "even"
+    sample_share: float = 0.1
     constraint: Constraint | None = None
     copies: str = "all_memory"
     stale_mirrors: bool = False
@@ -209,17 +211,22 @@ def continued_factors(start: CPModel, sizes: list[int], cfg: FitConfig) -> list[
     return [np.concatenate([old, new[len(old) :]]) for old, new in zip(start.arrays, initial_factors(sizes, cfg), strict=True)]
 
 
-def row_shares(cells: DataFrame, sizes: list[int]) -> list[np.ndarray]:
-    """For each mode, one over the number of cells of each row: arrays as long as the factors."""
+def row_loads(cells: DataFrame, sizes: list[int]) -> list[np.ndarray]:
+    """For each mode the number of cells of each row: arrays as long as the factors."""
     out = []
     for m, size in enumerate(sizes):
         counted = cells.groupBy(F.col(f"i{m}").alias("idx")).agg(F.count(F.lit(1)).alias("n")).toPandas()
-        share = np.ones(size)
-        share[counted["idx"]] = 1.0 / counted["n"]
-        out.append(share)
+        loads = np.zeros(size, np.int64)
+        loads[counted["idx"]] = counted["n"]
+        out.append(loads)
     return out
 
 
+def row_shares(cells: DataFrame, sizes: list[int]) -> list[np.ndarray]:
+    """For each mode, one over the number of cells of each row."""
+    return [1.0 / np.maximum(loads, 1) for loads in row_loads(cells, sizes)]
+
+
 def fit(spark: SparkSession, tensor: Tensor, cfg: FitConfig, start: CPModel | None = None, observe=None) -> CPModel:
     """Training begins with the initial factors, or goes on from those of ``start``, whose indices must still mean the same keys.
 
@@ -238,7 +245,12 @@ def fit(spark: SparkSession, tensor: Tensor, cfg: FitConfig, start: CPModel | No
     rotor = 0 if turning else pick_rotor(full, cfg)
     cores = spark.sparkContext.defaultParallelism
     slots = max(1, min(trainers(cores) if cfg.slots == "cores" else cfg.slots, *sizes))
-    bounds = {m: range_bounds(cells, f"i{m}", slots) for m in range(order)} if cfg.ranges == "range" else None
+    bounds = None
+    if cfg.ranges == "range":  # of few cells a share is no sample
+        share = cfg.sample_share if n_obs * cfg.sample_share >= 10_000 else 1.0
+        bounds = {m: range_bounds(cells, f"i{m}", slots, share) for m in range(order)}
+    elif cfg.ranges == "greedy":
+        bounds = {m: greedy_bounds(loads.tolist(), slots) for m, loads in enumerate(row_loads(cells, sizes))}
     stores: dict[int, CopyStore] = {}
     policy = cfg.step if isinstance(cfg.step, ConstantStep) else ConstantStep(cfg.step)
     factors, trace = initial_factors(sizes, cfg) if start is None else continued_factors(start, sizes, cfg), Trace()

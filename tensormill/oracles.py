@@ -253,6 +253,8 @@ SELECT label, predicted, count(*) AS n FROM b WHERE place = 1 GROUP BY label, pr
     scored = f"SELECT CAST(x AS INTEGER) AS idx, CAST({' + '.join(f'{entry(1, r, chr(120))} * {w(r)}' for r in range(RANK))} AS DOUBLE) AS score FROM (SELECT unnest(range(n1)) AS x FROM sizes)"
     out["recommend_topk"] = f"{P}, {sizes()} SELECT idx, score, CAST(row_number() OVER (ORDER BY score DESC, idx) AS INTEGER) AS rank FROM ({scored}) ORDER BY score DESC, idx LIMIT 10"
     out["recommend_unseen"] = f"{P}, {sizes()} SELECT idx, score, CAST(row_number() OVER (ORDER BY score DESC, idx) AS INTEGER) AS rank FROM ({scored}) WHERE idx NOT IN (SELECT i1 FROM cells WHERE i0 = 3 AND i2 = 5) ORDER BY score DESC, idx LIMIT 10"
+    placed = " + ".join(f"{entry(1, r, 'x')} * ({entry(0, r, '3')} * {entry(2, r, '5')} * {entry(3, r, '7')})" for r in range(RANK))
+    out["recommend_places"] = f"WITH {TENSORS['places']}, sizes AS (SELECT max(i1) + 1 AS n1 FROM cells), s AS (SELECT CAST(x AS INTEGER) AS idx, CAST({placed} AS DOUBLE) AS score FROM (SELECT unnest(range(n1)) AS x FROM sizes)) SELECT idx, score, CAST(row_number() OVER (ORDER BY score DESC, idx) AS INTEGER) AS rank FROM s WHERE idx NOT IN (SELECT i1 FROM cells WHERE i0 = 3 AND i2 = 5 AND i3 = 7) ORDER BY score DESC, idx LIMIT 10"
     per = lambda r: f"({entry(0, r, 'c')} * {entry(2, r, '(c % 7)')} * {entry(1, r, 'x')})"
     out["recommend_all"] = f"{P}, {sizes()}, s AS (SELECT CAST(c AS INTEGER) AS pattern, CAST(x AS INTEGER) AS idx, CAST({' + '.join(per(r) for r in range(RANK))} AS DOUBLE) AS score FROM (SELECT unnest(range(n1)) AS x FROM sizes), (SELECT unnest(range(0, n0, 100)) AS c FROM sizes)) SELECT pattern, idx, score, rank FROM (SELECT *, CAST(row_number() OVER (PARTITION BY pattern ORDER BY score DESC, idx) AS INTEGER) AS rank FROM s) WHERE rank <= 3"
     dots = lambda a, b: " + ".join(f"{entry(1, r, a)} * {entry(1, r, b)}" for r in range(RANK))

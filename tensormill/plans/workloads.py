@@ -129,11 +129,8 @@ def rivals(spark: SparkSession, cells: DataFrame, sizes: list[int], rank: int, k
         return factors
 
     def server(factors: dict) -> dict:
-        """Each batch of a round is a commit; the next one sees it."""
-        for part in range(2):
-            batch = cells.filter(F.pmod(F.col("obs_id"), F.lit(2)) == part)
-            factors = {m: keep(f) for m, f in baselines.param_server_step(batch, factors, rank, step / 20, reg).items()}
-        return factors
+        """Each batch of a round is a commit; the next one reads what was there before it."""
+        return baselines.param_server_round(cells, factors, rank, step / 20, reg, 2, 1, keep)[0]
 
     def mapreduce(factors: dict) -> dict:
         for m in range(order):

@@ -231,3 +231,45 @@ def test_averaging_lowers_the_error(spark):
     tensor, _ = planted(spark)
     curve = fit(spark, tensor, FitConfig(rank=2, slots=2, rotor=0, max_stages=4, executor="average", first_cycle="one_sweep", fraction=None, step=0.05)).trace.rmse_curve()
     assert curve[-1] < curve[0]
+
+
+def test_ranges_balance_a_skewed_anchor_and_train_alike(spark):
+    rng = np.random.default_rng(11)
+    index = np.unique(np.stack([rng.integers(0, 6, 900), (rng.random(900) ** 3 * 40).astype(int), rng.integers(0, 5, 900)], 1), axis=0)
+    frame = pd.DataFrame({**{f"i{m}": index[:, m].astype("int32") for m in range(3)}, "y": 1.0 + index.sum(1) % 4})
+    tensor = Tensor(spark.createDataFrame(frame))
+    for kind in ("range", "greedy"):
+        cfg = {"rank": 2, "slots": 3, "rotor": 0, "max_stages": 2, "first_cycle": "one_sweep", "ranges": kind}
+        ring, serial = (fit(spark, tensor, FitConfig(executor=x, **cfg)) for x in ("ring", "serial"))
+        assert all(np.array_equal(a, b) for a, b in zip(ring.arrays, serial.arrays, strict=True))
+    loads = np.bincount(frame["i1"], minlength=40)
+    parts = [p.sum() for p in np.split(loads, greedy_bounds(loads.tolist(), 3))]
+    assert max(parts) < 1.35 * loads.sum() / 3 < np.split(loads, [14, 27])[0].sum()
+
+
+def test_a_server_with_delay_reads_old_rows(spark):
+    from tensormill.operators import baselines
+    from tensormill.operators.algebra import init_factor
+    from tensormill.sources.shared import keeper
+
+    tensor, frame = planted(spark, (6, 5, 4), 80)
+    start = {m: init_factor(spark, n, 2, m) for m, n in enumerate((6, 5, 4))}
+    rows = lambda f: {m: {r.idx: np.array(r.vec) for r in x.collect()} for m, x in f.items()}
+    found = {d: baselines.param_server_round(tensor.cells, start, 2, 0.01, 0.1, 2, d, keeper(spark)) for d in (0, 1)}
+    f0 = rows(start)
+
+    def moves(part, read, held):
+        out = {m: {i: held[m][i].copy() for i in held[m]} for m in held}
+        for r in frame[frame["obs_id"] % 2 == part].itertuples():
+            at = (r.i0, r.i1, r.i2)
+            v = [read[m][at[m]] for m in range(3)]
+            e = np.prod(v, 0).sum() - r.y
+            for m in range(3):
+                out[m][at[m]] -= 0.01 * (e * np.prod([v[k] for k in range(3) if k != m], 0) + 0.1 * held[m][at[m]])
+        return out
+
+    first = moves(0, f0, f0)
+    for delay, read in ((0, first), (1, f0)):
+        want, got = moves(1, read, first), rows(found[delay][0])
+        assert all(np.allclose(want[m][i], got[m][i]) for m in want for i in want[m])
+    assert found[0][1] == found[1][1] == 2 * sum(frame[frame["obs_id"] % 2 == p][f"i{m}"].nunique() for p in (0, 1) for m in range(3))
