@@ -12,7 +12,7 @@ A string of ``LENGTH`` bytes is removed from a document if it also starts in a d
 
 Defined results: null text is empty; texts under LENGTH bytes stay; strings that repeat within a document stay; rows with equal ids do not
 remove from each other; a null id is larger than any other; an empty table gives an empty result; further columns are ignored. A very long text is
-one row of a task, whose arrays take about eighty times its bytes.
+read in overlapping stretches, so that the arrays of a task, about eighty times their bytes, stay small.
 """
 
 from __future__ import annotations
@@ -101,6 +101,29 @@ def winnowed(texts: list[bytes]) -> tuple[np.ndarray, ...]:
     return text, chosen - start, grams[chosen], context, left, right
 
 
+#: Bytes around a stretch of a long text that decide about its places: two windows and a string.
+LAP = 2 * SPAN + 2 * LENGTH
+
+
+def winnowed_parts(texts: list[bytes], most: int = SLICE_BYTES) -> Iterator[tuple[np.ndarray, ...]]:
+    """``winnowed`` in parts of about ``most`` bytes; a longer text is cut into stretches that overlap, each with the places of its own middle."""
+    pieces: list[tuple[int, int, bytes, int, int]] = []  # (text number, offset, bytes, first place, place after the last)
+    for i, text in enumerate(texts):
+        for s in range(0, max(len(text), 1), most):
+            low, high = max(0, s - LAP), min(len(text), s + most + LAP)
+            pieces.append((i, low, text[low:high], s - low, min(s + most, len(text)) - low))
+    at = 0
+    while at < len(pieces):
+        size, stop = len(pieces[at][2]), at + 1
+        while stop < len(pieces) and size + len(pieces[stop][2]) <= most:
+            size, stop = size + len(pieces[stop][2]), stop + 1
+        part, at = pieces[at:stop], stop
+        piece, place, *rest = winnowed([p[2] for p in part])
+        number, offset, first, last = (np.array([p[k] for p in part], np.int64)[piece] for k in (0, 1, 3, 4))
+        own = (place >= first) & (place < last)
+        yield number[own], (place + offset)[own], *(x[own] for x in rest)
+
+
 def packed(rows: np.ndarray, bucket: np.ndarray) -> pa.RecordBatch:
     """One row (bucket, data) for each bucket; data is a packed array of records, field after field."""
     order = np.argsort(bucket, kind="stable")
@@ -290,13 +313,13 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
         known: dict[tuple[int, int], int] = {}
         for batch in batches:
             for part in slices(batch, 2, SLICE_BYTES):
-                text, at, prints, context, left, right = winnowed([t.encode() for t in part.column(2).to_pylist()])
-                rows = np.empty(len(text), PRINT)
-                ids = part.column(0).to_numpy()
-                rows["print"], rows["context"], rows["id"], rows["row"], rows["at"] = prints, context, ids[text], part.column(1).to_numpy()[text], at
-                rows["left"], rows["right"] = left, right
-                runs, rows = own_repeats(rows, known)
-                yield from kinds_of((0, compact(runs), "row"), (2, rows, "print"))
+                ids, hashes = part.column(0).to_numpy(), part.column(1).to_numpy()
+                for text, at, prints, context, left, right in winnowed_parts([t.encode() for t in part.column(2).to_pylist()]):
+                    rows = np.empty(len(text), PRINT)
+                    rows["print"], rows["context"], rows["id"], rows["row"], rows["at"] = prints, context, ids[text], hashes[text], at
+                    rows["left"], rows["right"] = left, right
+                    runs, rows = own_repeats(rows, known)
+                    yield from kinds_of((0, compact(runs), "row"), (2, rows, "print"))
 
     @lean
     def decided(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
