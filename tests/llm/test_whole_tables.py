@@ -146,6 +146,13 @@ def test_repeated_bytes_of_all_documents(spark):
     assert {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in got} == without_repeats(documents(spark))
 
 
+def test_stretches_of_a_long_text_are_the_whole():
+    rng = random.Random(13)
+    texts = ["".join(rng.choice("abc ") for _ in range(n)).encode() for n in (0, 49, 50, 3000, 10, 7001, 120)] + [b"x" * 2500]
+    key = lambda parts: sorted(zip(*(np.concatenate(x).tolist() for x in zip(*parts, strict=True)), strict=True))
+    assert key(list(repeats.winnowed_parts(texts, 500))) == key([repeats.winnowed(texts)])
+
+
 def test_a_passage_of_two_thousand_documents_is_decided_in_each_task(spark):
     rng = random.Random(5)
     passage = "".join(rng.choice("abcdefghijklmnop ") for _ in range(70))
