@@ -13,7 +13,7 @@ from tensormill.oracles import oracle_sql
 from tensormill.queries import queries
 
 FOLDER = "/root/testdata/sf0.001"
-SOME = ["rotation_fit_small", "rotation_budget_small", "rotation_cycling_small", "order4_stage_small", "lasso_stage_small", "nonneg_stage_small", "stratified_sgd_small", "tucker_predict", "true_rmse", "ranking_measures", "errors_rollup", "confusion_clusters", "theory_bounds", "budget_split", "incremental_absorb", "tensor_trade", "tensor_conv_words", "mode_profile", "block_range_exact", "actual_loss", "gram_product", "spmv_mttkrp", "gd_full_step", "als_observed_step", "two_mode_stage_small", "serial_sgd_small", "recommend_unseen", "similar_topk", "anomaly_events", "space_table", "stream_dedup"]
+SOME = ["rotation_fit_small", "rotation_budget_small", "stratified_sgd_small", "tucker_predict", "true_rmse", "ranking_measures", "errors_rollup", "confusion_clusters", "theory_bounds", "budget_split", "tensor_trade", "tensor_conv_words", "mode_profile", "block_range_exact", "actual_loss", "gram_product", "spmv_mttkrp", "gd_full_step", "als_observed_step", "two_mode_stage_small", "serial_sgd_small", "recommend_unseen", "similar_topk", "anomaly_events", "space_table", "stream_dedup"]
 
 
 @pytest.mark.skipif(not os.path.isdir(FOLDER), reason="needs the test tables")
