@@ -30,8 +30,8 @@ from pyspark.sql import functions as F
 from tensormill.llm.common import Recent, lean, slices
 from tensormill.llm.splitting import pieces
 
-#: Bytes of a worker's table of pre-tokens; compiled states; remembered pairs of tokens.
-TABLE_BYTES, STATES, PAIRS = 48 << 20, 40_000, 200_000
+#: Bytes of a worker's table of pre-tokens; compiled states (about 500 bytes each); remembered pairs of tokens.
+TABLE_BYTES, STATES, PAIRS = 48 << 20, 150_000, 200_000
 #: Bytes of a chunk of a long pre-token.
 CHUNK = 1024
 
