@@ -97,21 +97,25 @@ def induce(s: np.ndarray, is_s: np.ndarray, sorted_lms: np.ndarray, kinds: int)
 
 def rank_doubling(names: np.ndarray) -> np.ndarray:
     """Order of the suffixes of a string of names whose last is unique and smallest."""
-    rank, width, n = names.astype(np.int64), 1, len(names)
+    n, width = len(names), 1
+    order = np.argsort(names, kind="stable")
+    rank, slots = np.empty(n, np.int64), np.arange(n)  # a suffix's rank is the first slot of its group
+    key = names[order]
     while True:
-        after = np.zeros(n, np.int64)
-        after[:-width] = rank[width:] + 1
-        key = rank * (n + 2) + after
-        order = np.argsort(key)  # equal keys get an equal rank, whatever their order
-        k = key[order]
-        fresh = np.cumsum(np.r_[0, k[1:] != k[:-1]])
-        rank = np.empty(n, np.int64)
-        rank[order] = fresh
-        if fresh[-1] == n - 1:
+        fresh = np.r_[True, key[1:] != key[:-1]]
+        first = np.maximum.accumulate(np.where(fresh, slots, 0))
+        rank[order[slots]] = first
+        # groups of one suffix have their place
+        several = ~(fresh & np.r_[fresh[1:], True])
+        slots = slots[several]
+        if not len(slots) or width >= n:
             return order
+        own = order[slots]
+        after = own + width
+        key = rank[own] * (n + 2) + np.where(after < n, rank[np.minimum(after, n - 1)] + 1, 0)
+        inner = np.argsort(key)  # equal keys get an equal rank, whatever their order
+        order[slots], key = own[inner], key[inner]
         width *= 2
-        if width >= n:
-            return order
 
 
 def suffix_array(s: np.ndarray, kinds: int) -> np.ndarray:

@@ -146,7 +146,8 @@ def unpacked(data: bytes, kind: np.dtype) -> np.ndarray:
 
 #: A row is known by its id and a hash of its text.
 RUN = np.dtype([("id", "<i8"), ("row", "<i8"), ("start", "<u4"), ("stop", "<u4")])
-ASK = np.dtype([("row", "<i8"), ("id", "<i8"), ("at", "<u4"), ("print", "<u8")])
+#: ``side`` has a bit for each half that another document has too: 1 for the left one, 2 for the right one.
+ASK = np.dtype([("row", "<i8"), ("id", "<i8"), ("at", "<u4"), ("print", "<u8"), ("side", "u1")])
 
 
 def merged_runs(start: np.ndarray, stop: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -225,22 +226,29 @@ def shared_prints(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     lowest, highest = np.minimum.reduceat(i, np.flatnonzero(new_print)), np.maximum.reduceat(i, np.flatnonzero(new_print))
     need = np.flatnonzero(~gone & ((variants > 1) & (lowest < highest))[group])
     # two contexts have a string in common only if they have a half in common
-    alike = np.zeros(len(need), bool)
-    for half in ("left", "right"):
+    alike = np.zeros(len(need), np.uint8)
+    for bit, half in ((1, "left"), (2, "right")):
         value, owner, of = rows[half][need], group[need], i[need]
         order = np.lexsort((of, value, owner))
         value, owner, of = value[order], owner[order], of[order]
         cut = np.flatnonzero(np.r_[True, (value[1:] != value[:-1]) | (owner[1:] != owner[:-1])]) if len(need) else np.zeros(0, np.int64)
         if len(cut):
             several = (np.minimum.reduceat(of, cut) < np.maximum.reduceat(of, cut)) & (value[cut] > 0)
-            alike[order] |= np.repeat(several, np.diff(np.r_[cut, len(need)]))
-    need = need[alike]
+            alike[order] |= np.repeat(several, np.diff(np.r_[cut, len(need)])) * np.uint8(bit)
+    need, side = need[alike > 0], alike[alike > 0]
     asks = np.empty(len(need), ASK)
-    for f in ASK.names:
+    asks["side"] = side
+    for f in ("row", "id", "at", "print"):
         asks[f] = rows[f][need]
     return runs, asks
 
 
+def asked_bytes(place: int, side: int) -> tuple[int, int]:
+    """Where the strings around a place that may be elsewhere begin and end: with one half shared, only strings that hold it."""
+    low = place - (SPAN if side & 1 else HALF)
+    return max(0, low), place + (LENGTH if side & 2 else LENGTH - HALF)
+
+
 def shard_runs(rows: list[int], ids: list[int], places: list[int], contexts: list[bytes]) -> np.ndarray:
     """Runs of strings that a smaller id holds too, from the suffix array of the contexts."""
     sizes = np.array([len(c) for c in contexts])
@@ -252,17 +260,15 @@ def shard_runs(rows: list[int], ids: list[int], places: list[int], contexts: lis
     text[inner] = np.frombuffer(b"".join(contexts), np.uint8).astype(np.int64) + 2
     owner = np.repeat(np.arange(len(contexts)), sizes + 1)
     sa = suffix_array(text, 258)
-    common = capped_common_prefixes(text, sa, LENGTH)
     offset = np.arange(len(owner)) - starts[owner]
     whole = np.zeros(len(text), bool)
     whole[: len(owner)] = offset + LENGTH <= sizes[owner]
     of = np.asarray(ids, np.int64)
-    # equal strings are neighbours in the array
-    group = np.cumsum(common[sa] < LENGTH)
-    places_in = whole[sa]
-    found, group = sa[places_in], group[places_in]
+    # equal strings are neighbours in the array, and between two of them there is nothing else
+    found = sa[whole[sa]]
     if not len(found):
         return np.empty(0, RUN)
+    group = np.cumsum(capped_common_prefixes(text, found, LENGTH)[found] < LENGTH)
     cut = np.flatnonzero(np.r_[True, group[1:] != group[:-1]])
     first = np.minimum.reduceat(of[owner[found]], cut)
     gone = found[of[owner[found]] > np.repeat(first, np.diff(np.r_[cut, len(found)]))]
@@ -361,19 +367,19 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
         return F.broadcast(frame) if byte_size(frame) <= BROADCAST_BYTES else frame
 
     asked = first.filter("kind = 1").select("data", "bucket").repartition(n_buckets, "bucket").select("data")
-    asks = kept.put(asked.mapInArrow(by_row(ASK, ["at", "print"]), "id_key long, row_key long, at binary, print binary"), "asks")
+    asks = kept.put(asked.mapInArrow(by_row(ASK, ["at", "print", "side"]), "id_key long, row_key long, at binary, print binary, side binary"), "asks")
 
     @lean
     def contexts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in slices(batch, 2, SLICE_BYTES):
                 out: dict[int, tuple[list, list, list, list]] = {}
-                for i, row, text, at, prints in zip(*(part.column(j).to_pylist() for j in range(5)), strict=True):
+                for i, row, text, at, prints, side in zip(*(part.column(j).to_pylist() for j in range(6)), strict=True):
                     data = text.encode()
-                    for place, p in zip(np.frombuffer(at, "<u4").tolist(), np.frombuffer(prints, "<u8").tolist(), strict=True):
-                        low = max(0, place - SPAN)
+                    for place, p, sides in zip(np.frombuffer(at, "<u4").tolist(), np.frombuffer(prints, "<u8").tolist(), side, strict=True):
+                        low, high = asked_bytes(place, sides)
                         held = out.setdefault(p % n_buckets, ([], [], [], []))
-                        for own, value in zip(held, (row, i, low, data[low : place + LENGTH]), strict=True):
+                        for own, value in zip(held, (row, i, low, data[low:high]), strict=True):
                             own.append(value)
                 kinds = (pa.int64(), pa.int64(), pa.int64(), pa.binary())
                 yield pa.RecordBatch.from_arrays([pa.array(list(out), pa.int64()), *(pa.array([v[j] for v in out.values()], pa.list_(k)) for j, k in enumerate(kinds))], ["bucket", "rows", "ids", "places", "contexts"])
@@ -390,7 +396,7 @@ def remove_repeats(spark: SparkSession, docs: DataFrame, id_col: str = "doc_id",
             if len(runs):
                 yield from kinds_of((0, runs, "row"))
 
-    known = texts.join(small(asks), same(asks)).select("known_id", "row", "text", "at", "print").dropDuplicates(["row", "known_id"])
+    known = texts.join(small(asks), same(asks)).select("known_id", "row", "text", "at", "print", "side").dropDuplicates(["row", "known_id"])
     shards = known.mapInArrow(contexts, "bucket long, rows array<long>, ids array<long>, places array<long>, contexts array<binary>").repartition(n_buckets, "bucket")
     second = kept.put(shards.mapInArrow(sharded, "kind int, bucket long, data binary").select("bucket", "data"), "second")
     both = first.filter("kind = 0").select("bucket", "data").union(second).repartition(n_buckets, "bucket").select("data")
