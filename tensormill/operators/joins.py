@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import itertools
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -46,10 +48,10 @@ def in_range(bounds: list[float], value: Column) -> Column:
     return sum(((value >= F.lit(b)).cast("int") for b in bounds), F.lit(0))
 
 
-def supported(cells: DataFrame, least: dict[str, int], keep, turns: int = 50) -> DataFrame:
-    """Cells all of whose rows keep enough cells: support is asked again until nothing goes. ``keep`` writes a frame and reads it back."""
+def supported(cells: DataFrame, least: dict[str, int], keep, turns: int | None = None) -> DataFrame:
+    """Cells all of whose rows keep enough cells: support is asked again until nothing goes, or for stated ``turns``. ``keep`` writes a frame and reads it back."""
     before = -1
-    for _ in range(turns):
+    for _ in itertools.count() if turns is None else range(turns):
         for mode, n in least.items():
             frequent = cells.groupBy(mode).agg(F.count(F.lit(1)).alias("__n")).filter(F.col("__n") >= n).select(mode)
             cells = cells.join(frequent, mode, "left_semi")

@@ -188,3 +188,15 @@ def test_sketches_are_close(spark):
     got = mode_sketches(cells, ["i0", "i1"]).collect()
     assert abs(got[0]["size"] - 700) < 35 and got[1]["size"] == 13
     assert abs(got[0].median_y - 10_000) < 600
+
+
+def test_support_is_asked_as_often_as_in_the_sql(spark, tmp_path):
+    # a chain of customers and parts that goes cell group by cell group, in more than twelve turns
+    spark.range(720).selectExpr("id AS o_orderkey", "id DIV 18 AS o_custkey", "add_months(date'2020-01-01', cast(id % 18 AS int)) AS o_orderdate").write.parquet(str(tmp_path / "orders.parquet"))
+    spark.range(720).selectExpr("id AS l_orderkey", "(id + 5) DIV 26 AS l_partkey", "10.0D AS l_quantity").write.parquet(str(tmp_path / "lineitem.parquet"))
+    db = duckdb.connect()
+    for name in ("orders", "lineitem"):
+        db.sql(f"CREATE VIEW {name} AS SELECT * FROM '{tmp_path}/{name}.parquet/*.parquet'")
+    expected = {r[:3] for r in db.sql(f"SELECT i0, i1, i2 FROM ({oracle_sql()['support_core']})").fetchall()}
+    assert 0 < len(expected) < 720
+    assert {r[:3] for r in queries()["support_core"](spark, str(tmp_path)).select("i0", "i1", "i2").collect()} == expected
