@@ -9,6 +9,7 @@ import tempfile
 import uuid
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
@@ -144,12 +145,42 @@ def slices(batch: pa.RecordBatch, column: int, most: int = 4 << 20) -> Iterator[
         yield batch.slice(start)
 
 
+#: Written bytes of edges that one task joins, some two million edges at most; more go in rounds over all tasks.
+TASK_EDGES = 16 << 20
+
+
+def joined_labels(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(node, smallest node of its component) of all ends of edges: labels hook to the smallest neighbour and jump until nothing moves."""
+    nodes, ends = np.unique(np.concatenate([a, b]), return_inverse=True)
+    u, v = ends[: len(a)], ends[len(a) :]
+    label = np.arange(len(nodes))
+    while len(u):
+        low, high = np.minimum(label[u], label[v]), np.maximum(label[u], label[v])
+        apart = low != high
+        u, v = u[apart], v[apart]
+        np.minimum.at(label, high[apart], low[apart])
+        while not np.array_equal(up := label[label], label):
+            label = up
+    return nodes, nodes[label]
+
+
+@lean
+def labels_of_edges(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    held = [(x.column(0).to_numpy(), x.column(1).to_numpy()) for x in batches]
+    if held:
+        found = joined_labels(*(np.concatenate(x) for x in zip(*held, strict=True)))
+        yield pa.RecordBatch.from_arrays([pa.array(x) for x in found], ["node", "component"])
+
+
 def components(kept: Kept, nodes: DataFrame, edges: DataFrame, name: str) -> DataFrame:
     """(node, component) with the smallest node of each connected component.
 
-    Rounds of hooking to the smallest neighbouring label and pointer jumping; each round is written to
-    the shared folder. A node of high degree is reduced by map-side minima, never gathered.
+    Few edges are joined in one task. Many take rounds of hooking to the smallest neighbouring label and pointer jumping; each round is
+    written to the shared folder. A node of high degree is reduced by map-side minima, never gathered.
     """
+    if byte_size(edges) <= TASK_EDGES:
+        labels = kept.put(edges.select("a", "b").repartition(1).mapInArrow(labels_of_edges, "node long, component long"), f"{name}-0")
+        return nodes.join(labels, "node", "left").select("node", F.coalesce("component", "node").alias("component"))
     both = kept.put(edges.select("a", "b").union(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), f"{name}-edges")
     labels = kept.put(both.groupBy(F.col("a").alias("node")).agg(F.least(F.min("b"), F.first("a")).alias("component")), f"{name}-0")
     turn = 0
