@@ -200,3 +200,24 @@ def test_support_is_asked_as_often_as_in_the_sql(spark, tmp_path):
     expected = {r[:3] for r in db.sql(f"SELECT i0, i1, i2 FROM ({oracle_sql()['support_core']})").fetchall()}
     assert 0 < len(expected) < 720
     assert {r[:3] for r in queries()["support_core"](spark, str(tmp_path)).select("i0", "i1", "i2").collect()} == expected
+
+
+def test_searches_look_at_the_first_of_equal_rows(spark):
+    from tensormill.operators import model
+
+    rng = np.random.default_rng(14)
+    vectors = rng.integers(1, 3, (60, 2)).astype(float)
+    factor = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(vectors)], "idx int, vec array<double>")
+    assert model.first_of_equal(factor, 3).count() <= 12
+    got = {(r.query, r["rank"]): (r.idx, r.score) for r in model.similar_each(factor, factor.filter("idx % 7 = 0"), 3).collect()}
+    unit = vectors / np.linalg.norm(vectors, axis=1, keepdims=True)
+    for q in range(0, 60, 7):
+        score = np.round(unit @ unit[q], 9)
+        for place, i in enumerate([i for i in np.lexsort((np.arange(60), -score)) if i != q][:3], 1):
+            assert got[q, place][0] == i and abs(got[q, place][1] - score[i]) < 1e-8
+    patterns = spark.createDataFrame([(p, p % 60, p % 7) for p in range(90)], "pattern int, i0 int, i2 int")
+    found = {(r.pattern, r["rank"]): r.idx for r in model.recommend_all(patterns, {0: factor, 1: factor, 2: factor}, 1, 4).collect()}
+    for p in range(90):
+        score = vectors @ (vectors[p % 60] * vectors[p % 7])
+        assert [found[p, n] for n in range(1, 5)] == np.lexsort((np.arange(60), -score))[:4].tolist()
+    assert len(found) == 360
