@@ -221,3 +221,11 @@ def test_searches_look_at_the_first_of_equal_rows(spark):
         score = vectors @ (vectors[p % 60] * vectors[p % 7])
         assert [found[p, n] for n in range(1, 5)] == np.lexsort((np.arange(60), -score))[:4].tolist()
     assert len(found) == 360
+
+
+@pytest.mark.skipif(not os.path.isdir(FOLDER), reason="needs the test tables")
+@pytest.mark.parametrize("name", ["barrier_table", "role_schedule"])
+def test_cost_tables_read_given_tables(spark, name, tmp_path):
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        queries()[name](spark, str(tmp_path)).collect()
+    test_query_equals_its_sql(spark, name)
