@@ -273,3 +273,27 @@ def test_a_server_with_delay_reads_old_rows(spark):
         want, got = moves(1, read, first), rows(found[delay][0])
         assert all(np.allclose(want[m][i], got[m][i]) for m in want for i in want[m])
     assert found[0][1] == found[1][1] == 2 * sum(frame[frame["obs_id"] % 2 == p][f"i{m}"].nunique() for p in (0, 1) for m in range(3))
+
+
+@pytest.mark.parametrize("constraint", [None, non_negative()])
+def test_narrow_waves_and_stored_blocks_equal_wide_ones(tmp_path, monkeypatch, constraint):
+    from tensormill.operators import kernel
+
+    rng = np.random.default_rng(11)
+    rotor, anchor, mirror, n = rng.random((3, 4)), rng.random((50, 4)), rng.random((7, 4)), 900
+    i, j, m, y = rng.integers(0, 3, n), rng.integers(0, 50, n), rng.integers(0, 7, n), rng.random(n) - 0.5
+    waves = wave_numbers(i, j)
+    o = np.lexsort((np.arange(n), waves))
+    whole, stored = kernel.Block(i[o], j[o], [m[o]], y[o], waves[o]), kernel.StoredBlock(str(tmp_path / "block"), 1)
+    for a in range(0, n, 130):
+        stored.append(i[o][a : a + 130], j[o][a : a + 130], [m[o][a : a + 130]], y[o][a : a + 130], waves[o][a : a + 130])
+    found = []
+    for block, narrow, stretch in ((whole, 0, n), (whole, n, n), (stored, 0, 100), (stored, n, 100)):
+        monkeypatch.setattr(kernel, "NARROW", narrow)
+        monkeypatch.setattr(kernel, "STRETCH", stretch)
+        u, v = rotor.copy(), anchor.copy()
+        sums = [kernel.sweep_block(u, v, [mirror], block, 0.05, 0.01, constraint, cursor, take) for cursor, take in ((0, None), (870, 300))]
+        assert [k for k, _ in sums] == [n, 300]
+        found.append((u, v, sums))
+    for u, v, sums in found[1:]:
+        assert np.array_equal(u, found[0][0]) and np.array_equal(v, found[0][1]) and np.allclose(sums, found[0][2])
