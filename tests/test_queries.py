@@ -224,7 +224,7 @@ def test_searches_look_at_the_first_of_equal_rows(spark):
 
 
 @pytest.mark.skipif(not os.path.isdir(FOLDER), reason="needs the test tables")
-@pytest.mark.parametrize("name", ["barrier_table", "role_schedule", "khatri_rao_small", "outer_small", "kronecker_small", "storage_table", "cost_table"])
+@pytest.mark.parametrize("name", ["barrier_table", "role_schedule", "khatri_rao_small", "outer_small", "kronecker_small", "storage_table", "cost_table", "space_table", "theory_bounds"])
 def test_cost_tables_read_given_tables(spark, name, tmp_path):
     with pytest.raises(Exception, match="PATH_NOT_FOUND"):
         queries()[name](spark, str(tmp_path)).collect()
