@@ -229,3 +229,11 @@ def test_cost_tables_read_given_tables(spark, name, tmp_path):
     with pytest.raises(Exception, match="PATH_NOT_FOUND"):
         queries()[name](spark, str(tmp_path)).collect()
     test_query_equals_its_sql(spark, name)
+
+
+@pytest.mark.skipif(not os.path.isdir(FOLDER), reason="needs the test tables")
+@pytest.mark.parametrize("name", ["stream_dedup", "stream_sessions"])
+def test_streams_do_not_gather_rows_on_the_driver(spark, name):
+    before = {t.name for t in spark.catalog.listTables()}
+    test_query_equals_its_sql(spark, name)
+    assert {t.name for t in spark.catalog.listTables()} == before
