@@ -237,3 +237,19 @@ def test_streams_do_not_gather_rows_on_the_driver(spark, name):
     before = {t.name for t in spark.catalog.listTables()}
     test_query_equals_its_sql(spark, name)
     assert {t.name for t in spark.catalog.listTables()} == before
+
+
+def test_spectral_norms_make_the_cells_once(spark, monkeypatch):
+    from tensormill.operators.build import Tensor
+    from tensormill.plans import workloads
+
+    made = spark.sparkContext.accumulator(0)
+
+    def counted(batches):
+        for batch in batches:
+            made.add(batch.num_rows)
+            yield batch
+
+    cells = spark.range(60).selectExpr("cast(id % 5 as int) AS i0", "cast(id % 4 as int) AS i1", "cast(id % 3 as int) AS i2", "cast(id as double) AS y")
+    monkeypatch.setattr(workloads, "trade", lambda s, d: Tensor(cells.mapInArrow(counted, cells.schema)))
+    assert queries()["spectral_norms"](spark, "").count() == 3 and made.value == 60
