@@ -253,3 +253,21 @@ def test_spectral_norms_make_the_cells_once(spark, monkeypatch):
     cells = spark.range(60).selectExpr("cast(id % 5 as int) AS i0", "cast(id % 4 as int) AS i1", "cast(id % 3 as int) AS i2", "cast(id as double) AS y")
     monkeypatch.setattr(workloads, "trade", lambda s, d: Tensor(cells.mapInArrow(counted, cells.schema)))
     assert queries()["spectral_norms"](spark, "").count() == 3 and made.value == 60
+
+
+def test_measuring_runs_make_the_cells_once(spark):
+    from tensormill.operators.build import Tensor
+    from tensormill.plans import workloads
+
+    made = spark.sparkContext.accumulator(0)
+
+    def counted(batches):
+        for batch in batches:
+            made.add(batch.num_rows)
+            yield batch
+
+    cells = spark.range(60).selectExpr("cast(id % 5 as int) AS i0", "cast(id % 4 as int) AS i1", "cast(id % 3 as int) AS i2", "cast(id as double) / 60 AS y")
+    tensor = lambda: Tensor(cells.mapInArrow(counted, cells.schema))
+    assert workloads.memory_by_order(spark, {3: tensor()}).count() == 2 and made.value == 60
+    assert workloads.slot_scaling(spark, tensor(), [1, 2], 1).count() == 2 and made.value == 120
+    assert workloads.early_stop_sweep(spark, tensor(), [0.5, 1.0], stages=1).count() == 2 and made.value == 180
