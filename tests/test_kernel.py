@@ -383,3 +383,16 @@ def test_strata_without_cells_change_nothing(spark):
     found, barriers = stratified_sgd(spark, strata(spark.createDataFrame(frame), [4, 4], 2), factors, 2, 0.1, 0.01)
     sgd_pass(frame, factors, 0.1, 0.01)
     assert barriers == 2 and all(np.array_equal(a, b) for a, b in zip(found, factors, strict=True))
+
+
+def test_a_large_table_is_written_once_and_gives_the_same_tensor(spark, monkeypatch):
+    from tensormill.operators import build
+
+    table = spark.range(500).select((F.col("id") * 7 % 40).alias("a"), F.concat(F.lit("k"), F.col("id") % 11).alias("b"), (F.col("id") % 5).alias("y"))
+    make = lambda: build.from_table(table, [F.col("a"), F.col("b")], F.col("y"))
+    sorted_rows = lambda t: [sorted(map(tuple, x.collect())) for x in (t.cells, *t.dictionaries)]
+    plain = sorted_rows(make())
+    monkeypatch.setattr(build, "WRITTEN_BYTES", 0)
+    monkeypatch.setattr(build, "WINDOW_KEYS", 1)
+    written = make()
+    assert sorted_rows(written) == plain and written.cells.inputFiles()
