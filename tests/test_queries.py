@@ -271,3 +271,20 @@ def test_measuring_runs_make_the_cells_once(spark):
     assert workloads.memory_by_order(spark, {3: tensor()}).count() == 2 and made.value == 60
     assert workloads.slot_scaling(spark, tensor(), [1, 2], 1).count() == 2 and made.value == 120
     assert workloads.early_stop_sweep(spark, tensor(), [0.5, 1.0], stages=1).count() == 2 and made.value == 180
+
+
+def test_steps_over_cells_hold_no_interpreted_functions(spark):
+    from tensormill.operators import algebra
+
+    rng = np.random.default_rng(11)
+    cells = spark.createDataFrame([(int(a), int(b), int(c), float(y)) for a, b, c, y in zip(*(rng.integers(0, 6, 80) for _ in range(3)), rng.random(80), strict=True)], "i0 int, i1 int, i2 int, y double")
+    factors = {m: algebra.init_factor(spark, 6, 3, m) for m in range(3)}
+    others = {m: factors[m] for m in (0, 2)}
+    frames = [algebra.mttkrp(cells, factors, 1, 3), algebra.spmv_mttkrp(cells, factors, 1, 3), baselines.normal_equations(cells, others, 1, 3), baselines.als_subset_step(cells, factors, 1, 3, [1], 0.1), algebra.rmse(cells, factors, 3)]
+    for frame in frames:
+        assert "lambda" not in frame._jdf.queryExecution().optimizedPlan().toString()
+    assert algebra.predicted(cells, factors, 3).exceptAll(algebra.predicted(cells, factors)).count() == 0
+    dense = {r.idx: np.array(r.vec) for r in algebra.mttkrp(cells, factors, 1, 3).collect()}
+    rows = {m: {r.idx: np.array(r.vec) for r in factors[m].collect()} for m in others}
+    for i, vec in dense.items():
+        assert np.allclose(vec, sum(r.y * rows[0][r.i0] * rows[2][r.i2] for r in cells.filter(f"i1 = {i}").collect()))
