@@ -202,6 +202,31 @@ def test_support_is_asked_as_often_as_in_the_sql(spark, tmp_path):
     assert {r[:3] for r in queries()["support_core"](spark, str(tmp_path)).select("i0", "i1", "i2").collect()} == expected
 
 
+def test_nearest_rows_are_those_of_all_pairs(spark, monkeypatch):
+    from pyspark.sql import Window
+
+    from tensormill.functions.vec import cosine
+    from tensormill.operators import model
+
+    rng = np.random.default_rng(15)
+    vectors = [v.tolist() for v in rng.normal(size=(150, 5))] + [v.tolist() for v in rng.integers(-1, 2, (150, 5)).astype(float)]
+    vectors += [(np.array(vectors[i]) * 3).tolist() for i in range(40)] + [vectors[i] for i in range(20)]
+    vectors += [None, [], [0.0] * 5, [1.0, None, 1.0, 1.0, 1.0], [float("nan"), 1.0, 1.0, 1.0, 1.0], [float("inf"), 1.0, 1.0, 1.0, 1.0], [1e200] * 5, [1e-200] * 5, [1.0, 2.0, 3.0], [3.0, 2.0, 3.0]]
+    factor = spark.createDataFrame(list(enumerate(vectors)), "idx int, vec array<double>").repartition(3)
+    asked = factor.filter("idx % 3 = 0 or idx > 355")
+    pairs = asked.select(F.col("idx").alias("query"), F.col("vec").alias("q")).crossJoin(factor).filter("idx != query").withColumn("score", F.round(cosine(F.col("vec"), F.col("q")), 9)).filter("score is not null")
+    place = F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), "idx"))
+    expected = {tuple(map(str, r)) for r in pairs.withColumn("rank", place).filter("rank <= 4").select("query", "idx", "score", "rank").collect()}
+    monkeypatch.setattr(model.Nearest, "ROWS", 7)
+    monkeypatch.setattr(model.Nearest, "QUERIES", 11)
+    monkeypatch.setattr(model.Nearest, "HELD", 50)
+    got = model.similar_each(factor, asked, 4).select("query", "idx", "score", "rank")
+    assert {tuple(map(str, r)) for r in got.collect()} == expected and len(expected) > 400
+    nearest = model.Nearest(np.arange(40), rng.normal(size=(40, 5)), 4)
+    nearest.add(np.arange(9000), rng.normal(size=(9000, 5)))
+    assert len(nearest.left()[0]) == 160  # not all pairs
+
+
 def test_searches_look_at_the_first_of_equal_rows(spark):
     from tensormill.operators import model
 
